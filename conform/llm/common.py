@@ -17,6 +17,9 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+
+from ..functions import ship
 
 CHUNK_BYTES = 1 << 20  # text bytes hashed at a time
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -47,6 +50,17 @@ def staged(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def mapped(df: DataFrame, fn, schema) -> DataFrame:
+    """mapInArrow with this package at hand in the workers."""
+    ship.ensure(df.sparkSession)
+    return df.mapInArrow(fn, schema)
+
+
+def plus(df: DataFrame, **types: str) -> T.StructType:
+    """The schema of df with more columns."""
+    return T.StructType([*df.schema.fields, *(T.StructField(k, T._parse_datatype_string(v)) for k, v in types.items())])
+
+
 def tasks(spark: SparkSession, least: int = 1) -> int:
     return max(least, int(spark.conf.get("spark.sql.shuffle.partitions")))
 

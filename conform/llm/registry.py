@@ -2,7 +2,7 @@
 
 from importlib import import_module
 
-MODULES = ("line_dedup",)
+MODULES = ("quality", "line_dedup")
 
 
 def _merged(what: str) -> dict:
