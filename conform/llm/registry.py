@@ -2,7 +2,7 @@
 
 from importlib import import_module
 
-MODULES = ("quality", "line_dedup")
+MODULES = ("quality", "line_dedup", "packing")
 
 
 def _merged(what: str) -> dict:
