@@ -2,7 +2,7 @@
 
 from importlib import import_module
 
-MODULES = ("near_dedup", "quality", "line_dedup", "packing", "substring_dedup", "fingerprint")
+MODULES = ("near_dedup", "quality", "line_dedup", "packing", "substring_dedup", "fingerprint", "media")
 
 
 def _merged(what: str) -> dict:
