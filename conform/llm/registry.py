@@ -2,7 +2,7 @@
 
 from importlib import import_module
 
-MODULES = ("near_dedup", "quality", "line_dedup", "packing", "substring_dedup", "fingerprint", "media", "lm")
+MODULES = ("near_dedup", "quality", "line_dedup", "packing", "substring_dedup", "fingerprint", "media", "lm", "html_text")
 
 
 def _merged(what: str) -> dict:
