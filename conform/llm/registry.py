@@ -2,7 +2,7 @@
 
 from importlib import import_module
 
-MODULES = ("near_dedup", "quality", "line_dedup", "packing", "substring_dedup", "fingerprint", "media", "lm", "html_text")
+MODULES = ("near_dedup", "pieces", "substring_dedup", "lm", "packing", "line_dedup", "quality", "html_text", "media", "fingerprint")
 
 
 def _merged(what: str) -> dict:
