@@ -4,7 +4,7 @@ Documents are sets of k-word shingles; equal sets are one class, whose smallest
 independent trees branches the classes by a minwise token at its root. A node of more than NODE classes chooses one
 or two coordinates of a minwise sketch by a hash of its own path (1 / threshold and a little more on average, which
 keeps the expected number of nodes that a similar pair shares from falling with depth) and branches by their values.
-Nodes of at most NODE classes are compared exhaustively on sketches. What is still large after DEPTH levels is a group
+Nodes of at most NODE classes are compared exhaustively on sketches, in place. What is still large after DEPTH levels is a group
 that minwise tokens can't tell apart: it is cut into blocks, and all pairs of blocks that may hold an open link are
 compared, so nothing is given up there.
 
@@ -33,7 +33,7 @@ from .substring_dedup import bit_filter, passes
 SHINGLE = 5
 TREES = 16
 SKETCH = 128  # bytes, one of each minwise value
-NODE = 256
+NODE = 1024
 DEPTH = 12
 SECOND = 0.3  # share of nodes that branch by a second coordinate
 OWN = ("n_shingles", "component_id", "kept")
@@ -103,7 +103,26 @@ def _groups(t: pa.Table) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _same(a: np.ndarray) -> np.ndarray:
-    return (a[:, None, :] == a[None, :, :]).sum(-1, dtype=np.int16)
+    """Equal sketch values of all pairs of a node; a few rows at a time."""
+    out = np.empty((len(a), len(a)), np.int16)
+    for i in range(0, len(a), 32):
+        out[i : i + 32] = (a[i : i + 32, None, :] == a[None, :, :]).sum(-1, dtype=np.int16)
+    return out
+
+
+def _forest_edges(same: np.ndarray, least: int) -> list[tuple[int, int]]:
+    """Maximum spanning forest of a node, grown from one member to the next."""
+    n = len(same)
+    best, by, out = np.full(n, -1, np.int32), np.zeros(n, np.int64), []
+    left = np.ones(n, bool)
+    for _ in range(n):
+        u = int(np.argmax(np.where(left, best, -2)))
+        if best[u] >= least:
+            out.append((int(by[u]), u))
+        left[u] = False
+        up = left & (same[u] > best)
+        best[up], by[up] = same[u][up], u
+    return out
 
 
 class Forest(dict):
@@ -134,16 +153,7 @@ def _spanned(it: Iterator[pa.RecordBatch], least: int) -> Iterator[pa.RecordBatc
         ok = two[(sk[two] == sk[two + 1]).sum(1) >= least]
         a, b = [rep[ok]], [rep[ok + 1]]
         for i, n in zip(at[size > 2].tolist(), size[size > 2].tolist(), strict=True):
-            x, y = np.triu_indices(n, 1)
-            same = _same(sk[i : i + n])[x, y]
-            good = np.flatnonzero(same >= least)
-            good = good[np.argsort(-same[good], kind="stable")]
-            f, edges = Forest(), []
-            for u, v in zip(x[good].tolist(), y[good].tolist(), strict=True):
-                if f.join(u, v):
-                    edges.append((u, v))
-                    if len(edges) == n - 1:
-                        break
+            edges = _forest_edges(_same(sk[i : i + n]), least)
             if edges:
                 e = np.array(edges) + i
                 a.append(rep[e[:, 0]])
@@ -191,10 +201,23 @@ def _confirmed_inside(it: Iterator[pa.RecordBatch], part: int, whole: int) -> It
         a, b = [], []
         for i, n in zip(at.tolist(), size.tolist(), strict=True):
             own, f = [np.frombuffer(sets[j].as_py(), np.uint64) for j in range(i, i + n)], Forest()
-            for u in range(n):
-                for v in range(u + 1, n):
-                    if f.find(comp[i + u]) != f.find(comp[i + v]) and _linked(own[u], own[v], part, whole):
-                        f.join(comp[i + u], comp[i + v])
+            size = np.array([len(x) for x in own])
+            who = np.repeat(np.arange(n), size)
+            token = np.unique(np.concatenate(own), return_inverse=True)[1]
+            order = np.argsort(token, kind="stable")
+            begin = np.searchsorted(token[order], np.arange(token.max() + 2))
+            holders, first = who[order], np.concatenate([[0], np.cumsum(size)])
+            names = comp[i : i + n]
+            for u in range(n):  # members that share a token with u, counted over the lists of its tokens
+                mine = token[first[u] : first[u + 1]]
+                span_ = begin[mine + 1] - begin[mine]
+                ends = np.cumsum(span_)
+                at_ = np.repeat(begin[mine] - ends + span_, span_) + np.arange(ends[-1])
+                both = np.bincount(holders[at_], minlength=n)
+                hit = (whole * both >= part * (size[u] + size - both)) & (names != names[u])
+                hit[: u + 1] = False
+                for v in np.flatnonzero(hit).tolist():
+                    if f.join(int(names[u]), int(names[v])):
                         a.append(rep[i + u])
                         b.append(rep[i + v])
         yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
@@ -208,8 +231,7 @@ def nodes(classes: DataFrame) -> DataFrame:
     """key, rep, sketch: the rows of all nodes to compare; classes: rep, roots, sketch."""
     at = staged(classes.select(F.explode("roots").alias("key"), "rep"), "roots")
     size = staged(at.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "node-sizes")
-    at = staged(at.join(size, "key"), "node-rows").join(classes.select("rep", "sketch"), "rep")
-    at = staged(at, "nodes")
+    at = staged(at.join(size, "key").join(classes.select("rep", "sketch"), "rep"), "nodes")
     small, large = [at.where(F.col("n") <= NODE).select("key", "rep", "sketch")], at.where(F.col("n") > NODE)
     for _ in range(DEPTH):
         if large.isEmpty():
@@ -238,9 +260,20 @@ def _union(parts: list[DataFrame]) -> DataFrame:
     return out
 
 
+def _contracted(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The links of one batch as stars of the same components."""
+    for batch in it:
+        f = Forest()
+        for u, v in zip(column(batch, "u").to_pylist(), column(batch, "v").to_pylist(), strict=True):
+            f.join(u, v)
+        members = list(f)
+        yield pa.RecordBatch.from_arrays([pa.array(members, pa.int64()), pa.array([f.find(m) for m in members], pa.int64())], ["u", "v"])
+
+
 def components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """rep, comp: the smallest member of the component of every linked rep (alternating star contraction)."""
-    edges = staged(links.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v").distinct(), "edges")
+    edges = links.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v")
+    edges = staged(mapped(edges, _contracted, "u long, v long"), "edges")
     before = None
     while True:
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -298,13 +331,17 @@ def near_duplicates(docs: DataFrame, k: int = SHINGLE, part: int = 85, whole: in
     sets = full_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("rep")), k)
     side = lambda old, key, name: old.join(sets.withColumnsRenamed({"rep": key, "hashes": name}), key)
     links = staged(mapped(side(side(pairs, "a", "x"), "b", "y"), lambda it: _confirm(it, part, whole), "a long, b long"), "links")
-    comps = components(links)
+    comps = staged(components(links), "components")
     labelled = at.join(comps, "rep", "left").withColumn("comp", F.coalesce("comp", "rep"))
     still = staged(mapped(_in_order(labelled, "rep"), lambda it: _open(it, least), "key long, rep long, comp long").distinct(), "open")
     more = mapped(_in_order(still.join(sets, "rep"), "rep"), lambda it: _confirmed_inside(it, part, whole), "a long, b long")
     more = staged(more, "links")
     if not more.isEmpty():
-        comps = components(links.unionByName(more))
+        named = lambda df, c: df.join(comps.withColumnsRenamed({"rep": c, "comp": f"{c}_comp"}), c, "left").withColumn(c, F.coalesce(f"{c}_comp", c)).drop(f"{c}_comp")
+        upper = staged(components(named(named(more, "a"), "b")).select(F.col("rep").alias("comp"), F.col("comp").alias("top")), "components")
+        low = comps.join(upper, "comp", "left").select("rep", F.coalesce("top", "comp").alias("comp"))
+        alone = upper.join(comps.select(F.col("rep").alias("comp")), "comp", "left_anti").select(F.col("comp").alias("rep"), F.col("top").alias("comp"))
+        comps = staged(low.unionByName(alone), "components")
     final = staged(same.join(comps, "rep", "left").select("low", "high", "n_shingles", F.coalesce("comp", "rep").alias("comp")), "labels")
     out = signed.select("doc_id", "low", "high", "n_shingles").join(final, ["low", "high", "n_shingles"], "left")
     comp = F.when(F.col("doc_id").isNull() | (F.col("n_shingles") == 0), F.col("doc_id")).otherwise(F.col("comp"))
