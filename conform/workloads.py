@@ -116,10 +116,10 @@ SQL_EMB = "SELECT 'v' || vec_id AS series_id, CAST(i AS BIGINT) AS t, CAST(round
 
 
 def part_price(spark, d):
-    return _points(table(spark, d, "part"), F.concat(F.lit("r"), F.expr("(p_partkey - 1) div 1000").cast("string")), F.expr("(p_partkey - 1) % 1000 + 1"), cents("p_retailprice"), F.col("p_partkey"))
+    return _points(table(spark, d, "part"), F.concat(F.lit("r"), F.expr("p_partkey div 1000").cast("string")), F.expr("p_partkey % 1000"), cents("p_retailprice"), F.col("p_partkey"))
 
 
-SQL_PART = "SELECT 'r' || ((p_partkey - 1) // 1000) AS series_id, (p_partkey - 1) % 1000 + 1 AS t, CAST(round(p_retailprice * 100) AS BIGINT) AS x, p_partkey AS ver, p_partkey AS seq FROM part"
+SQL_PART = "SELECT 'r' || (p_partkey // 1000) AS series_id, p_partkey % 1000 AS t, CAST(round(p_retailprice * 100) AS BIGINT) AS x, p_partkey AS ver, p_partkey AS seq FROM part"
 
 
 def conv_len(spark, d):
