@@ -2,7 +2,7 @@
 
 A payload is wrapped in a medium (an 8-bit mono WAV: a header, then the payload as unsigned samples) and cut where a
 rolling gear hash of the last 32 bytes has its top MASK_BITS bits zero (no chunk under LEAST bytes but the last, none
-over MOST). Chunks are named by their SHA-256. Ordered digest lists of equal media are equal, so media are rebuilt
+over MOST). Chunks are named by the first NAME bytes of their SHA-256. Ordered digest lists of equal media are equal, so media are rebuilt
 once per distinct list; a chunk is kept once per digest, compressed, with a dictionary fitted on a bounded sample of
 texts (DICTIONARY_ROWS rows; it bears on size alone, never on content). Lists and chunks meet in a Spark join on the
 digest; every chunk and every medium is verified against its digest when read back, and a mismatch raises.
@@ -27,7 +27,8 @@ from .common import column, mapped, read, staged, tasks
 
 UNIT = 64
 RATE = 8000
-LEAST, MOST, MASK_BITS = 1024, 16384, 11
+LEAST, MOST, MASK_BITS = 4096, 65536, 13
+NAME = 16  # bytes of SHA-256 that name a chunk or a list
 DICTIONARY_ROWS, DICTIONARY_BYTES = 500, 65536
 _GEAR = np.random.default_rng(99).integers(0, 1 << 32, 256, dtype=np.uint32)
 
@@ -50,6 +51,10 @@ def from_media(media: bytes) -> bytes:
     return media[44 : 44 + n]
 
 
+def _name(raw: bytes) -> bytes:
+    return hashlib.sha256(raw).digest()[:NAME]
+
+
 def gear(b: np.ndarray) -> np.ndarray:
     """The rolling hash at each byte: sum of the gear values of the last 32 bytes, shifted by their age."""
     h = _GEAR[b]
@@ -99,8 +104,8 @@ def chunk_lists(docs: DataFrame) -> DataFrame:
             for text in column(batch, "text"):
                 raw = (text.as_py() or "").encode()
                 sizes.append(len(raw))
-                lists.append([hashlib.sha256(c).digest() for c in cut(to_media(padded(raw)))])
-                names.append(hashlib.sha256(b"".join(lists[-1])).digest())
+                lists.append([_name(c) for c in cut(to_media(padded(raw)))])
+                names.append(_name(b"".join(lists[-1])))
             yield pa.RecordBatch.from_arrays([column(batch, "doc_id").cast(pa.int64()), pa.array(sizes, pa.int64()), pa.array(lists, pa.list_(pa.binary())), pa.array(names, pa.binary())],
                                              ["doc_id", "n_bytes", "chunks", "list_id"])
 
@@ -116,7 +121,7 @@ def chunk_store(docs: DataFrame, words: bytes) -> DataFrame:
             seen: dict[bytes, bytes] = {}
             for text in column(batch, "text"):
                 for c in cut(to_media(padded((text.as_py() or "").encode()))):
-                    d = hashlib.sha256(c).digest()
+                    d = _name(c)
                     if d not in seen:
                         seen[d] = press.compress(c)
             yield pa.RecordBatch.from_arrays([pa.array(seen, pa.binary()), pa.array(seen.values(), pa.binary())], ["digest", "packed"])
@@ -124,37 +129,58 @@ def chunk_store(docs: DataFrame, words: bytes) -> DataFrame:
     return mapped(docs.select("text"), chunked, "digest binary, packed binary").groupBy("digest").agg(F.first("packed").alias("packed"))
 
 
+GOT = "payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+
+
 def rebuilt(lists: DataFrame, store: DataFrame, words: bytes, each) -> DataFrame:
-    """list_id and what each(payload, media) gives, from ordered chunk lists and the store; verified."""
-    refs = lists.select("list_id", F.posexplode("chunks").alias("at", "digest"))
-    parts = refs.join(store, "digest")
+    """list_id and what each(payload, media) gives, from ordered chunk lists and the store; verified.
+
+    A medium of one chunk is read back where its list meets the chunk; the chunks of longer ones travel on."""
+    refs = lists.select("list_id", F.size("chunks").alias("k"), F.posexplode("chunks").alias("at", "digest"))
+    names = [c.split()[0] for c in GOT.split(", ")]
+
+    def done(press, name: bytes, got: list[tuple[bytes, bytes]]) -> dict:
+        chunks = [press.decompress(p) for _, p in got]
+        if any(_name(c) != d for c, (d, _) in zip(chunks, got, strict=True)) or _name(b"".join(d for d, _ in got)) != name:
+            raise ValueError("a medium read back differs from what was stored")
+        media = b"".join(chunks)
+        return each(from_media(media), media)
+
+    def single(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        _, press = _coder(words)
+        for batch in it:
+            rows = batch.to_pylist()
+            for r in rows:
+                if r.pop("k") == 1:
+                    r |= done(press, r["list_id"], [(r["digest"], r["packed"])])
+                    r["packed"] = None
+            yield pa.RecordBatch.from_pylist(rows, schema)
+
+    schema = pa.schema([("list_id", pa.binary()), ("at", pa.int32()), ("digest", pa.binary()), ("packed", pa.binary()), *((n, pa.string() if t == "string" else pa.int64()) for n, t in (c.split() for c in GOT.split(", ")))])
+    parts = mapped(refs.join(store, "digest").select("list_id", "k", "at", "digest", "packed"), single, f"list_id binary, at int, digest binary, packed binary, {GOT}")
     parts = parts.repartition(tasks(lists.sparkSession), "list_id").sortWithinPartitions("list_id", "at")
+    last = pa.schema([schema.field("list_id"), *(schema.field(n) for n in names)])
 
     def read_back(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         _, press = _coder(words)
-
-        def done(name: bytes, got: list[tuple[bytes, bytes]]) -> dict:
-            chunks = [press.decompress(p) for _, p in got]
-            if any(hashlib.sha256(c).digest() != d for c, (d, _) in zip(chunks, got, strict=True)) or hashlib.sha256(b"".join(d for d, _ in got)).digest() != name:
-                raise ValueError("a medium read back differs from what was stored")
-            media = b"".join(chunks)
-            return {"list_id": name, **each(from_media(media), media)}
-
         held, own = None, []
         for batch in it:
             out = []
-            for name, digest, packed in zip(*(column(batch, c).to_pylist() for c in ("list_id", "digest", "packed")), strict=True):
-                if name != held:
+            for r in batch.to_pylist():
+                if r["list_id"] != held:
                     if own:
-                        out.append(done(held, own))
-                    held, own = name, []
-                own.append((digest, packed))
+                        out.append({"list_id": held, **done(press, held, own)})
+                    held, own = r["list_id"], []
+                if r["packed"] is None:
+                    out.append({n: r[n] for n in ("list_id", *names)})
+                else:
+                    own.append((r["digest"], r["packed"]))
             if out:
-                yield pa.RecordBatch.from_pylist(out)
+                yield pa.RecordBatch.from_pylist(out, last)
         if own:
-            yield pa.RecordBatch.from_pylist([done(held, own)])
+            yield pa.RecordBatch.from_pylist([{"list_id": held, **done(press, held, own)}], last)
 
-    return mapped(parts, read_back, "list_id binary, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+    return mapped(parts, read_back, f"list_id binary, {GOT}")
 
 
 def features(payload: bytes, media: bytes) -> dict:
