@@ -5,12 +5,13 @@ estimates, c(context, word) / c(context), c(word) / N and 1 / (V + 1); the weigh
 was seen (powers of two make the buckets). They are learned by expectation-maximisation: counts come from one part of
 the training rows, the likelihood that is raised from another, held-out part; scores then use the counts of both.
 
-Counts cover all training rows. Word counts are aggregated by Spark. Word pairs travel as packed arrays of 48-bit
-hashes in PARTS by their upper bits, summed within a task before they are sent; the number of parts follows the
-number of tokens, so a part fits in a task at any size. Pairs seen in more than 1 / HEAVY of all tokens are fewer
+Counts cover all training rows. Word counts are aggregated by Spark. Word pairs travel as packed arrays of 40-bit
+hashes in parts by their upper bits, summed within a task before they are sent; the number of parts follows the
+number of tokens, so a part fits in a task at any size,
+and two pairs of one part are taken for each other with a chance of PART_TOKENS / 2^40 at most. Pairs seen in more than 1 / HEAVY of all tokens are fewer
 than HEAVY, so they are broadcast and never sent; that leaves no hot pair. Held-out evidence becomes a histogram of
 quantised estimates whose size doesn't depend on the data. For scoring, each remaining pair sends its hash and one
-ratio to its part, where its count is known, and each batch of texts gets back one sum a text.
+ratio to its part, where its count is known, and each batch of texts gets back one sum a text. The ratio travels in 16 bits (a 1,024th of a power of two).
 
 Word counts are broadcast up to BROADCAST_WORDS words; beyond it each text gets the counts of its own words by a
 shuffled join. Both ways give the same result.
@@ -33,16 +34,17 @@ from pyspark.sql import functions as F
 from .common import column, crc_mod5_of, mapped, mix, read, staged, tasks, utf8, chunks, word_hashes
 from .near_dedup import _groups, _in_order, _whole_groups
 
-BROADCAST_WORDS = 8_000_000  # 16 bytes each
-HEAVY = 1 << 19
+BROADCAST_WORDS = 5_000_000  # 16 bytes each
+HEAVY = 1 << 21
 PART_TOKENS = 4_000_000
-SEND_BYTES = 8 << 20  # text summed before pairs are sent
+SEND_BYTES = 4 << 20  # text summed before pairs are sent
 BUCKETS = 24
 FINE = 8  # steps a factor of two in the held-out histogram
 END = np.uint64(0x51ED270B9F3C8A11)
 START = np.uint64(0xA3C59AC2F0D1E7B5)
 _M = np.uint64(0x9FB21C651E98DF25)
-_LOW = np.uint64((1 << 48) - 1)
+_LOW = np.uint64((1 << 40) - 1)
+_STEP, _LEAST_RATIO = 1024, -40  # log2 of ratios from 2^-40 to 2^23
 
 
 def tokens(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -67,20 +69,20 @@ def parts_of(keys: np.ndarray, parts: int) -> np.ndarray:
 
 
 def _full(part, low: np.ndarray) -> np.ndarray:
-    return (np.uint64(part) << np.uint64(48)) | low
+    return (np.uint64(part) << np.uint64(40)) | low
 
 
 def _pack(*arrays: np.ndarray) -> bytes:
     return zstandard.ZstdCompressor(level=1).compress(b"".join(a.tobytes() for a in arrays))
 
 
-def _six(low: np.ndarray) -> np.ndarray:
-    return low.view(np.uint8).reshape(-1, 8)[:, :6]
+def _five(low: np.ndarray) -> np.ndarray:
+    return low.view(np.uint8).reshape(-1, 8)[:, :5]
 
 
-def _unsix(raw: np.ndarray) -> np.ndarray:
-    out = np.zeros((len(raw) // 6, 8), np.uint8)
-    out[:, :6] = raw.reshape(-1, 6)
+def _unfive(raw: np.ndarray) -> np.ndarray:
+    out = np.zeros((len(raw) // 5, 8), np.uint8)
+    out[:, :5] = raw.reshape(-1, 5)
     return out.view(np.uint64).ravel()
 
 
@@ -89,7 +91,8 @@ class Words:
 
     def __init__(self, h: np.ndarray, train: np.ndarray, part: np.ndarray, n: int, n_part: int, v: int, starts: tuple[int, int]):
         order = np.argsort(h)
-        self.h, self.train, self.part = h[order], train[order].astype(np.int64), part[order].astype(np.int64)
+        small = np.int32 if len(train) and train.max() < 1 << 31 else np.int64
+        self.h, self.train, self.part = h[order], train[order].astype(small), part[order].astype(small)
         self.n, self.n_part, self.v, self.starts = n, n_part, v, starts
 
     def of(self, h: np.ndarray, which: str) -> np.ndarray:
@@ -218,7 +221,7 @@ def pair_counts(docs: DataFrame, words, parts: int) -> DataFrame:
                 s = order[cuts[part] : cuts[part + 1]]
                 if len(s):
                     ps.append(part)
-                    blobs.append(_pack(_six(keys[s] & _LOW), n_part[s], n_held[s], qc[s], q1[s]))
+                    blobs.append(_pack(_five(keys[s] & _LOW), n_part[s], n_held[s], qc[s], q1[s]))
             yield pa.RecordBatch.from_arrays([pa.array(ps, pa.int64()), pa.array(blobs, pa.binary())], ["key", "blob"])
 
     return mapped(docs, counted, "key long, blob binary")
@@ -229,8 +232,8 @@ def _summed(t: pa.Table) -> tuple[np.ndarray, ...]:
     raw = [np.frombuffer(zstandard.ZstdDecompressor().decompress(x), np.uint8) for x in t["blob"].to_pylist()]
     cols: list[list] = [[], [], [], [], []]
     for r in raw:
-        n = len(r) // 16
-        for c, x in zip(cols, (_unsix(r[: 6 * n]), r[6 * n : 10 * n].view(np.uint32), r[10 * n : 14 * n].view(np.uint32), r[14 * n : 15 * n], r[15 * n :]), strict=True):
+        n = len(r) // 15
+        for c, x in zip(cols, (_unfive(r[: 5 * n]), r[5 * n : 9 * n].copy().view(np.uint32), r[9 * n : 13 * n].copy().view(np.uint32), r[13 * n : 14 * n], r[14 * n :]), strict=True):
             c.append(x)
     keys, a, h, qc, q1 = (np.concatenate(c) for c in cols)
     order = np.argsort(keys, kind="stable")
@@ -281,17 +284,16 @@ def _sent(docs: DataFrame, words, model, parts: int) -> DataFrame:
             turn += 1
             c1, c = w.of(t, "train"), w.of(before, "train")
             doc = np.repeat(np.arange(len(ids)), np.diff(begin))
-            weight = learned.weights[Learned.bucket(c)]
-            rest = weight[:, 1] * c1 / max(1, w.n) + weight[:, 2] / (w.v + 1)
-            open_, ratio = (c1 > 0) & (c > 0), np.zeros(len(t))
-            rest = np.where(c > 0, rest, rest)
-            ratio[open_] = weight[open_, 0] / c[open_] / rest[open_]
+            bucket = Learned.bucket(c)
+            rest = learned.weights[bucket, 1] * (c1 / max(1, w.n)) + learned.weights[bucket, 2] / (w.v + 1)
+            open_, ratio = (c1 > 0) & (c > 0) & (learned.weights[bucket, 0] > 0), np.zeros(len(t))
+            ratio[open_] = learned.weights[bucket[open_], 0] / c[open_] / rest[open_]
             score = np.bincount(doc, np.log10(rest), len(ids))
             base = np.bincount(doc, np.log10((c1 + 0.5) / (w.n + 0.5 * (w.v + 1))), len(ids))
             idx = np.flatnonzero(open_)
             keys = pair_keys(before[idx], t[idx])
             p = parts_of(keys, parts)
-            full = (p << np.uint64(48)) | (keys & _LOW)
+            full = (p << np.uint64(40)) | (keys & _LOW)
             if len(heavy):
                 at = np.minimum(np.searchsorted(heavy, full), len(heavy) - 1)
                 hit = heavy[at] == full
@@ -307,9 +309,9 @@ def _sent(docs: DataFrame, words, model, parts: int) -> DataFrame:
                     own = idx[s]
                     step = np.diff(doc[own], prepend=0)
                     train = fold[doc[own]] != 1
-                    r = ratio[own].astype(np.float32).view(np.uint32) >> np.uint32(8)
+                    r = np.clip(np.rint((np.log2(ratio[own]) - _LEAST_RATIO) * _STEP), 0, 65535).astype(np.uint16)
                     ps.append(part)
-                    blobs.append(_pack(np.array([len(own), len(ids)], np.uint64), _six(keys[s] & _LOW), r.view(np.uint8).reshape(-1, 4)[:, :3], step.astype(np.uint32), train.astype(np.uint8)))
+                    blobs.append(_pack(np.array([len(own), len(ids)], np.uint64), _five(keys[s] & _LOW), r, step.astype(np.uint32), train.astype(np.uint8)))
             yield pa.RecordBatch.from_arrays([pa.array(ps, pa.int64()), pa.array([batch] * len(ps), pa.int64()), pa.array(blobs, pa.binary())], ["key", "batch", "blob"])
 
     return mapped(docs, asked, "key long, batch long, blob binary")
@@ -328,20 +330,18 @@ def _answered(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for x in own["blob"].to_pylist():
                 raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(x), np.uint8)
                 m, docs = raw[:16].view(np.uint64).tolist()
-                keys = _unsix(raw[16 : 16 + 6 * m])
-                r = np.zeros((m, 4), np.uint8)
-                r[:, :3] = raw[16 + 6 * m : 16 + 9 * m].reshape(-1, 3)
-                ratio = (r.view(np.uint32).ravel() << np.uint32(8)).view(np.float32)
-                doc = np.cumsum(raw[16 + 9 * m : 16 + 13 * m].copy().view(np.uint32))
+                keys = _unfive(raw[16 : 16 + 5 * m])
+                ratio = 2.0 ** (raw[16 + 5 * m : 16 + 7 * m].copy().view(np.uint16) / _STEP + _LEAST_RATIO)
+                doc = np.cumsum(raw[16 + 7 * m : 16 + 11 * m].copy().view(np.uint32))
                 asks.append((docs, doc, ratio))
                 keys_all.append(keys)
-                train_all.append(raw[16 + 13 * m :])
+                train_all.append(raw[16 + 11 * m :])
             keys = np.concatenate(keys_all)
             u, back = np.unique(keys, return_inverse=True)
             c = np.bincount(back, np.concatenate(train_all), len(u))[back]
             gain, start, blobs = None, 0, []
             for docs, doc, ratio in asks:
-                gain = np.log10(1 + ratio.astype(float) * c[start : start + len(doc)])
+                gain = np.log10(1 + ratio * c[start : start + len(doc)])
                 blobs.append(_pack(np.bincount(doc, gain, docs)))
                 start += len(doc)
             yield pa.RecordBatch.from_arrays([own["batch"].combine_chunks(), pa.array([False] * n), pa.array(blobs, pa.binary())], ["key", "known", "blob"])
@@ -378,6 +378,7 @@ def scores(docs: DataFrame, broadcast_words: int = BROADCAST_WORDS) -> DataFrame
         got = counts.select("h", "part", "held").toArrow()
         h, part, held = (got[c].to_numpy() for c in ("h", "part", "held"))
         words = Words(h.view(np.uint64), part + held, part, n, n_part, v, tuple(ends))
+        del got, h, part, held
     else:
         docs = staged(with_counts(docs, counts), "counted-texts")
         words = Words(empty, empty, empty, n, n_part, v, tuple(ends))
