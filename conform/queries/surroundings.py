@@ -1,2 +1,238 @@
+"""Queries for the operators, sources, sinks and functions around the methods."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from .. import inject, measures, oracle, ranges, single, sqlapi
+from ..functions.staging import shared_dir
+
+
+from ..operators.joins import asof_limits, pairs_within
+from ..operators.preds import anchors, dominance, with_speed
+from ..sources.tables import limits_map, props_series, read_points, series_id
+from ..workloads import EV, EV20, HOUR, SETS, SQL_EV, ev_user, micros, table
+from .methods import DAY, MONTH, _rows, range_rows, stored
+
 QUERIES: dict = {}
-ORACLE: dict = {}
+ORACLE: dict[str, str] = {}
+
+
+def query(name: str, sql: str | None = None):
+    def put(fn):
+        QUERIES[name] = fn
+        if sql:
+            ORACLE[name] = sql
+        return fn
+
+    return put
+
+
+_SCORES = oracle.min_changes(SQL_EV, EV)
+_NATION = SETS["acct"]
+
+# --- sources and projections
+
+query("q_scan_prune", "SELECT user_id, count(*) AS n, max(event_id) AS last_event FROM events WHERE event_id >= 500 GROUP BY user_id")(
+    lambda spark, d: table(spark, d, "events").where("event_id >= 500").groupBy("user_id").agg(F.count(F.lit(1)).alias("n"), F.max("event_id").alias("last_event")))
+query("q_series_view", SQL_EV)(lambda spark, d: ev_user(spark, d))
+query("q_series_ids", "SELECT DISTINCT 'u' || user_id || '|' || lower(event_type) AS series_id FROM events")(
+    lambda spark, d: table(spark, d, "events").select(series_id(F.concat(F.lit("u"), "user_id"), F.lower("event_type")).alias("series_id")).distinct())
+query("q_dominance_coords", f"""SELECT series_id, t, x, x * {EV.scale} - (t - t0) * ({EV.s_min}) AS a, (t - t0) * {EV.s_max} - x * {EV.scale} AS b
+FROM (SELECT series_id, t, x, min(t) OVER (PARTITION BY series_id) AS t0 FROM ({SQL_EV}))""")(
+    lambda spark, d: dominance(ev_user(spark, d), EV).select("series_id", "t", "x", "a", "b"))
+query("q_props_series", "SELECT 'u' || user_id AS series_id, epoch_us(ts) AS t, CAST(json_extract_string(props, '$.k') AS BIGINT) AS x FROM events")(
+    lambda spark, d: props_series(table(spark, d, "events"), F.concat(F.lit("u"), "user_id"), micros("ts"), "props", "$.k"))
+query("q_emb_series", f"SELECT series_id, count(*) AS n, min(x) AS low, max(x) AS high FROM ({SETS['emb_pos'].sql}) GROUP BY series_id")(
+    lambda spark, d: SETS["emb_pos"](spark, d).groupBy("series_id").agg(F.count(F.lit(1)).alias("n"), F.min("x").alias("low"), F.max("x").alias("high")))
+query("q_native_kernel", oracle.min_changes(SETS["conv_len"].sql, SETS["conv_len"].limits))(lambda spark, d: single.native(SETS["conv_len"](spark, d), SETS["conv_len"].limits))
+
+
+@query("q_roundtrip_json")
+def roundtrip_json(spark: SparkSession, d: str) -> DataFrame:
+    """Points that come back different from a JSON export; none."""
+    import uuid
+
+    p = ev_user(spark, d)
+    path = f"{shared_dir(spark)}/points-{uuid.uuid4().hex}"
+    p.write.json(path)
+    back = read_points(spark, path, "json")
+    return p.exceptAll(back).unionByName(back.exceptAll(p)).groupBy("series_id").agg(F.count(F.lit(1)).alias("different")).agg(F.coalesce(F.sum("different"), F.lit(0)).alias("different"))
+
+
+# --- filters, joins
+
+query("q_out_of_range", f"SELECT series_id, t, x FROM ({SQL_EV}) WHERE NOT {EV.sql_value()}")(lambda spark, d: ev_user(spark, d).where(~EV.value_ok()).select("series_id", "t", "x"))
+_TYPED = (("click", 0, 5_000), ("view", 0, 8_000), ("purchase", 0, 20_000))
+query("q_limits_by_type", "SELECT e.event_type, count(*) AS n, count(*) FILTER (round(value * 100) < x_min OR round(value * 100) > x_max) AS n_out FROM events e JOIN (VALUES "
+      + ", ".join(str(r) for r in _TYPED) + ") v(event_type, x_min, x_max) ON v.event_type = e.event_type GROUP BY e.event_type")(
+    lambda spark, d: table(spark, d, "events").join(F.broadcast(spark.createDataFrame(list(_TYPED), "event_type string, x_min long, x_max long")), "event_type").groupBy("event_type").agg(
+        F.count(F.lit(1)).alias("n"), F.count_if(~F.round(F.col("value") * 100).between(F.col("x_min"), F.col("x_max"))).alias("n_out")))
+query("q_order_line_series", "SELECT 'c' || o_custkey AS series_id, count(*) AS lines, CAST(sum(round(l_extendedprice * 100)) AS BIGINT) AS total FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_custkey")(
+    lambda spark, d: table(spark, d, "orders").select("o_orderkey", "o_custkey").join(table(spark, d, "lineitem").select("l_orderkey", "l_extendedprice"), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_custkey").agg(
+        F.count(F.lit(1)).alias("lines"), F.sum(F.round(F.col("l_extendedprice") * 100).cast("long")).alias("total")).select(F.concat(F.lit("c"), "o_custkey").alias("series_id"), "lines", "total"))
+_RANGES = "(VALUES " + ", ".join(str(r) for r in range_rows(4)) + ") v(t_from, t_to, x_min, x_max, s_min, s_max, scale)"
+query("q_range_join", f"SELECT p.series_id, p.t, v.t_from, v.x_max FROM ({SQL_EV}) p JOIN {_RANGES} ON p.t >= v.t_from AND p.t < v.t_to")(
+    lambda spark, d: ranges.attach(ev_user(spark, d), _rows(spark, range_rows(4))).select("series_id", "t", "t_from", "x_max"))
+query("q_asof_limits", f"SELECT p.series_id, p.t, v.x_max FROM ({SQL_EV}) p ASOF JOIN {_RANGES} ON p.t >= v.t_from")(
+    lambda spark, d: asof_limits(ev_user(spark, d), _rows(spark, range_rows(4)), ["x_max"]).where("x_max IS NOT NULL").select("series_id", "t", "x_max"))
+query("q_compatible_pairs", f"SELECT a.series_id, count(*) AS pairs, count(*) FILTER ({EV.sql_speed('(b.x - a.x)', '(b.t - a.t)')}) AS compatible FROM ({SQL_EV}) a JOIN ({SQL_EV}) b ON a.series_id = b.series_id AND b.t > a.t AND b.t <= a.t + {6 * HOUR} GROUP BY a.series_id")(
+    lambda spark, d: pairs_within(ev_user(spark, d), 6 * HOUR).groupBy("series_id").agg(F.count(F.lit(1)).alias("pairs"), F.count_if(EV.speed_ok(F.col("y") - F.col("x"), F.col("u") - F.col("t"))).alias("compatible")))
+query("q_missing_limits", f"SELECT DISTINCT series_id FROM ({SQL_EV}) WHERE series_id NOT IN (SELECT series_id FROM ({SQL_EV}) WHERE x > 25000)")(
+    lambda spark, d: ev_user(spark, d).select("series_id").distinct().join(ev_user(spark, d).where("x > 25000").select("series_id"), "series_id", "left_anti"))
+query("q_series_by_range", f"SELECT s.series_id, v.t_from, count(p.t) AS n FROM (SELECT DISTINCT series_id FROM ({SQL_EV})) s CROSS JOIN {_RANGES} LEFT JOIN ({SQL_EV}) p ON p.series_id = s.series_id AND p.t >= v.t_from AND p.t < v.t_to GROUP BY s.series_id, v.t_from")(
+    lambda spark, d: series_by_range(spark, d))
+
+
+def series_by_range(spark: SparkSession, d: str) -> DataFrame:
+    """Points per series and range, empty ones included; the ranges are four rows."""
+    p = ev_user(spark, d)
+    cells = p.select("series_id").distinct().crossJoin(F.broadcast(_rows(spark, range_rows(4)).select("t_from")))
+    n = ranges.attach(p, _rows(spark, range_rows(4))).groupBy("series_id", "t_from").agg(F.count(F.lit(1)).alias("k"))
+    return cells.join(n, ["series_id", "t_from"], "left").select("series_id", "t_from", F.coalesce("k", F.lit(0)).alias("n"))
+
+
+# --- aggregates
+
+query("q_dataset_score", f"SELECT sum(n)::BIGINT AS n, sum(min_changes)::BIGINT AS min_changes, round((sum(n) - sum(min_changes)) / CAST(sum(n) AS DOUBLE), 9) AS conformance FROM ({_SCORES})")(
+    lambda spark, d: single.min_changes(ev_user(spark, d), EV).agg(F.sum("n").alias("n"), F.sum("min_changes").alias("min_changes")).withColumn("conformance", F.round((F.col("n") - F.col("min_changes")) / F.col("n").cast("double"), 9)))
+query("q_series_count", "SELECT count(DISTINCT user_id) AS users, count(DISTINCT user_id || '|' || event_type) AS pairs FROM events")(
+    lambda spark, d: table(spark, d, "events").agg(F.countDistinct("user_id").alias("users"), F.countDistinct(F.concat_ws("|", "user_id", "event_type")).alias("pairs")))
+
+
+@query("q_series_count_approx")
+def series_count_approx(spark: SparkSession, d: str) -> DataFrame:
+    return table(spark, d, "events").agg(F.approx_count_distinct("user_id", 0.02).alias("users"))
+
+
+query("q_speed_quantiles", f"SELECT series_id, quantile_disc(dx, 0.5) AS middle, min(dx) AS low, max(dx) AS high FROM (SELECT series_id, x - lag(x) OVER (PARTITION BY series_id ORDER BY t) AS dx FROM ({SQL_EV})) WHERE dx IS NOT NULL GROUP BY series_id")(
+    lambda spark, d: with_speed(ev_user(spark, d)).where("dx IS NOT NULL").groupBy("series_id").agg(F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY dx)").cast("long").alias("middle"), F.min("dx").alias("low"), F.max("dx").alias("high")))
+
+_GEO_SQL = f"SELECT r_name, n_name, n, min_changes FROM ({oracle.min_changes(_NATION.sql, _NATION.limits)}) s JOIN nation ON s.series_id = 'n' || n_nationkey JOIN region ON r_regionkey = n_regionkey"
+
+
+def _geo(spark: SparkSession, d: str) -> DataFrame:
+    s = single.min_changes(_NATION(spark, d), _NATION.limits)
+    n = table(spark, d, "nation").select(F.concat(F.lit("n"), "n_nationkey").alias("series_id"), "n_name", "n_regionkey")
+    r = table(spark, d, "region").select(F.col("r_regionkey").alias("n_regionkey"), "r_name")
+    return s.join(F.broadcast(n), "series_id").join(F.broadcast(r), "n_regionkey").select("r_name", "n_name", "n", "min_changes")
+
+
+_SUMS = [F.sum("n").alias("n"), F.sum("min_changes").alias("min_changes")]
+_NAMED = "coalesce({0}, 'all') AS {0}"
+query("q_score_rollup", f"SELECT coalesce(r_name, 'all') AS r_name, coalesce(n_name, 'all') AS n_name, sum(n)::BIGINT AS n, sum(min_changes)::BIGINT AS min_changes FROM ({_GEO_SQL}) GROUP BY ROLLUP (r_name, n_name)")(
+    lambda spark, d: _geo(spark, d).rollup("r_name", "n_name").agg(*_SUMS).fillna("all", ["r_name", "n_name"]))
+query("q_score_cube", f"SELECT coalesce(r_name, 'all') AS r_name, coalesce(n_name, 'all') AS n_name, sum(n)::BIGINT AS n, sum(min_changes)::BIGINT AS min_changes FROM ({_GEO_SQL}) GROUP BY CUBE (r_name, n_name)")(
+    lambda spark, d: _geo(spark, d).cube("r_name", "n_name").agg(*_SUMS).fillna("all", ["r_name", "n_name"]))
+query("q_score_grouping_sets", f"SELECT coalesce(r_name, 'all') AS r_name, coalesce(n_name, 'all') AS n_name, sum(n)::BIGINT AS n, sum(min_changes)::BIGINT AS min_changes FROM ({_GEO_SQL}) GROUP BY GROUPING SETS ((r_name), (n_name))")(
+    lambda spark, d: _geo(spark, d).groupingSets([[F.col("r_name")], [F.col("n_name")]], "r_name", "n_name").agg(*_SUMS).fillna("all", ["r_name", "n_name"]))
+_LONG = "SELECT series_id, 'out' AS measure, n_out AS v FROM ({0}) UNION ALL SELECT series_id, 'pairs', bad_pairs FROM ({0}) UNION ALL SELECT series_id, 'points', violation_count FROM ({0})".format(oracle.counts(SQL_EV, EV20))
+query("q_measure_pivot", f"SELECT series_id, sum(v) FILTER (measure = 'out')::BIGINT AS out, sum(v) FILTER (measure = 'pairs')::BIGINT AS pairs, sum(v) FILTER (measure = 'points')::BIGINT AS points FROM ({_LONG}) GROUP BY series_id")(
+    lambda spark, d: measures.counts(ev_user(spark, d), EV20).select("series_id", F.expr("stack(3, 'out', n_out, 'pairs', bad_pairs, 'points', violation_count) AS (measure, v)")).groupBy("series_id").pivot("measure", ["out", "pairs", "points"]).sum("v"))
+query("q_limits_map", f"SELECT series_id, max(x) - min(x) AS width FROM ({SQL_EV}) GROUP BY series_id")(
+    lambda spark, d: limits_map(ev_user(spark, d)).select("series_id", F.element_at("band", "width").alias("width")))
+
+# --- windows, order, sets
+
+query("q_rank_series", f"SELECT series_id, min_changes, rank() OVER (ORDER BY conformance) AS place, dense_rank() OVER (ORDER BY conformance) AS step FROM ({_SCORES})")(
+    lambda spark, d: _ranked(spark, d).select("series_id", "min_changes", "place", "step"))
+query("q_ntile_series", f"SELECT series_id, ntile(4) OVER (ORDER BY conformance, series_id) AS quarter FROM ({_SCORES})")(lambda spark, d: _ranked(spark, d).select("series_id", "quarter"))
+
+
+def _ranked(spark: SparkSession, d: str) -> DataFrame:
+    """Places of series in a report; one row a series."""
+    w = Window.partitionBy(F.lit(0)).orderBy("conformance")
+    v = Window.partitionBy(F.lit(0)).orderBy("conformance", "series_id")
+    return single.conformance(ev_user(spark, d), EV).withColumns({"place": F.rank().over(w), "step": F.dense_rank().over(w), "quarter": F.ntile(4).over(v)})
+
+
+query("q_running_band", f"SELECT series_id, t, min(x) OVER v AS low, max(x) OVER v AS high FROM ({SQL_EV}) WINDOW v AS (PARTITION BY series_id ORDER BY t ROWS UNBOUNDED PRECEDING)")(
+    lambda spark, d: _over(ev_user(spark, d), Window.partitionBy("series_id").orderBy("t").rowsBetween(Window.unboundedPreceding, 0)))
+query("q_horizon_frame", f"SELECT series_id, t, min(x) OVER v AS low, max(x) OVER v AS high FROM ({SQL_EV}) WINDOW v AS (PARTITION BY series_id ORDER BY t RANGE BETWEEN {40 * HOUR} PRECEDING AND CURRENT ROW)")(
+    lambda spark, d: _over(ev_user(spark, d), Window.partitionBy("series_id").orderBy("t").rangeBetween(-40 * HOUR, 0)))
+
+
+def _over(p: DataFrame, w) -> DataFrame:
+    return p.select("series_id", "t", F.min("x").over(w).alias("low"), F.max("x").over(w).alias("high"))
+
+
+_AB = f"SELECT series_id, t, x * {EV.scale} - (t - t0) * ({EV.s_min}) AS a, (t - t0) * {EV.s_max} - x * {EV.scale} AS b FROM (SELECT series_id, t, x, min(t) OVER (PARTITION BY series_id) AS t0 FROM ({SQL_EV}) WHERE {EV.sql_value()})"
+query("q_anchors", f"""SELECT p.series_id, p.t FROM ({_AB}) p WHERE NOT EXISTS (SELECT 1 FROM ({_AB}) q WHERE q.series_id = p.series_id AND ((q.t < p.t AND (q.a > p.a OR q.b > p.b)) OR (q.t > p.t AND (q.a < p.a OR q.b < p.b))))""")(
+    lambda spark, d: anchors(ev_user(spark, d), EV).where("anchor").select("series_id", "t"))
+query("q_top_jump_per_user", f"SELECT series_id, t, dx FROM (SELECT *, row_number() OVER (PARTITION BY series_id ORDER BY abs(dx) DESC, t) AS k FROM (SELECT series_id, t, x - lag(x) OVER (PARTITION BY series_id ORDER BY t) AS dx FROM ({SQL_EV})) WHERE dx IS NOT NULL) WHERE k <= 3")(
+    lambda spark, d: with_speed(ev_user(spark, d)).where("dx IS NOT NULL").withColumn("k", F.row_number().over(Window.partitionBy("series_id").orderBy(F.abs("dx").desc(), "t"))).where("k <= 3").select("series_id", "t", "dx"))
+
+_BAD_VALUE = f"SELECT series_id, t FROM ({oracle.flags(SQL_EV, EV20)}) WHERE value_bad"
+_BAD_SPEED = f"SELECT series_id, t FROM ({oracle.flags(SQL_EV, EV20)}) WHERE speed_bad_prev OR speed_bad_next"
+
+
+def _bad(spark: SparkSession, d: str, what: str) -> DataFrame:
+    from ..operators.preds import flags
+
+    return flags(ev_user(spark, d), EV20).where(what).select("series_id", "t")
+
+
+query("q_viol_intersect", f"{_BAD_VALUE} INTERSECT {_BAD_SPEED}")(lambda spark, d: _bad(spark, d, "value_bad").intersect(_bad(spark, d, "speed_bad_prev OR speed_bad_next")))
+query("q_viol_except", f"{_BAD_SPEED} EXCEPT {_BAD_VALUE}")(lambda spark, d: _bad(spark, d, "speed_bad_prev OR speed_bad_next").exceptAll(_bad(spark, d, "value_bad")))
+_P = SETS["part_price"]
+query("q_union_pages", " UNION ALL ".join(f"SELECT kind, injected, count(*) AS n, sum(x)::BIGINT AS total FROM ({inject.sql(_P.sql, k)}) GROUP BY kind, injected" for k in inject.KINDS))(lambda spark, d: union_pages(spark, d))
+
+
+def union_pages(spark: SparkSession, d: str) -> DataFrame:
+    parts = [put(_P(spark, d)) for put in inject.KINDS.values()]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2]).groupBy("kind", "injected").agg(F.count(F.lit(1)).alias("n"), F.sum("x").alias("total"))
+
+
+# --- calendar, windows of time
+
+query("q_daily_score", f"SELECT series_id, day, n, min_changes FROM ({oracle.min_changes(f'SELECT *, (t // {DAY}) AS day FROM ({SQL_EV})', EV, 'series_id, day')})")(
+    lambda spark, d: single.min_changes(ev_user(spark, d).withColumn("day", F.expr(f"t div {DAY}")), EV, keys=("series_id", "day")).select("series_id", "day", "n", "min_changes"))
+query("q_tumbling_batch", f"SELECT (t // {6 * HOUR}) * {6 * HOUR} AS w_from, count(*) AS n, count(*) FILTER (NOT {EV.sql_value()}) AS n_out FROM ({SQL_EV}) GROUP BY 1")(
+    lambda spark, d: _windowed(spark, d, F.window("ts", "6 hours")))
+query("q_sliding_batch", f"SELECT w_from, count(*) AS n, count(*) FILTER (NOT {EV.sql_value()}) AS n_out FROM (SELECT x, unnest([(t // {12 * HOUR}) * {12 * HOUR}, (t // {12 * HOUR}) * {12 * HOUR} - {12 * HOUR}]) AS w_from FROM ({SQL_EV})) GROUP BY w_from")(
+    lambda spark, d: _windowed(spark, d, F.window("ts", "24 hours", "12 hours")))
+
+
+def _windowed(spark: SparkSession, d: str, window) -> DataFrame:
+    p = ev_user(spark, d).withColumn("ts", F.timestamp_micros("t"))
+    return p.groupBy(window.alias("w")).agg(F.count(F.lit(1)).alias("n"), F.count_if(~EV.value_ok()).alias("n_out")).select(F.unix_micros("w.start").alias("w_from"), "n", "n_out")
+
+
+query("q_session_batch", f"""SELECT series_id, min(t) AS s_from, count(*) AS n FROM (SELECT series_id, t, sum(fresh) OVER (PARTITION BY series_id ORDER BY t ROWS UNBOUNDED PRECEDING) AS s
+  FROM (SELECT series_id, t, CASE WHEN t - lag(t) OVER (PARTITION BY series_id ORDER BY t) < {8 * HOUR} THEN 0 ELSE 1 END AS fresh FROM ({SQL_EV}))) GROUP BY series_id, s""")(
+    lambda spark, d: ev_user(spark, d).withColumn("ts", F.timestamp_micros("t")).groupBy("series_id", F.session_window("ts", "8 hours").alias("w")).agg(F.min("t").alias("s_from"), F.count(F.lit(1)).alias("n")).select("series_id", "s_from", "n"))
+
+# --- the SQL surface
+
+_FROM = MONTH + 9 * DAY
+query("q_sql_function", f"SELECT series_id, n, min_changes, conformance FROM ({oracle.min_changes(f'SELECT * FROM ({SQL_EV}) WHERE t > {_FROM}', EV)})")(lambda spark, d: sql_function(spark, d))
+
+
+def sql_function(spark: SparkSession, d: str) -> DataFrame:
+    sqlapi.register(spark)
+    ev_user(spark, d).createOrReplaceTempView("conform_points")
+    cost = f"min_changes(collect_list(struct(t, x)), {EV.x_min}L, {EV.x_max}L, {EV.s_min}L, {EV.s_max}L, {EV.scale}L)"
+    return spark.sql(f"SELECT series_id, n, cost AS min_changes, round((n - cost) / double(n), 9) AS conformance FROM (SELECT series_id, count(*) AS n, {cost} AS cost FROM conform_points WHERE t > {_FROM} GROUP BY series_id)")
+
+
+query("q_udaf", f"SELECT series_id, min_changes FROM ({_SCORES})")(lambda spark, d: ev_user(spark, d).groupBy("series_id").agg(sqlapi.cost_agg(EV)("t", "x").alias("min_changes")))
+query("q_udtf", f"SELECT series_id, t, value_bad, speed_bad_prev FROM ({oracle.flags(SQL_EV, EV20)})")(lambda spark, d: udtf(spark, d))
+
+
+def udtf(spark: SparkSession, d: str) -> DataFrame:
+    sqlapi.register(spark)
+    ev_user(spark, d).select("series_id", "t", "x").createOrReplaceTempView("conform_points")
+    return spark.sql(f"SELECT series_id, t, value_bad, speed_bad_prev FROM point_flags(TABLE(conform_points) PARTITION BY series_id ORDER BY (t), {EV20.x_min}L, {EV20.x_max}L, {EV20.s_min}L, {EV20.s_max}L, {EV20.scale}L)")
+
+
+@query("q_page_source", f"SELECT series_id, count(*) AS pages, sum(n)::BIGINT AS n FROM (SELECT series_id, page_id, count(DISTINCT t) AS n FROM (SELECT series_id, t, (seq - 1) // 16 AS page_id FROM ({__import__('conform.workloads', fromlist=['x']).SQL_VERSIONED})) GROUP BY series_id, page_id) GROUP BY series_id")
+def page_source(spark: SparkSession, d: str) -> DataFrame:
+    """Headers alone, read through the data source of page stores."""
+    from ..sources.page_source import register
+
+    register(spark)
+    store = stored(spark, d, 16)
+    return spark.read.format("conform_pages").load(store.path).groupBy("series_id").agg(F.count(F.lit(1)).alias("pages"), F.sum("n").alias("n"))
+
+
