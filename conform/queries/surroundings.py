@@ -119,14 +119,19 @@ def _geo(spark: SparkSession, d: str) -> DataFrame:
     return s.join(F.broadcast(n), "series_id").join(F.broadcast(r), "n_regionkey").select("r_name", "n_name", "n", "min_changes")
 
 
-_SUMS = [F.sum("n").alias("n"), F.sum("min_changes").alias("min_changes")]
+
+
+def _sums() -> list:
+    return [F.sum("n").alias("n"), F.sum("min_changes").alias("min_changes")]
+
+
 _NAMED = "coalesce({0}, 'all') AS {0}"
 query("q_score_rollup", f"SELECT coalesce(r_name, 'all') AS r_name, coalesce(n_name, 'all') AS n_name, sum(n)::BIGINT AS n, sum(min_changes)::BIGINT AS min_changes FROM ({_GEO_SQL}) GROUP BY ROLLUP (r_name, n_name)")(
-    lambda spark, d: _geo(spark, d).rollup("r_name", "n_name").agg(*_SUMS).fillna("all", ["r_name", "n_name"]))
+    lambda spark, d: _geo(spark, d).rollup("r_name", "n_name").agg(*_sums()).fillna("all", ["r_name", "n_name"]))
 query("q_score_cube", f"SELECT coalesce(r_name, 'all') AS r_name, coalesce(n_name, 'all') AS n_name, sum(n)::BIGINT AS n, sum(min_changes)::BIGINT AS min_changes FROM ({_GEO_SQL}) GROUP BY CUBE (r_name, n_name)")(
-    lambda spark, d: _geo(spark, d).cube("r_name", "n_name").agg(*_SUMS).fillna("all", ["r_name", "n_name"]))
+    lambda spark, d: _geo(spark, d).cube("r_name", "n_name").agg(*_sums()).fillna("all", ["r_name", "n_name"]))
 query("q_score_grouping_sets", f"SELECT coalesce(r_name, 'all') AS r_name, coalesce(n_name, 'all') AS n_name, sum(n)::BIGINT AS n, sum(min_changes)::BIGINT AS min_changes FROM ({_GEO_SQL}) GROUP BY GROUPING SETS ((r_name), (n_name))")(
-    lambda spark, d: _geo(spark, d).groupingSets([[F.col("r_name")], [F.col("n_name")]], "r_name", "n_name").agg(*_SUMS).fillna("all", ["r_name", "n_name"]))
+    lambda spark, d: _geo(spark, d).groupingSets([[F.col("r_name")], [F.col("n_name")]], "r_name", "n_name").agg(*_sums()).fillna("all", ["r_name", "n_name"]))
 _LONG = "SELECT series_id, 'out' AS measure, n_out AS v FROM ({0}) UNION ALL SELECT series_id, 'pairs', bad_pairs FROM ({0}) UNION ALL SELECT series_id, 'points', violation_count FROM ({0})".format(oracle.counts(SQL_EV, EV20))
 query("q_measure_pivot", f"SELECT series_id, sum(v) FILTER (measure = 'out')::BIGINT AS out, sum(v) FILTER (measure = 'pairs')::BIGINT AS pairs, sum(v) FILTER (measure = 'points')::BIGINT AS points FROM ({_LONG}) GROUP BY series_id")(
     lambda spark, d: measures.counts(ev_user(spark, d), EV20).select("series_id", F.expr("stack(3, 'out', n_out, 'pairs', bad_pairs, 'points', violation_count) AS (measure, v)")).groupBy("series_id").pivot("measure", ["out", "pairs", "points"]).sum("v"))
