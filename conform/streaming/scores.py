@@ -44,7 +44,7 @@ def joined(a: DataFrame, b: DataFrame, within: str = "1 hour") -> DataFrame:
 
 class Running:
     """Longest chain of one series, point by point. Points older than the horizon are all compatible with what comes, so one
-    maximum stands for them; without a horizon every length keeps its undominated points and nothing is dropped."""
+    maximum stands for them. Limits without a horizon (a side that is 0, or an open value band) keep all points in range."""
 
     def __init__(self, lim: Limits, state: dict | None = None):
         self.lim, self.horizon = lim, kernels.horizon(lim)
@@ -85,8 +85,6 @@ class Running:
                     keep.append(a)
             self.active = keep
         best = max([self.old, *(a[2] for a in self.active if self._fits(t, x, a[0], a[1]))])
-        if self.horizon is None:  # an earlier point that the new one may follow, of no greater length, is of no more use
-            self.active = [a for a in self.active if a[2] > best + 1 or not self._fits(t, x, a[0], a[1]) or a[2] > best]
         self.active.append((t, x, best + 1))
 
     @property
