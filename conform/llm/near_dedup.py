@@ -2,7 +2,7 @@
 
 Documents are sets of k-word shingles; equal sets are one class, whose smallest doc_id stands for it. Each of TREES
 independent trees branches the classes by a minwise token at its root. A node of more than NODE classes chooses one
-or two coordinates of a minwise sketch by a hash of its own path (1 / threshold and a little more on average, which
+or two coordinates of a minwise sketch by a hash of its own path (1 / threshold on average, which
 keeps the expected number of nodes that a similar pair shares from falling with depth) and branches by their values.
 Nodes of at most NODE classes are compared exhaustively on sketches, in place. What is still large after DEPTH levels is a group
 that minwise tokens can't tell apart: it is cut into blocks, and all pairs of blocks that may hold an open link are
@@ -33,9 +33,9 @@ from .substring_dedup import bit_filter, passes
 SHINGLE = 5
 TREES = 16
 SKETCH = 128  # bytes, one of each minwise value
-NODE = 1024
+NODE = 2048
 DEPTH = 12
-SECOND = 0.3  # share of nodes that branch by a second coordinate
+SECOND = 1 / 0.85 - 1  # share of nodes that branch by a second coordinate
 OWN = ("n_shingles", "component_id", "kept")
 
 _r = np.random.default_rng(4711)
