@@ -272,7 +272,7 @@ def pieces() -> list[tuple]:
         out.append((a, b, max(r[2] for r in own), min(r[3] for r in own), -2_000, 2_000, HOUR))
     return out
 
-_WINDOWS = "(VALUES " + ", ".join(str(r) for r in window_rows()) + f") v({_COLS})"
+_WINDOWS = "(VALUES " + ", ".join("(" + ", ".join(f"CAST({v} AS BIGINT)" for v in r) + ")" for r in window_rows()) + f") v({_COLS})"
 query("q_sliding_limits", f"""WITH v AS (SELECT * FROM {_WINDOWS}), e AS (SELECT DISTINCT unnest([t_from, t_to]) AS a FROM v), p AS (SELECT a, lead(a) OVER (ORDER BY a) AS b FROM e)
 SELECT p.a AS t_from, p.b AS t_to, max(x_min) AS x_min, min(x_max) AS x_max, max(s_min) AS s_min, min(s_max) AS s_max, max(scale) AS scale FROM p JOIN v ON v.t_from <= p.a AND v.t_to >= p.b GROUP BY p.a, p.b""")(
     lambda spark, d: ranges.tumble(_rows(spark, window_rows())))

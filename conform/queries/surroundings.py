@@ -72,7 +72,7 @@ query("q_limits_by_type", "SELECT e.event_type, count(*) AS n, count(*) FILTER (
 query("q_order_line_series", "SELECT 'c' || o_custkey AS series_id, count(*) AS lines, CAST(sum(round(l_extendedprice * 100)) AS BIGINT) AS total FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_custkey")(
     lambda spark, d: table(spark, d, "orders").select("o_orderkey", "o_custkey").join(table(spark, d, "lineitem").select("l_orderkey", "l_extendedprice"), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_custkey").agg(
         F.count(F.lit(1)).alias("lines"), F.sum(F.round(F.col("l_extendedprice") * 100).cast("long")).alias("total")).select(F.concat(F.lit("c"), "o_custkey").alias("series_id"), "lines", "total"))
-_RANGES = "(VALUES " + ", ".join(str(r) for r in range_rows(4)) + ") v(t_from, t_to, x_min, x_max, s_min, s_max, scale)"
+_RANGES = "(VALUES " + ", ".join("(" + ", ".join(f"CAST({v} AS BIGINT)" for v in r) + ")" for r in range_rows(4)) + ") v(t_from, t_to, x_min, x_max, s_min, s_max, scale)"
 query("q_range_join", f"SELECT p.series_id, p.t, v.t_from, v.x_max FROM ({SQL_EV}) p JOIN {_RANGES} ON p.t >= v.t_from AND p.t < v.t_to")(
     lambda spark, d: ranges.attach(ev_user(spark, d), _rows(spark, range_rows(4))).select("series_id", "t", "t_from", "x_max"))
 query("q_asof_limits", f"SELECT p.series_id, p.t, v.x_max FROM ({SQL_EV}) p ASOF JOIN {_RANGES} ON p.t >= v.t_from")(
@@ -149,7 +149,7 @@ def _ranked(spark: SparkSession, d: str) -> DataFrame:
     """Places of series in a report; one row a series."""
     w = Window.partitionBy(F.lit(0)).orderBy("conformance")
     v = Window.partitionBy(F.lit(0)).orderBy("conformance", "series_id")
-    return single.conformance(ev_user(spark, d), EV).withColumns({"place": F.rank().over(w), "step": F.dense_rank().over(w), "quarter": F.ntile(4).over(v)})
+    return single.conformance(ev_user(spark, d), EV).withColumns({"place": F.rank().over(w).cast("long"), "step": F.dense_rank().over(w).cast("long"), "quarter": F.ntile(4).over(v).cast("long")})
 
 
 query("q_running_band", f"SELECT series_id, t, min(x) OVER v AS low, max(x) OVER v AS high FROM ({SQL_EV}) WINDOW v AS (PARTITION BY series_id ORDER BY t ROWS UNBOUNDED PRECEDING)")(
