@@ -3,13 +3,15 @@
 A page is a stream of tags (with their class and id) and texts. A wrapper is a union-free regular expression over
 such streams: neighbouring repeats of a group are folded into a repeated group, then the folded stream of one page
 after the other is aligned with the wrapper; a text mismatch makes a slot, a tag mismatch makes what only one
-side has optional. Wrappers are inferred from at most SAMPLES pages a host (the smallest by hash in each of as many
-salted groups, so a host with a third of all pages is never gathered); every page is then extracted whole.
+side has optional. A wrapper is inferred from all pages of its host: salted groups of pages give a wrapper each, and
+these are aligned with each other; no page and no length of a stream is left out.
 
-A slot or fixed text of the wrapper is main text if it stands in an article or main element and not in a menu,
-header, footer, sidebar, form or an element whose class, id or role says advert, notice, comments or the like. Where a
-page has no article or main element, texts that the wrapper found fixed on all pages of the host are left out, and so
-are blocks that are mostly links. A page that the wrapper doesn't match is read by the same rules alone.
+Every page is read by the wrapper of its host. Texts that the wrapper holds fixed on all pages (outside of optional
+parts) are template; what stands in slots, repeated and optional groups is the page's own. A block all of whose texts
+are template is left out, with or without an article or main element. Pages whose longest text is the same are copies
+and count as one: a host with one such page has no fixed texts. Of the page's own blocks, main text is what stands in an
+article or main element, if there is one, and not in a menu, header, footer, sidebar, form or an element whose class,
+id or role says advert, notice, comments or the like; without such an element, blocks that are mostly links go too.
 
 Rows: null and empty pages and pages without main text give an empty text; a null or odd url counts as one host;
 unclosed elements end with their parent; cut-off tags and comments at the end are markup. Repeated rows stay.
@@ -23,15 +25,16 @@ import re
 import zlib
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import column, mapped, plus, read, staged
+from .common import column, mapped, plus, read, staged, tasks
 
-SAMPLES = 8
+GROUP = 20_000  # pages of a salted group, if all were of one host
 BROADCAST_BYTES = 16 << 20
-LONGEST = 400  # folded tokens of a stream that are aligned; longer streams are matched by the rules
+TABLE = 1 << 22  # cells of an alignment's table; larger alignments are halved
 
 _TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)|<(script|style|textarea|title|noscript|template|iframe|svg)\b[^>]*+>.*?(?:</\1\s*>|\Z)|"
@@ -72,6 +75,11 @@ def symbols(toks: list[tuple[str, str, str]]) -> list[str]:
     return [k + n + ("." + more if more else "") if k != "#" else f"#{zlib.crc32(more.strip().encode('utf-8', 'replace')):x}" for k, n, more in toks if k != "#" or not more.isspace()]
 
 
+def places(toks: list[tuple[str, str, str]]) -> list[int]:
+    """The token of each symbol."""
+    return [i for i, (k, _, more) in enumerate(toks) if k != "#" or not more.isspace()]
+
+
 def _key(node) -> str:
     return "#" if isinstance(node, str) and node[0] == "#" else node if isinstance(node, str) else json.dumps(_shape(node))
 
@@ -80,14 +88,23 @@ def _shape(node):
     return "#" if isinstance(node, str) and node[0] == "#" else node if isinstance(node, str) else [node[0], [_shape(x) for x in node[1]]]
 
 
-def fold(stream: list, widest: int = 12) -> list:
-    """Neighbouring repeats of a group become one repeated group ['+', group]; inner groups first."""
+def _folded(stream: list, widest: int = 12) -> tuple[list, list[int]]:
+    """Neighbouring repeats of a group become one repeated group ['+', group], inner groups first; and where each node ends in the stream."""
+    ends = list(range(1, len(stream) + 1))
+    known: dict[str, int] = {}
+    ids = np.array([known.setdefault(_key(x), len(known)) for x in stream], np.int64)
     for width in range(1, widest + 1):
-        out, keys, i = [], [_key(x) for x in stream], 0
+        if len(stream) < 2 * width:
+            break
+        same = np.concatenate([[0], np.cumsum(ids[:-width] == ids[width:])])
+        if not (same[width:] - same[:-width] == width).any():
+            continue
+        out, stops, keys, i = [], [], ids.tolist(), 0
+        text = known.get("#", -1)
         while i < len(stream):
             n = 1
             group = keys[i : i + width]
-            if len(group) == width and group != ["#"]:
+            if len(group) == width and group != [text]:
                 while keys[i + n * width : i + (n + 1) * width] == group:
                     n += 1
             if n > 1:
@@ -99,8 +116,15 @@ def fold(stream: list, widest: int = 12) -> list:
             else:
                 out.append(stream[i])
                 i += 1
-        stream = out
-    return stream
+            stops.append(ends[i - 1])
+        if len(out) < len(stream):
+            stream, ends = out, stops
+            ids = np.array([known.setdefault(_key(x), len(known)) for x in stream], np.int64)
+    return stream, ends
+
+
+def fold(stream: list, widest: int = 12) -> list:
+    return _folded(stream, widest)[0]
 
 
 def _slot(x, y):
@@ -110,110 +134,145 @@ def _slot(x, y):
     return [x[0], [_slot(p, q) for p, q in zip(x[1], y[1], strict=True)]]
 
 
-def _inner(x):
-    """What an optional node of one part, or any other node, is compared by; None for other optional ones."""
-    return _key(x[1][0]) if isinstance(x, list) and x[0] == "?" and len(x[1]) == 1 else _key(x) if not (isinstance(x, list) and x[0] == "?") else None
-
-
-def align(wrapper: list, page: list) -> list:
-    """The wrapper made to match the page as well: what only one has becomes optional."""
-    n, m = len(wrapper), len(page)
-    mine, theirs = [_inner(x) for x in wrapper], [_inner(x) for x in page]
-    best = [[0] * (m + 1) for _ in range(n + 1)]
-    for i in range(n - 1, -1, -1):
-        row, below = best[i], best[i + 1]
-        for j in range(m - 1, -1, -1):
-            row[j] = max(below[j], row[j + 1], 1 + below[j + 1] if mine[i] is not None and mine[i] == theirs[j] else 0)
-    out, i, j = [], 0, 0
-    while i < n or j < m:
-        if i < n and j < m and mine[i] is not None and mine[i] == theirs[j] and best[i][j] == 1 + best[i + 1][j + 1]:
-            x = wrapper[i]
-            if isinstance(x, list) and x[0] == "?":
-                out.append(["?", [_slot(x[1][0], page[j])]])
-            else:
-                out.append(_slot(x, page[j]))
-            i, j = i + 1, j + 1
-        elif j < m and (i == n or best[i][j] == best[i][j + 1]):
-            out.append(["?", [page[j]]])
-            j += 1
+def _bare(x):
+    return x[1][0] if isinstance(x, list) and x[0] == "?" else x
+
+
+def _tails(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Longest common subsequence of a with every tail of b."""
+    row = np.zeros(len(b) + 1, np.int32)
+    for x in a[::-1]:
+        row[:-1] = np.maximum(row[:-1], np.where(b == x, row[1:] + 1, 0))
+        row = np.maximum.accumulate(row[::-1])[::-1]
+    return row
+
+
+def _common(a: np.ndarray, b: np.ndarray, i: int = 0, j: int = 0) -> list[tuple[int, int]]:
+    """Places of a longest common subsequence. What would need too large a table is halved first."""
+    out, end = [], []
+    while len(a) and len(b) and a[0] == b[0]:
+        out.append((i, j))
+        a, b, i, j = a[1:], b[1:], i + 1, j + 1
+    while len(a) and len(b) and a[-1] == b[-1]:
+        end.append((i + len(a) - 1, j + len(b) - 1))
+        a, b = a[:-1], b[:-1]
+    if len(a) and len(b):
+        if len(a) * len(b) > TABLE and len(a) > 1:
+            half = len(a) // 2
+            cut = int(np.argmax(_tails(a[:half][::-1], b[::-1])[::-1] + _tails(a[half:], b)))
+            out += _common(a[:half], b[:cut], i, j) + _common(a[half:], b[cut:], i + half, j + cut)
         else:
-            x = wrapper[i]
-            out.append(x if isinstance(x, list) and x[0] == "?" else ["?", [x]])
-            i += 1
+            best = np.zeros((len(a) + 1, len(b) + 1), np.int32)
+            for k in range(len(a) - 1, -1, -1):
+                row = np.maximum(best[k + 1, :-1], np.where(b == a[k], best[k + 1, 1:] + 1, 0))
+                best[k, :-1] = np.maximum.accumulate(row[::-1])[::-1]
+            p = q = 0
+            while p < len(a) and q < len(b):
+                if a[p] == b[q] and best[p, q] == best[p + 1, q + 1] + 1:
+                    out.append((i + p, j + q))
+                    p, q = p + 1, q + 1
+                elif best[p, q] == best[p, q + 1]:
+                    q += 1
+                else:
+                    p += 1
+    return out + end[::-1]
+
+
+def _pairs(wrapper: list, page: list) -> list[tuple[int, int]]:
+    known: dict[str, int] = {}
+    a, b = (np.array([known.setdefault(_key(_bare(x)), len(known)) for x in s], np.int64) for s in (wrapper, page))
+    return _common(a, b)
+
+
+def align(wrapper: list, other: list) -> list:
+    """The wrapper made to match the pages of the other wrapper (or a folded page) as well: what only one has becomes optional."""
+    out, i, j = [], 0, 0
+    free = lambda x: x if isinstance(x, list) and x[0] == "?" else ["?", [x]]
+    for p, q in [*_pairs(wrapper, other), (len(wrapper), len(other))]:
+        out += map(free, other[j:q])
+        out += map(free, wrapper[i:p])
+        if p < len(wrapper):
+            x, y = wrapper[p], other[q]
+            both = _slot(_bare(x), _bare(y))
+            out.append(both if _bare(x) is x and _bare(y) is y else ["?", [both]])
+        i, j = p + 1, q + 1
     return out
 
 
 def infer(streams: list[list[str]]) -> list:
     """One wrapper for the streams of several pages."""
-    folded = sorted((fold(s) for s in streams), key=lambda s: (len(s), json.dumps(s)))
-    folded = [f for f in folded if len(f) <= LONGEST]
-    if not folded:
-        return []
-    wrapper = folded[0]
-    for f in folded[1:]:
-        wrapper = align(wrapper, f)
-        if len(wrapper) > LONGEST:
-            return folded[0]
-    return wrapper
+    wrapper: list | None = None
+    for f in sorted((fold(s) for s in streams), key=lambda s: (len(s), json.dumps(s))):
+        wrapper = f if wrapper is None else align(wrapper, f)
+    return wrapper or []
 
 
 class Wrapper:
-    """Streams that the wrapper generates, read from left to right; gives the fixed texts of its host."""
+    """Reads streams by the wrapper of a host; pages counts the distinct ones it was inferred from."""
 
     def __init__(self, nodes: list, pages: int):
-        self.nodes = nodes
-        self.fixed = frozenset(self._fixed(nodes)) if pages > 1 else frozenset()
-
-    def _fixed(self, nodes: list) -> Iterator[str]:
-        for x in nodes:
-            if isinstance(x, str):
-                if x[0] == "#" and len(x) > 1:
-                    yield x
-            else:
-                yield from self._fixed(x[1])
-
-    def _read(self, nodes: list, s: list[str], i: int) -> int:
-        """Where the stream stands after the nodes, or -1; groups are greedy and options are taken where they fit."""
-        for x in nodes:
-            if isinstance(x, str):
-                if i >= len(s) or (s[i] != x and not (x == "#" and s[i][0] == "#") and not (x[0] == "#" == s[i][0])):
-                    return -1
-                i += 1
-            elif x[0] == "?":
-                j = self._read(x[1], s, i)
-                i = j if j >= 0 else i
-            else:
-                j = self._read(x[1], s, i)
-                if j < 0:
-                    return -1
-                while j >= 0:
-                    i, j = j, self._read(x[1], s, j) if j < len(s) else -1
-        return i
+        self.nodes, self.some = nodes, pages > 1 and any(self._literal(x) for x in nodes)
+
+    def _literal(self, node) -> bool:
+        return node[0] == "#" and len(node) > 1 if isinstance(node, str) else node[0] != "?" and any(map(self._literal, node[1]))
+
+    def _read(self, node, s: list[str], i: int, stop: int, found: set[int]) -> int:
+        """Where the stream stands after a node without optional parts; found takes the places of its fixed texts."""
+        if isinstance(node, str):
+            if len(node) > 1 and node == s[i] and node[0] == "#":
+                found.add(i)
+            return i + 1
+        while True:
+            for x in node[1]:
+                i = self._read(x, s, i, stop, found)
+            if i >= stop or not self._fits(node[1], s, i, stop):
+                return i
+
+    def _fits(self, nodes: list, s: list[str], i: int, stop: int) -> bool:
+        while not isinstance(nodes[0], str):
+            nodes = nodes[0][1]
+        return i < stop and (s[i] == nodes[0] or s[i][0] == "#" == nodes[0][0])
+
+    def fixed(self, stream: list[str]) -> set[int]:
+        """Places of the texts that all pages of the host have there; all other texts stand in slots, repeated or optional groups."""
+        found: set[int] = set()
+        if self.some:
+            page, ends = _folded(stream)
+            for p, q in _pairs(self.nodes, page):
+                x = self.nodes[p]
+                if _bare(x) is x:
+                    self._read(x, stream, ends[q - 1] if q else 0, ends[q], found)
+        return found
 
     def matches(self, stream: list[str]) -> bool:
-        return self._read(self.nodes, stream, 0) == len(stream)
+        page = fold(stream)
+        got = _pairs(self.nodes, page)
+        own = {p for p, _ in got}
+        return len(got) == len(page) and all(p in own or _bare(x) is not x for p, x in enumerate(self.nodes))
 
 
 def main_text(page: str, wrapper: Wrapper | None = None) -> str:
     toks = tokens(page)
     has_main = any(k == "<" and n in _MAIN for k, n, _ in toks)
-    fixed = wrapper.fixed if wrapper and not has_main and wrapper.matches(symbols(toks)) else frozenset()
+    at = places(toks) if wrapper else []
+    fixed = {at[i] for i in wrapper.fixed(symbols(toks))} if wrapper else set()
     stack: list[tuple[str, bool, bool]] = [("", False, not has_main)]  # tag, left out, in the main part
-    blocks, words, linked, in_link = [], [], 0, 0
+    blocks, words, linked, in_link, own = [], [], 0, 0, False
 
     def close() -> None:
-        nonlocal linked
+        nonlocal linked, own
         if words:
             text = " ".join("".join(words).split())
-            if text and (has_main or linked * 2 < len(text)):
+            if text and own and (has_main or linked * 2 < len(text)):
                 blocks.append(text)
             words.clear()
-        linked = 0
+        linked, own = 0, False
 
-    for kind, name, more in toks:
+    for i, (kind, name, more) in enumerate(toks):
         if kind == "#":
             _, out, main = stack[-1]
-            if main and not out and not (fixed and f"#{zlib.crc32(more.strip().encode('utf-8', 'replace')):x}" in fixed):
+            if main and not out:
+                own = own or (i not in fixed and not more.isspace())
                 text = html.unescape(more) if "&" in more else more
                 words.append(text)
                 linked += len(text) if in_link else 0
@@ -252,24 +311,61 @@ def _host():
 
 def _streams(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in it:
-        got = [zlib.compress("\n".join(symbols(tokens(p or ""))).replace("\r", " ").encode("utf-8", "replace"), 6) for p in column(batch, "html").to_pylist()]
-        yield pa.RecordBatch.from_arrays([column(batch, "host"), column(batch, "turn"), pa.array(got, pa.binary())], ["host", "turn", "stream"])
+        got, story = [], []
+        for p in column(batch, "html").to_pylist():
+            toks = tokens(p or "")
+            got.append(zlib.compress("\n".join(symbols(toks)).replace("\r", " ").encode("utf-8", "replace"), 6))
+            story.append(zlib.crc32(max((m.strip() for k, _, m in toks if k == "#"), key=lambda x: (len(x), x), default="").encode("utf-8", "replace")))
+        yield pa.RecordBatch.from_arrays([column(batch, "host"), column(batch, "turn"), pa.array(story, pa.int64()), pa.array(got, pa.binary())], ["host", "turn", "story", "stream"])
+
+
+def _packed(stories: set[int], nodes: list) -> bytes:
+    return zlib.compress(json.dumps([sorted(stories)[:2], nodes]).encode(), 6)
 
 
-def _inferred(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _merged(it: Iterator[pa.RecordBatch], keys: tuple[str, ...], last: bool) -> Iterator[pa.RecordBatch]:
+    """One wrapper a group of rows with equal keys, which come sorted; a row holds a stream, or a wrapper of many."""
+    held, stories, nodes, seen, done = None, set(), None, set(), []
+
+    def close() -> None:
+        if held is not None:
+            done.append({**dict(zip(keys, held, strict=True)), "wrapper": json.dumps([len(stories), nodes]) if last else _packed(stories, nodes)})
+
     for batch in it:
-        out = []
-        for streams in column(batch, "streams").to_pylist():
-            own = [zlib.decompress(s).decode().split("\n") for s in sorted(streams)]
-            out.append(json.dumps([len(own), infer([[x for x in s if x] for s in own])]))
-        yield pa.RecordBatch.from_arrays([column(batch, "host"), pa.array(out)], ["host", "wrapper"])
+        for r in batch.to_pylist():
+            key = tuple(r[k] for k in keys)
+            if key != held:
+                close()
+                held, stories, nodes, seen = key, set(), None, set()
+            if "stream" in r:
+                if r["stream"] in seen:
+                    continue
+                if len(seen) < 1000:
+                    seen.add(r["stream"])
+                own, more = {r["story"]}, fold([x for x in zlib.decompress(r["stream"]).decode().split("\n") if x])
+            else:
+                own, more = json.loads(zlib.decompress(r["wrapper"]))
+            stories = set(sorted(stories.union(own))[:2])
+            nodes = more if nodes is None else align(nodes, more)
+        if done:
+            yield pa.RecordBatch.from_pylist(done)
+            done = []
+    close()
+    if done:
+        yield pa.RecordBatch.from_pylist(done)
 
 
 def wrappers(pages: DataFrame) -> DataFrame:
-    """host, wrapper (JSON: number of pages, nodes)."""
-    picked = mapped(pages.select(_host().alias("host"), F.xxhash64("page_id", "url").alias("turn"), "html"), _streams, "host string, turn long, stream binary")
-    some = picked.groupBy("host", F.pmod("turn", F.lit(SAMPLES)).alias("salt")).agg(F.min_by("stream", "turn").alias("stream"))
-    return mapped(some.groupBy("host").agg(F.collect_list("stream").alias("streams")), _inferred, "host string, wrapper string")
+    """host, wrapper (JSON: number of distinct pages, two at most, and nodes), from all pages of the host.
+
+    Salted groups of a host are merged page by page, then wrapper by wrapper."""
+    salts = max(8, -(-pages.count() // GROUP))
+    n = tasks(pages.sparkSession)
+    picked = mapped(pages.select(_host().alias("host"), F.xxhash64("page_id", "url").alias("turn"), "html"), _streams, "host string, turn long, story long, stream binary")
+    some = picked.withColumn("salt", F.pmod("turn", F.lit(salts)).cast("long")).repartition(n, "host", "salt").sortWithinPartitions("host", "salt", "turn", "stream")
+    some = mapped(some.select("host", "salt", "story", "stream"), lambda it: _merged(it, ("host", "salt"), False), "host string, salt long, wrapper binary")
+    some = some.repartition(n, "host").sortWithinPartitions("host", "salt")
+    return mapped(some.select("host", "wrapper"), lambda it: _merged(it, ("host",), True), "host string, wrapper string")
 
 
 def extracted(pages: DataFrame) -> DataFrame:

@@ -285,6 +285,32 @@ def test_fixed_texts_are_left_out_without_an_article(spark):
     assert sorted(got) == [f"story number {i} is told here" for i in range(5)]
 
 
+def _texts(spark, pages):
+    rows = [(i, "http://h/", p) for i, p in enumerate(pages)]
+    return [r["text"] for r in sorted(html_text.extracted(spark.createDataFrame(rows, "page_id long, url string, html string")).collect(), key=lambda r: r["page_id"])]
+
+
+def test_template_of_all_pages_is_left_out_in_articles_too(spark):
+    pages = [f"<article><h2>Our motto</h2><p>story {i} is told <b>here</b></p></article>" for i in range(40)]
+    assert _texts(spark, pages) == [f"story {i} is told here" for i in range(40)]
+    pages[33] = pages[33].replace("Our motto", "Another one")  # one page of forty makes it a slot
+    assert _texts(spark, pages) == [f"{'Another one' if i == 33 else 'Our motto'} story {i} is told here" for i in range(40)]
+
+
+def test_merged_wrappers_hold_for_all_pages():
+    streams = [html_text.symbols(html_text.tokens(PAGE.format(i=i, nav="", body="".join(f"<p>{i} {j}</p>" for j in range(i % 4)) + "<hr>" * (i % 3)))) for i in range(24)]
+    w = html_text.align(html_text.infer(streams[:12]), html_text.infer(streams[12:]))
+    assert all(html_text.Wrapper(w, 2).matches(s) for s in streams)
+    r = random.Random(3)
+    a, b = (np.array([r.randrange(5) for _ in range(n)]) for n in (60, 45))
+    whole, html_text.TABLE = html_text._common(a, b), 50
+    try:
+        parts = html_text._common(a, b)
+    finally:
+        html_text.TABLE = 1 << 22
+    assert len(parts) == len(whole) and all(a[i] == b[j] for i, j in parts) and parts == sorted(parts)
+
+
 def test_media(spark, odd, empty, docs):
     for src in (odd, docs):
         got = media.media_features(src).collect()
