@@ -297,6 +297,20 @@ def test_template_of_all_pages_is_left_out_in_articles_too(spark):
     assert _texts(spark, pages) == [f"{'Another one' if i == 33 else 'Our motto'} story {i} is told here" for i in range(40)]
 
 
+def test_copies_extras_and_long_pages_keep_their_text(spark):
+    assert _texts(spark, ["<body><h2>Head</h2><div>one story told by all copies</div></body>"] * 4) == ["Head one story told by all copies"] * 4
+    near = ["<body><h2>Head</h2><div>one story told by all copies</div><i>%d</i></body>" % i for i in range(4)]
+    assert _texts(spark, near) == [f"Head one story told by all copies {i}" for i in range(4)]
+    one = [f"<body><h2>Site</h2>{'<h3>Extra heading</h3>' if i == 2 else ''}<div>story number {i} is told here</div></body>" for i in range(5)]
+    assert _texts(spark, one) == [("Extra heading " if i == 2 else "") + f"story number {i} is told here" for i in range(5)]
+    tags = "h1 h2 h3 h4 h5 div pre dl dt dd table".split()
+    r = random.Random(9)
+    wide = ["<body>" + "".join(f"<{t}>{i} text {j}</{t}>" for j, t in enumerate(r.choices(tags, k=300))) + "</body>" for i in range(3)]
+    assert len(html_text.fold(html_text.symbols(html_text.tokens(wide[0])))) > 400
+    assert _texts(spark, wide) == [" ".join(f"{i} text {j}" for j in range(300)) for i in range(3)]
+    assert _texts(spark, ["<body><div>short page alone</div></body>", wide[0]]) == ["short page alone", " ".join(f"0 text {j}" for j in range(300))]
+
+
 def test_merged_wrappers_hold_for_all_pages():
     streams = [html_text.symbols(html_text.tokens(PAGE.format(i=i, nav="", body="".join(f"<p>{i} {j}</p>" for j in range(i % 4)) + "<hr>" * (i % 3)))) for i in range(24)]
     w = html_text.align(html_text.infer(streams[:12]), html_text.infer(streams[12:]))
