@@ -6,6 +6,14 @@ a 64-bit hash of their words (A-Z lower-cased). All but the first occurrence of
 hash, then place) cover their sentences, in other documents and in the same one; covered sentences go, with the
 white space after them.
 
+Where a stretch without a sentence end is longer than MOST_WORDS, its cuts depend on what stands before, so a passage is
+found by them only at places that agree modulo MOST_WORDS (its phase). In such a stretch spans are therefore laid a second
+time, between anchors: words whose hash is the least of some ANCHOR_WORDS neighbours. They go from an anchor to the first
+one ANCHOR_SPAN words on; a passage of 51 words or more inside a stretch holds one at least, wherever it stands. Of each
+phase, the first occurrence loses its words unless it is the first of all; further ones of its phase are found by sentences.
+A span of one word over and over needs no anchors: its cuts give equal sentences anywhere. n_removed counts the sentences
+that lost words.
+
 Two scans: the first counts span hashes only, with partial aggregation; a fixed-size bit filter of the hashes found
 twice or more then keeps most spans of the second scan from the shuffle, and an exact join on the hash follows.
 The filter only ever lets too much through. A hash found in a third of all rows is aggregated before its shuffle,
@@ -28,6 +36,7 @@ from .common import batches, column, mapped, mix, plus, prefix, read, span, stag
 
 SPAN_WORDS = 20
 MOST_WORDS = 16
+ANCHOR_WORDS, ANCHOR_SPAN = 5, 38  # a passage of 38 + 13 words holds a span between anchors that depend on it alone
 FILTER_BITS = 1 << 27  # 16 MB at most
 OWN = ("span_th", "spans", "n_sentences", "n_removed")
 
@@ -35,40 +44,66 @@ _Q = np.uint64(0xD6E8FEB86659FD93)
 _QINV = np.uint64(pow(0xD6E8FEB86659FD93, -1, 1 << 64))
 
 
-def sentences(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """First word of each sentence; where each row's sentences begin; word starts and hashes."""
-    s, e, at = word_spans(b, o)
-    if not len(s):
-        return np.zeros(0, np.int64), np.zeros(len(o), np.int64), s, np.zeros(0, np.uint64)
+def _runs(b: np.ndarray, s: np.ndarray, e: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """First word of each stretch without a sentence end inside."""
     lines = np.concatenate([[0], np.cumsum(b == 10)])
     new = np.zeros(len(s), bool)
     new[1:] = np.isin(b[e[:-1] - 1], (33, 46, 63)) | (lines[s[1:]] > lines[e[:-1]])
     new[at[:-1][at[:-1] < at[1:]]] = True
-    first = np.flatnonzero(new)
+    return np.flatnonzero(new)
+
+
+def sentences(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """First word of each sentence; where each row's sentences begin; word starts; where each row's words begin."""
+    s, e, at = word_spans(b, o)
+    if not len(s):
+        return np.zeros(0, np.int64), np.zeros(len(o), np.int64), s, at
+    first = _runs(b, s, e, at)
     within = np.arange(len(s)) - np.repeat(first, np.diff(np.append(first, len(s))))
     first = np.flatnonzero(within % MOST_WORDS == 0)
-    return first, np.searchsorted(first, at), s, span(prefix(b), s, e)
+    return first, np.searchsorted(first, at), s, at
+
+
+def anchors(h: np.ndarray, run: np.ndarray) -> np.ndarray:
+    """Words of least mixed hash among ANCHOR_WORDS neighbours of one run, whatever stands before or after these."""
+    i = np.arange(max(0, len(h) - ANCHOR_WORDS + 1))
+    i = i[run[i] == run[i + ANCHOR_WORDS - 1]]
+    if not len(i):
+        return i
+    return np.unique(np.lib.stride_tricks.sliding_window_view(mix(h), ANCHOR_WORDS)[i].argmin(axis=1) + i)
 
 
-def spans(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Row, first sentence within the row, number of sentences and hash of every span."""
-    first, at, _, h = sentences(b, o)
+def spans(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Row, first word within the row, number of words, hash and phase (-1: a span of sentences) of every span."""
+    first, at, s, begins = sentences(b, o)
     if not len(first):
         z = np.zeros(0, np.int64)
-        return z, z, z, np.zeros(0, np.uint64)
+        return z, z, z, np.zeros(0, np.uint64), z
+    _, e, _ = word_spans(b, o)
+    h = span(prefix(b), s, e)
     row = np.repeat(np.arange(len(o) - 1), np.diff(at))
     edges = np.append(first, len(h))
     stop = np.maximum(np.searchsorted(edges, first + SPAN_WORDS), np.arange(len(first)) + 2)
     own = stop <= at[row + 1]
-    row, begin, stop = row[own], np.flatnonzero(own), stop[own]
+    i, j = edges[:-1][own], edges[stop[own]]
+    runs = _runs(b, s, e, begins)
+    run = np.repeat(np.arange(len(runs)), np.diff(np.append(runs, len(h))))
+    a, rows = anchors(h, run), np.repeat(np.arange(len(o) - 1), np.diff(begins))
+    stop = np.searchsorted(a, a + ANCHOR_SPAN)
+    p, q = a[stop < len(a)], a[stop[stop < len(a)]]
+    other = np.concatenate([[0], np.cumsum(h[1:] != h[:-1])])
+    own = (run[p] == run[q]) & (other[q - 1] > other[p])
+    p, q = p[own], q[own]
+    phase = np.concatenate([np.full(len(i), -1), (p - runs[run[p]]) % MOST_WORDS])
     power = np.full(len(h) + 1, _Q, np.uint64)
     power[0] = 1
     back = np.full(len(h) + 1, _QINV, np.uint64)
     back[0] = 1
     power, back = np.multiply.accumulate(power), np.multiply.accumulate(back)
     total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(h * power[:-1])])
-    i, j = edges[begin], edges[stop]
-    return row, begin - at[row], stop - begin, mix((total[j] - total[i]) * back[i] + (j - i).astype(np.uint64))
+    kind = np.repeat(np.array([0, 1 << 40], np.uint64), (len(i), len(p)))
+    i, j = np.concatenate([i, p]), np.concatenate([j, q])
+    return rows[i], i - begins[rows[i]], j - i, mix((total[j] - total[i]) * back[i] + (j - i).astype(np.uint64) + kind), phase
 
 
 def _counted(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -99,7 +134,7 @@ def passes(words: np.ndarray, h: np.ndarray, bits: int = FILTER_BITS) -> np.ndar
 
 
 def covered(docs: DataFrame) -> DataFrame:
-    """doc_id, span_th and spans (first sentence, number) of all non-first repeated spans."""
+    """doc_id, span_th and spans (first word, number) of all non-first repeated spans."""
     keyed = docs.select("doc_id", F.xxhash64("text").alias("span_th"), "text")
     again = staged(repeated_hashes(docs), "span-hashes")
     sent = docs.sparkSession.sparkContext.broadcast(bit_filter(again))
@@ -107,37 +142,42 @@ def covered(docs: DataFrame) -> DataFrame:
     def found(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = sent.value
         for batch, b, o in batches(it):
-            row, at, n, h = spans(b, o)
+            row, at, n, h, phase = spans(b, o)
             keep = passes(words, h)
             row = pa.array(row[keep])
             yield pa.RecordBatch.from_arrays(
                 [column(batch, "doc_id").take(row), column(batch, "span_th").take(row), pa.array(at[keep].astype(np.int32)),
-                 pa.array(n[keep].astype(np.int32)), pa.array(h[keep].view(np.int64))], ["doc_id", "span_th", "at", "n", "h"])
+                 pa.array(n[keep].astype(np.int32)), pa.array(h[keep].view(np.int64)), pa.array(phase[keep].astype(np.int8))], ["doc_id", "span_th", "at", "n", "h", "phase"])
 
     types = dict(docs.dtypes)["doc_id"]
-    some = staged(mapped(keyed, found, f"doc_id {types}, span_th long, at int, n int, h long"), "spans")
+    some = staged(mapped(keyed, found, f"doc_id {types}, span_th long, at int, n int, h long, phase byte"), "spans")
+    anchored, some = some.where("phase >= 0"), some.where("phase < 0")
     first = some.groupBy("h").agg(F.min(F.struct("doc_id", "span_th", "at")).alias("first"), F.count(F.lit(1)).alias("all")).where("all > 1").select("h", "first")
     later = some.join(first, "h").where(~F.struct("doc_id", "span_th", "at").eqNullSafe(F.col("first")))
-    return later.groupBy("doc_id", "span_th").agg(F.collect_set(F.struct("at", "n")).alias("spans"))
+    of_phase = anchored.groupBy("h", "phase").agg(F.min(F.struct("doc_id", "span_th", "at", "n")).alias("own"))
+    first = of_phase.groupBy("h").agg(F.min("own").alias("first"), F.count(F.lit(1)).alias("all")).where("all > 1").select("h", "first")
+    more = of_phase.join(first, "h").where(~F.col("own").eqNullSafe(F.col("first"))).select("own.*")
+    return later.select("doc_id", "span_th", "at", "n").unionByName(more).groupBy("doc_id", "span_th").agg(F.collect_set(F.struct("at", "n")).alias("spans"))
 
 
 def _cut(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch, b, o in batches(it):
-        first, at, s, _ = sentences(b, o)
+        first, at, s, begins = sentences(b, o)
         marks = column(batch, "spans")
         texts, removed = column(batch, "text").to_pylist(), np.zeros(batch.num_rows, np.int64)
         for i in np.flatnonzero(marks.is_valid().to_numpy(zero_copy_only=False)):
-            gone = np.zeros(at[i + 1] - at[i] + 1, np.int64)
+            gone = np.zeros(begins[i + 1] - begins[i] + 1, np.int64)
             for m in marks[int(i)].as_py():
                 gone[m["at"]] += 1
                 gone[m["at"] + m["n"]] -= 1
             gone = np.cumsum(gone)[:-1] > 0
-            edge = np.append(s[first[at[i] : at[i + 1]]], o[i + 1])
+            edge = np.append(s[begins[i] : begins[i + 1]], o[i + 1])
             raw, keep = b[o[i] : o[i + 1]], np.ones(o[i + 1] - o[i], bool)
-            for k in np.flatnonzero(gone):
-                keep[edge[k] - o[i] : edge[k + 1] - o[i]] = False
+            turns = np.flatnonzero(np.diff(np.concatenate([[0], gone.astype(np.int8), [0]])))
+            for p, q in turns.reshape(-1, 2).tolist():
+                keep[edge[p] - o[i] : edge[q] - o[i]] = False
             texts[i] = raw[keep].tobytes().decode("utf-8")
-            removed[i] = gone.sum()
+            removed[i] = np.logical_or.reduceat(gone, first[at[i] : at[i + 1]] - begins[i]).sum()
         arrays = [pa.array(texts, pa.string()) if f.name == "text" else c for f, c in zip(batch.schema, batch.columns, strict=True) if f.name not in ("spans", "span_th")]
         names = [f.name for f in batch.schema if f.name not in ("spans", "span_th")]
         yield pa.RecordBatch.from_arrays([*arrays, pa.array(np.diff(at)), pa.array(removed)], [*names, "n_sentences", "n_removed"])

@@ -189,6 +189,18 @@ def test_substrings_odd_rows(spark, odd, empty):
     assert substring_dedup.dedup_substrings(empty).count() == 0
 
 
+def test_substrings_without_sentence_ends(spark):
+    r = random.Random(8)
+    new = lambda n: " ".join(f"w{r.randrange(10**9)}" for _ in range(n))
+    passage = new(51)
+    rows = [(k, f"{new(k)} {passage} {new(k)}") for k in range(1, 18)] + [(90, f'{new(9)}." {new(7)}.) {passage[:0]}{passage} {new(3)}')]
+    got = {x["doc_id"]: x["text"] for x in substring_dedup.dedup_substrings(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got[1] == rows[0][1]
+    for k, t in rows[1:]:
+        own, left = t.split(passage), passage.split()
+        assert got[k].startswith(own[0]) and got[k].endswith(own[1]) and sum(w in got[k].split() for w in left) <= 31
+
+
 def test_language_model(spark, docs, odd, empty):
     a = {r["doc_id"]: r for r in lm.scores(docs).collect()}
     b = {r["doc_id"]: r for r in lm.scores(docs, 0).collect()}  # counts by a shuffled join
