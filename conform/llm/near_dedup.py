@@ -35,7 +35,6 @@ TREES = 16
 SKETCH = 128  # bytes, one of each minwise value
 NODE = 2048
 DEPTH = 12
-SECOND = 1 / 0.85 - 1  # share of nodes that branch by a second coordinate
 OWN = ("n_shingles", "component_id", "kept")
 
 _r = np.random.default_rng(4711)
@@ -227,8 +226,8 @@ def _in_order(df: DataFrame, *more: str) -> DataFrame:
     return df.repartition(tasks(df.sparkSession), "key").sortWithinPartitions("key", *more)
 
 
-def nodes(classes: DataFrame) -> DataFrame:
-    """key, rep, sketch: the rows of all nodes to compare; classes: rep, roots, sketch."""
+def nodes(classes: DataFrame, threshold: float) -> DataFrame:
+    """key, rep, sketch: the rows of all nodes to compare; classes: rep, roots, sketch. 1 / threshold - 1 of the nodes branch by a second coordinate."""
     at = staged(classes.select(F.explode("roots").alias("key"), "rep"), "roots")
     size = staged(at.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "node-sizes")
     at = staged(at.join(size, "key").join(classes.select("rep", "sketch"), "rep"), "nodes")
@@ -238,7 +237,7 @@ def nodes(classes: DataFrame) -> DataFrame:
             return _union(small)
         pick = lambda salt: F.pmod(F.xxhash64("key", F.lit(salt)), F.lit(SKETCH)).cast("int")
         value = lambda c: F.expr("substring(sketch, at + 1, 1)")  # noqa: E731, ARG005
-        second = F.pmod(F.xxhash64("key", F.lit(3)), F.lit(1000)) < int(SECOND * 1000)
+        second = F.pmod(F.xxhash64("key", F.lit(3)), F.lit(1000)) < int((1 / threshold - 1) * 1000)
         ways = F.when(second, F.array(pick(1), pick(2))).otherwise(F.array(pick(1)))
         below = large.select("key", "rep", "sketch", F.explode(F.array_distinct(ways)).alias("at"))
         below = staged(below.select(F.xxhash64("key", "at", value("at")).alias("key"), "rep", "sketch"), "branches")
@@ -326,7 +325,7 @@ def near_duplicates(docs: DataFrame, k: int = SHINGLE, part: int = 85, whole: in
     same = staged(there.groupBy("low", "high", "n_shingles").agg(F.min("doc_id").alias("rep")), "classes")
     classes = there.join(same.select(F.col("rep").alias("doc_id"), "low", "high", "n_shingles"), ["doc_id", "low", "high", "n_shingles"], "left_semi")
     classes = classes.select(F.col("doc_id").alias("rep"), "roots", "sketch").dropDuplicates(["rep"])
-    at = nodes(classes)
+    at = nodes(classes, part / whole)
     pairs = staged(mapped(_in_order(at, "rep"), lambda it: _spanned(it, least), "a long, b long").distinct(), "pairs")
     sets = full_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("rep")), k)
     side = lambda old, key, name: old.join(sets.withColumnsRenamed({"rep": key, "hashes": name}), key)

@@ -2,7 +2,7 @@
 
 1. quality classifier: documents scored under the threshold go.
 2. line dedup: lines found in ten documents or more go from all of them.
-3. MinHash near-dedup: one document of each group of near copies stays, the one of the smallest doc_id.
+3. MinHash near-dedup: one document of each group of near copies (0.8 or more of all word shingles shared) stays, the one of the smallest doc_id.
 4. substring dedup: sentences of repeated spans go but for their first place.
 5. best-fit packing: documents as pieces in sequences of 2048 tokens.
 
@@ -36,7 +36,7 @@ def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    gone = near_dedup.near_duplicates(docs).where("NOT kept").select("doc_id")
+    gone = near_dedup.near_duplicates(docs, part=80, whole=100).where("NOT kept").select("doc_id")
     return docs.join(common.staged(gone, "near-copies"), "doc_id", "left_anti").select(*docs.columns)
 
 

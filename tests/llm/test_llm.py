@@ -386,6 +386,17 @@ def test_entropy_steps_equal_plain_counts():
         assert abs(got[i] + (c * np.log2(c)).sum() * 1000 / 6) <= 1.01
 
 
+def test_near_stage_takes_similarity_of_four_fifths(spark):
+    import corpus_pipeline as cp
+
+    w = [f"w{i}" for i in range(204)]
+    rows = [(1, " ".join(w)), (2, " ".join(w[:178])), (3, " ".join(w[:163])), (4, " ".join(f"o{i}" for i in range(90)))]  # 174 / 200, 159 / 200 and 159 / 174 of the shingles
+    rows += [(5, " ".join(f"p{i}" for i in range(204))), (6, " ".join(f"p{i}" for i in range(168)))]  # 164 / 200 = 0.82
+    rows += [(7, " ".join(f"q{i}" for i in range(204))), (8, " ".join(f"q{i}" for i in range(162)))]  # 158 / 200 = 0.79
+    docs = cp._documents(spark.createDataFrame([(i, t, "en", "s") for i, t in rows], "doc_id long, text string, lang string, source string"))
+    assert {r["doc_id"] for r in cp.near_stage(spark, docs, "").collect()} == {1, 4, 5, 7, 8}
+
+
 def test_pipeline(spark, sf):
     import corpus_pipeline as cp
 
