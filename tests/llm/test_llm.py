@@ -350,6 +350,13 @@ def test_media(spark, odd, empty, docs):
     assert media.media_features(empty).count() == 0
 
 
+def test_small_media_share_chunks():
+    r = np.random.default_rng(5)
+    a = r.integers(0, 256, 16_000, dtype=np.uint8).tobytes()
+    one, two = media.cut(media.to_media(a)), media.cut(media.to_media(a[:6000] + b"x" + a[6001:]))
+    assert len(one) >= 4 and len(set(one) & set(two)) >= len(one) - 2
+
+
 def test_chunks_follow_content():
     r = np.random.default_rng(3)
     a = r.integers(0, 256, 400_000, dtype=np.uint8).tobytes()
