@@ -11,7 +11,8 @@ number of tokens, so a part fits in a task at any size,
 and two pairs of one part are taken for each other with a chance of PART_TOKENS / 2^40 at most. Pairs seen in more than 1 / HEAVY of all tokens are fewer
 than HEAVY, so they are broadcast and never sent; that leaves no hot pair. Held-out evidence becomes a histogram of
 quantised estimates whose size doesn't depend on the data. For scoring, each remaining pair sends its hash and one
-ratio to its part, where its count is known, and each batch of texts gets back one sum a text. The ratio travels in 16 bits (a 1,024th of a power of two).
+ratio to its part, where its count is known, and each batch of texts gets back one sum a text. The ratio travels in 16 bits,
+whose range is that of all ratios the weights and the sizes of the corpus allow, so none is cut off.
 
 Word counts are broadcast up to BROADCAST_WORDS words; beyond it each text gets the counts of its own words by a
 shuffled join. Both ways give the same result.
@@ -44,7 +45,7 @@ END = np.uint64(0x51ED270B9F3C8A11)
 START = np.uint64(0xA3C59AC2F0D1E7B5)
 _M = np.uint64(0x9FB21C651E98DF25)
 _LOW = np.uint64((1 << 40) - 1)
-_STEP, _LEAST_RATIO = 1024, -40  # log2 of ratios from 2^-40 to 2^23
+_CODES = 65535  # steps between the least and the largest log2 of a ratio
 
 
 def tokens(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -137,6 +138,24 @@ class Learned:
         return np.where(c > 0, np.minimum(1 + np.log2(np.maximum(c, 1)).astype(np.int64), BUCKETS - 1), 0)
 
 
+def ratio_range(weights: np.ndarray, n: int, v: int) -> tuple[float, float]:
+    """Bounds of the log2 of w2 / c / (w1 * c1 / n + w3 / (v + 1)) for counts c and c1 from 1 to n."""
+    w = weights[weights[:, 0] > 0]
+    if not len(w):
+        return 0.0, 1.0
+    n = max(1, n)
+    low, high = w[:, 1] / n + w[:, 2] / (v + 1), w[:, 1] + w[:, 2] / (v + 1)
+    return float(np.log2(w[:, 0] / n / high).min()), float(np.log2(w[:, 0] / low).max())
+
+
+def to_codes(ratio: np.ndarray, bounds: tuple[float, float]) -> np.ndarray:
+    return np.clip(np.rint((np.log2(ratio) - bounds[0]) * (_CODES / (bounds[1] - bounds[0]))), 0, _CODES).astype(np.uint16)
+
+
+def from_codes(code: np.ndarray, bounds: tuple[float, float]) -> np.ndarray:
+    return 2.0 ** (code * ((bounds[1] - bounds[0]) / _CODES) + bounds[0])
+
+
 def expectation_maximisation(rows: list[tuple], v: int, rounds: int = 60) -> np.ndarray:
     """rows: context bucket, bigram estimate, unigram estimate, held-out count."""
     out = np.tile([0.4, 0.4, 0.2], (BUCKETS, 1))
@@ -278,6 +297,7 @@ def _sent(docs: DataFrame, words, model, parts: int) -> DataFrame:
 
     def asked(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         learned, heavy, heavy_n = model.value
+        bounds = ratio_range(learned.weights, words.value.n, words.value.v)
         turn = 0
         for ids, fold, t, before, begin, w in _batches(it, words.value):
             batch = (TaskContext.get().partitionId() << 32) + turn
@@ -309,9 +329,9 @@ def _sent(docs: DataFrame, words, model, parts: int) -> DataFrame:
                     own = idx[s]
                     step = np.diff(doc[own], prepend=0)
                     train = fold[doc[own]] != 1
-                    r = np.clip(np.rint((np.log2(ratio[own]) - _LEAST_RATIO) * _STEP), 0, 65535).astype(np.uint16)
+                    r = to_codes(ratio[own], bounds)
                     ps.append(part)
-                    blobs.append(_pack(np.array([len(own), len(ids)], np.uint64), _five(keys[s] & _LOW), r, step.astype(np.uint32), train.astype(np.uint8)))
+                    blobs.append(_pack(np.array([len(own), len(ids)], np.uint64), np.array(bounds), _five(keys[s] & _LOW), r, step.astype(np.uint32), train.astype(np.uint8)))
             yield pa.RecordBatch.from_arrays([pa.array(ps, pa.int64()), pa.array([batch] * len(ps), pa.int64()), pa.array(blobs, pa.binary())], ["key", "batch", "blob"])
 
     return mapped(docs, asked, "key long, batch long, blob binary")
@@ -330,8 +350,9 @@ def _answered(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for x in own["blob"].to_pylist():
                 raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(x), np.uint8)
                 m, docs = raw[:16].view(np.uint64).tolist()
+                bounds, raw = tuple(raw[16:32].view(np.float64).tolist()), raw[16:]
                 keys = _unfive(raw[16 : 16 + 5 * m])
-                ratio = 2.0 ** (raw[16 + 5 * m : 16 + 7 * m].copy().view(np.uint16) / _STEP + _LEAST_RATIO)
+                ratio = from_codes(raw[16 + 5 * m : 16 + 7 * m].copy().view(np.uint16), bounds)
                 doc = np.cumsum(raw[16 + 7 * m : 16 + 11 * m].copy().view(np.uint32))
                 asks.append((docs, doc, ratio))
                 keys_all.append(keys)

@@ -217,6 +217,14 @@ def test_language_model(spark, docs, odd, empty):
     assert len(lm.scores(odd).collect()) == 10 and lm.scores(empty).count() == 0
 
 
+def test_ratios_of_rare_words_are_not_cut_off():
+    w = np.array([[0, 0.5, 0.5], [0.4, 0.5, 0.1], [0.9, 0.09, 0.01]])
+    n, v = 10**10, 2 * 10**7
+    bounds = lm.ratio_range(w, n, v)
+    ratio = np.array([0.4 / (0.5 / n + 0.1 / (v + 1)), 0.9 / (0.09 / n + 0.01 / (v + 1)), 0.4 / n / (0.5 + 0.1 / (v + 1)), 1.0])
+    assert ratio.max() > 1e9 and np.allclose(np.log2(lm.from_codes(lm.to_codes(ratio, bounds), bounds)), np.log2(ratio), atol=1e-3)
+
+
 def test_em_raises_likelihood():
     r = random.Random(4)
     rows = [(r.randint(1, 3), r.random(), r.random() / 50, r.randint(1, 9)) for _ in range(200)]
