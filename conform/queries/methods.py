@@ -279,6 +279,10 @@ SELECT p.a AS t_from, p.b AS t_to, max(x_min) AS x_min, min(x_max) AS x_max, max
 query("q_sliding_conformance", f"SELECT series_id, t_from, n, min_changes, conformance FROM ({_sql_ranges(pieces())})")(
     lambda spark, d: ranges.scores(ev_user(spark, d), ranges.tumble(_rows(spark, window_rows()))))
 
+# windows and bands over the whole time of the data; the recursive SQL is too slow for these
+for _name, _unit in (("ev_user", HOUR), ("ev_hourly", 1)):
+    query(f"q_sliding_whole_{_name}")(lambda spark, d, s=SETS[_name], u=_unit: ranges.scores(s(spark, d), ranges.tumble(ranges.sliding(s(spark, d), 24 * u, 12 * u, u))))
+
 # --- other measures, errors, case studies
 
 _PART = SETS["part_price"]

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .operators.preds import with_speed
+from .profile import _band, _sums, speed_of
 from .single import LIMIT_COLUMNS, conformance
 
 BROADCAST_ROWS = 100_000
@@ -46,4 +48,16 @@ def tumble(windows: DataFrame) -> DataFrame:
     return both.groupBy("e.t_from", "e.t_to").agg(F.max("x_min").alias("x_min"), F.min("x_max").alias("x_max"), F.max("s_min").alias("s_min"), F.min("s_max").alias("s_max"), F.max("scale").alias("scale"))
 
 
-__all__ = ["LIMIT_COLUMNS", "attach", "combined", "scores", "tumble"]
+def sliding(points: DataFrame, size: int, step: int, scale: int = 1) -> DataFrame:
+    """t_from, t_to and LIMIT_COLUMNS of all windows that hold points, each with three deviations of its own values and speeds."""
+    first = F.explode(F.sequence(F.floor((F.col("t") - size) / step) + 1, F.floor(F.col("t") / step)))
+    p = with_speed(points).select("x", "t", "dt", speed_of(scale).alias("speed")).withColumn("turn", first).withColumn("t_from", (F.col("turn") * step).cast("long"))
+    low, high = _band(3.0)
+    band = lambda v, a, b: p.where(v.isNotNull()).groupBy("t_from").agg(*_sums(v)).select("t_from", low.alias(a), high.alias(b))
+    inside = F.when((F.col("dt") > 0) & (F.col("t") - F.col("dt") >= F.col("t_from")), F.col("speed"))
+    both = band(F.col("x"), "x_min", "x_max").join(band(inside, "s_min", "s_max"), "t_from", "left")
+    free = lambda f, c: f(F.coalesce(c, F.lit(0)), F.lit(0)).cast("long").alias(c)
+    return both.select("t_from", (F.col("t_from") + size).alias("t_to"), "x_min", "x_max", free(F.least, "s_min"), free(F.greatest, "s_max"), F.lit(scale).cast("long").alias("scale"))
+
+
+__all__ = ["LIMIT_COLUMNS", "attach", "combined", "scores", "sliding", "tumble"]

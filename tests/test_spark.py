@@ -3,7 +3,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry_points
-from conform import engine, single
+from conform import engine, ranges, single
 from conform.functions.staging import shared_dir
 from conform.model import Limits
 from conform.operators import segments
@@ -137,3 +137,10 @@ def test_page_stream(spark, sf, tmp_path):
     data = spark.read.parquet(*[str(x / "data") for x in (tmp_path / "store").iterdir()])
     assert data.count() == ev_user(spark, sf).count()
     assert shared_dir(spark)
+
+
+def test_sliding_windows_cover_all_points(spark, sf):
+    assert sum(r["n"] for r in QUERIES["q_sliding_whole_ev_user"](spark, sf).collect()) == ev_user(spark, sf).select("series_id", "t").distinct().count()
+    pts = spark.createDataFrame([("a", t, x) for t, x in ((1, 5), (5, 9), (13, 1), (30, 7))], "series_id string, t long, x long")
+    got = {r["t_from"]: (r["x_min"], r["x_max"], r["s_min"], r["s_max"]) for r in ranges.sliding(pts, 24, 12).collect()}
+    assert set(got) == {-12, 0, 12, 24} and got[24] == (7, 7, 0, 0) and got[-12] == (-2, 16, 0, 1)  # 7 +- 3 * sqrt 8
