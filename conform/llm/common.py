@@ -33,10 +33,12 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where none is set."""
+    """The folder that driver and executors share; a temporary one only where none is set and all run on one machine."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if found:
         return found
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
     if not _own_dir:
         _own_dir.append(tempfile.mkdtemp(prefix="conform-"))
         atexit.register(shutil.rmtree, _own_dir[0], True)
@@ -61,6 +63,26 @@ def plus(df: DataFrame, **types: str) -> T.StructType:
     return T.StructType([*df.schema.fields, *(T.StructField(k, T._parse_datatype_string(v)) for k, v in types.items())])
 
 
+def unused(df: DataFrame, *names: str) -> list[str]:
+    """The names, with underscores before those that are columns of df already."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for n in names:
+        while n.lower() in taken:
+            n = "_" + n
+        taken.add(n.lower())
+        out.append(n)
+    return out
+
+
+def join_once(many: DataFrame, once: DataFrame, keys: list[str], heavy: int = 4096) -> DataFrame:
+    """many (a staged table) joined with once, which has one row a key. Keys of more than 1 / heavy of all rows, fewer than heavy
+    by that, are broadcast; only the others are joined by a shuffle, so that none of them holds more than that share of it."""
+    least = many.count() // heavy
+    often = F.broadcast(staged(many.groupBy(*keys).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > least).select(*keys), "often"))
+    hot = many.join(F.broadcast(once.join(often, keys, "left_semi")), keys)
+    return hot.unionByName(many.join(often, keys, "left_anti").join(once.join(often, keys, "left_anti"), keys))
+
+
 def tasks(spark: SparkSession, least: int = 1) -> int:
     return max(least, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
@@ -107,7 +129,7 @@ def mix(x: np.ndarray) -> np.ndarray:
 _rng = np.random.default_rng(20240601)
 _BYTE = _rng.integers(0, 1 << 64, 256, dtype=np.uint64)
 _BYTE[ord("A") : ord("Z") + 1] = _BYTE[ord("a") : ord("z") + 1]  # A-Z hash as a-z
-_BYTE_CASED = _rng.integers(0, 1 << 64, 256, dtype=np.uint64)
+CASED = _rng.integers(0, 1 << 64, 256, dtype=np.uint64)
 _SPACE = np.zeros(256, bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
 _P = 0x9E3779B97F4A7C15 | 1
@@ -124,11 +146,11 @@ def _power(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers[0], _powers[1]
 
 
-def prefix(b: np.ndarray, cased: bool = False) -> np.ndarray:
-    """Running polynomial sums of the bytes, for span()."""
+def prefix(b: np.ndarray, values: np.ndarray = _BYTE) -> np.ndarray:
+    """Running polynomial sums of the values of the bytes (or codes), for span()."""
     pw, _ = _power(len(b) + 1)
     out = np.zeros(len(b) + 1, np.uint64)
-    np.cumsum((_BYTE_CASED if cased else _BYTE)[b] * pw[: len(b)], out=out[1:])
+    np.cumsum(values[b] * pw[: len(b)], out=out[1:])
     return out
 
 
@@ -153,9 +175,14 @@ def word_spans(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, np.ndarray, np
 
 
 def word_hashes(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Hash of each word (A-Z lower-cased), and where each row's words begin."""
+    """Hash of each word (A-Z lower-cased), and where each row's words begin. Long texts are hashed some words at a time."""
     s, e, at = word_spans(b, o)
-    return span(prefix(b), s, e), at
+    out, i = np.empty(len(s), np.uint64), 0
+    while i < len(s):
+        j = max(i + 1, int(np.searchsorted(e, s[i] + 4 * CHUNK_BYTES, "right")))
+        out[i:j] = span(prefix(b[s[i] : e[j - 1]]), s[i:j] - s[i], e[i:j] - s[i])
+        i = j
+    return out, at
 
 
 _SHINGLE = _rng.integers(0, 1 << 64, 64, dtype=np.uint64) | np.uint64(1)

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batches, column, mapped, prefix, read, span, tasks
+from .common import CASED, batches, column, mapped, prefix, read, span, tasks
 
 WINDOW = 64
 ENTROPIES = 1000
@@ -182,7 +182,7 @@ def digests(texts: list[bytes], ranks: np.ndarray) -> list[np.ndarray]:
     b = np.frombuffer(b"".join(texts), np.uint8)
     ends = np.cumsum([len(t) for t in texts])
     r = ranks[entropy_steps(b)]
-    pre = prefix(b, True)
+    pre = prefix(b, CASED)
     out = []
     for t, e in zip(texts, ends.tolist(), strict=True):
         out.append(digest(features_at(r[e - len(t) : max(e - len(t), e - WINDOW + 1)], pre, e - len(t), e)))

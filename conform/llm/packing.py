@@ -1,9 +1,10 @@
 """Best-two-fit packing of tokenised documents into sequences of a fixed length.
 
-Tokens come from a public tokenizer file whose path is a parameter. Texts of Latin letters and common signs are
-split by the tokenizer's own pattern and each distinct word is encoded once per worker; any other text goes
-through the tokenizer whole. Only lengths travel to the packing: pieces are dealt at random to shards (their
-number follows the data), and each shard is packed on its own, which costs at most about one sequence a shard.
+Tokens come from a public tokenizer file whose path is a parameter. Texts are cut at white space into segments. A segment of
+Latin letters and common signs is split as the tokenizer's own pattern splits it, on arrays of code points; each distinct
+word (told apart by 64 bits of a hash) is encoded once by a worker process, which keeps its words from task to task. Any
+other segment goes through the tokenizer. Only lengths travel to the packing: pieces are dealt at random to shards of
+about SHARD_PIECES, and each shard is packed on its own, which costs at most about one sequence a shard.
 
 Within a shard a sequence takes the longest unpacked piece, then as long a piece as still fits, and so on. If a
 gap stays, its smallest piece is swapped for two unpacked pieces that together fill the widened gap better.
@@ -14,6 +15,7 @@ a repeated or null doc_id; documents longer than a sequence are cut, others neve
 
 from __future__ import annotations
 
+import os
 import re
 import unicodedata
 import zlib
@@ -25,13 +27,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import column, mapped, plus, read, tasks
+from .common import column, mapped, plus, prefix, read, span, tasks
 
 LENGTH = 2048
 END = 0
 SHARD_PIECES = 50_000
-LEAST_SHARDS = 24
-CACHE = 1_000_000  # distinct words kept by a worker
+CACHE = 2_000_000  # distinct words kept by a worker
+SEGMENT = 1 << 20  # characters handled at a time
 
 
 def vocabulary(name: str = "word_bpe_49k.json") -> str:
@@ -40,23 +42,44 @@ def vocabulary(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-def _range(kind: str) -> str:
-    return "".join(re.escape(chr(c)) for c in range(0x250) if unicodedata.category(chr(c))[0] == kind)
+_SPACE, _LETTER, _DIGIT, _SIGN, _ODD = range(5)
+_MARK = ord("'")
 
 
-_L, _N = _range("L"), _range("N")
-_PLAIN = "\t\n\r -~\xa1-įı-ɏ‐-‧‰-⁞€"
-_ODD = re.compile(f"[^{_PLAIN}]|<\\|")
-_WORDS = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{_L}]+|[{_N}]|[^\\s{_L}{_N}]+")
+def _kinds() -> np.ndarray:
+    """Kind of each code point of a lower-cased segment; the last entry stands for all that are higher."""
+    out = np.full(0x20AE, _ODD, np.uint8)
+    for c in (*range(0x21, 0x7F), *range(0xA1, 0x250), *range(0x2010, 0x2028), *range(0x2030, 0x205F), 0x20AC):
+        kind = unicodedata.category(chr(c))[0]
+        out[c] = _LETTER if kind == "L" else _DIGIT if kind == "N" else _SIGN if kind in "PS" else _ODD
+    out[[9, 10, 13, 32]] = _SPACE
+    return out
 
 
-def _byte_signs() -> dict[int, int]:
-    """The byte-level alphabet: printable bytes stand for themselves, the others for 256 and up in turn."""
-    rest = [b for b in range(256) if not (33 <= b <= 126 or 161 <= b <= 172 or b >= 174)]
-    return {b: 256 + i for i, b in enumerate(rest)}
+_KINDS = _kinds()
+_BREAK = re.compile("[ \t\n\r]")
+_HASH = np.random.default_rng(2048).integers(0, 1 << 64, len(_KINDS), dtype=np.uint64)
 
 
-_BYTE_SIGNS = _byte_signs()
+def _words(cp: np.ndarray, kind: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Start and end of each word: runs of letters, single digits, runs of signs; an apostrophe alone takes s, t, re, ve, m, ll or d after it along."""
+    new = np.ones(len(cp), bool)
+    new[1:] = (kind[1:] != kind[:-1]) | (kind[1:] == _DIGIT)
+    start = np.flatnonzero(new)
+    end = np.append(start[1:], len(cp))
+    solid = kind[start] != _SPACE
+    start, end = start[solid], end[solid]
+    at = np.flatnonzero((cp[start[:-1]] == _MARK) & (end[:-1] - start[:-1] == 1) & (start[1:] == end[:-1]) & (kind[start[1:]] == _LETTER))
+    if len(at):
+        first = cp[start[at + 1]]
+        second = np.where(end[at + 1] - start[at + 1] > 1, cp[np.minimum(start[at + 1] + 1, len(cp) - 1)], 0)
+        two = (second == ord("e")) & ((first == ord("r")) | (first == ord("v"))) | (second == ord("l")) & (first == ord("l"))
+        take = np.where(np.isin(first, [ord(c) for c in "stmd"]), 1, np.where(two, 2, 0))
+        end[at] += take
+        start[at + 1] += take
+        left = start < end
+        start, end = start[left], end[left]
+    return start, end
 
 
 class Encoder:
@@ -65,62 +88,161 @@ class Encoder:
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
         self.own = Tokenizer.from_file(path)
+        self.last = np.zeros(self.own.get_vocab_size(), bool)  # ids that end a word
+        for w, i in self.own.get_vocab().items():
+            self.last[i] = w.endswith("</w>")
         self.clear()
 
     def clear(self) -> None:
-        self.at: dict[str, int] = {}
+        self.keys, self.at = np.zeros(1 << 16, np.uint64), np.zeros(1 << 16, np.int32)
         self.flat, self.begin = np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64)
         self.used, self.n = 0, 0
 
-    def learn(self, words: set[str]) -> None:
-        for w in words:
-            ids = [t.id for t in self.own.model.tokenize(w.encode().decode("latin-1").translate(_BYTE_SIGNS))]
-            while self.used + len(ids) > len(self.flat):
-                self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-            if self.n + 2 > len(self.begin):
-                self.begin = np.concatenate([self.begin, np.zeros_like(self.begin)])
-            self.flat[self.used : self.used + len(ids)] = ids
-            self.at[w] = self.n
-            self.used += len(ids)
-            self.n += 1
-            self.begin[self.n] = self.used
-
-    def encode(self, text: str) -> np.ndarray:
-        if _ODD.search(text):
-            return np.array(self.own.encode(text, add_special_tokens=False).ids, np.uint32)
-        words = _WORDS.findall(text.lower())
-        try:
-            at = np.fromiter(map(self.at.__getitem__, words), np.int64, len(words))
-        except KeyError:
-            if len(self.at) > CACHE:
+    def _put(self, keys: np.ndarray, at: np.ndarray) -> None:
+        mask = len(self.keys) - 1
+        while len(keys):
+            slot = (keys & np.uint64(mask)).astype(np.int64)
+            while (taken := self.keys[slot] != 0).any():
+                slot[taken] = (slot[taken] + 1) & mask
+            slot, first = np.unique(slot, return_index=True)
+            self.keys[slot], self.at[slot] = keys[first], at[first]
+            rest = np.ones(len(keys), bool)
+            rest[first] = False
+            keys, at = keys[rest], at[rest]
+
+    def _find(self, keys: np.ndarray) -> np.ndarray:
+        """Number of each word, or -1."""
+        mask = len(self.keys) - 1
+        slot, out, todo = (keys & np.uint64(mask)).astype(np.int64), np.full(len(keys), -1, np.int64), np.arange(len(keys))
+        while len(todo):
+            there = self.keys[slot]
+            hit = there == keys[todo]
+            out[todo[hit]] = self.at[slot[hit]]
+            go = ~hit & (there != 0)
+            todo, slot = todo[go], (slot[go] + 1) & mask
+        return out
+
+    def _learn(self, keys: np.ndarray, words: list[str]) -> None:
+        ids = np.array(self.own.encode_batch_fast([" ".join(words)], add_special_tokens=False)[0].ids, np.uint32)
+        size = np.diff(np.concatenate([[0], np.flatnonzero(self.last[ids]) + 1]))
+        if len(size) != len(words):
+            each = [self.own.encode(w, add_special_tokens=False).ids for w in words]
+            ids, size = np.array([i for e in each for i in e], np.uint32), np.array([len(e) for e in each])
+        while self.used + len(ids) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        while self.n + len(words) + 1 > len(self.begin):
+            self.begin = np.concatenate([self.begin, np.zeros_like(self.begin)])
+        self.flat[self.used : self.used + len(ids)] = ids
+        self.begin[self.n + 1 : self.n + len(words) + 1] = self.used + np.cumsum(size)
+        at = np.arange(self.n, self.n + len(words))
+        self.used, self.n = self.used + len(ids), self.n + len(words)
+        if 2 * self.n > len(self.keys):
+            have = self.keys != 0
+            old = self.keys[have], self.at[have]
+            wide = len(self.keys)
+            while 2 * self.n > wide:
+                wide *= 2
+            self.keys, self.at = np.zeros(wide, np.uint64), np.zeros(wide, np.int32)
+            self._put(*old)
+        self._put(keys, at)
+
+    def _plain(self, text: str, cp: np.ndarray, kind: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Ids of a lower-cased text without odd code points, where each word starts, and its number of ids."""
+        start, end = _words(cp, kind)
+        keys = span(prefix(cp, _HASH), start, end) | np.uint64(1)
+        at = self._find(keys)
+        new = np.flatnonzero(at < 0)
+        if len(new):
+            own, first = np.unique(keys[new], return_index=True)
+            if self.n + len(own) > CACHE and self.n:
                 self.clear()
-            self.learn({w for w in words if w not in self.at})
-            at = np.fromiter(map(self.at.__getitem__, words), np.int64, len(words))
+                return self._plain(text, cp, kind)
+            self._learn(own, [text[i:j] for i, j in zip(start[new[first]].tolist(), end[new[first]].tolist(), strict=True)])
+            at[new] = self._find(keys[new])
         first = self.begin[at]
         size = self.begin[at + 1] - first
         ends = np.cumsum(size)
-        return self.flat[np.repeat(first - ends + size, size) + np.arange(ends[-1] if len(ends) else 0)]
+        return self.flat[np.repeat(first - ends + size, size) + np.arange(ends[-1] if len(ends) else 0)], start, size
+
+    def _segments(self, segments: list[str]) -> list[np.ndarray]:
+        """Ids of each segment."""
+        lower = [s.lower() for s in segments]
+        joined = "\n".join([*lower, ""])
+        cp = np.minimum(np.frombuffer(joined.encode("utf-32-le", "surrogatepass"), np.uint32), len(_KINDS) - 1)
+        kind = _KINDS[cp]
+        edge = np.cumsum([0, *(len(s) + 1 for s in lower)])
+        odd = np.add.reduceat(kind == _ODD, edge[:-1]) > 0 if len(lower) else np.zeros(0, bool)
+        odd |= np.array(["<|" in s for s in lower], bool)
+        if odd.any():
+            kind = np.where(np.repeat(odd, np.diff(edge)), _SPACE, kind).astype(np.uint8)
+        ids, start, size = self._plain(joined, cp, kind)
+        cut = np.concatenate([[0], np.cumsum(size)])[np.searchsorted(start, edge)]
+        out = [ids[i:j] for i, j in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True)]
+        for i in np.flatnonzero(odd).tolist():
+            out[i] = np.array(self.own.encode(segments[i], add_special_tokens=False).ids, np.uint32)
+        return out
+
+    def encode(self, texts: list[str]) -> Iterator[np.ndarray]:
+        """Ids of each text, in turn."""
+        held: list[tuple[int, str]] = []
+        chars, done = 0, []
+
+        def flush() -> Iterator[np.ndarray]:
+            nonlocal done
+            for (more, _), ids in zip(held, self._segments([s for _, s in held]), strict=True):
+                done.append(ids)
+                if not more:
+                    yield done[0] if len(done) == 1 else np.concatenate(done)
+                    done = []
+            held.clear()
+
+        for text in texts:
+            i = 0
+            while True:
+                cut = _BREAK.search(text, i + SEGMENT) if len(text) - i > SEGMENT else None
+                j = cut.start() if cut else len(text)
+                held.append((j < len(text), text[i:j]))
+                chars += j - i
+                if chars >= SEGMENT:
+                    yield from flush()
+                    chars = 0
+                if j == len(text):
+                    break
+                i = j
+        yield from flush()
+
+
+_encoders: dict[str, Encoder] = {}
+
+
+def encoder(path: str) -> Encoder:
+    """The encoder of this process, with the words that earlier tasks have taught it."""
+    if path not in _encoders:
+        _encoders[path] = Encoder(path)
+    return _encoders[path]
 
 
 def pieces(docs: DataFrame, path: str, length: int = LENGTH, end: int = END) -> DataFrame:
     """row (unique), doc_id, piece, start, length, ids_crc32."""
+    names, kinds = ("row", "doc_id", "piece", "start", "length", "ids_crc32"), (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
 
     def cut(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import os
-
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        enc = Encoder(path)
+        enc, last = encoder(path), np.array([end], "<u4")
         for batch in it:
-            out: list[list] = [[], [], [], [], [], []]
-            for row, doc, text in zip(column(batch, "row").to_pylist(), column(batch, "doc_id").to_pylist(), column(batch, "text"), strict=True):
-                ids = np.append(enc.encode(text.as_py() or ""), np.uint32(end)).astype("<u4")
-                for k, s in enumerate(range(0, len(ids), length)):
-                    part = ids[s : s + length]
-                    for o, x in zip(out, (row, doc, k, s, len(part), zlib.crc32(part.tobytes())), strict=True):
-                        o.append(x)
-            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, (pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64()), strict=True)],
-                                             ["row", "doc_id", "piece", "start", "length", "ids_crc32"])
+            sizes, sums = [], []
+            for own in enc.encode([t or "" for t in column(batch, "text").to_pylist()]):
+                ids = memoryview(np.concatenate([own, last]).astype("<u4", copy=False)).cast("B")
+                sizes.append(len(ids) // 4)
+                sums.extend(zlib.crc32(ids[i : i + 4 * length]) for i in range(0, len(ids), 4 * length))
+            size = np.array(sizes, np.int64)
+            n = -(-size // length)
+            doc = np.repeat(np.arange(len(size)), n)
+            piece = np.arange(len(doc)) - np.repeat(np.cumsum(n) - n, n)
+            take = pa.array(doc)
+            out = (column(batch, "row").take(take), column(batch, "doc_id").take(take), piece, piece * length, np.minimum(size[doc] - piece * length, length), sums)
+            yield pa.RecordBatch.from_arrays([x if isinstance(x, pa.Array) else pa.array(x, k) for x, k in zip(out, kinds, strict=True)], names)
 
     src = docs.select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text")
     return mapped(src, cut, "row long, doc_id long, piece int, start long, length long, ids_crc32 long")
@@ -199,7 +321,7 @@ def best_two_fit(lengths: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray
 def pack(df: DataFrame, size: int = LENGTH, shard: int = SHARD_PIECES) -> DataFrame:
     """df (one row a piece, with a length column) plus sequence_id and offset."""
     n = df.where(F.col("length") < size).count()
-    shards = max(LEAST_SHARDS, -(-n // shard)) if n > 2000 else 1 if n < 200 else 4
+    shards = max(1, -(-n // shard))
     key = F.pmod(F.xxhash64("row", "piece"), F.lit(shards)).cast("int")
 
     def packed(pdf: pd.DataFrame) -> pd.DataFrame:
