@@ -8,7 +8,7 @@ each key's number of documents and first occurrence. Only marks travel from ther
 
 Rows: null and empty texts are one empty line; empty keys are never dropped by count; each input row is a
 document of its own, and rows with equal doc_id and equal text get equal results; extra columns pass
-through unless a clashing name (see RESERVED) is among them, which is replaced. Empty input, empty output.
+through, whatever their names, but for n_lines and n_dropped, which are replaced. Empty input, empty output.
 """
 
 from __future__ import annotations
@@ -16,11 +16,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import LOWER, SPACES, UPPER, read, staged
+from .common import LOWER, SPACES, UPPER, read, staged, unused
 
 SALTS = 32
 BROADCAST_KEYS = 200_000  # 8 bytes each; beyond it the marks are found by a shuffled join
-RESERVED = ("line_th", "line_bits", "n_lines", "n_dropped")
 
 
 def lines_of(text: Column) -> Column:
@@ -64,27 +63,27 @@ def drop_bitmaps(hashed: DataFrame, keys: DataFrame) -> DataFrame:
 
 def drop_common_lines(docs: DataFrame, min_docs: int = 10, text: str = "text") -> DataFrame:
     """docs with every line gone whose key is found in at least min_docs documents, plus n_lines and n_dropped."""
-    docs = docs.drop(*RESERVED)
+    docs = docs.drop("n_lines", "n_dropped")
+    th, bits, b_doc, b_th = unused(docs, "line_th", "line_bits", "b_doc", "b_th")
     hashed = staged(hashed_lines(docs, text), "lines")
     keys = staged(repeated_keys(hashed, min_docs), "line-keys")
-    bits = drop_bitmaps(hashed, keys)
-    b = bits.withColumnsRenamed({"doc_id": "b_doc", "line_th": "b_th"}).hint("shuffle_hash")
-    own = docs.withColumn("line_th", F.xxhash64(text))
-    joined = own.join(b, F.col("doc_id").eqNullSafe(F.col("b_doc")) & (F.col("line_th") == F.col("b_th")), "left").drop("b_doc", "b_th")
+    b = drop_bitmaps(hashed, keys).withColumnsRenamed({"doc_id": b_doc, "line_th": b_th, "line_bits": bits}).hint("shuffle_hash")
+    own = docs.withColumn(th, F.xxhash64(text))
+    joined = own.join(b, F.col("doc_id").eqNullSafe(F.col(b_doc)) & (F.col(th) == F.col(b_th)), "left").drop(b_doc, b_th)
     lines = lines_of(F.col(text))
 
     def stays(_: Column, i: Column) -> Column:
-        word = F.coalesce(F.try_element_at(F.col("line_bits"), F.floor(i / 64).cast("int")), F.lit(0).cast("long"))
+        word = F.coalesce(F.try_element_at(F.col(bits), F.floor(i / 64).cast("int")), F.lit(0).cast("long"))
         return F.call_function("shiftright", word, (i % 64).cast("int")).bitwiseAND(F.lit(1).cast("long")) == 0
 
     kept = F.filter(lines, stays)
-    has = F.col("line_bits").isNotNull()
-    n_dropped = F.when(has, F.aggregate(F.map_values("line_bits"), F.lit(0).cast("long"), lambda n, x: n + F.bit_count(x))).otherwise(F.lit(0).cast("long"))
+    has = F.col(bits).isNotNull()
+    n_dropped = F.when(has, F.aggregate(F.map_values(bits), F.lit(0).cast("long"), lambda n, x: n + F.bit_count(x))).otherwise(F.lit(0).cast("long"))
     return joined.withColumns({
         "n_lines": F.size(lines).cast("long"),
         "n_dropped": n_dropped,
         text: F.when(has, F.array_join(kept, "\n")).otherwise(F.coalesce(F.col(text), F.lit(""))),
-    }).drop("line_th", "line_bits")
+    }).drop(th, bits)
 
 
 def op6_line_dedup(spark, sf_dir: str) -> DataFrame:

@@ -16,11 +16,13 @@ that lost words.
 
 Two scans: the first counts span hashes only, with partial aggregation; a fixed-size bit filter of the hashes found
 twice or more then keeps most spans of the second scan from the shuffle, and an exact join on the hash follows.
-The filter only ever lets too much through. A hash found in a third of all rows is aggregated before its shuffle,
-and the join back to its occurrences is a plain equi-join, which adaptive execution splits.
+The filter only ever lets too much through. A hash found in a third of all rows is aggregated before its shuffle.
+To find its later occurrences, hashes of more than 1 / HEAVY of all spans (fewer than HEAVY by that) are broadcast;
+only the others are joined by a shuffle.
 
 Rows: null texts count as empty; rows with equal doc_id and equal text count as one document and get the same
-result; a document without a repeated span returns its text unchanged. Added columns replace columns of their name.
+result; a document without a repeated span returns its text unchanged. Extra columns pass through, whatever their
+names, but for n_sentences and n_removed, which are replaced.
 """
 
 from __future__ import annotations
@@ -32,13 +34,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batches, column, mapped, mix, plus, prefix, read, span, staged, word_spans
+from .common import batches, column, mapped, mix, plus, prefix, read, span, staged, unused, word_spans
 
 SPAN_WORDS = 20
 MOST_WORDS = 16
 ANCHOR_WORDS, ANCHOR_SPAN = 5, 38  # a passage of 38 + 13 words holds a span between anchors that depend on it alone
 FILTER_BITS = 1 << 27  # 16 MB at most
-OWN = ("span_th", "spans", "n_sentences", "n_removed")
+HEAVY = 4096
 
 _Q = np.uint64(0xD6E8FEB86659FD93)
 _QINV = np.uint64(pow(0xD6E8FEB86659FD93, -1, 1 << 64))
@@ -152,18 +154,21 @@ def covered(docs: DataFrame) -> DataFrame:
     types = dict(docs.dtypes)["doc_id"]
     some = staged(mapped(keyed, found, f"doc_id {types}, span_th long, at int, n int, h long, phase byte"), "spans")
     anchored, some = some.where("phase >= 0"), some.where("phase < 0")
-    first = some.groupBy("h").agg(F.min(F.struct("doc_id", "span_th", "at")).alias("first"), F.count(F.lit(1)).alias("all")).where("all > 1").select("h", "first")
-    later = some.join(first, "h").where(~F.struct("doc_id", "span_th", "at").eqNullSafe(F.col("first")))
+    first = staged(some.groupBy("h").agg(F.min(F.struct("doc_id", "span_th", "at")).alias("first"), F.count(F.lit(1)).alias("all")).where("all > 1"), "first-spans")
+    least = first.agg(F.coalesce(F.sum("all"), F.lit(0))).first()[0] // HEAVY
+    often, others = F.broadcast(first.where(F.col("all") > least).select("h", "first")), first.where(F.col("all") <= least).select("h", "first")
+    rest = some.join(often.select("h"), "h", "left_anti")
+    later = some.join(often, "h").unionByName(rest.join(others, "h")).where(~F.struct("doc_id", "span_th", "at").eqNullSafe(F.col("first")))
     of_phase = anchored.groupBy("h", "phase").agg(F.min(F.struct("doc_id", "span_th", "at", "n")).alias("own"))
     first = of_phase.groupBy("h").agg(F.min("own").alias("first"), F.count(F.lit(1)).alias("all")).where("all > 1").select("h", "first")
     more = of_phase.join(first, "h").where(~F.col("own").eqNullSafe(F.col("first"))).select("own.*")
     return later.select("doc_id", "span_th", "at", "n").unionByName(more).groupBy("doc_id", "span_th").agg(F.collect_set(F.struct("at", "n")).alias("spans"))
 
 
-def _cut(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _cut(it: Iterator[pa.RecordBatch], hash_: str, spans_: str) -> Iterator[pa.RecordBatch]:
     for batch, b, o in batches(it):
         first, at, s, begins = sentences(b, o)
-        marks = column(batch, "spans")
+        marks = column(batch, spans_)
         texts, removed = column(batch, "text").to_pylist(), np.zeros(batch.num_rows, np.int64)
         for i in np.flatnonzero(marks.is_valid().to_numpy(zero_copy_only=False)):
             gone = np.zeros(begins[i + 1] - begins[i] + 1, np.int64)
@@ -178,18 +183,19 @@ def _cut(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 keep[edge[p] - o[i] : edge[q] - o[i]] = False
             texts[i] = raw[keep].tobytes().decode("utf-8")
             removed[i] = np.logical_or.reduceat(gone, first[at[i] : at[i + 1]] - begins[i]).sum()
-        arrays = [pa.array(texts, pa.string()) if f.name == "text" else c for f, c in zip(batch.schema, batch.columns, strict=True) if f.name not in ("spans", "span_th")]
-        names = [f.name for f in batch.schema if f.name not in ("spans", "span_th")]
+        names = [c for c in batch.schema.names if c not in (hash_, spans_)]
+        arrays = [pa.array(texts, pa.string()) if c == "text" else column(batch, c) for c in names]
         yield pa.RecordBatch.from_arrays([*arrays, pa.array(np.diff(at)), pa.array(removed)], [*names, "n_sentences", "n_removed"])
 
 
 def dedup_substrings(docs: DataFrame) -> DataFrame:
     """docs with the sentences of repeated spans gone but for their first place, plus n_sentences and n_removed."""
-    docs = docs.drop(*OWN)
-    marks = covered(docs).withColumnsRenamed({"doc_id": "m_doc", "span_th": "m_th"})
-    keyed = docs.withColumn("span_th", F.xxhash64("text"))
-    both = keyed.join(marks.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col("m_doc")) & (F.col("span_th") == F.col("m_th")), "left").drop("m_doc", "m_th")
-    return mapped(both, _cut, plus(docs, n_sentences="long", n_removed="long"))
+    docs = docs.drop("n_sentences", "n_removed")
+    hash_, spans_, m_doc, m_th = unused(docs, "span_th", "spans", "m_doc", "m_th")
+    marks = covered(docs).withColumnsRenamed({"doc_id": m_doc, "span_th": m_th, "spans": spans_})
+    keyed = docs.withColumn(hash_, F.xxhash64("text"))
+    both = keyed.join(marks.hint("shuffle_hash"), F.col("doc_id").eqNullSafe(F.col(m_doc)) & (F.col(hash_) == F.col(m_th)), "left").drop(m_doc, m_th)
+    return mapped(both, lambda it: _cut(it, hash_, spans_), plus(docs, n_sentences="long", n_removed="long"))
 
 
 def op3_substring_dedup(spark, sf_dir: str) -> DataFrame:
