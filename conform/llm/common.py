@@ -74,13 +74,18 @@ def unused(df: DataFrame, *names: str) -> list[str]:
     return out
 
 
-def join_once(many: DataFrame, once: DataFrame, keys: list[str], heavy: int = 4096) -> DataFrame:
+def join_once(many: DataFrame, once: DataFrame, keys: list[str], n: str | None = None, heavy: int = 4096) -> DataFrame:
     """many (a staged table) joined with once, which has one row a key. Keys of more than 1 / heavy of all rows, fewer than heavy
-    by that, are broadcast; only the others are joined by a shuffle, so that none of them holds more than that share of it."""
+    by that, are broadcast; only the others are joined by a shuffle, so that none of them holds more than that share of it.
+    n: the column of once that says how many rows of many have the key, if there is one."""
     least = many.count() // heavy
-    often = F.broadcast(staged(many.groupBy(*keys).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > least).select(*keys), "often"))
-    hot = many.join(F.broadcast(once.join(often, keys, "left_semi")), keys)
-    return hot.unionByName(many.join(often, keys, "left_anti").join(once.join(often, keys, "left_anti"), keys))
+    if n:
+        hot, cold = once.where(F.col(n) > least), once.where(F.col(n) <= least)
+        often = F.broadcast(hot.select(*keys))
+    else:
+        often = F.broadcast(staged(many.groupBy(*keys).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > least).select(*keys), "often"))
+        hot, cold = once.join(often, keys, "left_semi"), once.join(often, keys, "left_anti")
+    return many.join(F.broadcast(hot), keys).unionByName(many.join(often, keys, "left_anti").join(cold, keys))
 
 
 def tasks(spark: SparkSession, least: int = 1) -> int:
