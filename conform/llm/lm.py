@@ -5,17 +5,17 @@ estimates, c(context, word) / c(context), c(word) / N and 1 / (V + 1); the weigh
 was seen (powers of two make the buckets). They are learned by expectation-maximisation: counts come from one part of
 the training rows, the likelihood that is raised from another, held-out part; scores then use the counts of both.
 
-Counts cover all training rows. Word counts are aggregated by Spark. Word pairs travel as packed arrays of 40-bit
-hashes in parts by their upper bits, summed within a task before they are sent; the number of parts follows the
-number of tokens, so a part fits in a task at any size,
-and two pairs of one part are taken for each other with a chance of PART_TOKENS / 2^40 at most. Pairs seen in more than 1 / HEAVY of all tokens are fewer
-than HEAVY, so they are broadcast and never sent; that leaves no hot pair. Held-out evidence becomes a histogram of
-quantised estimates whose size doesn't depend on the data. For scoring, each remaining pair sends its hash and one
-ratio to its part, where its count is known, and each batch of texts gets back one sum a text. The ratio travels in 16 bits,
-whose range is that of all ratios the weights and the sizes of the corpus allow, so none is cut off.
-
-Word counts are broadcast up to BROADCAST_WORDS words; beyond it each text gets the counts of its own words by a
-shuffled join. Both ways give the same result.
+Counts cover all training rows. Word counts are aggregated by Spark. Word pairs travel as packed arrays of 40-bit hashes in
+parts by their upper bits, summed within a batch of texts before they are sent; the number of parts follows the number of tokens
+without a bound, so a part fits in a task at any size, and two pairs of one part are taken for each other with a chance of
+PART_TOKENS / 2^40 at most. Pairs seen in more than 1 / HEAVY of all tokens are fewer than HEAVY, so they are broadcast and never
+sent; that leaves no hot pair. Held-out evidence becomes a histogram of quantised estimates whose size doesn't depend on the
+data; it bears on the weights alone. For scoring, a batch of texts sends each of its other pairs once, with the times it trains,
+and gets their counts in the whole corpus back; its words, as numbers of a list of the batch's own, wait for them. Probabilities
+are then computed from whole counts in double precision.
+
+Word counts are broadcast up to BROADCAST_WORDS words; beyond it only words of more than 1 / FREQUENT of all tokens are (fewer than
+FREQUENT), and each text gets the counts of its other words by a shuffled join. Both ways give the same result.
 
 Rows: null and empty texts hold the end token only; repeated rows count as often as they stand; with no training
 rows every word is unknown and each token has probability 1 / (V + 1), V = 0. A null doc_id trains (its crc32 is null, which is not 1).
@@ -41,11 +41,11 @@ PART_TOKENS = 4_000_000
 SEND_BYTES = 4 << 20  # text summed before pairs are sent
 BUCKETS = 24
 FINE = 8  # steps a factor of two in the held-out histogram
+FREQUENT = 1 << 20
 END = np.uint64(0x51ED270B9F3C8A11)
 START = np.uint64(0xA3C59AC2F0D1E7B5)
 _M = np.uint64(0x9FB21C651E98DF25)
 _LOW = np.uint64((1 << 40) - 1)
-_CODES = 65535  # steps between the least and the largest log2 of a ratio
 
 
 def tokens(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -66,7 +66,7 @@ def pair_keys(before: np.ndarray, t: np.ndarray) -> np.ndarray:
 
 
 def parts_of(keys: np.ndarray, parts: int) -> np.ndarray:
-    return ((keys >> np.uint64(48)) * np.uint64(parts)) >> np.uint64(16)
+    return ((keys >> np.uint64(32)) * np.uint64(parts)) >> np.uint64(32)
 
 
 def _full(part, low: np.ndarray) -> np.ndarray:
@@ -77,32 +77,36 @@ def _pack(*arrays: np.ndarray) -> bytes:
     return zstandard.ZstdCompressor(level=1).compress(b"".join(a.tobytes() for a in arrays))
 
 
-def _five(low: np.ndarray) -> np.ndarray:
-    return low.view(np.uint8).reshape(-1, 8)[:, :5]
+def _planes(x: np.ndarray, size: int) -> np.ndarray:
+    """The low bytes of 64-bit numbers, plane by plane, so that equal high bytes stand together."""
+    return np.ascontiguousarray(x.astype(np.uint64).view(np.uint8).reshape(-1, 8)[:, :size].T)
 
 
-def _unfive(raw: np.ndarray) -> np.ndarray:
-    out = np.zeros((len(raw) // 5, 8), np.uint8)
-    out[:, :5] = raw.reshape(-1, 5)
+def _unplanes(raw: np.ndarray, size: int) -> np.ndarray:
+    out = np.zeros((len(raw) // size, 8), np.uint8)
+    out[:, :size] = raw.reshape(size, -1).T
     return out.view(np.uint64).ravel()
 
 
+def _unpack(blob: bytes) -> np.ndarray:
+    return np.frombuffer(zstandard.ZstdDecompressor().decompress(blob), np.uint8)
+
+
 class Words:
-    """Counts of words: of training, and of the part that counts are taken from while weights are learned."""
+    """Counts of words: of training, and of the part that counts are taken from while weights are learned. What isn't found is looked up in others."""
 
-    def __init__(self, h: np.ndarray, train: np.ndarray, part: np.ndarray, n: int, n_part: int, v: int, starts: tuple[int, int]):
+    def __init__(self, h: np.ndarray, train: np.ndarray, part: np.ndarray, n: int, n_part: int, v: int, starts: tuple[int, int], others: Words | None = None):
         order = np.argsort(h)
         small = np.int32 if len(train) and train.max() < 1 << 31 else np.int64
         self.h, self.train, self.part = h[order], train[order].astype(small), part[order].astype(small)
-        self.n, self.n_part, self.v, self.starts = n, n_part, v, starts
+        self.n, self.n_part, self.v, self.starts, self.others = n, n_part, v, starts, others
 
     def of(self, h: np.ndarray, which: str) -> np.ndarray:
-        if not len(self.h):
-            found = np.zeros(len(h), np.int64)
-        else:
-            u, back = np.unique(h, return_inverse=True)
-            at = np.minimum(np.searchsorted(self.h, u), len(self.h) - 1)
-            found = np.where(self.h[at] == u, getattr(self, which)[at], 0)[back]
+        """Counts of distinct words, START included."""
+        found = np.zeros(len(h), np.int64) if self.others is None else self.others.of(h, which)
+        if len(self.h):
+            at = np.minimum(np.searchsorted(self.h, h), len(self.h) - 1)
+            found = np.where(self.h[at] == h, getattr(self, which)[at], found)
         return np.where(h == START, self.starts[which == "part"], found)
 
 
@@ -138,24 +142,6 @@ class Learned:
         return np.where(c > 0, np.minimum(1 + np.log2(np.maximum(c, 1)).astype(np.int64), BUCKETS - 1), 0)
 
 
-def ratio_range(weights: np.ndarray, n: int, v: int) -> tuple[float, float]:
-    """Bounds of the log2 of w2 / c / (w1 * c1 / n + w3 / (v + 1)) for counts c and c1 from 1 to n."""
-    w = weights[weights[:, 0] > 0]
-    if not len(w):
-        return 0.0, 1.0
-    n = max(1, n)
-    low, high = w[:, 1] / n + w[:, 2] / (v + 1), w[:, 1] + w[:, 2] / (v + 1)
-    return float(np.log2(w[:, 0] / n / high).min()), float(np.log2(w[:, 0] / low).max())
-
-
-def to_codes(ratio: np.ndarray, bounds: tuple[float, float]) -> np.ndarray:
-    return np.clip(np.rint((np.log2(ratio) - bounds[0]) * (_CODES / (bounds[1] - bounds[0]))), 0, _CODES).astype(np.uint16)
-
-
-def from_codes(code: np.ndarray, bounds: tuple[float, float]) -> np.ndarray:
-    return 2.0 ** (code * ((bounds[1] - bounds[0]) / _CODES) + bounds[0])
-
-
 def expectation_maximisation(rows: list[tuple], v: int, rounds: int = 60) -> np.ndarray:
     """rows: context bucket, bigram estimate, unigram estimate, held-out count."""
     out = np.tile([0.4, 0.4, 0.2], (BUCKETS, 1))
@@ -179,14 +165,15 @@ def expectation_maximisation(rows: list[tuple], v: int, rounds: int = 60) -> np.
     return out
 
 
-def with_counts(docs: DataFrame, counts: DataFrame) -> DataFrame:
-    """docs and the counts of each text's own words, for vocabularies too large to broadcast."""
+def with_counts(docs: DataFrame, counts: DataFrame, known: np.ndarray) -> DataFrame:
+    """docs and the counts of each text's own words but the known ones, for vocabularies too large to broadcast."""
+    sent = docs.sparkSession.sparkContext.broadcast(np.sort(known))
 
     def own(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
             b, o = utf8(column(batch, "text"))
             t, _, begin = tokens(b, o)
-            words = [np.unique(t[i:j]) for i, j in zip(begin[:-1], begin[1:], strict=True)]
+            words = [np.setdiff1d(t[i:j], sent.value) for i, j in zip(begin[:-1], begin[1:], strict=True)]
             ids = np.repeat(column(batch, "row").to_numpy(), [len(w) for w in words])
             yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array((np.concatenate(words) if words else np.zeros(0, np.uint64)).view(np.int64))], ["row", "h"])
 
@@ -196,64 +183,84 @@ def with_counts(docs: DataFrame, counts: DataFrame) -> DataFrame:
     return keyed.join(got, "row", "left").drop("row")
 
 
-def _batches(it: Iterator[pa.RecordBatch], words: Words) -> Iterator[tuple]:
-    """doc ids, folds, tokens, tokens before, where texts begin, and the counts that hold for the batch."""
-    for batch in it:
-        b, o = utf8(column(batch, "text"))
-        ids = column(batch, "doc_id").to_pylist()
+class Batch:
+    """Some texts: their distinct words (START last), each token's word, and the distinct pairs of a word and the one before it."""
+
+    def __init__(self, u: np.ndarray, at: np.ndarray, size: np.ndarray):
+        self.u, self.at, self.size = np.append(u, START), at, size
+        before = np.concatenate([[len(u)], at[:-1]]).astype(np.int64)
+        begin = np.cumsum(size) - size
+        before[begin[begin < len(at)]] = len(u)
+        code, self.pair = np.unique(before * len(self.u) + at, return_inverse=True)
+        self.first, self.second = code // len(self.u), code % len(self.u)
+        self.keys = pair_keys(self.u[self.first], self.u[self.second])
+
+    def asked(self, counts: np.ndarray, weights: np.ndarray, parts: int, heavy: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Pairs whose count matters, as (part, low bits); which of them are heavy and where; and the others in the order they are asked."""
+        c, c1 = counts[self.first], counts[self.second]
+        open_ = np.flatnonzero((c1 > 0) & (c > 0) & (weights[Learned.bucket(c), 0] > 0))
+        full = _full(parts_of(self.keys[open_], parts), self.keys[open_] & _LOW)
+        if not len(heavy):
+            hit, place = np.zeros(len(full), bool), np.zeros(len(full), np.int64)
+        else:
+            place = np.minimum(np.searchsorted(heavy, full), len(heavy) - 1)
+            hit = heavy[place] == full
+        order = np.argsort(full[~hit], kind="stable")
+        return open_[hit], place[hit], open_[~hit][order], full[~hit][order]
+
+
+def _batches(it: Iterator[pa.RecordBatch], words: Words, size: int) -> Iterator[tuple[list, np.ndarray, Batch, Words]]:
+    """doc ids, folds, the batch and the counts that hold for it."""
+    for rows in it:
+        b, o = utf8(column(rows, "text"))
+        ids = column(rows, "doc_id").to_pylist()
         fold = crc_mod5_of(ids)
-        local = "own_counts" in batch.schema.names
-        for i, j in chunks(o, SEND_BYTES):
+        local = "own_counts" in rows.schema.names
+        for i, j in chunks(o, size):
             got = [tokens(b[o[x] : o[y]], o[x : y + 1] - o[x]) for x, y in ((i + p, i + q) for p, q in chunks(o[i : j + 1] - o[i]))]
-            t, before = np.concatenate([g[0] for g in got]), np.concatenate([g[1] for g in got])
-            begin = np.concatenate([[0], np.cumsum(np.concatenate([np.diff(g[2]) for g in got]))])
+            u, at = np.unique(np.concatenate([g[0] for g in got]), return_inverse=True)
             w = words
             if local:
-                flat = column(batch, "own_counts").slice(i, j - i).drop_null().flatten()
+                flat = column(rows, "own_counts").slice(i, j - i).drop_null().flatten()
                 h, part, held = (flat.field(k).to_numpy(zero_copy_only=False) for k in range(3))
-                h, at = np.unique(h.view(np.uint64), return_index=True)
-                w = Words(h, (part + held)[at], part[at], words.n, words.n_part, words.v, words.starts)
-            yield ids[i:j], fold[i:j], t, before, begin, w
+                h, first = np.unique(h.view(np.uint64), return_index=True)
+                w = Words(h, (part + held)[first], part[first], words.n, words.n_part, words.v, words.starts, words)
+            yield ids[i:j], fold[i:j], Batch(u, at, np.concatenate([np.diff(g[2]) for g in got])), w
 
 
-def pair_counts(docs: DataFrame, words, parts: int) -> DataFrame:
+def pair_counts(docs: DataFrame, words, parts: int, size: int) -> DataFrame:
     """part, blob: packed counts of word pairs with what the weights need."""
 
     def counted(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for _, fold, t, before, begin, w in _batches(it, words.value):
-            k = np.repeat(fold, np.diff(begin))
-            train = k != 1
-            t, before, held = t[train], before[train], k[train] == 0
-            if not len(t):
-                continue
-            keys, first, back = np.unique(pair_keys(before, t), return_index=True, return_inverse=True)
-            n_held = np.bincount(back, held, len(keys)).astype(np.uint32)
-            n_part = (np.bincount(back, minlength=len(keys)) - n_held).astype(np.uint32)
-            c, c1 = w.of(before[first], "part"), w.of(t[first], "part")
-            qc = np.where(c > 0, np.minimum(1 + np.rint(FINE * np.log2(np.maximum(c, 1))), 255), 0).astype(np.uint8)
-            q1 = np.where(c1 > 0, np.minimum(1 + np.rint(FINE * np.log2(np.maximum(c1, 1))), 255), 0).astype(np.uint8)
-            p = parts_of(keys, parts)
-            order = np.argsort(p, kind="stable")
-            cuts = np.searchsorted(p[order], np.arange(parts + 1))
-            ps, blobs = [], []
-            for part in range(parts):
-                s = order[cuts[part] : cuts[part + 1]]
-                if len(s):
-                    ps.append(part)
-                    blobs.append(_pack(_five(keys[s] & _LOW), n_part[s], n_held[s], qc[s], q1[s]))
-            yield pa.RecordBatch.from_arrays([pa.array(ps, pa.int64()), pa.array(blobs, pa.binary())], ["key", "blob"])
+        for _, fold, own, w in _batches(it, words.value, size):
+            k = np.repeat(fold, own.size)
+            n_held = np.bincount(own.pair, k == 0, len(own.keys)).astype(np.int64)
+            n_part = np.bincount(own.pair, (k != 0) & (k != 1), len(own.keys)).astype(np.int64)
+            some = np.flatnonzero(n_held + n_part)
+            c = w.of(own.u, "part")
+            q = np.where(c > 0, np.minimum(1 + np.rint(FINE * np.log2(np.maximum(c, 1))), 255), 0).astype(np.uint8)
+            full = _full(parts_of(own.keys[some], parts), own.keys[some] & _LOW)
+            order = np.argsort(full, kind="stable")
+            some, full = some[order], full[order]
+            ps, at = np.unique(full >> np.uint64(40), return_index=True)
+            blobs = []
+            for s in np.split(np.arange(len(some)), at[1:]) if len(some) else ():
+                x = some[s]
+                low = np.diff(full[s] & _LOW, prepend=np.uint64(0))
+                blobs.append(_pack(_planes(low, 5), _planes(n_part[x], 4), _planes(n_held[x], 4), q[own.first[x]], q[own.second[x]]))
+            yield pa.RecordBatch.from_arrays([pa.array(ps.astype(np.int64)), pa.array(blobs, pa.binary())], ["key", "blob"])
 
     return mapped(docs, counted, "key long, blob binary")
 
 
 def _summed(t: pa.Table) -> tuple[np.ndarray, ...]:
     """Distinct keys of one part with their summed counts."""
-    raw = [np.frombuffer(zstandard.ZstdDecompressor().decompress(x), np.uint8) for x in t["blob"].to_pylist()]
     cols: list[list] = [[], [], [], [], []]
-    for r in raw:
+    for x in t["blob"].to_pylist():
+        r = _unpack(x)
         n = len(r) // 15
-        for c, x in zip(cols, (_unfive(r[: 5 * n]), r[5 * n : 9 * n].copy().view(np.uint32), r[9 * n : 13 * n].copy().view(np.uint32), r[13 * n : 14 * n], r[14 * n :]), strict=True):
-            c.append(x)
+        for c, y in zip(cols, (np.cumsum(_unplanes(r[: 5 * n], 5), dtype=np.uint64), _unplanes(r[5 * n : 9 * n], 4), _unplanes(r[9 * n : 13 * n], 4), r[13 * n : 14 * n], r[14 * n :]), strict=True):
+            c.append(y)
     keys, a, h, qc, q1 = (np.concatenate(c) for c in cols)
     order = np.argsort(keys, kind="stable")
     keys = keys[order]
@@ -261,15 +268,15 @@ def _summed(t: pa.Table) -> tuple[np.ndarray, ...]:
     return keys[at], np.add.reduceat(a[order].astype(np.int64), at), np.add.reduceat(h[order].astype(np.int64), at), qc[order][at], q1[order][at]
 
 
-def learn(docs: DataFrame, words, parts: int) -> tuple[Learned, np.ndarray, np.ndarray]:
+def learn(docs: DataFrame, words, parts: int, size: int) -> tuple[Learned, np.ndarray, np.ndarray]:
     """The weights, and keys and counts of the heavy pairs."""
     w0 = words.value
     least = max(16, w0.n // HEAVY)
 
     def reduced(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in _whole_groups(it):
-            at, size = _groups(t)
-            for i, n in zip(at.tolist(), size.tolist(), strict=True):
+            at, rows = _groups(t)
+            for i, n in zip(at.tolist(), rows.tolist(), strict=True):
                 part = t["key"][i].as_py()
                 keys, a, h, qc, q1 = _summed(t.slice(i, n))
                 big = a + h >= least
@@ -281,7 +288,7 @@ def learn(docs: DataFrame, words, parts: int) -> tuple[Learned, np.ndarray, np.n
                     pa.array(np.concatenate([np.zeros(big.sum(), np.int8), np.ones(len(code), np.int8)])),
                     pa.array(np.concatenate([_full(part, keys[big]).view(np.int64), code])), pa.array(np.concatenate([(a + h)[big], held]))], ["kind", "code", "n"])
 
-    got = mapped(_in_order(pair_counts(docs, words, parts)), reduced, "kind byte, code long, n long").groupBy("kind", "code").agg(F.sum("n").alias("n")).toArrow()
+    got = mapped(_in_order(pair_counts(docs, words, parts, size)), reduced, "kind byte, code long, n long").groupBy("kind", "code").agg(F.sum("n").alias("n")).toArrow()
     kind, code, n = (got[c].to_numpy() for c in ("kind", "code", "n"))
     heavy = np.argsort(code[kind == 0].view(np.uint64))
     code1, n1 = code[kind == 1], n[kind == 1]
@@ -292,97 +299,85 @@ def learn(docs: DataFrame, words, parts: int) -> tuple[Learned, np.ndarray, np.n
     return Learned(expectation_maximisation(rows, w0.v)), code[kind == 0].view(np.uint64)[heavy], n[kind == 0][heavy]
 
 
-def _sent(docs: DataFrame, words, model, parts: int) -> DataFrame:
-    """key (part, or -1), batch, blob: what each batch of texts asks of each part; -1 holds what is known already."""
+def _sent(docs: DataFrame, words, model, parts: int, size: int) -> DataFrame:
+    """key (part), batch, blob: the pairs that each batch asks each part for; and with a negative key the batch itself."""
 
     def asked(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        learned, heavy, heavy_n = model.value
-        bounds = ratio_range(learned.weights, words.value.n, words.value.v)
+        learned, heavy, _ = model.value
         turn = 0
-        for ids, fold, t, before, begin, w in _batches(it, words.value):
+        for ids, fold, own, w in _batches(it, words.value, size):
             batch = (TaskContext.get().partitionId() << 32) + turn
             turn += 1
-            c1, c = w.of(t, "train"), w.of(before, "train")
-            doc = np.repeat(np.arange(len(ids)), np.diff(begin))
-            bucket = Learned.bucket(c)
-            rest = learned.weights[bucket, 1] * (c1 / max(1, w.n)) + learned.weights[bucket, 2] / (w.v + 1)
-            open_, ratio = (c1 > 0) & (c > 0) & (learned.weights[bucket, 0] > 0), np.zeros(len(t))
-            ratio[open_] = learned.weights[bucket[open_], 0] / c[open_] / rest[open_]
-            score = np.bincount(doc, np.log10(rest), len(ids))
-            base = np.bincount(doc, np.log10((c1 + 0.5) / (w.n + 0.5 * (w.v + 1))), len(ids))
-            idx = np.flatnonzero(open_)
-            keys = pair_keys(before[idx], t[idx])
-            p = parts_of(keys, parts)
-            full = (p << np.uint64(40)) | (keys & _LOW)
-            if len(heavy):
-                at = np.minimum(np.searchsorted(heavy, full), len(heavy) - 1)
-                hit = heavy[at] == full
-                score += np.bincount(doc[idx[hit]], np.log10(1 + ratio[idx[hit]] * heavy_n[at[hit]]), len(ids))
-                idx, keys, p = idx[~hit], keys[~hit], p[~hit]
-            order = np.argsort(p, kind="stable")
-            cuts = np.searchsorted(p[order], np.arange(parts + 1))
-            ps, blobs = [-1], [_pack(np.array([i if i is not None else 0 for i in ids], np.int64), np.array([i is not None for i in ids], np.int8).astype(np.int64),
-                                     fold, np.diff(begin), np.bincount(doc, c1 > 0, len(ids)).astype(np.int64), base.view(np.int64), score.view(np.int64))]
-            for part in range(parts):
-                s = order[cuts[part] : cuts[part + 1]]
-                if len(s):
-                    own = idx[s]
-                    step = np.diff(doc[own], prepend=0)
-                    train = fold[doc[own]] != 1
-                    r = to_codes(ratio[own], bounds)
-                    ps.append(part)
-                    blobs.append(_pack(np.array([len(own), len(ids)], np.uint64), np.array(bounds), _five(keys[s] & _LOW), r, step.astype(np.uint32), train.astype(np.uint8)))
-            yield pa.RecordBatch.from_arrays([pa.array(ps, pa.int64()), pa.array([batch] * len(ps), pa.int64()), pa.array(blobs, pa.binary())], ["key", "batch", "blob"])
+            counts = w.of(own.u, "train")
+            _, _, some, full = own.asked(counts, learned.weights, parts, heavy)
+            trains = np.bincount(own.pair, np.repeat(fold != 1, own.size), len(own.keys)).astype(np.int64)[some]
+            wide = 2 if len(own.u) < 1 << 16 else 4
+            head = _pack(np.array([len(ids), len(own.u), wide], np.int64), np.array([i if i is not None else 0 for i in ids], np.int64), np.array([i is not None for i in ids], np.int64),
+                         fold, own.size.astype(np.int64), own.u, _planes(counts, 8), _planes(own.at, wide))
+            ps, at = np.unique(full >> np.uint64(40), return_index=True)
+            blobs = [head]
+            for s in np.split(np.arange(len(some)), at[1:]) if len(some) else ():
+                blobs.append(_pack(_planes(np.diff(full[s] & _LOW, prepend=np.uint64(0)), 5), _planes(trains[s], 4)))
+            keys = np.concatenate([[-1 - batch], ps.astype(np.int64)])
+            yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array([batch] * len(keys), pa.int64()), pa.array(blobs, pa.binary())], ["key", "batch", "blob"])
 
     return mapped(docs, asked, "key long, batch long, blob binary")
 
 
 def _answered(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """key (batch), known, blob: per batch the sums of one part, or what was known already."""
+    """key (batch), part, blob: the counts that a part gives to a batch, in the order asked; and, with part -1, the batch itself."""
     for t in _whole_groups(it):
         at, size = _groups(t)
         for i, n in zip(at.tolist(), size.tolist(), strict=True):
             own = t.slice(i, n)
             if own["key"][0].as_py() < 0:
-                yield pa.RecordBatch.from_arrays([own["batch"].combine_chunks(), pa.array([True] * n), own["blob"].combine_chunks()], ["key", "known", "blob"])
+                yield pa.RecordBatch.from_arrays([own["batch"].combine_chunks(), pa.array([-1] * n, pa.int64()), own["blob"].combine_chunks()], ["key", "part", "blob"])
                 continue
-            asks, keys_all, train_all = [], [], []
+            keys, trains = [], []
             for x in own["blob"].to_pylist():
-                raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(x), np.uint8)
-                m, docs = raw[:16].view(np.uint64).tolist()
-                bounds, raw = tuple(raw[16:32].view(np.float64).tolist()), raw[16:]
-                keys = _unfive(raw[16 : 16 + 5 * m])
-                ratio = from_codes(raw[16 + 5 * m : 16 + 7 * m].copy().view(np.uint16), bounds)
-                doc = np.cumsum(raw[16 + 7 * m : 16 + 11 * m].copy().view(np.uint32))
-                asks.append((docs, doc, ratio))
-                keys_all.append(keys)
-                train_all.append(raw[16 + 11 * m :])
-            keys = np.concatenate(keys_all)
-            u, back = np.unique(keys, return_inverse=True)
-            c = np.bincount(back, np.concatenate(train_all), len(u))[back]
-            gain, start, blobs = None, 0, []
-            for docs, doc, ratio in asks:
-                gain = np.log10(1 + ratio * c[start : start + len(doc)])
-                blobs.append(_pack(np.bincount(doc, gain, docs)))
-                start += len(doc)
-            yield pa.RecordBatch.from_arrays([own["batch"].combine_chunks(), pa.array([False] * n), pa.array(blobs, pa.binary())], ["key", "known", "blob"])
-
-
-def _gathered(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+                raw = _unpack(x)
+                m = len(raw) // 9
+                keys.append(np.cumsum(_unplanes(raw[: 5 * m], 5), dtype=np.uint64))
+                trains.append(_unplanes(raw[5 * m :], 4))
+            u, back = np.unique(np.concatenate(keys), return_inverse=True)
+            counts = np.zeros(len(u), np.int64)
+            np.add.at(counts, back, np.concatenate(trains).astype(np.int64))
+            counts, edge = counts[back], np.cumsum([0, *map(len, keys)])
+            blobs = [_pack(_planes(counts[p:q], 8)) for p, q in zip(edge[:-1], edge[1:], strict=True)]
+            yield pa.RecordBatch.from_arrays([own["batch"].combine_chunks(), own["key"].combine_chunks(), pa.array(blobs, pa.binary())], ["key", "part", "blob"])
+
+
+def mixed(own: Batch, counts: np.ndarray, pairs: np.ndarray, weights: np.ndarray, n: int, v: int) -> np.ndarray:
+    """log10 of the mix of estimates for each distinct pair; counts: of words in training, pairs: of pairs."""
+    c, c1 = counts[own.first], counts[own.second]
+    w = weights[Learned.bucket(c)]
+    return np.log10(w[:, 0] * (pairs / np.maximum(c, 1)) + w[:, 1] * (c1 / max(1, n)) + w[:, 2] / (v + 1))
+
+
+def _gathered(it: Iterator[pa.RecordBatch], words, model, parts: int) -> Iterator[pa.RecordBatch]:
+    learned, heavy, heavy_n = model.value
+    n, v = words.value.n, words.value.v
     for t in _whole_groups(it):
         at, size = _groups(t)
-        for i, n in zip(at.tolist(), size.tolist(), strict=True):
-            own = t.slice(i, n)
-            total, head = 0, None
-            for known, x in zip(own["known"].to_pylist(), own["blob"].to_pylist(), strict=True):
-                raw = zstandard.ZstdDecompressor().decompress(x)
-                if known:
-                    head = np.frombuffer(raw, np.int64).reshape(7, -1)
-                else:
-                    total = total + np.frombuffer(raw, np.float64)
-            ids, there, fold, size_, known_, base, score = head
+        for i, k in zip(at.tolist(), size.tolist(), strict=True):
+            blobs = t["blob"].slice(i, k).to_pylist()  # the batch itself comes first, then the parts in order
+            raw = _unpack(blobs[0])
+            docs, n_words, wide = raw[:24].view(np.int64).tolist()
+            ids, there, fold, lengths = raw[24 : 24 + 32 * docs].view(np.int64).reshape(4, -1)
+            raw = raw[24 + 32 * docs :]
+            u, counts = raw[: 8 * n_words].view(np.uint64), _unplanes(raw[8 * n_words : 16 * n_words], 8).astype(np.int64)
+            own = Batch(u[:-1], _unplanes(raw[16 * n_words :], wide).astype(np.int64), lengths)
+            hit, place, some, _ = own.asked(counts, learned.weights, parts, heavy)
+            pairs = np.zeros(len(own.keys), np.int64)
+            pairs[hit] = heavy_n[place]
+            if len(some):
+                pairs[some] = np.concatenate([_unplanes(_unpack(x), 8) for x in blobs[1:]]).astype(np.int64)
+            doc = np.repeat(np.arange(docs), lengths)
+            base = np.log10((counts + 0.5) / (n + 0.5 * (v + 1)))
+            score = mixed(own, counts, pairs, learned.weights, n, v)
             yield pa.RecordBatch.from_arrays([
-                pa.array(ids, mask=there == 0), pa.array(fold == 1), pa.array(size_), pa.array(known_), pa.array(base.view(np.float64)), pa.array(score.view(np.float64) + total)],
+                pa.array(ids, mask=there == 0), pa.array(fold == 1), pa.array(lengths), pa.array(np.bincount(doc, counts[own.at] > 0, docs).astype(np.int64)),
+                pa.array(np.bincount(doc, base[own.at], docs)), pa.array(np.bincount(doc, score[own.pair], docs))],
                 ["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score"])
 
 
@@ -394,20 +389,19 @@ def scores(docs: DataFrame, broadcast_words: int = BROADCAST_WORDS) -> DataFrame
     total = counts.agg(F.count(F.lit(1)), F.coalesce(F.sum("part"), F.lit(0)), F.coalesce(F.sum("held"), F.lit(0))).first()
     v, n_part, n = total[0], total[1], total[1] + total[2]
     ends = counts.where(F.col("h") == int(END.astype(np.int64))).agg(F.coalesce(F.sum(F.col("part") + F.col("held")), F.lit(0)), F.coalesce(F.sum("part"), F.lit(0))).first()
-    empty = np.zeros(0, np.uint64)
-    if v <= broadcast_words:
-        got = counts.select("h", "part", "held").toArrow()
-        h, part, held = (got[c].to_numpy() for c in ("h", "part", "held"))
-        words = Words(h.view(np.uint64), part + held, part, n, n_part, v, tuple(ends))
-        del got, h, part, held
-    else:
-        docs = staged(with_counts(docs, counts), "counted-texts")
-        words = Words(empty, empty, empty, n, n_part, v, tuple(ends))
-    parts = min(60_000, max(tasks(spark), -(-int(n * 1.25) // PART_TOKENS)))
+    small = counts.select("h", "part", "held") if v <= broadcast_words else counts.where((F.col("part") + F.col("held")) * FREQUENT > n)
+    got = small.select("h", "part", "held").toArrow()
+    h, part, held = (got[c].to_numpy() for c in ("h", "part", "held"))
+    words = Words(h.view(np.uint64), part + held, part, n, n_part, v, tuple(ends))
+    if v > broadcast_words:
+        docs = staged(with_counts(docs, counts, words.h), "counted-texts")
+    del got, h, part, held
+    parts = max(tasks(spark), -(-int(n * 1.25) // PART_TOKENS))
+    size = SEND_BYTES * min(16, 1 + parts // 60_000)  # larger batches for many parts, so that what a part is sent stays worth it
     words = spark.sparkContext.broadcast(words)
-    model = spark.sparkContext.broadcast(learn(docs, words, parts))
-    told = mapped(_in_order(_sent(docs, words, model, parts)), _answered, "key long, known boolean, blob binary")
-    out = mapped(_in_order(told), _gathered, "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double")
+    model = spark.sparkContext.broadcast(learn(docs, words, parts, size))
+    told = mapped(_in_order(_sent(docs, words, model, parts, size)), _answered, "key long, part long, blob binary")
+    out = mapped(_in_order(told, "part"), lambda it: _gathered(it, words, model, parts), "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double")
     return out.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(n).cast("long").alias("train_tokens"), "base_score", "score")
 
 
