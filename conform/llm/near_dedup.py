@@ -5,8 +5,9 @@ independent trees branches the classes by a minwise token at its root. A node of
 or two coordinates of a minwise sketch by a hash of its own path (1 / threshold on average, which
 keeps the expected number of nodes that a similar pair shares from falling with depth) and branches by their values.
 Nodes of at most NODE classes are compared exhaustively on sketches, in place. What is still large after DEPTH levels is a group
-that minwise tokens can't tell apart: it is cut into blocks, and all pairs of blocks that may hold an open link are
-compared, so nothing is given up there.
+that minwise tokens can't tell apart. It is cut into blocks of NODE / 2 that all hold the same PIVOTS as well, so that its
+similar classes join one component by way of these; later the classes outside of the group's largest component are compared
+with all of it, block by block. So nothing is given up there, and the work is linear in a group that hangs together.
 
 Recall: with threshold 0.85 a pair misses all 16 roots with probability 0.15^16; sketches pass a pair unless they
 show it 5 standard deviations under the threshold. Links are confirmed on full sets, first along each node's maximum
@@ -15,7 +16,7 @@ inside the node with the sets at hand. So the work is linear in the rows of node
 
 Rows: null and empty texts and texts without words have no shingles and are linked with nothing; ties go to the
 smallest doc_id; rows that share a doc_id are one document; a row with a null doc_id is compared with nothing and
-is its own component. Added columns replace columns of their name.
+is its own component. Extra columns don't matter.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batches, chunks, column, mapped, mix, plus, read, shingles, staged, tasks, utf8, word_hashes
+from .common import batches, chunks, column, join_once, mapped, mix, plus, read, shingles, staged, tasks, utf8, word_hashes
 from .substring_dedup import bit_filter, passes
 
 SHINGLE = 5
@@ -35,7 +36,7 @@ TREES = 16
 SKETCH = 128  # bytes, one of each minwise value
 NODE = 2048
 DEPTH = 12
-OWN = ("n_shingles", "component_id", "kept")
+PIVOTS = 64
 
 _r = np.random.default_rng(4711)
 _A = _r.integers(0, 1 << 32, TREES + SKETCH, dtype=np.uint32) | np.uint32(1)
@@ -226,15 +227,16 @@ def _in_order(df: DataFrame, *more: str) -> DataFrame:
     return df.repartition(tasks(df.sparkSession), "key").sortWithinPartitions("key", *more)
 
 
-def nodes(classes: DataFrame, threshold: float) -> DataFrame:
-    """key, rep, sketch: the rows of all nodes to compare; classes: rep, roots, sketch. 1 / threshold - 1 of the nodes branch by a second coordinate."""
+def nodes(classes: DataFrame, threshold: float) -> tuple[DataFrame, DataFrame | None]:
+    """key, rep, sketch: the rows of all nodes to compare, and of those that branching leaves large; classes: rep, roots, sketch.
+    1 / threshold - 1 of the nodes branch by a second coordinate."""
     at = staged(classes.select(F.explode("roots").alias("key"), "rep"), "roots")
     size = staged(at.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "node-sizes")
-    at = staged(at.join(size, "key").join(classes.select("rep", "sketch"), "rep"), "nodes")
+    at = staged(join_once(at, size, ["key"], "n").join(classes.select("rep", "sketch"), "rep"), "nodes")
     small, large = [at.where(F.col("n") <= NODE).select("key", "rep", "sketch")], at.where(F.col("n") > NODE)
     for _ in range(DEPTH):
         if large.isEmpty():
-            return _union(small)
+            return _union(small), None
         pick = lambda salt: F.pmod(F.xxhash64("key", F.lit(salt)), F.lit(SKETCH)).cast("int")
         value = lambda c: F.expr("substring(sketch, at + 1, 1)")  # noqa: E731, ARG005
         second = F.pmod(F.xxhash64("key", F.lit(3)), F.lit(1000)) < int((1 / threshold - 1) * 1000)
@@ -242,14 +244,33 @@ def nodes(classes: DataFrame, threshold: float) -> DataFrame:
         below = large.select("key", "rep", "sketch", F.explode(F.array_distinct(ways)).alias("at"))
         below = staged(below.select(F.xxhash64("key", "at", value("at")).alias("key"), "rep", "sketch"), "branches")
         size = staged(below.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "node-sizes")
-        at = staged(below.join(size, "key"), "nodes")
+        at = staged(join_once(below, size, ["key"], "n"), "nodes")
         small.append(at.where(F.col("n") <= NODE).select("key", "rep", "sketch"))
         large = at.where(F.col("n") > NODE)
-    half = NODE // 2
-    wide = large.withColumn("blocks", F.ceil(F.col("n") / (half * 0.8)).cast("int")).withColumn("own", F.pmod(F.xxhash64("rep"), F.col("blocks")))
-    wide = wide.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    pair = F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other"))
-    return _union([*small, wide.select(pair.alias("key"), "rep", "sketch")])
+    return _union(small), None if large.isEmpty() else staged(large, "large-nodes")
+
+
+def _in_blocks(large: DataFrame) -> DataFrame:
+    """key, rep, sketch: blocks of the large nodes, each with the pivots of its node as well."""
+    chance = F.pmod(F.xxhash64("rep"), F.lit(1 << 30))
+    blocks = F.ceil(F.col("n") / (NODE // 2)).cast("int")
+    pivots = large.where(chance * F.col("n") < PIVOTS * (1 << 30)).withColumn("block", F.explode(F.sequence(F.lit(0), blocks - 1)))
+    both = large.withColumn("block", F.pmod(F.xxhash64("rep", F.lit(1)), blocks).cast("int")).unionByName(pivots)
+    return both.select(F.xxhash64("key", "block").alias("key"), "rep", "sketch").distinct()
+
+
+def _open_blocks(large: DataFrame, comps: DataFrame) -> DataFrame:
+    """key, rep, sketch, comp: pairs of blocks of large nodes, at least one of a pair from outside of its node's largest component."""
+    labelled = staged(large.join(comps, "rep", "left").withColumn("comp", F.coalesce("comp", "rep")), "large-nodes")
+    main = labelled.groupBy("key", "comp").agg(F.count(F.lit(1)).alias("k")).groupBy("key").agg(F.max(F.struct("k", "comp")).alias("top"), F.sum("k").alias("all"))
+    main = main.select("key", F.col("top.comp").alias("main"), (F.col("all") - F.col("top.k")).alias("outside"), "all").where("outside > 0")
+    wide = join_once(labelled, staged(main, "large-groups"), ["key"], "all").withColumns({
+        "few": F.col("comp") != F.col("main"), "many": F.ceil(F.col("n") / (NODE // 2)).cast("int"), "sides": F.ceil(F.col("outside") / (NODE // 2)).cast("int")})
+    own = wide.withColumn("block", F.when(F.col("few"), F.pmod(F.xxhash64("rep"), F.col("sides"))).otherwise(F.col("sides") + F.pmod(F.xxhash64("rep"), F.col("many"))).cast("int"))
+    every, outer = F.sequence(F.lit(0), F.col("sides") + F.col("many") - 1), F.sequence(F.lit(0), F.col("sides") - 1)
+    own = own.withColumn("other", F.explode(F.when(F.col("few"), every).otherwise(outer)))
+    pair = F.xxhash64("key", F.least("block", "other"), F.greatest("block", "other"))
+    return own.select(pair.alias("key"), "rep", "sketch", "comp")
 
 
 def _union(parts: list[DataFrame]) -> DataFrame:
@@ -325,13 +346,16 @@ def near_duplicates(docs: DataFrame, k: int = SHINGLE, part: int = 85, whole: in
     same = staged(there.groupBy("low", "high", "n_shingles").agg(F.min("doc_id").alias("rep")), "classes")
     classes = there.join(same.select(F.col("rep").alias("doc_id"), "low", "high", "n_shingles"), ["doc_id", "low", "high", "n_shingles"], "left_semi")
     classes = classes.select(F.col("doc_id").alias("rep"), "roots", "sketch").dropDuplicates(["rep"])
-    at = nodes(classes, part / whole)
-    pairs = staged(mapped(_in_order(at, "rep"), lambda it: _spanned(it, least), "a long, b long").distinct(), "pairs")
+    at, large = nodes(classes, part / whole)
+    blocks = at if large is None else at.unionByName(_in_blocks(large))
+    pairs = staged(mapped(_in_order(blocks, "rep"), lambda it: _spanned(it, least), "a long, b long").distinct(), "pairs")
     sets = full_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("rep")), k)
     side = lambda old, key, name: old.join(sets.withColumnsRenamed({"rep": key, "hashes": name}), key)
     links = staged(mapped(side(side(pairs, "a", "x"), "b", "y"), lambda it: _confirm(it, part, whole), "a long, b long"), "links")
     comps = staged(components(links), "components")
-    labelled = at.join(comps, "rep", "left").withColumn("comp", F.coalesce("comp", "rep"))
+    labelled = at.join(comps, "rep", "left").select("key", "rep", "sketch", F.coalesce("comp", "rep").alias("comp"))
+    if large is not None:
+        labelled = labelled.unionByName(_open_blocks(large, comps))
     still = staged(mapped(_in_order(labelled, "rep"), lambda it: _open(it, least), "key long, rep long, comp long").distinct(), "open")
     more = mapped(_in_order(still.join(sets, "rep"), "rep"), lambda it: _confirmed_inside(it, part, whole), "a long, b long")
     more = staged(more, "links")
@@ -342,9 +366,9 @@ def near_duplicates(docs: DataFrame, k: int = SHINGLE, part: int = 85, whole: in
         alone = upper.join(comps.select(F.col("rep").alias("comp")), "comp", "left_anti").select(F.col("comp").alias("rep"), F.col("top").alias("comp"))
         comps = staged(low.unionByName(alone), "components")
     final = staged(same.join(comps, "rep", "left").select("low", "high", "n_shingles", F.coalesce("comp", "rep").alias("comp")), "labels")
-    out = signed.select("doc_id", "low", "high", "n_shingles").join(final, ["low", "high", "n_shingles"], "left")
-    comp = F.when(F.col("doc_id").isNull() | (F.col("n_shingles") == 0), F.col("doc_id")).otherwise(F.col("comp"))
-    out = out.select("doc_id", "n_shingles", comp.alias("component_id"))
+    alone = signed.where("n_shingles = 0 OR doc_id IS NULL").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
+    out = join_once(there.select("doc_id", "low", "high", "n_shingles"), final, ["low", "high", "n_shingles"])
+    out = out.select("doc_id", "n_shingles", F.col("comp").alias("component_id")).unionByName(alone)
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 

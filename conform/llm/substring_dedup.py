@@ -17,8 +17,7 @@ that lost words.
 Two scans: the first counts span hashes only, with partial aggregation; a fixed-size bit filter of the hashes found
 twice or more then keeps most spans of the second scan from the shuffle, and an exact join on the hash follows.
 The filter only ever lets too much through. A hash found in a third of all rows is aggregated before its shuffle.
-To find its later occurrences, hashes of more than 1 / HEAVY of all spans (fewer than HEAVY by that) are broadcast;
-only the others are joined by a shuffle.
+For its later occurrences, hashes of a large share of all spans, which are few by that, are broadcast; only the others are joined by a shuffle.
 
 Rows: null texts count as empty; rows with equal doc_id and equal text count as one document and get the same
 result; a document without a repeated span returns its text unchanged. Extra columns pass through, whatever their
@@ -34,13 +33,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batches, column, mapped, mix, plus, prefix, read, span, staged, unused, word_spans
+from .common import batches, column, join_once, mapped, mix, plus, prefix, read, span, staged, unused, word_spans
 
 SPAN_WORDS = 20
 MOST_WORDS = 16
 ANCHOR_WORDS, ANCHOR_SPAN = 5, 38  # a passage of 38 + 13 words holds a span between anchors that depend on it alone
 FILTER_BITS = 1 << 27  # 16 MB at most
-HEAVY = 4096
 
 _Q = np.uint64(0xD6E8FEB86659FD93)
 _QINV = np.uint64(pow(0xD6E8FEB86659FD93, -1, 1 << 64))
@@ -155,10 +153,7 @@ def covered(docs: DataFrame) -> DataFrame:
     some = staged(mapped(keyed, found, f"doc_id {types}, span_th long, at int, n int, h long, phase byte"), "spans")
     anchored, some = some.where("phase >= 0"), some.where("phase < 0")
     first = staged(some.groupBy("h").agg(F.min(F.struct("doc_id", "span_th", "at")).alias("first"), F.count(F.lit(1)).alias("all")).where("all > 1"), "first-spans")
-    least = first.agg(F.coalesce(F.sum("all"), F.lit(0))).first()[0] // HEAVY
-    often, others = F.broadcast(first.where(F.col("all") > least).select("h", "first")), first.where(F.col("all") <= least).select("h", "first")
-    rest = some.join(often.select("h"), "h", "left_anti")
-    later = some.join(often, "h").unionByName(rest.join(others, "h")).where(~F.struct("doc_id", "span_th", "at").eqNullSafe(F.col("first")))
+    later = join_once(some, first, ["h"], "all").where(~F.struct("doc_id", "span_th", "at").eqNullSafe(F.col("first")))
     of_phase = anchored.groupBy("h", "phase").agg(F.min(F.struct("doc_id", "span_th", "at", "n")).alias("own"))
     first = of_phase.groupBy("h").agg(F.min("own").alias("first"), F.count(F.lit(1)).alias("all")).where("all > 1").select("h", "first")
     more = of_phase.join(first, "h").where(~F.col("own").eqNullSafe(F.col("first"))).select("own.*")
