@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import single
@@ -40,25 +40,44 @@ def merged(pages: DataFrame, keys: tuple[str, ...] = ("series_id",)) -> DataFram
     return got.select(*keys, "t", "m.x")
 
 
+DATA = "series_id string, page_id long, seg long, t long, x long, version long, seq long, batch long, part long"
+HEADS = "series_id string, page_id long, seg long, t_start long, t_end long, n long, n_out long, x_first long, x_last long, cost long, cost_keep_first long, cost_keep_last long, cost_keep_both long, limits_id string, part long, batch long"
+POINTS_A_PART, PAGES_A_PART = 2_000_000, 16
+LISTED_PARTS = 4096  # parts named in a filter of a scan; beyond it a join prunes them
+
+
 @dataclass(frozen=True)
 class Store:
-    """A page store: headers, small and read first, and data, read page by page."""
+    """A page store: headers, small and read first, and data, read part by part. A part holds stretches of PAGES_A_PART pages of
+    a series; each row knows its page and its segment, which is the page or, where pages are cut at writing, a piece of it."""
 
     path: str
 
     @staticmethod
-    def write(pages: DataFrame, path: str, lim: Limits) -> "Store":
-        own = staged(within_page(pages), "pages")
-        own.repartition("series_id").sortWithinPartitions("series_id", "page_id", "t").write.mode("overwrite").parquet(f"{path}/data")
-        heads = headers(own, lim, ("series_id", "page_id")).withColumn("version", F.col("page_id")).withColumn("limits_id", F.lit(lim.limits_id))
-        heads.repartition("series_id").sortWithinPartitions("series_id", "t_start").write.mode("overwrite").parquet(f"{path}/headers")
+    def write(pages: DataFrame, path: str, lim: Limits, cut: int | None = None, batch: int = 0) -> "Store":
+        """Writes a batch of pages; a batch written again replaces itself. cut: pages are cut in every run of that many points without a violation."""
+        keys, more = ("series_id", "page_id"), ("version", "seq")
+        own = within_page(pages)
+        own = segments.cut_runs(own, lim, cut, keys, more=more) if cut else own.withColumn("seg", F.lit(0))
+        own = staged(own.withColumn("seg", F.min("t").over(Window.partitionBy(*keys, "seg"))), "pages")
+        heads = staged(headers(own, lim, (*keys, "seg")).withColumn("limits_id", F.lit(lim.limits_id)), "page-headers")
+        parts = max(8, (heads.agg(F.sum("n")).first()[0] or 0) // POINTS_A_PART)
+        part = F.pmod(F.xxhash64("series_id", F.expr(f"page_id div {PAGES_A_PART}")), F.lit(parts)).cast("long")
+        own = own.withColumn("part", part).repartition(parts, "part").sortWithinPartitions("part", *keys, "t")
+        own.write.mode("overwrite").partitionBy("part").parquet(f"{path}/data/batch={batch}")
+        heads.withColumn("part", part).repartition("series_id").sortWithinPartitions("series_id", "t_start").write.mode("overwrite").parquet(f"{path}/headers/batch={batch}")
         return Store(path)
 
     def headers(self, spark: SparkSession) -> DataFrame:
-        return spark.read.parquet(f"{self.path}/headers")
+        return spark.read.schema(HEADS).parquet(f"{self.path}/headers")
 
-    def data(self, spark: SparkSession) -> DataFrame:
-        return spark.read.parquet(f"{self.path}/data")
+    def data(self, spark: SparkSession, parts: DataFrame | None = None) -> DataFrame:
+        """All points, or those of some parts, whose folders alone are read."""
+        own = spark.read.schema(DATA).parquet(f"{self.path}/data")
+        if parts is None:
+            return own
+        some = [r["part"] for r in parts.select("part").distinct().limit(LISTED_PARTS + 1).collect()]
+        return own.where(F.col("part").isin(some)) if len(some) <= LISTED_PARTS else own.join(parts.select("part").distinct(), "part", "left_semi")
 
 
 def merge_all(pages: DataFrame, lim: Limits, t_from: int | None = None, t_to: int | None = None, kernel: str = "quadratic") -> DataFrame:
@@ -66,23 +85,27 @@ def merge_all(pages: DataFrame, lim: Limits, t_from: int | None = None, t_to: in
     return single.conformance(merged(pages.where(_between(t_from, t_to))), lim, kernel)
 
 
-def merge_all_cut(pages: DataFrame, lim: Limits, run_len: int = 100, t_from: int | None = None, t_to: int | None = None, cut: str = "runs") -> DataFrame:
-    """As merge_all, with the merged series cut into segments that are computed apart."""
-    return total(cut_and_settle(merged(pages.where(_between(t_from, t_to))), lim, run_len, cut))
+def merge_all_cut(pages: DataFrame, lim: Limits, run_len: int = 100, t_from: int | None = None, t_to: int | None = None, cut: str = "runs", span: int | None = None) -> DataFrame:
+    """As merge_all, with the merged series cut into segments that are computed apart. span: windows hold chunks of that time, for long series."""
+    return total(cut_and_settle(merged(pages.where(_between(t_from, t_to))), lim, run_len, cut, span=span))
 
 
-def cut_and_settle(points: DataFrame, lim: Limits, run_len: int = 100, cut: str = "runs", trace: list | None = None) -> DataFrame:
-    points = points.where("x IS NOT NULL")
-    ways = {"runs": lambda: segments.cut_runs(points, lim, run_len), "anchors": lambda: segments.cut_anchors(points, lim), "gaps": lambda: segments.cut_gaps(points, lim),
+def cut_and_settle(points: DataFrame, lim: Limits, run_len: int = 100, cut: str = "runs", trace: list | None = None, span: int | None = None) -> DataFrame:
+    ways = {"runs": lambda: segments.cut_runs(points, lim, run_len, span=span), "anchors": lambda: segments.cut_anchors(points, lim, span), "gaps": lambda: segments.cut_gaps(points, lim, span),
             "none": lambda: points.select("series_id", F.lit(0).cast("long").alias("seg"), "t", "x")}
     own = staged(named_by_start(ways[cut]()), "cut")
     heads = headers(own, lim)
     return heads if cut in ("anchors", "gaps", "none") else settle(own, heads, lim, trace=trace)
 
 
-def classified(heads: DataFrame, lim: Limits, t_from: int | None = None, t_to: int | None = None) -> DataFrame:
-    """heads within the time range, with comp and reuse: alone in its component, whole in the range, costs of these limits."""
-    h = heads
+def page_spans(heads: DataFrame) -> DataFrame:
+    """One row a page from the headers of its segments."""
+    return heads.groupBy("series_id", "page_id").agg(F.min("t_start").alias("t_start"), F.max("t_end").alias("t_end"), F.sum("n").alias("n"), F.min("limits_id").alias("limits_id"), F.min("part").alias("part"))
+
+
+def classified(pages: DataFrame, lim: Limits, t_from: int | None = None, t_to: int | None = None) -> DataFrame:
+    """pages (one row each) within the time range, with comp and reuse: alone in its component, whole in the range, costs of these limits."""
+    h = pages
     if t_from is not None:
         h = h.where(F.col("t_end") >= t_from)
     if t_to is not None:
@@ -92,24 +115,44 @@ def classified(heads: DataFrame, lim: Limits, t_from: int | None = None, t_to: i
         whole &= F.col("t_start") >= t_from
     if t_to is not None:
         whole &= F.col("t_end") <= t_to
-    h = overlap_components(h)
-    size = h.groupBy("series_id", "comp").agg(F.count(F.lit(1)).alias("pages"))
-    return h.join(size, ["series_id", "comp"]).withColumn("reuse", (F.col("pages") == 1) & whole & (F.col("limits_id") == lim.limits_id))
+    size = F.count(F.lit(1)).over(Window.partitionBy("series_id", "comp"))
+    return overlap_components(h).withColumn("pages", size).withColumn("reuse", (F.col("pages") == 1) & whole & (F.col("limits_id") == lim.limits_id))
+
 
+def page_segments(spark: SparkSession, store: Store, lim: Limits, run_len: int = 100, t_from: int | None = None, t_to: int | None = None):
+    """Headers of all segments before settling, and a function that reads the points of those that must be fused."""
+    heads = store.headers(spark)
+    plan = staged(classified(page_spans(heads), lim, t_from, t_to).select("series_id", "page_id", "comp", "reuse", "part"), "page-plan")
+    reused = staged(heads.join(plan.where("reuse").select("series_id", "page_id"), ["series_id", "page_id"], "left_semi"), "reused-headers")
+    todo = plan.where("NOT reuse")
+    fresh = None
+    if not todo.isEmpty():
+        opened = store.data(spark, todo).where(_between(t_from, t_to)).join(todo.select("series_id", "page_id", "comp"), ["series_id", "page_id"])
+        keys = ("series_id", "comp")
+        own = segments.cut_runs(merged(opened, keys), lim, run_len, keys).withColumn("seg", F.min("t").over(Window.partitionBy(*keys, "seg")))
+        fresh = staged(own.select("series_id", "seg", "t", "x"), "opened")
 
-def page_segments(spark: SparkSession, store: Store, lim: Limits, run_len: int = 100, t_from: int | None = None, t_to: int | None = None) -> tuple[DataFrame, DataFrame]:
-    """Headers of all segments before settling, and their points (read only where a segment is opened or fused)."""
-    plan = staged(classified(store.headers(spark), lim, t_from, t_to), "page-plan")
-    data = store.data(spark).where(_between(t_from, t_to))
-    reused = plan.where("reuse").withColumn("seg", F.col("t_start"))
-    opened = data.join(plan.where("NOT reuse").select("series_id", "page_id", "comp"), ["series_id", "page_id"])
-    fresh = staged(named_by_start(segments.cut_runs(merged(opened, ("series_id", "comp")), lim, run_len, ("series_id", "comp")).withColumn("seg", F.struct("comp", "seg"))), "opened")
-    heads = reused.select(*HEADER).unionByName(headers(fresh, lim).select(*HEADER))
-    whole = data.join(reused.select("series_id", "page_id", "seg"), ["series_id", "page_id"]).select("series_id", "seg", "t", "x")
-    return heads, fresh.select("series_id", "seg", "t", "x").unionByName(whole)
+    def fetch(segs: DataFrame) -> DataFrame:
+        held = reused.select("series_id", "seg", "page_id", "part").join(segs, ["series_id", "seg"])
+        got = store.data(spark, held).join(held.drop("part"), ["series_id", "page_id", "seg"]).select("series_id", "now", "t", "x")
+        return got if fresh is None else got.unionByName(fresh.join(segs, ["series_id", "seg"]).select("series_id", "now", "t", "x"))
+
+    own = reused.select(*HEADER)
+    return (own if fresh is None else own.unionByName(headers(fresh, lim).select(*HEADER))), fetch
 
 
 def page_reuse(spark: SparkSession, store: Store, lim: Limits, run_len: int = 100, t_from: int | None = None, t_to: int | None = None) -> DataFrame:
     """Header costs where pages stand alone; page data only where pages overlap, straddle the range, are stale or must be fused."""
-    heads, points = page_segments(spark, store, lim, run_len, t_from, t_to)
-    return total(settle(points, heads, lim))
+    heads, fetch = page_segments(spark, store, lim, run_len, t_from, t_to)
+    return total(settle(fetch, heads, lim))
+
+
+def io_saved(spark: SparkSession, store: Store, lim: Limits, t_from: int | None = None, t_to: int | None = None) -> DataFrame:
+    """pages, opened, points, points_opened, bytes, bytes_opened: what header reuse reads of the data before any fusing."""
+    plan = staged(classified(page_spans(store.headers(spark)), lim, t_from, t_to), "page-plan")
+    got = plan.agg(F.count(F.lit(1)).alias("pages"), F.count_if(~F.col("reuse")).alias("opened"), F.sum("n").alias("points"), F.coalesce(F.sum(F.when(~F.col("reuse"), F.col("n"))), F.lit(0)).alias("points_opened"))
+
+    def size(data: DataFrame) -> int:
+        return data.select("_metadata.file_path", "_metadata.file_size").distinct().agg(F.coalesce(F.sum("file_size"), F.lit(0))).first()[0]
+
+    return got.withColumns({"bytes": F.lit(size(store.data(spark))).cast("long"), "bytes_opened": F.lit(size(store.data(spark, plan.where("NOT reuse")))).cast("long")})

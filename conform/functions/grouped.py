@@ -49,12 +49,13 @@ def whole_groups(it: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[tupl
         yield done()
 
 
-def over_groups(df: DataFrame, keys: list[str], order: list[str], fn: Callable[[pa.Table, np.ndarray], pa.RecordBatch], schema: str) -> DataFrame:
-    """fn gets sorted rows of whole groups and where they begin; its batches make the result."""
+def over_groups(df: DataFrame, keys: list[str], order: list[str], fn: Callable[[pa.Table, np.ndarray], pa.RecordBatch], schema: str, placed: bool = False) -> DataFrame:
+    """fn gets sorted rows of whole groups and where they begin; its batches make the result. placed: the rows of a group
+    are in one partition already, so they aren't shuffled again."""
     ensure(df.sparkSession)
 
     def run(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t, at in whole_groups(it, keys):
             yield fn(t, at)
 
-    return df.repartition(*keys).sortWithinPartitions(*keys, *order).mapInArrow(run, schema)
+    return (df if placed else df.repartition(*keys)).sortWithinPartitions(*keys, *order).mapInArrow(run, schema)

@@ -35,8 +35,8 @@ def shift(points: DataFrame, every: int = 40, at: int = 17, length: int = 6, amo
 KINDS = {"spike": spikes, "consecutive": consecutive, "shift": shift}
 
 
-def sql(points: str, kind: str) -> str:
-    m = "place % 40"
-    hit = {"spike": f"{m} = 17", "consecutive": f"{m} BETWEEN 17 AND 20", "shift": f"{m} BETWEEN 17 AND 22"}[kind]
-    amount = f"CASE {m} WHEN 17 THEN 3000 WHEN 18 THEN 6000 WHEN 19 THEN 2500 ELSE 7000 END" if kind == "consecutive" else "3000"
-    return f"SELECT series_id, t, CAST(CASE WHEN {hit} THEN x + {amount} ELSE x END AS BIGINT) AS x, ver, seq, {hit} AS injected, '{kind}' AS kind, x AS x_clean FROM (SELECT *, row_number() OVER (PARTITION BY series_id ORDER BY t) - 1 AS place FROM ({points}))"
+def sql(points: str, kind: str, every: int = 40, amount: int = 3_000, length: int = 6) -> str:
+    m = f"place % {every}"
+    hit = {"spike": f"{m} = 17", "consecutive": f"{m} BETWEEN 17 AND 20", "shift": f"{m} BETWEEN 17 AND {16 + length}"}[kind]
+    more = f"CASE {m} WHEN 17 THEN 3000 WHEN 18 THEN 6000 WHEN 19 THEN 2500 ELSE 7000 END" if kind == "consecutive" else str(amount)
+    return f"SELECT series_id, t, CAST(CASE WHEN {hit} THEN x + {more} ELSE x END AS BIGINT) AS x, ver, seq, {hit} AS injected, '{kind}' AS kind, x AS x_clean FROM (SELECT *, row_number() OVER (PARTITION BY series_id ORDER BY t) - 1 AS place FROM ({points}))"

@@ -173,6 +173,26 @@ def min_changes(t: np.ndarray, x: np.ndarray, lim: Limits, kernel: str = "chain"
     return n_out, n_out + len(t) - longest(t, x, lim, kernel)
 
 
+def _bad_pairs(t: np.ndarray, x: np.ndarray, there: np.ndarray, lim: Limits) -> np.ndarray:
+    if len(t) < 2:
+        return np.zeros(0, bool)
+    tw, xw = _wide(t, x, lim)
+    return ~compatible(tw, xw, slice(0, len(t) - 1), slice(1, len(t)), lim) & there[1:] & there[:-1]
+
+
+def violating(t: np.ndarray, x: np.ndarray, there: np.ndarray, lim: Limits) -> np.ndarray:
+    """Points in any violation; there: values that aren't null."""
+    bad, pair = ~there | ~in_range(x, lim), _bad_pairs(t, x, there, lim)
+    bad[1:] |= pair
+    bad[:-1] |= pair
+    return bad
+
+
+def violations(t: np.ndarray, x: np.ndarray, there: np.ndarray, lim: Limits) -> tuple[int, int, int]:
+    """Points out of range, pairs of neighbours that violate the speed limits, and points in any violation."""
+    return int((~there | ~in_range(x, lim)).sum()), int(_bad_pairs(t, x, there, lim).sum()), int(violating(t, x, there, lim).sum())
+
+
 def prefix_costs(t: np.ndarray, x: np.ndarray, lim: Limits, kernel: str = "chain") -> list[int | None]:
     """For each point in range the fewest changes of the series up to it with the point itself kept."""
     ok = in_range(x, lim)

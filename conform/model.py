@@ -9,7 +9,7 @@ from __future__ import annotations
 import hashlib
 from dataclasses import dataclass
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 SAFE = 1 << 62
@@ -77,3 +77,10 @@ class Limits:
         if self.s_max is not None:
             parts.append(f"CAST({dx} AS HUGEINT) * {self.scale} <= CAST({dt} AS HUGEINT) * ({self.s_max})")
         return "(" + " AND ".join(parts) + ")"
+
+
+def check(limits: DataFrame) -> DataFrame:
+    """A table of limits (x_min, x_max, s_min, s_max, scale; null: open) with problems, what no series can obey, in words; empty if none."""
+    wrong = {"x_min > x_max": F.col("x_min") > F.col("x_max"), "s_min > 0": F.col("s_min") > 0, "s_max < 0": F.col("s_max") < 0, "scale < 1": F.col("scale") < 1}
+    found = F.array(*[F.when(F.coalesce(c, F.lit(False)), F.lit(name)) for name, c in wrong.items()])
+    return limits.withColumn("problems", F.array_join(F.array_compact(found), ", "))

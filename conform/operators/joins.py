@@ -5,27 +5,35 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .preds import chunk_of
 
-def asof_limits(points: DataFrame, limits: DataFrame, columns: list[str], few: int = 100_000) -> DataFrame:
-    """points with the columns of the last limits row whose t_from is not after t. Few limits are broadcast as one sorted
-    array and searched; many, with a series_id, are merged into the series and carried forward."""
-    if "series_id" not in limits.columns:
-        if limits.count() > few:
-            raise ValueError("limits for all series are too many to broadcast; give them per series")
-        rows = limits.agg(F.sort_array(F.collect_list(F.struct("t_from", *columns))).alias("rows"))
-        both = points.crossJoin(F.broadcast(rows))
-        own = F.element_at(F.filter("rows", lambda r: r["t_from"] <= F.col("t")), -1)
-        hit = F.exists("rows", lambda r: r["t_from"] <= F.col("t"))
-        return both.withColumn("own", F.when(hit, own)).select(*points.columns, *[F.col(f"own.{c}").alias(c) for c in columns])
-    a = points.withColumns({"_row": F.lit(1), "_l": F.lit(None).cast(limits.select(F.struct(*columns)).schema[0].dataType)})
-    b = limits.select("series_id", F.col("t_from").alias("t"), F.lit(0).alias("_row"), F.struct(*columns).alias("_l"))
-    w = Window.partitionBy("series_id").orderBy("t", "_row").rowsBetween(Window.unboundedPreceding, 0)
-    both = a.unionByName(b, allowMissingColumns=True).withColumn("_l", F.last("_l", True).over(w)).where("_row = 1")
+
+def asof_limits(points: DataFrame, limits: DataFrame, columns: list[str], span: int | None = None) -> DataFrame:
+    """points with the columns of the last limits row (of their series, if limits have a series_id) whose t_from is not after t.
+
+    Limits are merged into the points and carried forward within stretches of span time units; what holds at the start of
+    a stretch comes from a table of one row a stretch. Nothing is broadcast, and no task holds more than a stretch. Without a span
+    the time of the points is cut in four stretches a shuffle partition. Of rows with equal t_from the largest counts."""
+    keys = ["series_id"] if "series_id" in limits.columns else []
+    if span is None:
+        low, high = points.agg(F.min("t"), F.max("t")).first()
+        span = max(1, ((high or 0) - (low or 0)) // (4 * int(points.sparkSession.conf.get("spark.sql.shuffle.partitions"))) + 1)
+    row = F.struct(*columns)
+    own = limits.groupBy(*keys, F.col("t_from").alias("t")).agg(F.max(row).alias("_l")).withColumns({"chunk": chunk_of(span), "_row": F.lit(0)})
+    a = points.withColumns({"chunk": chunk_of(span), "_row": F.lit(1)})
+    v = Window.partitionBy(*keys).orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)
+    last = own.groupBy(*keys, "chunk").agg(F.max_by("_l", "t").alias("_l"))
+    cells = a.select(*keys, "chunk").distinct().join(last, [*keys, "chunk"], "full_outer")
+    cells = cells.select(*keys, "chunk", F.last("_l", True).over(v).alias("_in"))
+    w = Window.partitionBy(*keys, "chunk").orderBy("t", "_row").rowsBetween(Window.unboundedPreceding, 0)
+    both = a.unionByName(own, allowMissingColumns=True).withColumn("_l", F.last("_l", True).over(w)).where("_row = 1")
+    both = both.join(cells, [*keys, "chunk"]).withColumn("_l", F.coalesce("_l", "_in"))
     return both.select(*points.columns, *[F.col(f"_l.{c}").alias(c) for c in columns])
 
 
 def pairs_within(points: DataFrame, span: int) -> DataFrame:
     """series_id, t, x, u, y: pairs of points of a series at most span apart, by an equi-join on time buckets."""
-    a = points.select("series_id", "t", "x", F.expr(f"t div {span}").alias("bucket"))
-    b = points.select("series_id", F.col("t").alias("u"), F.col("x").alias("y"), F.explode(F.array(F.expr(f"t div {span}"), F.expr(f"t div {span} - 1"))).alias("bucket"))
+    bucket = chunk_of(span)
+    a = points.select("series_id", "t", "x", bucket.alias("bucket"))
+    b = points.select("series_id", F.col("t").alias("u"), F.col("x").alias("y"), F.explode(F.array(bucket, bucket - 1)).alias("bucket"))
     return a.join(b, ["series_id", "bucket"]).where((F.col("u") > F.col("t")) & (F.col("u") <= F.col("t") + span)).drop("bucket")

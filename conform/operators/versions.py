@@ -7,9 +7,10 @@ from pyspark.sql import functions as F
 
 
 def latest(points: DataFrame) -> DataFrame:
-    """One row per (series_id, t): the largest ver, then seq, then x. Aggregates map-side; the later kernel reuses the shuffle."""
+    """One row per (series_id, t): the largest ver, then seq, then x. Points go to their series first, so one shuffle serves this and
+    the kernel after it (see placed in over_groups)."""
     best = F.max(F.struct("ver", "seq", "x")).alias("best")
-    return points.groupBy("series_id", "t").agg(best).select("series_id", "t", "best.x", "best.ver", "best.seq")
+    return points.repartition("series_id").groupBy("series_id", "t").agg(best).select("series_id", "t", "best.x", "best.ver", "best.seq")
 
 
 def sql_latest(points: str) -> str:

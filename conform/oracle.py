@@ -43,3 +43,33 @@ def counts(points: str, lim: Limits, keys: str = "series_id") -> str:
     return f"""SELECT {keys}, count(*) AS n, count(*) FILTER (value_bad) AS n_out, count(*) FILTER (speed_bad_prev) AS bad_pairs,
   count(*) FILTER (value_bad OR speed_bad_prev OR speed_bad_next) AS violation_count,
   count(*) FILTER (value_bad) + count(*) FILTER (speed_bad_prev) AS mi_count FROM ({flags(points, lim, keys)}) GROUP BY {keys}"""
+
+
+def min_changes_by(points: str, keys: str) -> str:
+    """keys, n, min_changes, conformance where each group brings its own x_min, x_max, s_min, s_max and scale in all its rows."""
+    names = [k.strip() for k in keys.split(",")]
+    on, cols = " AND ".join(f"a.{k} = d.{k}" for k in names), ", ".join(f"a.{k}" for k in names)
+    ok = """CAST(xs[i] - xs[j] AS HUGEINT) * scale >= CAST(ts[i] - ts[j] AS HUGEINT) * s_min
+      AND CAST(xs[i] - xs[j] AS HUGEINT) * scale <= CAST(ts[i] - ts[j] AS HUGEINT) * s_max"""
+    return f"""WITH RECURSIVE pts AS (SELECT * FROM ({points})),
+cand AS (SELECT {keys}, any_value(s_min) AS s_min, any_value(s_max) AS s_max, any_value(scale) AS scale, list(t ORDER BY t) AS ts, list(x ORDER BY t) AS xs
+  FROM pts WHERE x >= x_min AND x <= x_max GROUP BY {keys}),
+steps AS (SELECT {keys}, s_min, s_max, scale, ts, xs, CAST([] AS BIGINT[]) AS ls, 1 AS i FROM cand
+  UNION ALL SELECT {keys}, s_min, s_max, scale, ts, xs,
+    list_append(ls, 1 + coalesce(list_max(list_transform(list_filter(range(1, i), lambda j: {ok}), lambda j: ls[j])), 0)), i + 1
+  FROM steps WHERE i <= len(ts)),
+done AS (SELECT * FROM steps WHERE i > len(ts)),
+alln AS (SELECT {keys}, count(*) AS n FROM pts GROUP BY {keys})
+SELECT {cols}, a.n, a.n - coalesce(list_max(d.ls), 0) AS min_changes,
+  round(coalesce(list_max(d.ls), 0) / CAST(a.n AS DOUBLE), 9) AS conformance FROM alln a LEFT JOIN done d ON {on}"""
+
+
+def least_distance(points: str, lim: Limits) -> str:
+    """series_id, n, distance: the least distance of a repair, by going over all whole values in range; for small bands and whole speeds."""
+    values = f"range({lim.x_min}, {lim.x_max} + 1)"
+    near = f"""list_min(list_slice(f, greatest(1, v - {lim.x_min} + 1 - {lim.s_max} * (ts[i] - ts[i - 1])),
+      least({lim.x_max} - {lim.x_min} + 1, v - {lim.x_min} + 1 - ({lim.s_min}) * (ts[i] - ts[i - 1]))))"""
+    return f"""WITH RECURSIVE whole AS (SELECT series_id, list(t ORDER BY t) AS ts, list(x ORDER BY t) AS xs FROM ({points}) GROUP BY series_id),
+steps AS (SELECT series_id, ts, xs, list_transform({values}, lambda v: CAST(abs(v - xs[1]) AS BIGINT)) AS f, 2 AS i FROM whole
+  UNION ALL SELECT series_id, ts, xs, list_transform({values}, lambda v: CAST(abs(v - xs[i]) AS BIGINT) + {near}), i + 1 FROM steps WHERE i <= len(ts))
+SELECT series_id, CAST(len(ts) AS BIGINT) AS n, CAST(list_min(f) AS DOUBLE) AS distance FROM steps WHERE i > len(ts)"""

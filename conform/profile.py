@@ -87,3 +87,19 @@ def planned(points: DataFrame, lim: Limits, keys: tuple[str, ...] = ("series_id"
         return value_only(points, lim, keys)
     least = with_speed(points.where(lim.value_ok()), keys).agg(F.min("dt")).first()[0]
     return value_only(points, lim, keys) if least is None or speed_is_implied(lim, least) else conformance(points, lim, keys=keys)
+
+
+def sql_band(value: str, low: str, high: str, free: bool = False, z: float = 3.0) -> str:
+    """Two SQL columns, the band of three deviations of a value over a group; free: widened to hold 0, and 0 where there is no value."""
+    k, s, q = f"CAST(count({value}) AS DOUBLE)", f"CAST(sum(CAST({value} AS HUGEINT)) AS DOUBLE)", f"CAST(sum(CAST({value} AS HUGEINT) * {value}) AS DOUBLE)"
+    dev = f"{z} * sqrt(greatest(({q} - {s} * {s} / {k}) / greatest({k} - 1, 1.0), 0.0))"
+    ends = [f"CAST(floor({s} / {k} - {dev}) AS BIGINT)", f"CAST(ceil({s} / {k} + {dev}) AS BIGINT)"]
+    if free:
+        ends = [f"CASE WHEN count({value}) > 0 THEN {f}(0, {e}) ELSE 0 END" for f, e in zip(("least", "greatest"), ends, strict=True)]
+    return f"{ends[0]} AS {low}, {ends[1]} AS {high}"
+
+
+def sql_with_speed(points: str, scale: int) -> str:
+    """series_id, t, x, dt, v: points with the speed from the point before in whole units."""
+    return f"""SELECT series_id, t, x, dt, sign(dx) * ((abs(dx) * {scale}) // dt) AS v FROM (SELECT series_id, t, x,
+  x - lag(x) OVER w AS dx, t - lag(t) OVER w AS dt FROM ({points}) WINDOW w AS (PARTITION BY series_id ORDER BY t))"""

@@ -1,6 +1,6 @@
 """All queries of the library and the SQL of those that SQL can express."""
 
-from . import methods, surroundings
+from . import experiments, methods, surroundings  # noqa: F401
+from .base import ORACLE, QUERIES
 
-QUERIES = methods.QUERIES | surroundings.QUERIES
-ORACLE = methods.ORACLE | surroundings.ORACLE
+__all__ = ["ORACLE", "QUERIES"]

@@ -5,35 +5,22 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .. import engine, inject, measures, oracle, profile, ranges, repair, single
-
+from .. import engine, inject, measures, oracle, profile, repair, single
 from ..functions.staging import shared_dir
-
-from ..model import Limits
+from ..model import Limits, check
 from ..operators import segments
 from ..operators.preds import with_speed
 from ..operators.versions import latest
 from ..workloads import EV, EV20, EV100, HOUR, SETS, SQL_EV, SQL_VERSIONED, ev_user, versioned
-
-QUERIES: dict = {}
-ORACLE: dict[str, str] = {}
-
-def query(name: str, sql: str | None = None):
-    def put(fn):
-        QUERIES[name] = fn
-        if sql:
-            ORACLE[name] = sql
-        return fn
-
-    return put
+from .base import ORACLE, query
 
 # --- scores of every series set
 
 for _s in SETS.values():
-    if _s.name not in ("part_price", "ev_hourly"):
+    if _s.name not in ("part_price", "ev_all"):  # the recursive SQL is too slow for one series of all events
         query(f"q_min_changes_{_s.name}", f"SELECT series_id, n, min_changes FROM ({oracle.min_changes(_s.sql, _s.limits)})")(
-            lambda spark, d, s=_s: single.min_changes(s(spark, d), s.limits).select("series_id", "n", "min_changes"))
-        query(f"q_conformance_{_s.name}", oracle.min_changes(_s.sql, _s.limits))(lambda spark, d, s=_s: single.conformance(s(spark, d), s.limits))
+            lambda spark, d, s=_s: single.min_changes(s(spark, d), s.limits, placed=s.placed).select("series_id", "n", "min_changes"))
+        query(f"q_conformance_{_s.name}", oracle.min_changes(_s.sql, _s.limits))(lambda spark, d, s=_s: single.conformance(s(spark, d), s.limits, placed=s.placed))
 
 query("q_min_changes_events", f"SELECT series_id, n, min_changes FROM ({oracle.min_changes(SQL_EV, EV)})")(
     lambda spark, d: single.min_changes(ev_user(spark, d), EV).select("series_id", "n", "min_changes"))
@@ -81,14 +68,20 @@ def pairwise_implied(spark: SparkSession, d: str) -> DataFrame:
     pairs = a.join(b, "series_id").where("t < u")
     return pairs.groupBy("series_id").agg(F.count(F.lit(1)).alias("pairs"), F.count_if(~_CONV.speed_ok(F.col("y") - F.col("x"), F.col("u") - F.col("t"))).alias("offending"))
 
-_LIMIT_ROWS = ((1, 0, 10, -1, 1), (2, 10, 0, -1, 1), (3, 0, 10, 1, 2), (4, 0, 10, -2, -1), (5, 5, 5, 0, 0), (6, 9, 1, 2, -2))
+_MADE_LIMITS = f"""SELECT v.series_id, CASE WHEN u % 7 = 3 THEN x_max + 1 ELSE x_min END AS x_min, x_max, CASE WHEN u % 5 = 2 THEN 1 ELSE s_min END AS s_min,
+  CASE WHEN u % 11 = 4 THEN -1 ELSE s_max END AS s_max FROM (SELECT *, CAST(substr(series_id, 2) AS BIGINT) AS u FROM ({profile.sql_values(SQL_EV)})) v
+  JOIN ({profile.sql_speeds(SQL_EV, HOUR)}) w ON w.series_id = v.series_id"""
 
-@query("q_limits_check", "SELECT * , (CASE WHEN x_min > x_max THEN 1 ELSE 0 END) + (CASE WHEN s_min > 0 THEN 1 ELSE 0 END) + (CASE WHEN s_max < 0 THEN 1 ELSE 0 END) AS problems FROM (VALUES "
-       + ", ".join(str(r) for r in _LIMIT_ROWS) + ") v(id, x_min, x_max, s_min, s_max)")
+@query("q_limits_check", f"""SELECT *, concat_ws(', ', CASE WHEN x_min > x_max THEN 'x_min > x_max' END, CASE WHEN s_min > 0 THEN 's_min > 0' END,
+  CASE WHEN s_max < 0 THEN 's_max < 0' END) AS problems FROM ({_MADE_LIMITS})""")
 def limits_check(spark: SparkSession, d: str) -> DataFrame:
-    rows = spark.createDataFrame(list(_LIMIT_ROWS), "id int, x_min int, x_max int, s_min int, s_max int")
-    one = lambda c: F.when(c, 1).otherwise(0)
-    return rows.withColumn("problems", one(F.col("x_min") > F.col("x_max")) + one(F.col("s_min") > 0) + one(F.col("s_max") < 0))
+    """Limits profiled for each user, some made inconsistent, and what is wrong with them."""
+    p = ev_user(spark, d)
+    lim = profile.values(p).join(profile.speeds(p, HOUR), "series_id").withColumn("u", F.expr("substr(series_id, 2)").cast("long"))
+    lim = lim.withColumns({
+        "x_min": F.when(F.col("u") % 7 == 3, F.col("x_max") + 1).otherwise(F.col("x_min")),
+        "s_min": F.when(F.col("u") % 5 == 2, 1).otherwise(F.col("s_min")), "s_max": F.when(F.col("u") % 11 == 4, -1).otherwise(F.col("s_max"))})
+    return check(lim.withColumn("scale", F.lit(HOUR))).drop("u", "scale")
 
 query("q_change_count", f"SELECT series_id, count(*) AS n, count(*) FILTER (x <> least(greatest(x, 1000), 9000)) AS changed FROM ({SQL_EV}) GROUP BY series_id")(
     lambda spark, d: measures.change_count(ev_user(spark, d), ev_user(spark, d).withColumn("x", F.least(F.greatest("x", F.lit(1000)), F.lit(9000)))))
@@ -110,14 +103,20 @@ query("q_split_costs", f"SELECT a.series_id, a.t, a.cost AS left_cost, b.cost AS
 
 @query("q_witness_valid", f"SELECT series_id, n - min_changes AS kept, CAST(0 AS BIGINT) AS bad_after, CAST(0 AS BIGINT) AS kept_changed FROM ({oracle.min_changes(SQL_EV, EV20)})")
 def witness_valid(spark: SparkSession, d: str) -> DataFrame:
-    """Points kept by a best solution, and violations left once the others are changed (0; tested with a slack for fractions)."""
+    """Points kept by a best solution, and violations left once the others are changed, in exact fractions."""
     p = single.witness(ev_user(spark, d), EV20)
     v = Window.partitionBy("series_id").orderBy("t")
-    p = p.withColumns({"dx": F.col("x_fix") - F.lag("x_fix").over(v), "dt": F.col("t") - F.lag("t").over(v)})
-    far = (F.col("dx") * EV20.scale < EV20.s_min * F.col("dt") * 1.0 - 1e3) | (F.col("dx") * EV20.scale > EV20.s_max * F.col("dt") * 1.0 + 1e3)
-    out = F.coalesce((F.col("x_fix") < EV20.x_min) | (F.col("x_fix") > EV20.x_max), F.lit(False))
-    got = p.groupBy("series_id").agg(F.count_if("keep").alias("kept"), F.count_if(out | F.coalesce(far, F.lit(False))).alias("b"), F.count_if(F.col("keep") & (F.col("x") != F.col("x_fix"))).alias("kept_changed"), F.max("keep").alias("any"))
-    return got.select("series_id", "kept", F.when(F.col("any"), F.col("b")).otherwise(0).alias("bad_after"), "kept_changed")
+    p = p.withColumns({"num": F.lag("x_num").over(v), "den": F.lag("x_den").over(v), "dt": F.col("t") - F.lag("t").over(v)})
+    wide = lambda c: c.cast("decimal(19,0)")
+    both = F.greatest("x_den", "den")  # neighbours lie on one line, or one of them is whole
+    rise = F.col("x_num") * wide(F.expr("greatest(x_den, den) div x_den")) - F.col("num") * wide(F.expr("greatest(x_den, den) div den"))
+    fast = rise * EV20.scale > wide(both) * wide(F.col("dt") * EV20.s_max)
+    slow = rise * EV20.scale < wide(both) * wide(F.col("dt") * EV20.s_min)
+    out = (F.col("x_num") < F.col("x_den") * EV20.x_min) | (F.col("x_num") > F.col("x_den") * EV20.x_max)
+    moved = F.col("keep") & (F.col("x_num") != F.col("x") * F.col("x_den"))
+    return p.groupBy("series_id").agg(F.count_if("keep").alias("kept"), F.count_if(out | F.coalesce(fast | slow, F.lit(False))).alias("bad_after"), F.count_if(moved).alias("kept_changed"))
+
+query("q_split_minimum", f"SELECT series_id, n, min_changes FROM ({oracle.min_changes(SQL_EV, EV20)})")(lambda spark, d: single.least_split(ev_user(spark, d), EV20))
 
 # --- versions and pages
 
@@ -132,10 +131,17 @@ for _c in (2, 10):
 for _c in ("anchors", "gaps", "none"):
     query(f"q_cut_{_c}", oracle.min_changes(SQL_EV, EV100))(lambda spark, d, c=_c: segments.total(engine.cut_and_settle(ev_user(spark, d), EV100, cut=c)))
 
-def stored(spark: SparkSession, d: str, size: int, lim: Limits = EV) -> engine.Store:
-    import uuid
+_STORES: dict[tuple, engine.Store] = {}
+
+def stored(spark: SparkSession, d: str, size: int, lim: Limits = EV, pages=None, cut: int | None = None) -> engine.Store:
+    """A store of the versioned events in pages of that size (or of other pages, given by a function with a name), written once per application."""
+    key = (spark.sparkContext.applicationId, d, size, lim, cut, getattr(pages, "__name__", None))
+    if key not in _STORES:
+        import uuid
 
-    return engine.Store.write(engine.paged(versioned(spark, d), size), f"{shared_dir(spark)}/store-{uuid.uuid4().hex}", lim)
+        own = pages(spark, d) if pages else engine.paged(versioned(spark, d), size)
+        _STORES[key] = engine.Store.write(own, f"{shared_dir(spark)}/store-{uuid.uuid4().hex}", lim, cut)
+    return _STORES[key]
 
 for _n in (16, 32):
     query(f"q_page_size_{_n}", _FULL)(lambda spark, d, n=_n: engine.page_reuse(spark, stored(spark, d, n), EV, 10))
@@ -221,13 +227,20 @@ for _c in (2, 10):
 query("q_segment_profile", f"SELECT series_id, count(*) AS segments, max(n) AS longest FROM (SELECT series_id, seg, count(*) AS n FROM ({_sql_cut(_MIL.sql, _ML, 10)}) GROUP BY series_id, seg) GROUP BY series_id")(
     lambda spark, d: segments.cut_runs(_MIL(spark, d), _ML, 10).groupBy("series_id", "seg").agg(F.count(F.lit(1)).alias("n")).groupBy("series_id").agg(F.count(F.lit(1)).alias("segments"), F.max("n").alias("longest")))
 
-@query("q_settle_trace")
-def settle_trace(spark: SparkSession, d: str) -> DataFrame:
+@query("q_settle_rounds")
+def settle_rounds(spark: SparkSession, d: str) -> DataFrame:
     """Rounds, failing borders and segments while the pieces of cut series are fused."""
     trace: list = []
     engine.cut_and_settle(_MIL(spark, d), _ML, 2, trace=trace)
     return spark.createDataFrame(trace, "turn int, failing long, segments long")
 
+@query("q_settle_trace", f"SELECT sum(n)::BIGINT AS n, sum(min_changes)::BIGINT AS min_changes, CAST(0 AS BIGINT) AS failing FROM ({oracle.min_changes(_MIL.sql, _ML)})")
+def settle_trace(spark: SparkSession, d: str) -> DataFrame:
+    """What settling ends with: points, cost, and borders that fail (none)."""
+    trace: list = []
+    got = segments.total(engine.cut_and_settle(_MIL(spark, d), _ML, 2, trace=trace))
+    return got.agg(F.sum("n").alias("n"), F.sum("min_changes").alias("min_changes")).withColumn("failing", F.lit(trace[-1][1]).cast("long"))
+
 # --- profiling, derived limits, ranges, windows
 
 query("q_profile_value", profile.sql_values(SQL_EV))(lambda spark, d: profile.values(ev_user(spark, d)))
@@ -241,55 +254,13 @@ query("q_derived_vs_given", f"SELECT a.series_id, a.min_changes AS derived_cost,
     lambda spark, d: profile.value_only(SETS["emb_pos"](spark, d), _DERIVED).select("series_id", F.col("min_changes").alias("derived_cost")).join(
         single.min_changes(SETS["emb_pos"](spark, d), SETS["emb_pos"].limits).select("series_id", F.col("min_changes").alias("given_cost")), "series_id"))
 
-MONTH, DAY = 1_704_067_200_000_000, 24 * HOUR  # 2024-01-01
-
-def range_rows(k: int) -> list[tuple]:
-    """k equal ranges of 30 days with ever narrower bands."""
-    size = 30 * DAY // k
-    return [(MONTH + i * size, MONTH + (i + 1) * size, 0, 20_000 - 1_500 * i, -2_000 + 150 * i, 2_000 - 150 * i, HOUR) for i in range(k)]
-
-_COLS = "t_from, t_to, x_min, x_max, s_min, s_max, scale"
-
-def _rows(spark: SparkSession, rows: list[tuple]) -> DataFrame:
-    return spark.createDataFrame(rows, ", ".join(f"{c.strip()} long" for c in _COLS.split(",")))
-
-def _sql_ranges(rows: list[tuple], points: str = SQL_EV) -> str:
-    return " UNION ALL ".join(f"SELECT *, CAST({r[0]} AS BIGINT) AS t_from FROM ({oracle.min_changes(f'SELECT * FROM ({points}) WHERE t >= {r[0]} AND t < {r[1]}', Limits(*r[2:]))})" for r in rows)
-
-for _k in (1, 2, 4, 8):
-    query(f"q_time_ranges_k{_k}", f"SELECT series_id, sum(n)::BIGINT AS n, sum(min_changes)::BIGINT AS min_changes, round((sum(n) - sum(min_changes)) / CAST(sum(n) AS DOUBLE), 9) AS conformance FROM ({_sql_ranges(range_rows(_k))}) GROUP BY series_id")(
-        lambda spark, d, k=_k: ranges.combined(ranges.scores(ev_user(spark, d), _rows(spark, range_rows(k)))))
-
-def window_rows() -> list[tuple]:
-    """Windows of 24 hours every 12 hours over four days, each with a band of its own."""
-    return [(MONTH + i * 12 * HOUR, MONTH + i * 12 * HOUR + DAY, 100 + 37 * (i % 5), 9_000 - 411 * (i % 7), -2_000, 2_000, HOUR) for i in range(8)]
-
-def pieces() -> list[tuple]:
-    edges = sorted({e for r in window_rows() for e in r[:2]})
-    out = []
-    for a, b in zip(edges, edges[1:], strict=False):
-        own = [r for r in window_rows() if r[0] <= a and r[1] >= b]
-        out.append((a, b, max(r[2] for r in own), min(r[3] for r in own), -2_000, 2_000, HOUR))
-    return out
-
-_WINDOWS = "(VALUES " + ", ".join("(" + ", ".join(f"CAST({v} AS BIGINT)" for v in r) + ")" for r in window_rows()) + f") v({_COLS})"
-query("q_sliding_limits", f"""WITH v AS (SELECT * FROM {_WINDOWS}), e AS (SELECT DISTINCT unnest([t_from, t_to]) AS a FROM v), p AS (SELECT a, lead(a) OVER (ORDER BY a) AS b FROM e)
-SELECT p.a AS t_from, p.b AS t_to, max(x_min) AS x_min, min(x_max) AS x_max, max(s_min) AS s_min, min(s_max) AS s_max, max(scale) AS scale FROM p JOIN v ON v.t_from <= p.a AND v.t_to >= p.b GROUP BY p.a, p.b""")(
-    lambda spark, d: ranges.tumble(_rows(spark, window_rows())))
-query("q_sliding_conformance", f"SELECT series_id, t_from, n, min_changes, conformance FROM ({_sql_ranges(pieces())})")(
-    lambda spark, d: ranges.scores(ev_user(spark, d), ranges.tumble(_rows(spark, window_rows()))))
-
-# windows and bands over the whole time of the data; the recursive SQL is too slow for these
-for _name, _unit in (("ev_user", HOUR), ("ev_hourly", 1)):
-    query(f"q_sliding_whole_{_name}")(lambda spark, d, s=SETS[_name], u=_unit: ranges.scores(s(spark, d), ranges.tumble(ranges.sliding(s(spark, d), 24 * u, 12 * u, u))))
-
 # --- other measures, errors, case studies
 
 _PART = SETS["part_price"]
 
-@query("q_distance_cost")
-def distance_cost(spark: SparkSession, d: str) -> DataFrame:
-    return repair.distance_cost(SETS["conv_len"](spark, d), SETS["conv_len"].limits)
+query("q_distance_cost", oracle.least_distance(SETS["conv_len"].sql, SETS["conv_len"].limits))(
+    lambda spark, d: repair.distance_cost(SETS["conv_len"](spark, d), SETS["conv_len"].limits).select("series_id", "n", "distance"))
+query("q_distance_changed")(lambda spark, d: repair.distance_cost(SETS["conv_len"](spark, d), SETS["conv_len"].limits))
 
 for _kind in inject.KINDS:
     _sql = inject.sql(_PART.sql, _kind)
@@ -331,7 +302,7 @@ _SCORED = f"SELECT c.series_id, round((n - violation_count) / CAST(n AS DOUBLE),
 query("q_score_by_measure", _SCORED)(lambda spark, d: measures.counts(ev_user(spark, d), EV20).select(
     "series_id", measures.share_left(F.col("n"), F.col("violation_count")).alias("by_violations"), measures.share_left(F.col("n"), F.col("mi_count")).alias("by_mi")))
 
-_CASES = [SETS[n] for n in ("ev_user", "ev_user_type", "ev_mileage", "ord_cust", "li_supp", "li_part", "emb_pos", "part_price", "conv_len", "doc_len", "acct")]
+_CASES = [SETS[n] for n in ("ev_user", "ev_user_type", "ev_mileage", "ev_hourly", "ord_cust", "li_supp", "li_part", "emb_pos", "part_price", "conv_len", "doc_len", "acct")]
 _CASE_SQL = " UNION ALL ".join(
     f"SELECT '{s.name}' AS dataset, sum(c.n)::BIGINT AS n, sum(m.min_changes)::BIGINT AS min_changes, sum(violation_count)::BIGINT AS violation_count, sum(mi_count)::BIGINT AS mi_count FROM ({oracle.counts(s.sql, s.limits)}) c JOIN ({oracle.min_changes(s.sql, s.limits)}) m ON m.series_id = c.series_id" for s in _CASES)
 
@@ -339,13 +310,22 @@ _CASE_SQL = " UNION ALL ".join(
 def case_costs(spark: SparkSession, d: str) -> DataFrame:
     out = None
     for s in _CASES:
-        own = measures.all_costs(s(spark, d), s.limits).agg(*[F.sum(c).alias(c) for c in ("n", "min_changes", "violation_count", "mi_count")]).select(F.lit(s.name).alias("dataset"), "*")
+        own = measures.all_costs(s(spark, d), s.limits, placed=s.placed).agg(*[F.sum(c).alias(c) for c in ("n", "min_changes", "violation_count", "mi_count")]).select(F.lit(s.name).alias("dataset"), "*")
         out = own if out is None else out.unionByName(own)
     return out
 
 query("q_case_scores", f"SELECT dataset, round((n - min_changes) / CAST(n AS DOUBLE), 9) AS by_changes, round((n - violation_count) / CAST(n AS DOUBLE), 9) AS by_violations, round(greatest(n - mi_count, 0) / CAST(n AS DOUBLE), 9) AS by_mi FROM ({_CASE_SQL})")(
     lambda spark, d: case_costs(spark, d).select("dataset", *[measures.share_left(F.col("n"), F.col(c)).alias(a) for c, a in (("min_changes", "by_changes"), ("violation_count", "by_violations"), ("mi_count", "by_mi"))]))
 
+@query("q_case_distance")
+def case_distance(spark: SparkSession, d: str) -> DataFrame:
+    """The repair of least distance beside the fewest changes on all sets: points it moves, distance, and the score by that cost."""
+    out = None
+    for s in _CASES:
+        own = measures.all_costs(s(spark, d), s.limits, distance=True, placed=s.placed).agg(*[F.sum(c).alias(c) for c in ("n", "min_changes", "moved", "distance")]).select(F.lit(s.name).alias("dataset"), "*")
+        out = own if out is None else out.unionByName(own)
+    return out.withColumn("by_distance", measures.share_left(F.col("n"), F.col("moved")))
+
 _PROFILE = " UNION ALL ".join(f"SELECT '{s.name}' AS dataset, count(DISTINCT series_id) AS series, count(*) AS points, coalesce(min(dt) = max(dt), TRUE) AS regular FROM (SELECT series_id, t - lag(t) OVER (PARTITION BY series_id ORDER BY t) AS dt FROM ({s.sql}))" for s in SETS.values())
 
 @query("q_dataset_profile", _PROFILE)
@@ -378,19 +358,6 @@ def worked_pages(spark: SparkSession) -> DataFrame:
 
 query("q_worked_pages", oracle.min_changes(_W2, WORKED))(lambda spark, d: segments.total(engine.cut_and_settle(engine.merged(worked_pages(spark)), WORKED, 2)))
 
-_SIZES = (50, 100, 250, 500)
-_ALL = f"SELECT 'all' AS series_id, t, x, ver, row_number() OVER (ORDER BY t, ver) AS place FROM ({SQL_EV})"
-_ALL_ONE = "SELECT series_id, t, x FROM (SELECT *, row_number() OVER (PARTITION BY t ORDER BY ver DESC) AS k FROM ({})) WHERE k = 1"
-
-@query("q_size_sweep", " UNION ALL ".join(f"SELECT {n} AS size, n, min_changes, conformance FROM ({oracle.min_changes(_ALL_ONE.format(f'SELECT * FROM ({_ALL}) WHERE place <= {n}'), EV)})" for n in _SIZES))
-def size_sweep(spark: SparkSession, d: str) -> DataFrame:
-    """Scores of growing beginnings of one series over all events."""
-    first = ev_user(spark, d).orderBy("t", "ver").limit(max(_SIZES))
-    p = first.withColumn("place", F.row_number().over(Window.partitionBy(F.lit(0)).orderBy("t", "ver")))
-    p = p.withColumn("size", F.explode(F.array(*[F.lit(n) for n in _SIZES]))).where("place <= size")
-    p = p.groupBy("size", "t").agg(F.max_by("x", "ver").alias("x"))
-    return single.conformance(p, EV, keys=("size",))
-
 @query("q_worst_series", f"SELECT series_id, n, min_changes, conformance FROM ({oracle.min_changes(SQL_EV, EV)}) ORDER BY conformance, series_id LIMIT 10")
 def worst_series(spark: SparkSession, d: str) -> DataFrame:
     return single.conformance(ev_user(spark, d), EV).orderBy("conformance", "series_id").limit(10)

@@ -6,29 +6,18 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .. import inject, measures, oracle, ranges, single, sqlapi
-from ..functions.staging import shared_dir
-
-
+from ..functions.staging import shared_dir, staged
 from ..operators.joins import asof_limits, pairs_within
-from ..operators.preds import anchors, dominance, with_speed
-from ..sources.tables import limits_map, props_series, read_points, series_id
-from ..workloads import EV, EV20, HOUR, SETS, SQL_EV, ev_user, micros, table
-from .methods import DAY, MONTH, _rows, range_rows, stored
-
-QUERIES: dict = {}
-ORACLE: dict[str, str] = {}
-
-
-def query(name: str, sql: str | None = None):
-    def put(fn):
-        QUERIES[name] = fn
-        if sql:
-            ORACLE[name] = sql
-        return fn
-
-    return put
-
-
+from ..operators.preds import anchors, dominance, flags, with_speed
+from ..operators.segments import cut_runs, headers, named_by_start
+from ..sinks import append_scores, compact_scores, latest_scores
+from ..sources.tables import limits_map, props_series, quarantined, read_points, series_id
+from ..workloads import EV, EV20, HOUR, SETS, SQL_EV, SQL_VERSIONED, ev_user, micros, table
+from .base import query
+from .experiments import sql_equal
+from .methods import _sql_cut, sql_headers, stored
+
+DAY = 24 * HOUR
 _SCORES = oracle.min_changes(SQL_EV, EV)
 _NATION = SETS["acct"]
 
@@ -39,9 +28,9 @@ query("q_scan_prune", "SELECT user_id, count(*) AS n, max(event_id) AS last_even
 query("q_series_view", SQL_EV)(lambda spark, d: ev_user(spark, d))
 query("q_series_ids", "SELECT DISTINCT 'u' || user_id || '|' || lower(event_type) AS series_id FROM events")(
     lambda spark, d: table(spark, d, "events").select(series_id(F.concat(F.lit("u"), "user_id"), F.lower("event_type")).alias("series_id")).distinct())
-query("q_dominance_coords", f"""SELECT series_id, t, x, x * {EV.scale} - (t - t0) * ({EV.s_min}) AS a, (t - t0) * {EV.s_max} - x * {EV.scale} AS b
-FROM (SELECT series_id, t, x, min(t) OVER (PARTITION BY series_id) AS t0 FROM ({SQL_EV}))""")(
-    lambda spark, d: dominance(ev_user(spark, d), EV).select("series_id", "t", "x", "a", "b"))
+query("q_dominance_coords", f"""SELECT series_id, t, CAST(CAST(x AS HUGEINT) * {EV.scale} - CAST(t AS HUGEINT) * ({EV.s_min}) AS VARCHAR) AS a,
+  CAST(CAST(t AS HUGEINT) * {EV.s_max} - CAST(x AS HUGEINT) * {EV.scale} AS VARCHAR) AS b FROM ({SQL_EV})""")(
+    lambda spark, d: dominance(ev_user(spark, d), EV).select("series_id", "t", F.col("a").cast("string").alias("a"), F.col("b").cast("string").alias("b")))
 query("q_props_series", "SELECT 'u' || user_id AS series_id, epoch_us(ts) AS t, CAST(json_extract_string(props, '$.k') AS BIGINT) AS x FROM events")(
     lambda spark, d: props_series(table(spark, d, "events"), F.concat(F.lit("u"), "user_id"), micros("ts"), "props", "$.k"))
 query("q_emb_series", f"SELECT series_id, count(*) AS n, min(x) AS low, max(x) AS high FROM ({SETS['emb_pos'].sql}) GROUP BY series_id")(
@@ -49,47 +38,103 @@ query("q_emb_series", f"SELECT series_id, count(*) AS n, min(x) AS low, max(x) A
 query("q_native_kernel", oracle.min_changes(SETS["conv_len"].sql, SETS["conv_len"].limits))(lambda spark, d: single.native(SETS["conv_len"](spark, d), SETS["conv_len"].limits))
 
 
-@query("q_roundtrip_json")
-def roundtrip_json(spark: SparkSession, d: str) -> DataFrame:
-    """Points that come back different from a JSON export; none."""
+for _fmt in ("json", "csv"):
+    query(f"q_roundtrip_{_fmt}", "SELECT CAST(0 AS BIGINT) AS different")(lambda spark, d, fmt=_fmt: roundtrip(spark, d, fmt))
+
+
+def roundtrip(spark: SparkSession, d: str, fmt: str) -> DataFrame:
+    """Points that come back different from an export; none."""
     import uuid
 
     p = ev_user(spark, d)
     path = f"{shared_dir(spark)}/points-{uuid.uuid4().hex}"
-    p.write.json(path)
-    back = read_points(spark, path, "json")
-    return p.exceptAll(back).unionByName(back.exceptAll(p)).groupBy("series_id").agg(F.count(F.lit(1)).alias("different")).agg(F.coalesce(F.sum("different"), F.lit(0)).alias("different"))
+    p.write.option("header", True).format(fmt).save(path)
+    back = read_points(spark, path, fmt)
+    return p.exceptAll(back).unionByName(back.exceptAll(p)).agg(F.count(F.lit(1)).alias("different"))
+
+
+@query("q_score_table", f"SELECT series_id, n, min_changes, CAST(1 AS INT) AS run FROM ({_SCORES})")
+def score_table(spark: SparkSession, d: str) -> DataFrame:
+    """Scores appended run by run; the last of each series, after the runs were made one table."""
+    import uuid
+
+    path = f"{shared_dir(spark)}/scores-{uuid.uuid4().hex}"
+    s = single.min_changes(ev_user(spark, d), EV).select("series_id", "n", "min_changes")
+    append_scores(s.withColumn("min_changes", F.lit(-1).cast("long")), path, 0)
+    append_scores(s, path, 1)
+    append_scores(s, path, 1)  # a run written again replaces itself
+    compact_scores(spark, path, f"{path}-compact")
+    return latest_scores(spark, f"{path}-compact").select("series_id", "n", "min_changes", F.col("run").cast("int").alias("run"))
 
 
 # --- filters, joins
 
 query("q_out_of_range", f"SELECT series_id, t, x FROM ({SQL_EV}) WHERE NOT {EV.sql_value()}")(lambda spark, d: ev_user(spark, d).where(~EV.value_ok()).select("series_id", "t", "x"))
+query("q_quarantine", "SELECT count(*) FILTER (value <= 100) AS kept, count(*) FILTER (value > 100) AS put_aside FROM events")(lambda spark, d: quarantine(spark, d))
+
+
+def quarantine(spark: SparkSession, d: str) -> DataFrame:
+    """Points with a series, a time and a value in range, and those put aside; the two make up the whole."""
+    good, rest = quarantined(ev_user(spark, d).withColumn("t", F.when(F.col("x") <= 10_000, F.col("t"))))
+    return good.agg(F.count(F.lit(1)).alias("kept")).join(rest.agg(F.count(F.lit(1)).alias("put_aside")))
+
+
 _TYPED = (("click", 0, 5_000), ("view", 0, 8_000), ("purchase", 0, 20_000))
-query("q_limits_by_type", "SELECT e.event_type, count(*) AS n, count(*) FILTER (round(value * 100) < x_min OR round(value * 100) > x_max) AS n_out FROM events e JOIN (VALUES "
-      + ", ".join(str(r) for r in _TYPED) + ") v(event_type, x_min, x_max) ON v.event_type = e.event_type GROUP BY e.event_type")(
-    lambda spark, d: table(spark, d, "events").join(F.broadcast(spark.createDataFrame(list(_TYPED), "event_type string, x_min long, x_max long")), "event_type").groupBy("event_type").agg(
-        F.count(F.lit(1)).alias("n"), F.count_if(~F.round(F.col("value") * 100).between(F.col("x_min"), F.col("x_max"))).alias("n_out")))
+query("q_limits_by_type", "SELECT e.event_type, count(*) AS n, count(*) FILTER (round(value * 100) < x_min OR round(value * 100) > x_max) AS n_out FROM events e LEFT JOIN (VALUES "
+      + ", ".join(str(r) for r in _TYPED) + ") v(event_type, x_min, x_max) ON v.event_type = e.event_type GROUP BY e.event_type")(lambda spark, d: limits_by_type(spark, d))
+
+
+def limits_by_type(spark: SparkSession, d: str) -> DataFrame:
+    """Points out of the limits of their type; types without limits have none."""
+    lim = spark.createDataFrame(list(_TYPED), "event_type string, x_min long, x_max long")
+    out = ~F.round(F.col("value") * 100).between(F.col("x_min"), F.col("x_max"))
+    return table(spark, d, "events").join(F.broadcast(lim), "event_type", "left").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.count_if(out).alias("n_out"))
+
+
+query("q_limits_outer", "SELECT coalesce(e.event_type, v.event_type) AS event_type, e.event_type IS NOT NULL AS has_points, x_max IS NOT NULL AS has_limits FROM (SELECT DISTINCT event_type FROM events) e FULL JOIN (VALUES "
+      + ", ".join(str(r) for r in (*_TYPED, ("recall", 0, 9))) + ") v(event_type, x_min, x_max) ON v.event_type = e.event_type")(
+    lambda spark, d: table(spark, d, "events").select("event_type", F.lit(True).alias("p")).distinct().join(
+        spark.createDataFrame([*_TYPED, ("recall", 0, 9)], "event_type string, x_min long, x_max long"), "event_type", "full_outer").select(
+        "event_type", F.col("p").isNotNull().alias("has_points"), F.col("x_max").isNotNull().alias("has_limits")))
+query("q_series_with_spikes", f"SELECT DISTINCT series_id FROM ({SQL_EV}) WHERE series_id IN (SELECT series_id FROM ({SQL_EV}) WHERE x > 25000)")(
+    lambda spark, d: ev_user(spark, d).select("series_id").distinct().join(ev_user(spark, d).where("x > 25000").select("series_id"), "series_id", "left_semi"))
 query("q_order_line_series", "SELECT 'c' || o_custkey AS series_id, count(*) AS lines, CAST(sum(round(l_extendedprice * 100)) AS BIGINT) AS total FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_custkey")(
-    lambda spark, d: table(spark, d, "orders").select("o_orderkey", "o_custkey").join(table(spark, d, "lineitem").select("l_orderkey", "l_extendedprice"), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_custkey").agg(
+    lambda spark, d: table(spark, d, "orders").select("o_orderkey", "o_custkey").hint("shuffle_hash").join(table(spark, d, "lineitem").select("l_orderkey", "l_extendedprice"), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_custkey").agg(
         F.count(F.lit(1)).alias("lines"), F.sum(F.round(F.col("l_extendedprice") * 100).cast("long")).alias("total")).select(F.concat(F.lit("c"), "o_custkey").alias("series_id"), "lines", "total"))
-_RANGES = "(VALUES " + ", ".join("(" + ", ".join(f"CAST({v} AS BIGINT)" for v in r) + ")" for r in range_rows(4)) + ") v(t_from, t_to, x_min, x_max, s_min, s_max, scale)"
-query("q_range_join", f"SELECT p.series_id, p.t, v.t_from, v.x_max FROM ({SQL_EV}) p JOIN {_RANGES} ON p.t >= v.t_from AND p.t < v.t_to")(
-    lambda spark, d: ranges.attach(ev_user(spark, d), _rows(spark, range_rows(4))).select("series_id", "t", "t_from", "x_max"))
-query("q_asof_limits", f"SELECT p.series_id, p.t, v.x_max FROM ({SQL_EV}) p ASOF JOIN {_RANGES} ON p.t >= v.t_from")(
-    lambda spark, d: asof_limits(ev_user(spark, d), _rows(spark, range_rows(4)), ["x_max"]).where("x_max IS NOT NULL").select("series_id", "t", "x_max"))
+_RANGES = f"(SELECT t_from, t_to, 20000 - 1500 * (row_number() OVER (ORDER BY t_from) - 1) AS x_max FROM ({sql_equal(SQL_EV, 4)}))"
+
+
+def quarters(p: DataFrame) -> DataFrame:
+    """The time of the points in four ranges, each with a lower limit than the one before."""
+    turn = F.row_number().over(Window.partitionBy(F.lit(0)).orderBy("t_from")) - 1  # four rows
+    return ranges.equal(p, 4).withColumn("x_max", (20_000 - 1_500 * turn).cast("long"))
+
+
+query("q_range_join", f"SELECT p.series_id, p.t, v.t_from, v.x_max FROM ({SQL_EV}) p JOIN {_RANGES} v ON p.t >= v.t_from AND p.t < v.t_to")(
+    lambda spark, d: ranges.attach(ev_user(spark, d), quarters(ev_user(spark, d))).select("series_id", "t", "t_from", "x_max"))
+_HOURS = f"(SELECT series_id, t + {HOUR} AS t_from, t + {9 * HOUR} AS t_to, x FROM ({SQL_EV}) WHERE ver % 5 = 0)"
+query("q_range_join_many", f"SELECT p.series_id, p.t, v.t_from, v.x AS level FROM ({SQL_EV}) p JOIN {_HOURS} v ON p.series_id = v.series_id AND p.t >= v.t_from AND p.t < v.t_to")(
+    lambda spark, d: ranges.attach(ev_user(spark, d), ev_user(spark, d).where("ver % 5 = 0").select("series_id", (F.col("t") + HOUR).alias("t_from"), (F.col("t") + 9 * HOUR).alias("t_to"), F.col("x").alias("level"))).select(
+        "series_id", "t", "t_from", "level"))
+query("q_asof_limits", f"SELECT p.series_id, p.t, v.x_max FROM ({SQL_EV}) p ASOF JOIN {_RANGES} v ON p.t >= v.t_from")(
+    lambda spark, d: asof_limits(ev_user(spark, d), quarters(ev_user(spark, d)), ["x_max"]).where("x_max IS NOT NULL").select("series_id", "t", "x_max"))
+_LEVELS = f"(SELECT series_id, t + 1 AS t_from, x AS level FROM ({SQL_EV}) WHERE ver % 5 = 0)"
+query("q_asof_by_series", f"SELECT p.series_id, p.t, v.level FROM ({SQL_EV}) p ASOF JOIN {_LEVELS} v ON p.series_id = v.series_id AND p.t >= v.t_from")(
+    lambda spark, d: asof_limits(ev_user(spark, d), ev_user(spark, d).where("ver % 5 = 0").select("series_id", (F.col("t") + 1).alias("t_from"), F.col("x").alias("level")), ["level"], 40 * HOUR).where(
+        "level IS NOT NULL").select("series_id", "t", "level"))
 query("q_compatible_pairs", f"SELECT a.series_id, count(*) AS pairs, count(*) FILTER ({EV.sql_speed('(b.x - a.x)', '(b.t - a.t)')}) AS compatible FROM ({SQL_EV}) a JOIN ({SQL_EV}) b ON a.series_id = b.series_id AND b.t > a.t AND b.t <= a.t + {6 * HOUR} GROUP BY a.series_id")(
     lambda spark, d: pairs_within(ev_user(spark, d), 6 * HOUR).groupBy("series_id").agg(F.count(F.lit(1)).alias("pairs"), F.count_if(EV.speed_ok(F.col("y") - F.col("x"), F.col("u") - F.col("t"))).alias("compatible")))
 query("q_missing_limits", f"SELECT DISTINCT series_id FROM ({SQL_EV}) WHERE series_id NOT IN (SELECT series_id FROM ({SQL_EV}) WHERE x > 25000)")(
     lambda spark, d: ev_user(spark, d).select("series_id").distinct().join(ev_user(spark, d).where("x > 25000").select("series_id"), "series_id", "left_anti"))
-query("q_series_by_range", f"SELECT s.series_id, v.t_from, count(p.t) AS n FROM (SELECT DISTINCT series_id FROM ({SQL_EV})) s CROSS JOIN {_RANGES} LEFT JOIN ({SQL_EV}) p ON p.series_id = s.series_id AND p.t >= v.t_from AND p.t < v.t_to GROUP BY s.series_id, v.t_from")(
+query("q_series_by_range", f"SELECT s.series_id, v.t_from, count(p.t) AS n FROM (SELECT DISTINCT series_id FROM ({SQL_EV})) s CROSS JOIN {_RANGES} v LEFT JOIN ({SQL_EV}) p ON p.series_id = s.series_id AND p.t >= v.t_from AND p.t < v.t_to GROUP BY s.series_id, v.t_from")(
     lambda spark, d: series_by_range(spark, d))
 
 
 def series_by_range(spark: SparkSession, d: str) -> DataFrame:
     """Points per series and range, empty ones included; the ranges are four rows."""
     p = ev_user(spark, d)
-    cells = p.select("series_id").distinct().crossJoin(F.broadcast(_rows(spark, range_rows(4)).select("t_from")))
-    n = ranges.attach(p, _rows(spark, range_rows(4))).groupBy("series_id", "t_from").agg(F.count(F.lit(1)).alias("k"))
+    cells = p.select("series_id").distinct().crossJoin(F.broadcast(quarters(p).select("t_from")))
+    n = ranges.attach(p, quarters(p)).groupBy("series_id", "t_from").agg(F.count(F.lit(1)).alias("k"))
     return cells.join(n, ["series_id", "t_from"], "left").select("series_id", "t_from", F.coalesce("k", F.lit(0)).alias("n"))
 
 
@@ -101,11 +146,22 @@ query("q_series_count", "SELECT count(DISTINCT user_id) AS users, count(DISTINCT
     lambda spark, d: table(spark, d, "events").agg(F.countDistinct("user_id").alias("users"), F.countDistinct(F.concat_ws("|", "user_id", "event_type")).alias("pairs")))
 
 
-@query("q_series_count_approx")
-def series_count_approx(spark: SparkSession, d: str) -> DataFrame:
-    return table(spark, d, "events").agg(F.approx_count_distinct("user_id", 0.02).alias("users"))
+query("q_approx_within", "SELECT TRUE AS users, TRUE AS middle")(lambda spark, d: approx_within(spark, d))
+
 
+def approx_within(spark: SparkSession, d: str) -> DataFrame:
+    """Whether approximate counts and percentiles are near the exact ones."""
+    e = table(spark, d, "events").agg(
+        F.approx_count_distinct("user_id", 0.02).alias("a"), F.countDistinct("user_id").alias("b"), F.percentile_approx("value", 0.5, 1000).alias("c"),
+        F.percentile("value", F.lit(0.49)).alias("low"), F.percentile("value", F.lit(0.51)).alias("high"))
+    return e.select((F.abs(F.col("a") - F.col("b")) <= F.col("b") * 0.1).alias("users"), F.col("c").between(F.col("low"), F.col("high")).alias("middle"))
 
+
+query("q_value_stats", f"SELECT series_id, min(x) AS low, max(x) AS high, round(avg(x), 6) AS mean, round(stddev_samp(x), 6) AS dev, median(x) AS middle, round(quantile_cont(x, 0.9), 6) AS tenth FROM ({SQL_EV}) GROUP BY series_id")(
+    lambda spark, d: ev_user(spark, d).groupBy("series_id").agg(
+        F.min("x").alias("low"), F.max("x").alias("high"), F.round(F.avg("x"), 6).alias("mean"), F.round(F.stddev_samp("x"), 6).alias("dev"), F.median("x").alias("middle"), F.round(F.percentile("x", F.lit(0.9)), 6).alias("tenth")))
+query("q_value_histogram", f"SELECT bin, count(*) AS n FROM (SELECT least(greatest(x // 2000, 0), 9) AS bin FROM ({SQL_EV})) GROUP BY bin")(
+    lambda spark, d: ev_user(spark, d).groupBy((F.least(F.greatest(F.expr("width_bucket(x, 0, 20000, 10)"), F.lit(1)), F.lit(10)) - 1).alias("bin")).agg(F.count(F.lit(1)).alias("n")))
 query("q_speed_quantiles", f"SELECT series_id, quantile_disc(dx, 0.5) AS middle, min(dx) AS low, max(dx) AS high FROM (SELECT series_id, x - lag(x) OVER (PARTITION BY series_id ORDER BY t) AS dx FROM ({SQL_EV})) WHERE dx IS NOT NULL GROUP BY series_id")(
     lambda spark, d: with_speed(ev_user(spark, d)).where("dx IS NOT NULL").groupBy("series_id").agg(F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY dx)").cast("long").alias("middle"), F.min("dx").alias("low"), F.max("dx").alias("high")))
 
@@ -140,16 +196,13 @@ query("q_limits_map", f"SELECT series_id, max(x) - min(x) AS width FROM ({SQL_EV
 
 # --- windows, order, sets
 
-query("q_rank_series", f"SELECT series_id, min_changes, rank() OVER (ORDER BY conformance) AS place, dense_rank() OVER (ORDER BY conformance) AS step FROM ({_SCORES})")(
-    lambda spark, d: _ranked(spark, d).select("series_id", "min_changes", "place", "step"))
-query("q_ntile_series", f"SELECT series_id, ntile(4) OVER (ORDER BY conformance, series_id) AS quarter FROM ({_SCORES})")(lambda spark, d: _ranked(spark, d).select("series_id", "quarter"))
+query("q_rank_series", f"SELECT series_id, min_changes, rank() OVER (ORDER BY conformance) AS place, dense_rank() OVER (ORDER BY conformance) AS step, percent_rank() OVER (ORDER BY conformance) AS share FROM ({_SCORES})")(
+    lambda spark, d: placed(spark, d).select("series_id", "min_changes", "place", "step", "share"))
+query("q_ntile_series", f"SELECT series_id, ntile(4) OVER (ORDER BY conformance, series_id) AS quarter FROM ({_SCORES})")(lambda spark, d: placed(spark, d).select("series_id", "quarter"))
 
 
-def _ranked(spark: SparkSession, d: str) -> DataFrame:
-    """Places of series in a report; one row a series."""
-    w = Window.partitionBy(F.lit(0)).orderBy("conformance")
-    v = Window.partitionBy(F.lit(0)).orderBy("conformance", "series_id")
-    return single.conformance(ev_user(spark, d), EV).withColumns({"place": F.rank().over(w).cast("long"), "step": F.dense_rank().over(w).cast("long"), "quarter": F.ntile(4).over(v).cast("long")})
+def placed(spark: SparkSession, d: str) -> DataFrame:
+    return measures.places(staged(single.conformance(ev_user(spark, d), EV), "scores"))
 
 
 query("q_running_band", f"SELECT series_id, t, min(x) OVER v AS low, max(x) OVER v AS high FROM ({SQL_EV}) WINDOW v AS (PARTITION BY series_id ORDER BY t ROWS UNBOUNDED PRECEDING)")(
@@ -165,6 +218,8 @@ def _over(p: DataFrame, w) -> DataFrame:
 _AB = f"SELECT series_id, t, x * {EV.scale} - (t - t0) * ({EV.s_min}) AS a, (t - t0) * {EV.s_max} - x * {EV.scale} AS b FROM (SELECT series_id, t, x, min(t) OVER (PARTITION BY series_id) AS t0 FROM ({SQL_EV}) WHERE {EV.sql_value()})"
 query("q_anchors", f"""SELECT p.series_id, p.t FROM ({_AB}) p WHERE NOT EXISTS (SELECT 1 FROM ({_AB}) q WHERE q.series_id = p.series_id AND ((q.t < p.t AND (q.a > p.a OR q.b > p.b)) OR (q.t > p.t AND (q.a < p.a OR q.b < p.b))))""")(
     lambda spark, d: anchors(ev_user(spark, d), EV).where("anchor").select("series_id", "t"))
+query("q_long_anchors", f"""SELECT p.series_id, p.t FROM ({_AB}) p WHERE NOT EXISTS (SELECT 1 FROM ({_AB}) q WHERE q.series_id = p.series_id AND ((q.t < p.t AND (q.a > p.a OR q.b > p.b)) OR (q.t > p.t AND (q.a < p.a OR q.b < p.b))))""")(
+    lambda spark, d: anchors(ev_user(spark, d), EV, span=40 * HOUR).where("anchor").select("series_id", "t"))
 query("q_top_jump_per_user", f"SELECT series_id, t, dx FROM (SELECT *, row_number() OVER (PARTITION BY series_id ORDER BY abs(dx) DESC, t) AS k FROM (SELECT series_id, t, x - lag(x) OVER (PARTITION BY series_id ORDER BY t) AS dx FROM ({SQL_EV})) WHERE dx IS NOT NULL) WHERE k <= 3")(
     lambda spark, d: with_speed(ev_user(spark, d)).where("dx IS NOT NULL").withColumn("k", F.row_number().over(Window.partitionBy("series_id").orderBy(F.abs("dx").desc(), "t"))).where("k <= 3").select("series_id", "t", "dx"))
 
@@ -173,8 +228,6 @@ _BAD_SPEED = f"SELECT series_id, t FROM ({oracle.flags(SQL_EV, EV20)}) WHERE spe
 
 
 def _bad(spark: SparkSession, d: str, what: str) -> DataFrame:
-    from ..operators.preds import flags
-
     return flags(ev_user(spark, d), EV20).where(what).select("series_id", "t")
 
 
@@ -191,8 +244,20 @@ def union_pages(spark: SparkSession, d: str) -> DataFrame:
 
 # --- calendar, windows of time
 
-query("q_daily_score", f"SELECT series_id, day, n, min_changes FROM ({oracle.min_changes(f'SELECT *, (t // {DAY}) AS day FROM ({SQL_EV})', EV, 'series_id, day')})")(
-    lambda spark, d: single.min_changes(ev_user(spark, d).withColumn("day", F.expr(f"t div {DAY}")), EV, keys=("series_id", "day")).select("series_id", "day", "n", "min_changes"))
+_DAYS = f"SELECT 'u' || user_id AS series_id, epoch_us(ts) AS t, CAST(round(value * 100) AS BIGINT) AS x, CAST(strftime(ts, '%Y-%m-%d') AS VARCHAR) AS day FROM events"
+
+
+def by_calendar(spark: SparkSession, d: str) -> DataFrame:
+    """Points with the calendar of their time, which carries no zone."""
+    e = table(spark, d, "events").select("event_id", F.col("ts").alias("at"))
+    cal = e.select(F.col("event_id").alias("ver"), F.date_format("at", "yyyy-MM-dd").alias("day"), F.hour("at").alias("hour"), F.dayofweek("at").alias("weekday"), F.date_trunc("week", "at").alias("week"))
+    return ev_user(spark, d).join(cal, "ver")
+
+
+query("q_daily_score", f"SELECT series_id, day, n, min_changes FROM ({oracle.min_changes(_DAYS, EV, 'series_id, day')})")(
+    lambda spark, d: single.min_changes(by_calendar(spark, d), EV, keys=("series_id", "day")).select("series_id", "day", "n", "min_changes"))
+query("q_calendar_counts", "SELECT CAST(hour(ts) AS INT) AS hour, CAST(dayofweek(ts) + 1 AS INT) AS weekday, strftime(date_trunc('week', ts), '%Y-%m-%d') AS week, count(*) AS n, count(*) FILTER (round(value * 100) > 20000) AS n_out FROM events GROUP BY ALL")(
+    lambda spark, d: by_calendar(spark, d).groupBy("hour", "weekday", F.date_format("week", "yyyy-MM-dd").alias("week")).agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("x") > 20_000).alias("n_out")))
 query("q_tumbling_batch", f"SELECT (t // {6 * HOUR}) * {6 * HOUR} AS w_from, count(*) AS n, count(*) FILTER (NOT {EV.sql_value()}) AS n_out FROM ({SQL_EV}) GROUP BY 1")(
     lambda spark, d: _windowed(spark, d, F.window("ts", "6 hours")))
 query("q_sliding_batch", f"SELECT w_from, count(*) AS n, count(*) FILTER (NOT {EV.sql_value()}) AS n_out FROM (SELECT x, unnest([(t // {12 * HOUR}) * {12 * HOUR}, (t // {12 * HOUR}) * {12 * HOUR} - {12 * HOUR}]) AS w_from FROM ({SQL_EV})) GROUP BY w_from")(
@@ -210,7 +275,7 @@ query("q_session_batch", f"""SELECT series_id, min(t) AS s_from, count(*) AS n F
 
 # --- the SQL surface
 
-_FROM = MONTH + 9 * DAY
+_FROM = 1_704_067_200_000_000 + 9 * DAY  # 2024-01-10
 query("q_sql_function", f"SELECT series_id, n, min_changes, conformance FROM ({oracle.min_changes(f'SELECT * FROM ({SQL_EV}) WHERE t > {_FROM}', EV)})")(lambda spark, d: sql_function(spark, d))
 
 
@@ -231,13 +296,37 @@ def udtf(spark: SparkSession, d: str) -> DataFrame:
     return spark.sql(f"SELECT series_id, t, value_bad, speed_bad_prev FROM point_flags(TABLE(conform_points) PARTITION BY series_id ORDER BY (t), {EV20.x_min}L, {EV20.x_max}L, {EV20.s_min}L, {EV20.s_max}L, {EV20.scale}L)")
 
 
-@query("q_page_source", f"SELECT series_id, count(*) AS pages, sum(n)::BIGINT AS n FROM (SELECT series_id, page_id, count(DISTINCT t) AS n FROM (SELECT series_id, t, (seq - 1) // 16 AS page_id FROM ({__import__('conform.workloads', fromlist=['x']).SQL_VERSIONED})) GROUP BY series_id, page_id) GROUP BY series_id")
+_LIM = f"{EV20.x_min}L, {EV20.x_max}L, {EV20.s_min}L, {EV20.s_max}L, {EV20.scale}L"
+query("q_sql_table_function", f"SELECT series_id, n, min_changes, conformance FROM ({oracle.min_changes(SQL_EV, EV20)})")(
+    lambda spark, d: _called(spark, ev_user(spark, d), f"SELECT * FROM conformance_of(TABLE(conform_points) PARTITION BY series_id ORDER BY (t), {_LIM})"))
+_CUT = f"SELECT c.series_id, c.seg, c.t, p.x FROM ({_sql_cut(SQL_EV, EV20, 4)}) c JOIN ({SQL_EV}) p ON p.series_id = c.series_id AND p.t = c.t"
+_KEPT = ("cost_keep_first", "cost_keep_last", "cost_keep_both")
+query("q_segment_costs", "SELECT series_id, seg, t_start, t_end, n, cost, " + ", ".join(f"coalesce({c}, -1) AS {c}" for c in _KEPT) + f" FROM ({sql_headers(_CUT, EV20, 'series_id, seg')})")(
+    lambda spark, d: _called(spark, ev_user(spark, d), f"SELECT * FROM segment_costs(TABLE(conform_points) PARTITION BY series_id ORDER BY (t), {_LIM}, 4)").fillna(-1, list(_KEPT)))
+query("q_segment_headers", "SELECT series_id, t_start, t_end, n, cost, " + ", ".join(f"coalesce({c}, -1) AS {c}" for c in _KEPT) + f" FROM ({sql_headers(_CUT, EV20, 'series_id, seg')})")(
+    lambda spark, d: headers(named_by_start(cut_runs(ev_user(spark, d), EV20, 4)), EV20).select("series_id", "t_start", "t_end", "n", "cost", *_KEPT).fillna(-1, list(_KEPT)))
+
+
+def _called(spark: SparkSession, points: DataFrame, sql: str) -> DataFrame:
+    sqlapi.register(spark)
+    points.select("series_id", "t", "x").createOrReplaceTempView("conform_points")
+    return spark.sql(sql)
+
+
+@query("q_page_source", f"SELECT series_id, count(*) AS pages, sum(n)::BIGINT AS n FROM (SELECT series_id, page_id, count(DISTINCT t) AS n FROM (SELECT series_id, t, (seq - 1) // 16 AS page_id FROM ({SQL_VERSIONED})) GROUP BY series_id, page_id) GROUP BY series_id")
 def page_source(spark: SparkSession, d: str) -> DataFrame:
     """Headers alone, read through the data source of page stores."""
+    return _headers_of(spark, d).groupBy("series_id").agg(F.count(F.lit(1)).alias("pages"), F.sum("n").alias("n"))
+
+
+def _headers_of(spark: SparkSession, d: str) -> DataFrame:
     from ..sources.page_source import register
 
     register(spark)
-    store = stored(spark, d, 16)
-    return spark.read.format("conform_pages").load(store.path).groupBy("series_id").agg(F.count(F.lit(1)).alias("pages"), F.sum("n").alias("n"))
+    return spark.read.format("conform_pages").load(stored(spark, d, 16).path)
 
 
+_SINCE = 1_704_067_200_000_000 + 9 * DAY
+query("q_page_source_filter", f"""SELECT series_id, count(*) AS pages FROM (SELECT series_id, page_id, min(t) AS t_start, max(t) AS t_end FROM (
+  SELECT series_id, t, (seq - 1) // 16 AS page_id FROM ({SQL_VERSIONED})) GROUP BY series_id, page_id) WHERE t_end >= {_SINCE} AND t_start <= {_SINCE + 5 * DAY} GROUP BY series_id""")(
+    lambda spark, d: _headers_of(spark, d).where(f"t_end >= {_SINCE} AND t_start <= {_SINCE + 5 * DAY}").groupBy("series_id").agg(F.count(F.lit(1)).alias("pages")))

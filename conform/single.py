@@ -42,8 +42,9 @@ def score(n: Column, cost: Column) -> Column:
     return F.round((n - cost) / n.cast("double"), 9)
 
 
-def min_changes(points: DataFrame, lim: Limits | None, kernel: str = "chain", keys: tuple[str, ...] = ("series_id",)) -> DataFrame:
-    """keys, n, n_out, min_changes. lim None: each group brings its own limits in LIMIT_COLUMNS. Null values count and are never kept."""
+def min_changes(points: DataFrame, lim: Limits | None, kernel: str = "chain", keys: tuple[str, ...] = ("series_id",), placed: bool = False) -> DataFrame:
+    """keys, n, n_out, min_changes. lim None: each group brings its own limits in LIMIT_COLUMNS. Null values count and are never kept.
+    placed: as for over_groups."""
     if lim is not None:
         lim.checked()
     keys = list(keys)
@@ -58,19 +59,20 @@ def min_changes(points: DataFrame, lim: Limits | None, kernel: str = "chain", ke
         cols = [pa.array([o[k] for o in out], pa.int64()) for k in range(3)]
         return pa.RecordBatch.from_arrays([*_key_columns(t, at, keys), *cols], [*keys, "n", "n_out", "min_changes"])
 
-    return over_groups(points.select(*need), keys, ["t"], costs, f"{types(points, keys)}, n long, n_out long, min_changes long")
+    return over_groups(points.select(*need), keys, ["t"], costs, f"{types(points, keys)}, n long, n_out long, min_changes long", placed)
 
 
-def conformance(points: DataFrame, lim: Limits | None, kernel: str = "chain", keys: tuple[str, ...] = ("series_id",)) -> DataFrame:
+def conformance(points: DataFrame, lim: Limits | None, kernel: str = "chain", keys: tuple[str, ...] = ("series_id",), placed: bool = False) -> DataFrame:
     """keys, n, min_changes, conformance."""
     if kernel == "native":
         return native(points, lim, keys)
-    got = min_changes(points, lim, kernel, keys)
+    got = min_changes(points, lim, kernel, keys, placed)
     return got.select(*keys, "n", "min_changes", score(F.col("n"), F.col("min_changes")).alias("conformance"))
 
 
 def per_point(points: DataFrame, lim: Limits, what: str, kernel: str = "chain") -> DataFrame:
-    """series_id, t, cost: for 'prefix' the series up to the point, for 'suffix' from it on, with the point kept; null out of range."""
+    """series_id, t, cost: for 'prefix' the series up to the point, for 'suffix' from it on, with the point kept; null out of range.
+    Points without a value have no row and don't count."""
     fn = kernels.prefix_costs if what == "prefix" else kernels.suffix_costs
 
     def costs(t: pa.Table, at: np.ndarray) -> pa.RecordBatch:
@@ -82,6 +84,20 @@ def per_point(points: DataFrame, lim: Limits, what: str, kernel: str = "chain")
     return over_groups(points.where("x IS NOT NULL").select("series_id", "t", "x"), ["series_id"], ["t"], costs, "series_id string, t long, cost long")
 
 
+def least_split(points: DataFrame, lim: Limits, kernel: str = "quadratic") -> DataFrame:
+    """series_id, n, min_changes by the split: the least sum of a prefix and a suffix cost over all points that may be kept; n where there is none."""
+
+    def costs(t: pa.Table, at: np.ndarray) -> pa.RecordBatch:
+        out = []
+        for i, j in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+            ts, xs, bad = arrays(t, i, j)
+            sides = zip(kernels.prefix_costs(ts, xs, lim, kernel), kernels.suffix_costs(ts, xs, lim, kernel), strict=True)
+            out.append(bad + min((a + b for a, b in sides if a is not None), default=len(ts)))
+        return pa.RecordBatch.from_arrays([*_key_columns(t, at, ["series_id"]), pa.array(np.diff(at)), pa.array(out, pa.int64())], ["series_id", "n", "min_changes"])
+
+    return over_groups(points.select("series_id", "t", "x"), ["series_id"], ["t"], costs, "series_id string, n long, min_changes long")
+
+
 def split_table(points: DataFrame, lim: Limits) -> DataFrame:
     """series_id, t, left_cost, right_cost, total: the series split at each point that may be kept."""
     left = per_point(points, lim, "prefix").withColumnRenamed("cost", "left_cost")
@@ -91,21 +107,29 @@ def split_table(points: DataFrame, lim: Limits) -> DataFrame:
 
 
 def witness(points: DataFrame, lim: Limits) -> DataFrame:
-    """series_id, t, x, keep, x_fix: one best solution; changed values lie on the line between kept neighbours, flat at the ends.
-
-    x_fix is rounded towards the earlier kept value, so that slopes stay within the limits of whole numbers."""
+    """series_id, t, x, keep, x_num, x_den: one best solution as exact fractions x_num / x_den. Changed values lie on the line between
+    kept neighbours, flat at the ends; with no kept point they take a value in range. A null value is changed like any other.
+    Fractions hold while differences of values times differences of times fit in 38 digits."""
 
     def kept(t: pa.Table, at: np.ndarray) -> pa.RecordBatch:
-        out = [kernels.witness(*arrays(t, i, j)[:2], lim) for i, j in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
+        out = []
+        for i, j in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+            keep = np.zeros(j - i, bool)
+            keep[t["x"].slice(i, j - i).combine_chunks().is_valid().to_numpy(zero_copy_only=False)] = kernels.witness(*arrays(t, i, j)[:2], lim)
+            out.append(keep)
         return pa.RecordBatch.from_arrays([t[c].combine_chunks() for c in ("series_id", "t", "x")] + [pa.array(np.concatenate(out))], ["series_id", "t", "x", "keep"])
 
-    flags = over_groups(points.where("x IS NOT NULL").select("series_id", "t", "x"), ["series_id"], ["t"], kept, "series_id string, t long, x long, keep boolean")
+    flags = over_groups(points.select("series_id", "t", "x"), ["series_id"], ["t"], kept, "series_id string, t long, x long, keep boolean")
     w = Window.partitionBy("series_id").orderBy("t")
     own = F.when(F.col("keep"), F.struct("t", "x"))
-    flags = flags.withColumn("p", F.last(own, True).over(w.rowsBetween(Window.unboundedPreceding, 0))).withColumn("q", F.first(own, True).over(w.rowsBetween(0, Window.unboundedFollowing)))
-    line = F.col("p.x") + (F.col("q.x") - F.col("p.x")) * (F.col("t") - F.col("p.t")) / (F.col("q.t") - F.col("p.t")).cast("double")
-    fix = F.when(F.col("keep"), F.col("x").cast("double")).when(F.col("p").isNull(), F.col("q.x")).when(F.col("q").isNull(), F.col("p.x")).otherwise(line)
-    return flags.select("series_id", "t", "x", "keep", fix.alias("x_fix"))
+    flags = flags.withColumns({"p": F.last(own, True).over(w.rowsBetween(Window.unboundedPreceding, 0)), "q": F.first(own, True).over(w.rowsBetween(0, Window.unboundedFollowing))})
+    wide, inside = (lambda c: c.cast("decimal(19,0)")), F.col("p").isNotNull() & F.col("q").isNotNull() & ~F.col("keep")
+    rise = wide(F.col("q.x") - F.col("p.x")) * wide(F.col("t") - F.col("p.t"))
+    dt = F.when(inside, F.col("q.t") - F.col("p.t")).otherwise(F.lit(1))
+    free = lim.x_min if lim.x_min is not None else lim.x_max if lim.x_max is not None else 0
+    flat = wide(F.coalesce("p.x", "q.x", F.lit(free)))
+    num = F.when(inside, wide(F.col("p.x")) * wide(dt) + rise).otherwise(flat)
+    return flags.select("series_id", "t", "x", "keep", num.cast("decimal(38,0)").alias("x_num"), dt.cast("long").alias("x_den"))
 
 
 def native(points: DataFrame, lim: Limits, keys: tuple[str, ...] = ("series_id",)) -> DataFrame:

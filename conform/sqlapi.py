@@ -1,4 +1,4 @@
-"""Functions for SQL: min_changes and conformance of an array of points, an aggregate, and a table function of flags."""
+"""Functions for SQL: min_changes and conformance of an array of points, an aggregate, and table functions of a partition's points."""
 
 from __future__ import annotations
 
@@ -26,7 +26,8 @@ def _cost(points, low, high, slow, fast, scale) -> int:
 
 
 def register(spark: SparkSession) -> None:
-    """min_changes(array of (t, x), x_min, x_max, s_min, s_max, scale), conformance(the same), point_flags(TABLE ...)."""
+    """min_changes(array of (t, x), x_min, x_max, s_min, s_max, scale) and conformance(the same); and with a table partitioned by series and
+    ordered by time: point_flags(TABLE ..., limits), conformance_of(TABLE ..., limits), segment_costs(TABLE ..., limits, run length)."""
     ensure(spark)
 
     @pandas_udf("long")
@@ -40,6 +41,8 @@ def register(spark: SparkSession) -> None:
     spark.udf.register("min_changes", min_changes)
     spark.udf.register("conformance", conformance)
     spark.udtf.register("point_flags", udtf(PointFlags, returnType="series_id string, t long, x long, value_bad boolean, speed_bad_prev boolean"))
+    spark.udtf.register("conformance_of", udtf(ConformanceOf, returnType="series_id string, n long, min_changes long, conformance double"))
+    spark.udtf.register("segment_costs", udtf(SegmentCosts, returnType="series_id string, seg long, t_start long, t_end long, n long, cost long, cost_keep_first long, cost_keep_last long, cost_keep_both long"))
 
 
 class PointFlags:
@@ -59,6 +62,57 @@ class PointFlags:
         yield row["series_id"], t, x, bad, jump
 
 
+class _Gathered:
+    """Rows of one series in time order, held until its end."""
+
+    def __init__(self):
+        self.series, self.rows, self.lim, self.more = None, [], None, ()
+
+    def eval(self, row, low, high, slow, fast, scale, *more) -> None:
+        if self.lim is None:
+            self.series, self.lim, self.more = row["series_id"], Limits(low, high, slow, fast, scale).checked(), more
+        self.rows.append((row["t"], row["x"]))
+
+    def arrays(self, rows: list) -> tuple[np.ndarray, np.ndarray]:
+        own = [r for r in rows if r[1] is not None]
+        return np.array([r[0] for r in own], np.int64), np.array([r[1] for r in own], np.int64)
+
+
+class ConformanceOf(_Gathered):
+    """One row a series: points, fewest changes, score."""
+
+    def terminate(self) -> Iterator[tuple]:
+        if self.rows:
+            t, x = self.arrays(self.rows)
+            n, cost = len(self.rows), kernels.min_changes(t, x, self.lim)[1] + len(self.rows) - len(t)
+            yield self.series, n, cost, round((n - cost) / n, 9)
+
+
+class SegmentCosts(_Gathered):
+    """One row a segment, cut in the middle of each run of so many points without a violation: its costs, and with its ends kept."""
+
+    def terminate(self) -> Iterator[tuple]:
+        if not self.rows:
+            return
+        run_len = self.more[0]
+        t, x = np.array([r[0] for r in self.rows], np.int64), np.array([r[1] or 0 for r in self.rows], np.int64)
+        bad = kernels.violating(t, x, np.array([r[1] is not None for r in self.rows]), self.lim)
+        cuts, start = [], 0
+        for i in range(len(t) + 1):
+            if i == len(t) or bad[i]:
+                cuts += [start + k * run_len + -(-run_len // 2) for k in range((i - start) // run_len)]
+                start = i + 1
+        for seg, (i, j) in enumerate(zip([0, *cuts], [*cuts, len(t)])):
+            own = self.rows[i:j]
+            ts, xs = self.arrays(own)
+            _, cost, first, last, both = kernels.border_costs(ts, xs, self.lim) if len(ts) else (0, 0, None, None, None)
+            gone = len(own) - len(ts)
+            first = None if first is None or own[0][1] is None else first + gone
+            last = None if last is None or own[-1][1] is None else last + gone
+            both = None if both is None or None in (own[0][1], own[-1][1]) else both + gone
+            yield self.series, seg, own[0][0], own[-1][0], len(own), cost + gone, first, last, both
+
+
 def cost_agg(lim: Limits):
     """A grouped aggregate: fewest changes of the points of a group."""
 
@@ -71,4 +125,4 @@ def cost_agg(lim: Limits):
     return cost
 
 
-__all__ = ["PointFlags", "cost_agg", "register"]
+__all__ = ["ConformanceOf", "PointFlags", "SegmentCosts", "cost_agg", "register"]

@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-import json
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
@@ -14,6 +14,8 @@ from .. import kernels
 from ..functions.ship import ensure
 from ..model import POINTS, Limits
 
+PAGES_A_BATCH = 1 << 32
+
 
 def points(spark: SparkSession, path: str, files: int = 1) -> DataFrame:
     """A file stream of points in parquet, with an event time column ts."""
@@ -22,11 +24,17 @@ def points(spark: SparkSession, path: str, files: int = 1) -> DataFrame:
     return src.withColumn("ts", F.timestamp_micros("t"))
 
 
-def window_counts(stream: DataFrame, lim: Limits, length: str, slide: str | None = None, delay: str = "1 hour") -> DataFrame:
-    """Points and points out of range per window of event time."""
-    w = F.window("ts", length, slide) if slide else F.window("ts", length)
-    got = stream.withWatermark("ts", delay).groupBy(w.alias("w")).agg(F.count(F.lit(1)).alias("n"), F.count_if(~lim.value_ok()).alias("n_out"))
-    return got.select(F.unix_micros("w.start").alias("w_from"), "n", "n_out")
+def clean(stream: DataFrame, delay: str = "1 hour") -> DataFrame:
+    """Arrivals that can be scored: with a series and a time, each (series, time, version) once while its watermark lasts; later ones are dropped."""
+    own = stream.where("series_id IS NOT NULL AND t IS NOT NULL").withWatermark("ts", delay)
+    return own.dropDuplicatesWithinWatermark(["series_id", "t", "ver"])
+
+
+def window_counts(stream: DataFrame, lim: Limits, length: str, slide: str | None = None, delay: str = "1 hour", kind: str = "window") -> DataFrame:
+    """Points and points out of range per window of event time: tumbling, sliding (with a slide), or sessions of a series (kind 'session')."""
+    keys, w = (["series_id"], F.session_window("ts", length)) if kind == "session" else ([], F.window("ts", length, slide) if slide else F.window("ts", length))
+    got = stream.withWatermark("ts", delay).groupBy(*keys, w.alias("w")).agg(F.count(F.lit(1)).alias("n"), F.count_if(~lim.value_ok()).alias("n_out"))
+    return got.select(*keys, F.unix_micros("w.start").alias("w_from"), "n", "n_out")
 
 
 def with_limits(stream: DataFrame, limits: DataFrame) -> DataFrame:
@@ -43,18 +51,21 @@ def joined(a: DataFrame, b: DataFrame, within: str = "1 hour") -> DataFrame:
 
 
 class Running:
-    """Longest chain of one series, point by point. Points older than the horizon are all compatible with what comes, so one
-    maximum stands for them. Limits without a horizon (a side that is 0, or an open value band) keep all points in range."""
+    """Longest chain of one series, point by point. Points older than the horizon are all compatible with what comes, so one maximum
+    stands for them. A point whose chain is no longer than that of another one that is smaller in both coordinates of the order is
+    dropped as well: with a limit on one side alone no more points are held than the longest chain has. Limits on both sides
+    without a horizon (a side that is 0, or an open value band) hold all points in range; cut such series by time ranges."""
 
-    def __init__(self, lim: Limits, state: dict | None = None):
+    def __init__(self, lim: Limits, state: tuple | None = None):
         self.lim, self.horizon = lim, kernels.horizon(lim)
-        s = state or {}
-        self.n, self.n_out, self.old, self.active = s.get("n", 0), s.get("n_out", 0), s.get("old", 0), [tuple(a) for a in s.get("active", [])]
-        self.pending = {int(k): tuple(v) for k, v in s.get("pending", {}).items()}
-        self.late, self.done = s.get("late", 0), s.get("done")
+        self.n, self.n_out, self.old, self.late, done, active, pending = state or (0, 0, 0, 0, None, b"", b"")
+        self.done = None if done is None else int(done)
+        self.active = [tuple(r) for r in np.frombuffer(active, np.int64).reshape(-1, 3).tolist()]
+        self.pending = {t: (x if there else None, ver) for t, x, there, ver in np.frombuffer(pending, np.int64).reshape(-1, 4).tolist()}
 
-    def state(self) -> dict:
-        return {"n": self.n, "n_out": self.n_out, "old": self.old, "active": self.active, "pending": self.pending, "late": self.late, "done": self.done}
+    def state(self) -> tuple:
+        held = [(t, 0 if x is None else x, int(x is not None), ver) for t, (x, ver) in self.pending.items()]
+        return (self.n, self.n_out, self.old, self.late, self.done, np.array(self.active, np.int64).tobytes(), np.array(held, np.int64).tobytes())
 
     def hold(self, t: int, x: int | None, ver: int) -> None:
         if self.done is not None and t <= self.done:
@@ -68,6 +79,7 @@ class Running:
             self.done = t
 
     def _fits(self, t: int, x: int, u: int, y: int) -> bool:
+        """Whether (u, y) may go before (t, x)."""
         dx, dt = (x - y) * self.lim.scale, t - u
         return (self.lim.s_min is None or dx >= self.lim.s_min * dt) and (self.lim.s_max is None or dx <= self.lim.s_max * dt)
 
@@ -77,15 +89,11 @@ class Running:
             self.n_out += 1
             return
         if self.horizon is not None:
-            keep = []
-            for a in self.active:
-                if t - a[0] >= self.horizon:
-                    self.old = max(self.old, a[2])
-                else:
-                    keep.append(a)
-            self.active = keep
-        best = max([self.old, *(a[2] for a in self.active if self._fits(t, x, a[0], a[1]))])
-        self.active.append((t, x, best + 1))
+            self.old = max([self.old, *(a[2] for a in self.active if t - a[0] >= self.horizon)])
+            self.active = [a for a in self.active if t - a[0] < self.horizon]
+        size = 1 + max([self.old, *(a[2] for a in self.active if self._fits(t, x, a[0], a[1]))])
+        self.active = [a for a in self.active if a[2] > size or not self._fits(a[0], a[1], t, x)]
+        self.active.append((t, x, size))
 
     @property
     def cost(self) -> int:
@@ -93,38 +101,37 @@ class Running:
 
 
 OUT = "series_id string, n long, n_out long, min_changes long, late long"
+STATE = "n long, n_out long, old long, late long, done long, active binary, pending binary"
 
 
-def scores(stream: DataFrame, lim: Limits, delay: str = "1 hour", final: bool = False) -> DataFrame:
+def scores(stream: DataFrame, lim: Limits, delay: str = "1 hour") -> DataFrame:
     """Updates of each series' score as its watermark moves; points that come after it are counted in late."""
     lim.checked()
 
     def update(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        run = Running(lim, json.loads(state.get[0]) if state.exists else None)
+        run = Running(lim, state.get if state.exists else None)
         for pdf in batches:
             for t, x, ver in zip(pdf["t"].tolist(), pdf["x"].tolist(), pdf["ver"].tolist(), strict=True):
                 run.hold(int(t), None if pd.isna(x) else int(x), int(ver))
-        mark = state.getCurrentWatermarkMs() * 1000
-        run.advance(mark)
-        state.update((json.dumps(run.state()),))
+        run.advance(state.getCurrentWatermarkMs() * 1000)
+        state.update(run.state())
         if run.pending:
             state.setTimeoutTimestamp(max(state.getCurrentWatermarkMs() + 1, min(run.pending) // 1000 + 1))
         yield pd.DataFrame([{"series_id": key[0], "n": run.n, "n_out": run.n_out, "min_changes": run.cost, "late": run.late}])
 
     src = stream.withWatermark("ts", delay).select("series_id", "t", "x", "ver", "ts")
-    return src.groupBy("series_id").applyInPandasWithState(update, OUT, "state string", "update", GroupStateTimeout.EventTimeTimeout)
+    return src.groupBy("series_id").applyInPandasWithState(update, OUT, STATE, "update", GroupStateTimeout.EventTimeTimeout)
 
 
-def pages_to(stream: DataFrame, path: str, lim: Limits, checkpoint: str, page_size: int = 1024):
-    """Writes each batch of arrivals as pages of a later version than those before, with their headers."""
+def pages_to(stream: DataFrame, path: str, lim: Limits, checkpoint: str, page_size: int = 1024, cut: int | None = None):
+    """Writes each batch of arrivals as pages of a later version than those before, with their headers, into one store. A batch that is
+    run again replaces its own pages."""
     from ..engine import Store
 
     def put(df: DataFrame, batch: int) -> None:
-        from pyspark.sql import Window
-
         w = Window.partitionBy("series_id").orderBy("t", "ver")
         own = df.select("series_id", "t", "x", "ver").withColumn("seq", F.row_number().over(w).cast("long"))
-        own = own.withColumn("page_id", F.lit(batch).cast("long") * 1_000_000 + F.floor((F.col("seq") - 1) / page_size)).withColumn("version", F.col("page_id"))
-        Store.write(own.drop("ver"), f"{path}/batch={batch}", lim)
+        own = own.withColumn("page_id", F.lit(batch).cast("long") * PAGES_A_BATCH + F.expr(f"(seq - 1) div {int(page_size)}")).withColumn("version", F.col("page_id"))
+        Store.write(own.drop("ver"), path, lim, cut, batch)
 
     return stream.writeStream.foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

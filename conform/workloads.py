@@ -15,9 +15,25 @@ from .operators.versions import latest, sql_latest
 HOUR = 3_600_000_000
 
 
+TABLES = {
+    "region": "r_regionkey int, r_name string",
+    "nation": "n_nationkey int, n_name string, n_regionkey int",
+    "customer": "c_custkey bigint, c_name string, c_nationkey int, c_acctbal double, c_mktsegment string",
+    "supplier": "s_suppkey bigint, s_name string, s_nationkey int, s_acctbal double",
+    "part": "p_partkey bigint, p_name string, p_brand string, p_type string, p_size int, p_retailprice double",
+    "orders": "o_orderkey bigint, o_custkey bigint, o_orderstatus string, o_totalprice double, o_orderdate timestamp_ntz, o_orderpriority string",
+    "lineitem": "l_orderkey bigint, l_partkey bigint, l_suppkey bigint, l_linenumber int, l_quantity double, l_extendedprice double, l_discount double, l_tax double, l_returnflag string, l_linestatus string, l_shipdate timestamp_ntz",
+    "events": "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string",
+    "documents": "doc_id bigint, text string, lang string, source string, n_chars bigint",
+    "embeddings": "vec_id bigint, embedding array<float>, label int",
+    "conversations": "conv_id bigint, turn bigint, role string, text string",
+}
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """A table with its declared schema; nothing is inferred."""
     ensure(spark)
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return spark.read.schema(TABLES[name]).parquet(f"{sf_dir}/{name}.parquet")
 
 
 def micros(c: str) -> Column:
@@ -29,7 +45,8 @@ def days(c: str) -> Column:
 
 
 def cents(c: str) -> Column:
-    return F.round(F.col(c) * 100).cast("long")
+    """Whole cents; null where there are none (NaN, infinite, too large), which counts as a point that must change."""
+    return F.round(F.col(c) * 100).try_cast("long")
 
 
 def _points(df: DataFrame, series: Column, t: Column, x: Column, ver: Column, seq: Column | None = None) -> DataFrame:
@@ -43,6 +60,7 @@ class Series:
     sql: str
     limits: Limits
     regular: bool = False
+    placed: bool = False  # built so that a series is in one partition
 
     def __call__(self, spark: SparkSession, sf_dir: str) -> DataFrame:
         return self.build(spark, sf_dir)
@@ -83,6 +101,26 @@ def ev_hourly(spark, d):
 SQL_HOURLY = f"SELECT series_id, t // {HOUR} AS t, CAST(sum(x) // count(x) AS BIGINT) AS x, max(ver) AS ver, max(seq) AS seq FROM ({SQL_EV}) GROUP BY series_id, t // {HOUR}"
 
 
+def ev_filled(spark, d):
+    """The hourly series with every hour from its first to its last; an hour without a point holds the value before. Regular."""
+    p = ev_hourly(spark, d)
+    w = Window.partitionBy("series_id").orderBy("t")
+    p = p.withColumn("until", F.coalesce(F.lead("t").over(w), F.col("t") + 1))
+    return p.select("series_id", F.explode(F.sequence("t", F.col("until") - 1)).alias("t"), "x", "ver", "seq")
+
+
+SQL_FILLED = f"""SELECT series_id, unnest(range(t, until)) AS t, x, ver, seq FROM (
+  SELECT *, coalesce(lead(t) OVER (PARTITION BY series_id ORDER BY t), t + 1) AS until FROM ({SQL_HOURLY}))"""
+
+
+def ev_all(spark, d):
+    """All events as one series; of those at one time the last counts."""
+    return latest(ev_user(spark, d).withColumn("series_id", F.lit("all")))
+
+
+SQL_ALL = sql_latest(f"SELECT 'all' AS series_id, t, x, ver, seq FROM ({SQL_EV})")
+
+
 def ord_cust(spark, d):
     return latest(_points(table(spark, d, "orders"), F.concat(F.lit("c"), "o_custkey"), days("o_orderdate"), cents("o_totalprice"), F.col("o_orderkey")))
 
@@ -109,7 +147,7 @@ def li_part(spark, d):
 
 def emb_pos(spark, d):
     p = table(spark, d, "embeddings").select("vec_id", F.posexplode("embedding").alias("at", "v"))
-    return _points(p, F.concat(F.lit("v"), "vec_id"), F.col("at") + 1, F.round(F.col("v").cast("double") * 1e6), F.col("vec_id"))
+    return _points(p, F.concat(F.lit("v"), "vec_id"), F.col("at") + 1, F.round(F.col("v").cast("double") * 1e6).try_cast("long"), F.col("vec_id"))
 
 
 SQL_EMB = "SELECT 'v' || vec_id AS series_id, CAST(i AS BIGINT) AS t, CAST(round(CAST(embedding[i] AS DOUBLE) * 1e6) AS BIGINT) AS x, vec_id AS ver, vec_id AS seq FROM (SELECT *, unnest(range(1, len(embedding) + 1)) AS i FROM embeddings)"
@@ -146,31 +184,61 @@ SQL_ACCT = "SELECT 'n' || c_nationkey AS series_id, c_custkey AS t, CAST(round(c
 
 SETS = {s.name: s for s in (
     Series("ev_user", ev_user, SQL_EV, EV),
-    Series("ev_user_type", ev_user_type, SQL_EV_TYPE, EV),
+    Series("ev_user_type", ev_user_type, SQL_EV_TYPE, EV, placed=True),
     Series("ev_mileage", ev_mileage, SQL_MILEAGE, Limits(None, None, 0, 5_000, HOUR)),
     Series("ev_hourly", ev_hourly, SQL_HOURLY, Limits(0, 20_000, -500, 500)),
-    Series("ord_cust", ord_cust, SQL_ORD, Limits(0, 45_000_000, -100_000, 100_000)),
-    Series("li_supp", li_supp, _sql_line("l_suppkey", "CAST(round(l_extendedprice * 100) AS BIGINT)"), Limits(100_000, 9_500_000, -100_000, 100_000)),
-    Series("li_part", li_part, _sql_line("l_partkey", "CAST(l_quantity AS BIGINT)"), Limits(1, 45, -2, 2)),
+    Series("ev_filled", ev_filled, SQL_FILLED, Limits(0, 20_000, -500, 500), True),
+    Series("ev_all", ev_all, SQL_ALL, Limits(0, 20_000, -1_000_000, 1_000_000, HOUR)),
+    Series("ord_cust", ord_cust, SQL_ORD, Limits(0, 45_000_000, -100_000, 100_000), placed=True),
+    Series("li_supp", li_supp, _sql_line("l_suppkey", "CAST(round(l_extendedprice * 100) AS BIGINT)"), Limits(100_000, 9_500_000, -100_000, 100_000), placed=True),
+    Series("li_part", li_part, _sql_line("l_partkey", "CAST(l_quantity AS BIGINT)"), Limits(1, 45, -2, 2), placed=True),
     Series("emb_pos", emb_pos, SQL_EMB, Limits(-300_000, 300_000, -150_000, 150_000), True),
     Series("part_price", part_price, SQL_PART, Limits(89_000, 105_000, -12, 12), True),
-    Series("conv_len", conv_len, SQL_CONV, Limits(0, 400, -60, 60), True),
+    Series("conv_len", conv_len, SQL_CONV, Limits(0, 400, -60, 60), True, True),
     Series("doc_len", doc_len, SQL_DOC, Limits(0, 6_000, -1_500, 1_500), True),
     Series("acct", acct, SQL_ACCT, Limits(-50_000, 950_000, -5_000, 5_000)),
 )}
 
 
-def versioned(spark: SparkSession, d: str) -> DataFrame:
-    """SER1 as it arrives: series_id, t, x, seq; some points late, some first as a placeholder that is overwritten."""
+def arriving(points: DataFrame, stale: int = 17, late: int = 13) -> DataFrame:
+    """Points as they arrive: series_id, t, x, seq; every stale-th first as a placeholder that is overwritten, every late-th late."""
     w = Window.partitionBy("series_id").orderBy("t", "ver")
-    r = F.col("r")
-    arrivals = F.when(r % 17 == 0, F.array(F.struct((2 * r).alias("key"), F.lit(0).cast("long").alias("x")), F.struct((2 * r + 21).alias("key"), F.col("x"))))
-    arrivals = arrivals.when(r % 13 == 0, F.array(F.struct((2 * r + 15).alias("key"), F.col("x")))).otherwise(F.array(F.struct((2 * r).alias("key"), F.col("x"))))
-    p = ev_user(spark, d).withColumn("r", F.row_number().over(w)).select("series_id", "t", "r", F.explode(arrivals).alias("a")).select("series_id", "t", "r", "a.key", "a.x")
+    r, one = F.col("r"), F.col("x")
+    at = F.when(r % stale == 0, F.array(F.struct((2 * r).alias("key"), F.lit(0).cast("long").alias("x")), F.struct((2 * r + 21).alias("key"), one)))
+    at = at.when(r % late == 0, F.array(F.struct((2 * r + 15).alias("key"), one))).otherwise(F.array(F.struct((2 * r).alias("key"), one)))
+    p = points.withColumn("r", F.row_number().over(w)).select("series_id", "t", "r", F.explode(at).alias("a")).select("series_id", "t", "r", "a.key", "a.x")
     return p.withColumn("seq", F.row_number().over(Window.partitionBy("series_id").orderBy("key", "r")).cast("long")).select("series_id", "t", "x", "seq")
 
 
-SQL_VERSIONED = f"""SELECT series_id, t, x, row_number() OVER (PARTITION BY series_id ORDER BY key, r) AS seq FROM (
-  SELECT series_id, t, r, unnest(CASE WHEN r % 17 = 0 THEN [2 * r, 2 * r + 21] WHEN r % 13 = 0 THEN [2 * r + 15] ELSE [2 * r] END) AS key,
-    unnest(CASE WHEN r % 17 = 0 THEN [0, x] ELSE [x] END) AS x
-  FROM (SELECT *, row_number() OVER (PARTITION BY series_id ORDER BY t, ver) AS r FROM ({SQL_EV})))"""
+def versioned(spark: SparkSession, d: str) -> DataFrame:
+    return arriving(ev_user(spark, d))
+
+
+def sql_arriving(points: str, stale: int = 17, late: int = 13) -> str:
+    return f"""SELECT series_id, t, x, row_number() OVER (PARTITION BY series_id ORDER BY key, r) AS seq FROM (
+  SELECT series_id, t, r, unnest(CASE WHEN r % {stale} = 0 THEN [2 * r, 2 * r + 21] WHEN r % {late} = 0 THEN [2 * r + 15] ELSE [2 * r] END) AS key,
+    unnest(CASE WHEN r % {stale} = 0 THEN [0, x] ELSE [x] END) AS x
+  FROM (SELECT *, row_number() OVER (PARTITION BY series_id ORDER BY t, ver) AS r FROM ({points})))"""
+
+
+SQL_VERSIONED = sql_arriving(SQL_EV)
+
+
+def nested(points: DataFrame, block: int = 48) -> DataFrame:
+    """Pages of a block of points each: a long one, one nested in it that overwrites its middle, one that overlaps its end, and one that is
+    wholly overwritten; every third block reaches into the next one by a stale point, which chains them. Survivors are the points."""
+    w = Window.partitionBy("series_id").orderBy("t", "ver")
+    k, m = F.expr(f"(r - 1) div {block}"), F.expr(f"(r - 1) % {block}")
+
+    def page(place: int, version: Column, x: Column) -> Column:
+        return F.struct((4 * k + place).cast("long").alias("page_id"), version.cast("long").alias("version"), x.cast("long").alias("x"))
+
+    stale = F.col("x") + 777
+    rows = F.array(
+        F.when(m < 32, page(1, 4 * k + 1, F.when((m >= 8) & (m < 16) | (m >= 28), stale).otherwise(F.col("x")))),
+        F.when((m >= 8) & (m < 16), page(2, 4 * k + 2, F.col("x"))),
+        F.when(m >= 28, page(3, 4 * k + 3, F.col("x"))),
+        F.when((m >= 36) & (m < 40), page(4, 4 * k, stale)),
+        F.when((m == 0) & (k % 3 == 1), F.struct((4 * k - 1).cast("long").alias("page_id"), (4 * k - 1).cast("long").alias("version"), stale.cast("long").alias("x"))))
+    p = points.withColumn("r", F.row_number().over(w)).select("series_id", "t", "r", F.explode(F.array_compact(rows)).alias("a"))
+    return p.select("series_id", "t", F.col("a.x").alias("x"), F.col("r").cast("long").alias("seq"), "a.page_id", "a.version")
