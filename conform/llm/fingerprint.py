@@ -10,7 +10,10 @@ Two digests are compared filter by filter: the overlap of set bits over what two
 share by chance, as a share of the most they could have. Each filter of the shorter chain takes its best match in
 the other; likeness is the mean over its features. Equal texts have equal digests, and likeness 1.
 
-For the edited text the document that follows by doc_id is needed. Documents are dealt to ranges of doc_id; the first
+Entropies are sums of whole numbers, so equal windows have equal entropies wherever they stand.
+
+For the edited text the document that follows by doc_id is needed. Documents are dealt to ranges of doc_id: quantiles, COARSE
+at most, each cut into equal steps of doc_id so that a range holds about FINE documents where ids are dense. The first document
 of each range goes to the range before it as well, so neighbours meet in a sorted stream with one text held back,
 and no text passes the driver.
 
@@ -40,11 +43,13 @@ FEATURES = 160
 HASHES = 5
 BLOCK = 1 << 15
 BATCH_CHARS = 1 << 17
-RANGES = 4096
+COARSE, FINE = 4096, 20_000
+SIDE = 512  # filters compared at a time
+UNIT_BITS = 1 << 32
 
 _C = np.arange(WINDOW + 1)
-_F = np.zeros(WINDOW + 1)
-_F[1:] = _C[1:] * np.log2(_C[1:])
+_F = np.zeros(WINDOW + 1, np.int64)  # c * log2 c in fixed point
+_F[1:] = np.rint(_C[1:] * np.log2(_C[1:]) * UNIT_BITS)
 
 
 def entropy_steps(b: np.ndarray) -> np.ndarray:
@@ -60,12 +65,12 @@ def entropy_steps(b: np.ndarray) -> np.ndarray:
             y = x.view(np.uint8)
             behind[max(lo, k) : hi] += y
             ahead[max(lo, k) - k : hi - k] += y
-    total = np.empty(n)
+    total = np.empty(n, np.int64)
     total[0] = _F[np.bincount(b[:WINDOW], minlength=256)].sum()
     gone, come = ahead[: n - 1], behind[WINDOW:]
     total[1:] = total[0] + np.cumsum((_F[gone - 1] - _F[gone]) + (_F[come] - _F[come - 1]))
-    top = np.log2(WINDOW)
-    return np.clip(np.rint((top - total / WINDOW) * (ENTROPIES / top)), 0, ENTROPIES).astype(np.int64)
+    top = int(_F[WINDOW])  # a window of one byte over and over
+    return ((top - total) * ENTROPIES + top // 2) // top
 
 
 def _least(x: np.ndarray, run: int) -> np.ndarray:
@@ -107,14 +112,19 @@ def likeness(a: np.ndarray, b: np.ndarray) -> float:
         return 0.0
     if len(a) > len(b):
         a, b = b, a
-    x, y = np.unpackbits(a, axis=1).astype(np.float32), np.unpackbits(b, axis=1).astype(np.float32)
-    nx, ny = x.sum(1), y.sum(1)
-    both = x @ y.T
-    most = np.minimum(nx[:, None], ny[None, :])
-    chance = nx[:, None] * ny[None, :] / x.shape[1]
-    score = np.clip((both - chance) / np.maximum(most - chance, 1e-9), 0, 1)
-    weight = np.maximum(nx, 1)
-    return float((score.max(1) * weight).sum() / weight.sum())
+    got = weights = 0.0
+    for i in range(0, len(a), SIDE):
+        x = np.unpackbits(a[i : i + SIDE], axis=1).astype(np.float32)
+        nx, best = x.sum(1), np.zeros(len(x))
+        for j in range(0, len(b), SIDE):
+            y = np.unpackbits(b[j : j + SIDE], axis=1).astype(np.float32)
+            ny = y.sum(1)
+            most, chance = np.minimum(nx[:, None], ny[None, :]), nx[:, None] * ny[None, :] / x.shape[1]
+            best = np.maximum(best, ((x @ y.T - chance) / np.maximum(most - chance, 1e-9)).max(1))
+        weight = np.maximum(nx, 1)
+        got += float((np.clip(best, 0, 1) * weight).sum())
+        weights += float(weight.sum())
+    return got / weights
 
 
 def entropy_counts(docs: DataFrame) -> np.ndarray:
@@ -157,18 +167,29 @@ def _range_of(key, cuts: list[int]):
     return F.when(coarse < 0, F.lit(0)).otherwise(coarse * side + fine)
 
 
+def _ranges(ids: DataFrame, least: int, coarse: int = COARSE, fine: int = FINE):
+    """The number of each row's range, by its column low."""
+    docs = ids.count()
+    n = min(coarse, max(4 * least, docs // 1000))
+    found = ids.approxQuantile("low", [i / n for i in range(1, n)], 0.25 / n) if docs and n > 1 else []
+    cuts = sorted({int(c) for c in found})
+    turn, steps = _range_of(F.col("low"), cuts).cast("long"), -(-docs // (n * fine))
+    if steps < 2 or len(cuts) < 2:
+        return turn
+    width = (cuts[-1] - cuts[0]) // (len(cuts) * steps) + 1  # a step of doc_id, the same everywhere
+    step = F.floor((F.col("low").cast("decimal(20,0)") - F.lit(cuts[0])) / F.lit(width)).cast("long")
+    return turn * (1 << 40) + F.least(step, F.lit((1 << 40) - 1))
+
+
 def with_next(docs: DataFrame) -> DataFrame:
     """part, extra, low, doc_id, text, sorted: rows by ranges of doc_id; an extra row (1) only follows the last of its part."""
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     low = F.coalesce("doc_id", F.lit(-(2**63)).cast("long"))
     ids = docs.select(low.alias("low"))
-    n = min(RANGES, max(4 * tasks(spark), ids.count() // 1000))
-    found = ids.approxQuantile("low", [i / n for i in range(1, n)], 0.25 / n) if n > 1 else []
-    part = _range_of(F.col("low"), sorted({int(c) for c in found or []}))
-    firsts = sorted(ids.groupBy(part.alias("part")).agg(F.min("low").alias("low")).toArrow().to_pylist(), key=lambda r: r["part"])  # one row a range
-    before = [(r["low"], firsts[i - 1]["part"]) for i, r in enumerate(firsts)]
-    before = spark.createDataFrame(before, "first long, before int")
+    part = _ranges(ids, tasks(spark))
+    firsts = ids.groupBy(part.alias("before")).agg(F.min("low").alias("first")).toArrow().sort_by("before")  # one row a range
+    before = spark.createDataFrame(pa.table({"first": firsts["first"], "before": pa.array(np.roll(firsts["before"].to_numpy(), 1), pa.int64())}))
     rows = docs.withColumn("low", low).withColumn("part", part).join(F.broadcast(before), F.col("low") == F.col("first"), "left")
     own = F.array(F.struct(F.col("part"), F.lit(0).alias("extra")))
     both = F.array(F.struct(F.col("part"), F.lit(0).alias("extra")), F.struct(F.col("before").alias("part"), F.lit(1).alias("extra")))
