@@ -184,7 +184,7 @@ def word_hashes(b: np.ndarray, o: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     s, e, at = word_spans(b, o)
     out, i = np.empty(len(s), np.uint64), 0
     while i < len(s):
-        j = max(i + 1, int(np.searchsorted(e, s[i] + 4 * CHUNK_BYTES, "right")))
+        j = max(i + 1, int(np.searchsorted(e, s[i] + CHUNK_BYTES, "right")))
         out[i:j] = span(prefix(b[s[i] : e[j - 1]]), s[i:j] - s[i], e[i:j] - s[i])
         i = j
     return out, at

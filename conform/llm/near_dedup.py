@@ -37,6 +37,7 @@ SKETCH = 128  # bytes, one of each minwise value
 NODE = 2048
 DEPTH = 12
 PIVOTS = 64
+TOKENS = 1 << 21  # tokens of a node counted at a time
 
 _r = np.random.default_rng(4711)
 _A = _r.integers(0, 1 << 32, TREES + SKETCH, dtype=np.uint32) | np.uint32(1)
@@ -193,27 +194,42 @@ def _linked(x: np.ndarray, y: np.ndarray, part: int, whole: int) -> bool:
     return both * whole >= part * (len(x) + len(y) - both)
 
 
+def _common(own: list[np.ndarray]) -> np.ndarray:
+    """Common tokens of all pairs of sorted sets, counted over the holders of each token; a range of tokens at a time."""
+    n, size = len(own), sum(map(len, own))
+    out = np.zeros((n, n), np.int32)
+    edges = np.linspace(0, 2.0**64, -(-size // TOKENS) + 1)[1:-1].astype(np.uint64)
+    cuts = [np.concatenate([[0], np.searchsorted(x, edges), [len(x)]]) for x in own]
+    for r in range(len(edges) + 1):
+        some = [x[c[r] : c[r + 1]] for x, c in zip(own, cuts, strict=True)]
+        sizes = np.array([len(x) for x in some])
+        if not sizes.any():
+            continue
+        token = np.unique(np.concatenate(some), return_inverse=True)[1].astype(np.int32)
+        order = np.argsort(token, kind="stable")
+        begin = np.searchsorted(token[order], np.arange(token.max() + 2))
+        holders, first = np.repeat(np.arange(n, dtype=np.int32), sizes)[order], np.concatenate([[0], np.cumsum(sizes)])
+        for u in range(n):
+            for lo in range(first[u], first[u + 1], 4096):
+                mine = token[lo : min(lo + 4096, first[u + 1])]
+                span_ = begin[mine + 1] - begin[mine]
+                ends = np.cumsum(span_)
+                out[u] += np.bincount(holders[np.repeat(begin[mine] - ends + span_, span_) + np.arange(ends[-1])], minlength=n).astype(np.int32)
+    return out
+
+
 def _confirmed_inside(it: Iterator[pa.RecordBatch], part: int, whole: int) -> Iterator[pa.RecordBatch]:
     """New links between components inside each node."""
     for t in _whole_groups(it):
-        at, size = _groups(t)
+        at, rows = _groups(t)
         rep, comp, sets = t["rep"].to_numpy(), t["comp"].to_numpy(), t["hashes"]
         a, b = [], []
-        for i, n in zip(at.tolist(), size.tolist(), strict=True):
-            own, f = [np.frombuffer(sets[j].as_py(), np.uint64) for j in range(i, i + n)], Forest()
+        for i, n in zip(at.tolist(), rows.tolist(), strict=True):
+            own, f, names = [np.frombuffer(sets[j].as_buffer(), np.uint64) for j in range(i, i + n)], Forest(), comp[i : i + n]
             size = np.array([len(x) for x in own])
-            who = np.repeat(np.arange(n), size)
-            token = np.unique(np.concatenate(own), return_inverse=True)[1]
-            order = np.argsort(token, kind="stable")
-            begin = np.searchsorted(token[order], np.arange(token.max() + 2))
-            holders, first = who[order], np.concatenate([[0], np.cumsum(size)])
-            names = comp[i : i + n]
-            for u in range(n):  # members that share a token with u, counted over the lists of its tokens
-                mine = token[first[u] : first[u + 1]]
-                span_ = begin[mine + 1] - begin[mine]
-                ends = np.cumsum(span_)
-                at_ = np.repeat(begin[mine] - ends + span_, span_) + np.arange(ends[-1])
-                both = np.bincount(holders[at_], minlength=n)
+            common = _common(own)
+            for u in range(n):
+                both = common[u].astype(np.int64)
                 hit = (whole * both >= part * (size[u] + size - both)) & (names != names[u])
                 hit[: u + 1] = False
                 for v in np.flatnonzero(hit).tolist():
@@ -232,7 +248,7 @@ def nodes(classes: DataFrame, threshold: float) -> tuple[DataFrame, DataFrame |
     1 / threshold - 1 of the nodes branch by a second coordinate."""
     at = staged(classes.select(F.explode("roots").alias("key"), "rep"), "roots")
     size = staged(at.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "node-sizes")
-    at = staged(join_once(at, size, ["key"], "n").join(classes.select("rep", "sketch"), "rep"), "nodes")
+    at = staged(at.join(size, "key").join(classes.select("rep", "sketch"), "rep"), "nodes")
     small, large = [at.where(F.col("n") <= NODE).select("key", "rep", "sketch")], at.where(F.col("n") > NODE)
     for _ in range(DEPTH):
         if large.isEmpty():
@@ -244,7 +260,7 @@ def nodes(classes: DataFrame, threshold: float) -> tuple[DataFrame, DataFrame |
         below = large.select("key", "rep", "sketch", F.explode(F.array_distinct(ways)).alias("at"))
         below = staged(below.select(F.xxhash64("key", "at", value("at")).alias("key"), "rep", "sketch"), "branches")
         size = staged(below.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "node-sizes")
-        at = staged(join_once(below, size, ["key"], "n"), "nodes")
+        at = staged(below.join(size, "key"), "nodes")
         small.append(at.where(F.col("n") <= NODE).select("key", "rep", "sketch"))
         large = at.where(F.col("n") > NODE)
     return _union(small), None if large.isEmpty() else staged(large, "large-nodes")
