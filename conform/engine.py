@@ -119,14 +119,47 @@ def classified(pages: DataFrame, lim: Limits, t_from: int | None = None, t_to: i
     return overlap_components(h).withColumn("pages", size).withColumn("reuse", (F.col("pages") == 1) & whole & (F.col("limits_id") == lim.limits_id))
 
 
+def _planned_here(heads: list[dict], lim: Limits, t_from: int | None, t_to: int | None) -> dict[tuple[str, int], dict]:
+    """classified() with the headers at hand: by series and page its comp, part, and whether it is reused."""
+    pages: dict[tuple[str, int], dict] = {}
+    for h in heads:
+        p = pages.setdefault((h["series_id"], h["page_id"]), {"t_start": h["t_start"], "t_end": h["t_end"], "limits_id": h["limits_id"], "part": h["part"]})
+        p["t_start"], p["t_end"] = min(p["t_start"], h["t_start"]), max(p["t_end"], h["t_end"])
+    low, high = float("-inf") if t_from is None else t_from, float("inf") if t_to is None else t_to
+    pages = {k: p for k, p in pages.items() if p["t_end"] >= low and p["t_start"] <= high}
+    end, comp, held, size = None, 0, None, {}
+    for k, p in sorted(pages.items(), key=lambda x: (x[0][0] or "", x[1]["t_start"], x[0][1])):
+        if k[0] != held or p["t_start"] > end:
+            comp, end = comp + 1, p["t_end"]
+        held, end = k[0], max(end, p["t_end"])
+        p["comp"] = comp
+        size[comp] = size.get(comp, 0) + 1
+    for p in pages.values():
+        p["reuse"] = size[p["comp"]] == 1 and p["t_start"] >= low and p["t_end"] <= high and p["limits_id"] == lim.limits_id
+    return pages
+
+
 def page_segments(spark: SparkSession, store: Store, lim: Limits, run_len: int = 100, t_from: int | None = None, t_to: int | None = None):
-    """Headers of all segments before settling, and a function that reads the points of those that must be fused."""
+    """Headers of all segments before settling, and a function that reads the points of those that must be fused. Up to FEW headers
+    are classified on the driver."""
+    few = segments.FEW
     heads = store.headers(spark)
-    plan = staged(classified(page_spans(heads), lim, t_from, t_to).select("series_id", "page_id", "comp", "reuse", "part"), "page-plan")
-    reused = staged(heads.join(plan.where("reuse").select("series_id", "page_id"), ["series_id", "page_id"], "left_semi"), "reused-headers")
-    todo = plan.where("NOT reuse")
+    rows = heads.limit(few + 1).toArrow()
+    if len(rows) <= few:
+        rows = rows.to_pylist()
+        pages = _planned_here(rows, lim, t_from, t_to)
+        page = "series_id string, page_id long, comp long, part long"
+        opened_pages = [(*k, p["comp"], p["part"]) for k, p in pages.items() if not p["reuse"]]
+        some, todo = bool(opened_pages), spark.createDataFrame(opened_pages, page)
+        kept = [tuple(h[c.split()[0]] for c in HEADS.split(", ")) for h in rows if pages.get((h["series_id"], h["page_id"]), {"reuse": False})["reuse"]]
+        reused = spark.createDataFrame(kept, HEADS)
+    else:
+        plan = staged(classified(page_spans(heads), lim, t_from, t_to).select("series_id", "page_id", "comp", "reuse", "part"), "page-plan")
+        reused = staged(heads.join(plan.where("reuse").select("series_id", "page_id"), ["series_id", "page_id"], "left_semi"), "reused-headers")
+        todo = plan.where("NOT reuse")
+        some = not todo.isEmpty()
     fresh = None
-    if not todo.isEmpty():
+    if some:
         opened = store.data(spark, todo).where(_between(t_from, t_to)).join(todo.select("series_id", "page_id", "comp"), ["series_id", "page_id"])
         keys = ("series_id", "comp")
         own = segments.cut_runs(merged(opened, keys), lim, run_len, keys).withColumn("seg", F.min("t").over(Window.partitionBy(*keys, "seg")))

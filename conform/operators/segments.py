@@ -24,6 +24,7 @@ from .preds import KEYS, anchors, chunk_of, flags, neighbours
 
 COSTS = ("n", "n_out", "x_first", "x_last", "cost", "cost_keep_first", "cost_keep_last", "cost_keep_both")
 WHOLE = 50_000
+FEW = 100_000  # headers that are settled on the driver; more are settled by Spark, round by round
 HEADER = ("series_id", "seg", "t_start", "t_end", *COSTS)
 
 
@@ -189,9 +190,12 @@ def settle(points: DataFrame | Callable[[DataFrame], DataFrame], heads: DataFram
 
     All failing borders of a round are fused at once, and only fused segments are computed again. From the second round on a failing
     series of at most WHOLE points is fused whole, which costs less than more rounds; in longer ones a failing island takes in
-    a neighbour on each side as well from the third round on, and in the last round the whole series is fused.
+    a neighbour on each side as well from the third round on, and in the last round the whole series is fused. Up to FEW headers
+    are tested on the driver, which leaves one Spark job a round: the costs of what was fused.
     """
     heads = staged(heads.select(*HEADER), "heads")
+    if heads.count() <= FEW:
+        return _settled_here(points, heads, lim, trace)
     seg_of = heads.select("series_id", "seg", F.col("seg").alias("now"))
     w, own_w = Window.partitionBy("series_id").orderBy("t_start"), Window.partitionBy("series_id")
     for turn in range(max_rounds):
@@ -221,6 +225,61 @@ def settle(points: DataFrame | Callable[[DataFrame], DataFrame], heads: DataFram
     return heads
 
 
+def slope_ok(lim: Limits, a: dict, b: dict) -> bool:
+    dx, dt = (b["x_first"] - a["x_last"]) * lim.scale, b["t_start"] - a["t_end"]
+    return (lim.s_min is None or dx >= lim.s_min * dt) and (lim.s_max is None or dx <= lim.s_max * dt)
+
+
+def border_holds(a: dict, b: dict, lim: Limits, first: bool, last: bool) -> bool:
+    """Whether the border between two neighbouring segments holds; first, last: a begins the series, b ends it."""
+    left, right = a["cost_keep_last" if first else "cost_keep_both"], b["cost_keep_first" if last else "cost_keep_both"]
+    return left == a["cost"] and right == b["cost"] and None not in (a["x_last"], b["x_first"]) and a["t_end"] < b["t_start"] and slope_ok(lim, a, b)
+
+
+def _settled_here(points: DataFrame | Callable[[DataFrame], DataFrame], heads: DataFrame, lim: Limits, trace: list | None) -> DataFrame:
+    """settle() with the headers at hand."""
+    spark = heads.sparkSession
+    schema = heads.schema
+    series: dict[str, list[dict]] = {}
+    for h in sorted(heads.toArrow().to_pylist(), key=lambda h: (h["series_id"] or "", h["t_start"])):
+        series.setdefault(h["series_id"], []).append(h | {"parts": [h["seg"]]})
+    turn, todo = 0, list(series)
+    while todo:
+        again, fused = [], {}
+        failing = 0
+        for k in todo:
+            own = series[k]
+            holds = [border_holds(a, b, lim, i == 0, i == len(own) - 2) for i, (a, b) in enumerate(zip(own, own[1:], strict=False))]
+            failing += holds.count(False)
+            if all(holds):
+                continue
+            if turn and sum(h["n"] for h in own) <= WHOLE or turn >= 6:
+                holds = [False] * len(holds)
+            elif turn >= 2:
+                holds = [x and holds[max(0, i - 1)] and holds[min(len(holds) - 1, i + 1)] for i, x in enumerate(holds)]
+            groups = [[own[0]]]
+            for h, x in zip(own[1:], holds, strict=True):
+                if x:
+                    groups.append([h])
+                else:
+                    groups[-1].append(h)
+            fused[k] = groups
+            again += [(k, seg, g[0]["t_start"]) for g in groups if len(g) > 1 for h in g for seg in h["parts"]]
+        if trace is not None:
+            trace.append((turn, failing, sum(map(len, series.values()))))
+        if not again:
+            break
+        segs = spark.createDataFrame(again, "series_id string, seg long, now long")
+        got = points(segs) if callable(points) else points.join(F.broadcast(segs), ["series_id", "seg"])
+        got = headers(got.select("series_id", F.col("now").alias("seg"), "t", "x"), lim).toArrow().to_pylist()
+        new = {(h["series_id"], h["seg"]): h for h in got}
+        for k, groups in fused.items():
+            series[k] = [g[0] if len(g) == 1 else new[(k, g[0]["t_start"])] | {"parts": [s for h in g for s in h["parts"]]} for g in groups]
+        todo, turn = list(fused), turn + 1
+    rows = [tuple(h[c] for c in HEADER) for own in series.values() for h in own]
+    return spark.createDataFrame(rows, schema)
+
+
 def total(heads: DataFrame) -> DataFrame:
     """series_id, n, min_changes, conformance: sums over segments."""
     got = heads.groupBy("series_id").agg(F.sum("n").alias("n"), F.sum("cost").alias("min_changes"))

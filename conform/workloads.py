@@ -188,7 +188,7 @@ SETS = {s.name: s for s in (
     Series("ev_mileage", ev_mileage, SQL_MILEAGE, Limits(None, None, 0, 5_000, HOUR)),
     Series("ev_hourly", ev_hourly, SQL_HOURLY, Limits(0, 20_000, -500, 500)),
     Series("ev_filled", ev_filled, SQL_FILLED, Limits(0, 20_000, -500, 500), True),
-    Series("ev_all", ev_all, SQL_ALL, Limits(0, 20_000, -1_000_000, 1_000_000, HOUR)),
+    Series("ev_all", ev_all, SQL_ALL, Limits(0, 20_000, -1_000, 1_000, 1_000_000)),
     Series("ord_cust", ord_cust, SQL_ORD, Limits(0, 45_000_000, -100_000, 100_000), placed=True),
     Series("li_supp", li_supp, _sql_line("l_suppkey", "CAST(round(l_extendedprice * 100) AS BIGINT)"), Limits(100_000, 9_500_000, -100_000, 100_000), placed=True),
     Series("li_part", li_part, _sql_line("l_partkey", "CAST(l_quantity AS BIGINT)"), Limits(1, 45, -2, 2), placed=True),

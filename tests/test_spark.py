@@ -127,6 +127,12 @@ def test_deployments_agree_on_nulls_and_wide_values(spark, tmp_path):
         store = engine.Store.write(pages, str(tmp_path / f"store{turn}"), lim, cut=3)
         ways = [engine.merge_all(pages, lim), engine.merge_all_cut(pages, lim, 3), engine.page_reuse(spark, store, lim, 3), segments.total(engine.cut_and_settle(p, lim, 3, span=9))]
         ways += [segments.total(engine.cut_and_settle(p, lim, cut=c, span=s)) for c in ("anchors", "gaps") for s in (None, 9)]
+        keep = segments.FEW
+        try:  # planned and settled by Spark alone
+            segments.FEW = 0
+            ways += [engine.merge_all_cut(pages, lim, 3), engine.page_reuse(spark, store, lim, 3)]
+        finally:
+            segments.FEW = keep
         for got in ways:
             assert {x["series_id"]: (x["n"], x["min_changes"]) for x in got.collect()} == want
         flat = {x["series_id"]: (x["n"], x["min_changes"]) for x in measures.all_costs(p, lim).collect()}
