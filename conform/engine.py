@@ -65,7 +65,8 @@ class Store:
         part = F.pmod(F.xxhash64("series_id", F.expr(f"page_id div {PAGES_A_PART}")), F.lit(parts)).cast("long")
         own = own.withColumn("part", part).repartition(parts, "part").sortWithinPartitions("part", *keys, "t")
         own.write.mode("overwrite").partitionBy("part").parquet(f"{path}/data/batch={batch}")
-        heads.withColumn("part", part).repartition("series_id").sortWithinPartitions("series_id", "t_start").write.mode("overwrite").parquet(f"{path}/headers/batch={batch}")
+        heads.withColumn("part", part).repartition("series_id").sortWithinPartitions("series_id",
+            "t_start").write.mode("overwrite").parquet(f"{path}/headers/batch={batch}")
         return Store(path)
 
     def headers(self, spark: SparkSession) -> DataFrame:
@@ -85,13 +86,16 @@ def merge_all(pages: DataFrame, lim: Limits, t_from: int | None = None, t_to: in
     return single.conformance(merged(pages.where(_between(t_from, t_to))), lim, kernel)
 
 
-def merge_all_cut(pages: DataFrame, lim: Limits, run_len: int = 100, t_from: int | None = None, t_to: int | None = None, cut: str = "runs", span: int | None = None) -> DataFrame:
+def merge_all_cut(pages: DataFrame, lim: Limits, run_len: int = 100, t_from: int | None = None, t_to: int | None = None,
+    cut: str = "runs", span: int | None = None) -> DataFrame:
     """As merge_all, with the merged series cut into segments that are computed apart. span: windows hold chunks of that time, for long series."""
     return total(cut_and_settle(merged(pages.where(_between(t_from, t_to))), lim, run_len, cut, span=span))
 
 
-def cut_and_settle(points: DataFrame, lim: Limits, run_len: int = 100, cut: str = "runs", trace: list | None = None, span: int | None = None) -> DataFrame:
-    ways = {"runs": lambda: segments.cut_runs(points, lim, run_len, span=span), "anchors": lambda: segments.cut_anchors(points, lim, span), "gaps": lambda: segments.cut_gaps(points, lim, span),
+def cut_and_settle(points: DataFrame, lim: Limits, run_len: int = 100, cut: str = "runs", trace: list | None = None,
+    span: int | None = None) -> DataFrame:
+    ways = {"runs": lambda: segments.cut_runs(points, lim, run_len, span=span),
+        "anchors": lambda: segments.cut_anchors(points, lim, span), "gaps": lambda: segments.cut_gaps(points, lim, span),
             "none": lambda: points.select("series_id", F.lit(0).cast("long").alias("seg"), "t", "x")}
     own = staged(named_by_start(ways[cut]()), "cut")
     heads = headers(own, lim)
@@ -100,7 +104,8 @@ def cut_and_settle(points: DataFrame, lim: Limits, run_len: int = 100, cut: str
 
 def page_spans(heads: DataFrame) -> DataFrame:
     """One row a page from the headers of its segments."""
-    return heads.groupBy("series_id", "page_id").agg(F.min("t_start").alias("t_start"), F.max("t_end").alias("t_end"), F.sum("n").alias("n"), F.min("limits_id").alias("limits_id"), F.min("part").alias("part"))
+    return heads.groupBy("series_id", "page_id").agg(F.min("t_start").alias("t_start"), F.max("t_end").alias("t_end"),
+        F.sum("n").alias("n"), F.min("limits_id").alias("limits_id"), F.min("part").alias("part"))
 
 
 def classified(pages: DataFrame, lim: Limits, t_from: int | None = None, t_to: int | None = None) -> DataFrame:
@@ -123,7 +128,8 @@ def _planned_here(heads: list[dict], lim: Limits, t_from: int | None, t_to: int
     """classified() with the headers at hand: by series and page its comp, part, and whether it is reused."""
     pages: dict[tuple[str, int], dict] = {}
     for h in heads:
-        p = pages.setdefault((h["series_id"], h["page_id"]), {"t_start": h["t_start"], "t_end": h["t_end"], "limits_id": h["limits_id"], "part": h["part"]})
+        p = pages.setdefault((h["series_id"], h["page_id"]), {"t_start": h["t_start"], "t_end": h["t_end"],
+            "limits_id": h["limits_id"], "part": h["part"]})
         p["t_start"], p["t_end"] = min(p["t_start"], h["t_start"]), max(p["t_end"], h["t_end"])
     low, high = float("-inf") if t_from is None else t_from, float("inf") if t_to is None else t_to
     pages = {k: p for k, p in pages.items() if p["t_end"] >= low and p["t_start"] <= high}
@@ -151,7 +157,8 @@ def page_segments(spark: SparkSession, store: Store, lim: Limits, run_len: int =
         page = "series_id string, page_id long, comp long, part long"
         opened_pages = [(*k, p["comp"], p["part"]) for k, p in pages.items() if not p["reuse"]]
         some, todo = bool(opened_pages), spark.createDataFrame(opened_pages, page)
-        kept = [tuple(h[c.split()[0]] for c in HEADS.split(", ")) for h in rows if pages.get((h["series_id"], h["page_id"]), {"reuse": False})["reuse"]]
+        kept = [tuple(h[c.split()[0]] for c in HEADS.split(", ")) for h in rows if pages.get((h["series_id"], h["page_id"]),
+            {"reuse": False})["reuse"]]
         reused = spark.createDataFrame(kept, HEADS)
     else:
         plan = staged(classified(page_spans(heads), lim, t_from, t_to).select("series_id", "page_id", "comp", "reuse", "part"), "page-plan")
@@ -183,9 +190,11 @@ def page_reuse(spark: SparkSession, store: Store, lim: Limits, run_len: int = 10
 def io_saved(spark: SparkSession, store: Store, lim: Limits, t_from: int | None = None, t_to: int | None = None) -> DataFrame:
     """pages, opened, points, points_opened, bytes, bytes_opened: what header reuse reads of the data before any fusing."""
     plan = staged(classified(page_spans(store.headers(spark)), lim, t_from, t_to), "page-plan")
-    got = plan.agg(F.count(F.lit(1)).alias("pages"), F.count_if(~F.col("reuse")).alias("opened"), F.sum("n").alias("points"), F.coalesce(F.sum(F.when(~F.col("reuse"), F.col("n"))), F.lit(0)).alias("points_opened"))
+    got = plan.agg(F.count(F.lit(1)).alias("pages"), F.count_if(~F.col("reuse")).alias("opened"), F.sum("n").alias("points"),
+        F.coalesce(F.sum(F.when(~F.col("reuse"), F.col("n"))), F.lit(0)).alias("points_opened"))
 
     def size(data: DataFrame) -> int:
         return data.select("_metadata.file_path", "_metadata.file_size").distinct().agg(F.coalesce(F.sum("file_size"), F.lit(0))).first()[0]
 
-    return got.withColumns({"bytes": F.lit(size(store.data(spark))).cast("long"), "bytes_opened": F.lit(size(store.data(spark, plan.where("NOT reuse")))).cast("long")})
+    return got.withColumns({"bytes": F.lit(size(store.data(spark))).cast("long"),
+        "bytes_opened": F.lit(size(store.data(spark, plan.where("NOT reuse")))).cast("long")})

@@ -25,7 +25,8 @@ def spikes(points: DataFrame, every: int = 40, at: int = 17, amount: int = 3_000
 def consecutive(points: DataFrame, every: int = 40, at: int = 17, amounts: tuple[int, ...] = RUN) -> DataFrame:
     """Runs of errors to the same side by varied amounts."""
     m = F.col("place") % every
-    return _with(points, "consecutive", m.between(at, at + len(amounts) - 1), F.element_at(F.array(*[F.lit(a) for a in amounts]), F.greatest(m - at + 1, F.lit(1)) % (len(amounts) + 1)))
+    return _with(points, "consecutive", m.between(at, at + len(amounts) - 1),
+        F.element_at(F.array(*[F.lit(a) for a in amounts]), F.greatest(m - at + 1, F.lit(1)) % (len(amounts) + 1)))
 
 
 def shift(points: DataFrame, every: int = 40, at: int = 17, length: int = 6, amount: int = 3_000) -> DataFrame:

@@ -25,7 +25,8 @@ def counts(points: DataFrame, lim: Limits, keys: tuple[str, ...] = ("series_id",
     """keys, n, n_out, bad_pairs, violation_count (points in any violation), mi_count (points out of range and bad pairs)."""
     f = flags(points, lim, keys)
     any_bad = F.col("value_bad") | F.col("speed_bad_prev") | F.col("speed_bad_next")
-    got = f.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"), F.count_if("value_bad").alias("n_out"), F.count_if("speed_bad_prev").alias("bad_pairs"), F.count_if(any_bad).alias("violation_count"))
+    got = f.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"), F.count_if("value_bad").alias("n_out"),
+        F.count_if("speed_bad_prev").alias("bad_pairs"), F.count_if(any_bad).alias("violation_count"))
     return got.withColumn("mi_count", F.col("n_out") + F.col("bad_pairs"))
 
 
@@ -40,7 +41,8 @@ def strict_mi(points: DataFrame, lim: Limits) -> DataFrame:
 def mi_shares(points: DataFrame, lim: Limits) -> DataFrame:
     """series_id, t, share: 1 for a point out of range and a half for each bad pair that it is in; sums to mi_count."""
     half = lambda c: F.col(c).cast("int") * 0.5
-    return flags(points, lim).select("series_id", "t", (F.col("value_bad").cast("int") + half("speed_bad_prev") + half("speed_bad_next")).cast("double").alias("share"))
+    return flags(points, lim).select("series_id", "t", (F.col("value_bad").cast("int") + half("speed_bad_prev") + half(
+        "speed_bad_next")).cast("double").alias("share"))
 
 
 def all_costs(points: DataFrame, lim: Limits, keys: tuple[str, ...] = ("series_id",), distance: bool = False, placed: bool = False) -> DataFrame:
@@ -88,11 +90,14 @@ def places(scores: DataFrame) -> DataFrame:
     own = staged(scores.repartitionByRange("conformance", "series_id").withColumn("part", F.spark_partition_id()), "ranges")
     w = Window.partitionBy("part").orderBy("conformance", "series_id")
     v = Window.partitionBy("part", "conformance")
-    p = own.withColumn("at", F.row_number().over(w)).withColumn("first", F.min("at").over(v)).withColumn("step", F.dense_rank().over(Window.partitionBy("part").orderBy("conformance")))
+    p = own.withColumn("at", F.row_number().over(w)).withColumn("first", F.min("at").over(v)).withColumn("step",
+        F.dense_rank().over(Window.partitionBy("part").orderBy("conformance")))
     r = Window.partitionBy(F.lit(0)).orderBy("part")  # one row a range
     before = r.rowsBetween(Window.unboundedPreceding, -1)
-    ends = p.groupBy("part").agg(F.count(F.lit(1)).alias("n"), F.max("step").alias("steps"), F.min("conformance").alias("low"), F.max("conformance").alias("high"), F.max_by("first", "at").alias("tail"))
-    ends = ends.withColumns({"goes_on": F.coalesce(F.lag("high").over(r) == F.col("low"), F.lit(False)), "n_in": F.coalesce(F.sum("n").over(before), F.lit(0)), "all": F.sum("n").over(Window.partitionBy(F.lit(0)))})
+    ends = p.groupBy("part").agg(F.count(F.lit(1)).alias("n"), F.max("step").alias("steps"), F.min("conformance").alias("low"),
+        F.max("conformance").alias("high"), F.max_by("first", "at").alias("tail"))
+    ends = ends.withColumns({"goes_on": F.coalesce(F.lag("high").over(r) == F.col("low"), F.lit(False)),
+        "n_in": F.coalesce(F.sum("n").over(before), F.lit(0)), "all": F.sum("n").over(Window.partitionBy(F.lit(0)))})
     new = F.col("steps") - F.col("goes_on").cast("int")
     ends = ends.withColumn("steps_in", F.coalesce(F.sum(new).over(before), F.lit(0)) - F.col("goes_on").cast("int"))
     # the first place of the score that a range ends with: its own, unless the score goes on from ranges before and fills this one
@@ -100,8 +105,11 @@ def places(scores: DataFrame) -> DataFrame:
     ends = ends.withColumn("begin", F.last(begin, True).over(r.rowsBetween(Window.unboundedPreceding, 0)))
     ends = ends.withColumn("begin_in", F.when(F.col("goes_on"), F.lag("begin").over(r)))
     p = p.join(F.broadcast(ends.select("part", "n_in", "all", "steps_in", "begin_in", "low")), "part")
-    place = F.when(F.col("begin_in").isNotNull() & (F.col("conformance") == F.col("low")), F.col("begin_in")).otherwise(F.col("n_in") + F.col("first"))
+    place = F.when(F.col("begin_in").isNotNull() & (F.col("conformance") == F.col("low")),
+        F.col("begin_in")).otherwise(F.col("n_in") + F.col("first"))
     at, small, big = F.col("n_in") + F.col("at") - 1, F.expr("all div 4"), F.expr("all % 4")
-    quarter = F.when(at < big * (small + 1), F.floor(at / (small + 1))).otherwise(big + F.floor((at - big * (small + 1)) / F.greatest(small, F.lit(1)))) + 1
+    quarter = F.when(at < big * (small + 1), F.floor(at / (small + 1))).otherwise(
+        big + F.floor((at - big * (small + 1)) / F.greatest(small, F.lit(1)))) + 1
     return p.select(*scores.columns, place.cast("long").alias("place"), (F.col("steps_in") + F.col("step")).cast("long").alias("step"),
-                    F.when(F.col("all") > 1, (place - 1) / (F.col("all") - 1).cast("double")).otherwise(F.lit(0.0)).alias("share"), quarter.cast("long").alias("quarter"))
+                    F.when(F.col("all") > 1, (place - 1) / (F.col("all") - 1).cast("double")).otherwise(F.lit(0.0)).alias(
+                        "share"), quarter.cast("long").alias("quarter"))

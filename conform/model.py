@@ -67,7 +67,8 @@ class Limits:
         return F.when(dx.isNotNull() & dt.isNotNull(), out)
 
     def sql_value(self, x: str = "x") -> str:
-        parts = [f"{x} IS NOT NULL"] + ([f"{x} >= {self.x_min}"] if self.x_min is not None else []) + ([f"{x} <= {self.x_max}"] if self.x_max is not None else [])
+        parts = [f"{x} IS NOT NULL"] + ([f"{x} >= {self.x_min}"] if self.x_min is not None else []) + (
+            [f"{x} <= {self.x_max}"] if self.x_max is not None else [])
         return "(" + " AND ".join(parts) + ")"
 
     def sql_speed(self, dx: str, dt: str) -> str:
@@ -81,6 +82,7 @@ class Limits:
 
 def check(limits: DataFrame) -> DataFrame:
     """A table of limits (x_min, x_max, s_min, s_max, scale; null: open) with problems, what no series can obey, in words; empty if none."""
-    wrong = {"x_min > x_max": F.col("x_min") > F.col("x_max"), "s_min > 0": F.col("s_min") > 0, "s_max < 0": F.col("s_max") < 0, "scale < 1": F.col("scale") < 1}
+    wrong = {"x_min > x_max": F.col("x_min") > F.col("x_max"), "s_min > 0": F.col("s_min") > 0, "s_max < 0": F.col("s_max") < 0,
+        "scale < 1": F.col("scale") < 1}
     found = F.array(*[F.when(F.coalesce(c, F.lit(False)), F.lit(name)) for name, c in wrong.items()])
     return limits.withColumn("problems", F.array_join(F.array_compact(found), ", "))

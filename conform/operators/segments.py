@@ -39,9 +39,11 @@ def headers(points: DataFrame, lim: Limits, keys: tuple[str, ...] = ("series_id"
             n_out, cost, first, last, both = kernels.border_costs(ts, xs, lim) if len(ts) else (0, 0, None, None, None)
             more = lambda c, ends: None if c is None or None in ends else c + bad  # noqa: B023, E731
             ends = [t["x"][k].as_py() for k in (i, j - 1)]
-            out.append((t["t"][i].as_py(), t["t"][j - 1].as_py(), j - i, n_out + bad, *ends, cost + bad, more(first, ends[:1]), more(last, ends[1:]), more(both, ends)))
+            out.append((t["t"][i].as_py(), t["t"][j - 1].as_py(), j - i, n_out + bad, *ends, cost + bad, more(first, ends[:1]),
+                more(last, ends[1:]), more(both, ends)))
         own = [t[k].combine_chunks().take(pa.array(at[:-1])) for k in keys]
-        return pa.RecordBatch.from_arrays([*own, *(pa.array([o[k] for o in out], pa.int64()) for k in range(10))], [*keys, "t_start", "t_end", *COSTS])
+        return pa.RecordBatch.from_arrays([*own, *(pa.array([o[k] for o in out], pa.int64()) for k in range(10))],
+            [*keys, "t_start", "t_end", *COSTS])
 
     rest = ", ".join(f"{c} long" for c in ("t_start", "t_end", *COSTS))
     return over_groups(points.select(*keys, "t", "x"), keys, ["t"], made, f"{types(points, keys)}, {rest}")
@@ -58,7 +60,8 @@ def combine(left: Column, right: Column, lim: Limits) -> Column:
         "series_id": left["series_id"], "seg": left["seg"], "t_start": left["t_start"], "t_end": right["t_end"],
         "n": left["n"] + right["n"], "n_out": left["n_out"] + right["n_out"], "x_first": left["x_first"], "x_last": right["x_last"],
         "cost": left["cost"] + right["cost"], "cost_keep_first": F.when(own, left["cost_keep_first"] + right["cost"]),
-        "cost_keep_last": F.when(other, left["cost"] + right["cost_keep_last"]), "cost_keep_both": F.when(own & other, left["cost_keep_first"] + right["cost_keep_last"])}
+        "cost_keep_last": F.when(other, left["cost"] + right["cost_keep_last"]),
+            "cost_keep_both": F.when(own & other, left["cost_keep_first"] + right["cost_keep_last"])}
     return F.when(joins, F.struct(*[v.alias(k) for k, v in fields.items()]))
 
 
@@ -70,7 +73,8 @@ def combined(heads: DataFrame, lim: Limits, rounds: int = 40) -> DataFrame:
     for _ in range(rounds):
         w = Window.partitionBy("series_id").orderBy("t_start")
         h = heads.withColumn("turn", F.floor((F.row_number().over(w) - 1 + side) / 2))
-        pair = h.groupBy("series_id", "turn").agg(F.count(F.lit(1)).alias("k"), F.min_by(own, "t_start").alias("l"), F.max_by(own, "t_start").alias("r"))
+        pair = h.groupBy("series_id", "turn").agg(F.count(F.lit(1)).alias("k"), F.min_by(own, "t_start").alias("l"),
+            F.max_by(own, "t_start").alias("r"))
         both = F.when(F.col("k") == 2, combine(F.col("l"), F.col("r"), lim))
         kept = F.when(both.isNotNull(), F.array(both)).when(F.col("k") == 2, F.array("l", "r")).otherwise(F.array("l"))
         heads = staged(pair.select(F.explode(kept).alias("h")).select("h.*"), "heads")
@@ -90,7 +94,8 @@ def overlap_components(headers: DataFrame, order: str = "page_id") -> DataFrame:
     return headers.withColumn("new", new).withColumn("comp", F.sum("new").over(w.rowsBetween(Window.unboundedPreceding, 0)).cast("long")).drop("new")
 
 
-def cut_runs(points: DataFrame, lim: Limits, run_len: int = 100, keys: tuple[str, ...] = KEYS, span: int | None = None, more: tuple[str, ...] = ()) -> DataFrame:
+def cut_runs(points: DataFrame, lim: Limits, run_len: int = 100, keys: tuple[str, ...] = KEYS, span: int | None = None,
+    more: tuple[str, ...] = ()) -> DataFrame:
     """keys, seg, t, x, more: cut in the middle of every run_len neighbouring points that are part of no violation.
 
     With a span, windows hold a chunk of a series each; the length of a run that crosses chunks, and the number of cuts
@@ -109,7 +114,8 @@ def cut_runs(points: DataFrame, lim: Limits, run_len: int = 100, keys: tuple[str
         p = p.withColumn("bads", F.max("run").over(Window.partitionBy(*cut)))
         p = p.join(_carried_runs(p.withColumn("good", good), keys), cut).withColumns({
             "rank": F.col("rank") + F.when(F.col("run") == 0, F.col("run_in")).otherwise(0),
-            "size": F.col("size") + F.when(F.col("run") == 0, F.col("run_in")).otherwise(0) + F.when(F.col("run") == F.col("bads"), F.col("run_out")).otherwise(0)})
+            "size": F.col("size") + F.when(F.col("run") == 0, F.col("run_in")).otherwise(0) + F.when(
+                F.col("run") == F.col("bads"), F.col("run_out")).otherwise(0)})
     whole = F.floor((F.col("rank") - 1) / run_len) * run_len + run_len <= F.col("size")
     p = p.withColumn("cut", (~F.col("bad") & (F.col("rank") % run_len == -(-run_len // 2)) & whole).cast("int"))
     seg = F.coalesce(F.sum("cut").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
@@ -125,13 +131,16 @@ def _carried_runs(p: DataFrame, keys: tuple[str, ...]) -> DataFrame:
     """keys, chunk, run_in, run_out: good points of the run that reaches into a chunk from before, and out of it behind."""
     v = Window.partitionBy(*keys).orderBy("chunk")
     ends = p.groupBy(*keys, "chunk").agg(
-        F.max("bads").alias("bads"), F.sum(F.when(F.col("run") == 0, F.col("good")).otherwise(0)).alias("head"), F.sum(F.when(F.col("run") == F.col("bads"), F.col("good")).otherwise(0)).alias("tail"))
+        F.max("bads").alias("bads"), F.sum(F.when(F.col("run") == 0, F.col("good")).otherwise(0)).alias("head"),
+            F.sum(F.when(F.col("run") == F.col("bads"), F.col("good")).otherwise(0)).alias("tail"))
     some = (F.col("bads") > 0).cast("int")
-    ends = ends.withColumns({"a": F.sum(some).over(v.rowsBetween(Window.unboundedPreceding, 0)), "b": F.sum(some).over(v.rowsBetween(0, Window.unboundedFollowing))})
+    ends = ends.withColumns({"a": F.sum(some).over(v.rowsBetween(Window.unboundedPreceding, 0)),
+        "b": F.sum(some).over(v.rowsBetween(0, Window.unboundedFollowing))})
     behind = F.sum("tail").over(Window.partitionBy(*keys, "a").orderBy("chunk").rowsBetween(Window.unboundedPreceding, 0))
     ahead = F.sum("head").over(Window.partitionBy(*keys, "b").orderBy("chunk").rowsBetween(0, Window.unboundedFollowing))
     ends = ends.withColumns({"behind": behind, "ahead": ahead})
-    return ends.select(*keys, "chunk", F.coalesce(F.lag("behind").over(v), F.lit(0)).alias("run_in"), F.coalesce(F.lead("ahead").over(v), F.lit(0)).alias("run_out"))
+    return ends.select(*keys, "chunk", F.coalesce(F.lag("behind").over(v), F.lit(0)).alias("run_in"),
+        F.coalesce(F.lead("ahead").over(v), F.lit(0)).alias("run_out"))
 
 
 def _numbered(points: DataFrame, before: Column, span: int | None) -> DataFrame:
@@ -184,7 +193,8 @@ def islands(heads: DataFrame, lim: Limits, joint: bool = True) -> DataFrame:
     return borders(heads, lim, joint).withColumn("island", F.last(starts, True).over(w.rowsBetween(Window.unboundedPreceding, 0)))
 
 
-def settle(points: DataFrame | Callable[[DataFrame], DataFrame], heads: DataFrame, lim: Limits, max_rounds: int = 8, trace: list | None = None) -> DataFrame:
+def settle(points: DataFrame | Callable[[DataFrame], DataFrame], heads: DataFrame, lim: Limits, max_rounds: int = 8,
+    trace: list | None = None) -> DataFrame:
     """Headers of segments whose borders all hold. points: series_id, seg, t, x of every segment that may be fused, or a function
     that reads those of given segments (series_id, seg, now) and keeps now.
 
@@ -216,7 +226,8 @@ def settle(points: DataFrame | Callable[[DataFrame], DataFrame], heads: DataFram
         if not failing:
             break
         moved = h.where("big").select("series_id", F.col("seg").alias("now"), "island")
-        seg_of = staged(seg_of.join(moved, ["series_id", "now"], "left").select("series_id", "seg", F.coalesce("island", "now").alias("now"), F.col("island").isNotNull().alias("again")), "segments")
+        seg_of = staged(seg_of.join(moved, ["series_id", "now"], "left").select("series_id", "seg",
+            F.coalesce("island", "now").alias("now"), F.col("island").isNotNull().alias("again")), "segments")
         again = seg_of.where("again").select("series_id", "seg", "now")
         own = points(again) if callable(points) else points.join(again, ["series_id", "seg"])
         own = own.select("series_id", F.col("now").alias("seg"), "t", "x")

@@ -63,7 +63,8 @@ def _total(df: DataFrame) -> DataFrame:
     return got.withColumn("conformance", measures.share_left(F.col("n"), F.col("min_changes")))
 
 
-query("q_ranges_vs_global", " UNION ALL ".join(f"SELECT {k} AS ranges, {_SUMS} FROM ({sql_by_range(SQL_EV, sql_equal(SQL_EV, k), HOUR)})" for k in (1, 4, 8)))(
+query("q_ranges_vs_global", " UNION ALL ".join(f"SELECT {k} AS ranges, {_SUMS} "
+    f"FROM ({sql_by_range(SQL_EV, sql_equal(SQL_EV, k), HOUR)})" for k in (1, 4, 8)))(
     lambda spark, d: union([_total(by_range(spark, d, k)).select(F.lit(k).alias("ranges"), "*") for k in (1, 4, 8)]))
 
 # working hours of weekdays and all other hours, each kind with limits of its own
@@ -76,14 +77,16 @@ def shifts(points: DataFrame) -> DataFrame:
     """t_from, t_to, kind of the stretches of each day of the points."""
     days = points.agg(F.expr(f"min(t) div {DAY}L").alias("low"), F.expr(f"max(t) div {DAY}L").alias("high")).where("low IS NOT NULL")
     days = days.select(F.explode(F.sequence("low", "high")).alias("day"))
-    hours = F.array(*[F.struct(F.lit(i).alias("i"), F.lit(a).alias("a"), F.lit(b).alias("b")) for i, (a, b) in enumerate(((0, 8), (8, 18), (18, 24)))])
+    hours = F.array(*[F.struct(F.lit(i).alias("i"), F.lit(a).alias("a"), F.lit(b).alias("b")) for i,
+        (a, b) in enumerate(((0, 8), (8, 18), (18, 24)))])
     got = days.select("day", F.explode(hours).alias("h"))
     work = ((F.col("day") + 4) % 7).between(1, 5) & (F.col("h.i") == 1)
     at = lambda c: (F.col("day") * DAY + F.col(c) * HOUR).cast("long")
     return got.select(at("h.a").alias("t_from"), at("h.b").alias("t_to"), F.when(work, "work").otherwise("idle").alias("kind"))
 
 
-query("q_time_ranges_working", f"SELECT series_id, {_SUMS} FROM ({sql_by_range(SQL_EV, _SHIFTS, HOUR, 'kind')}) GROUP BY series_id")(lambda spark, d: working(spark, d))
+query("q_time_ranges_working", f"SELECT series_id, {_SUMS} FROM ({sql_by_range(SQL_EV, _SHIFTS, HOUR, 'kind')}) "
+    f"GROUP BY series_id")(lambda spark, d: working(spark, d))
 
 
 def working(spark: SparkSession, d: str) -> DataFrame:
@@ -107,12 +110,14 @@ def sliding(p: DataFrame, unit: int) -> DataFrame:
 
 
 def _sql_windows(points: str, unit: int) -> str:
-    return oracle.min_changes_by(f"WITH {sql_sliding(points, unit)} SELECT p.series_id, p.t, p.x, b.t_from, {_NAMES} FROM ({points}) p JOIN bands b ON p.t >= b.t_from AND p.t < b.t_to", "series_id, t_from")
+    return oracle.min_changes_by(f"WITH {sql_sliding(points, unit)} SELECT p.series_id, p.t, p.x, b.t_from, {_NAMES} "
+        f"FROM ({points}) p JOIN bands b ON p.t >= b.t_from AND p.t < b.t_to", "series_id, t_from")
 
 
 query("q_sliding_limits", f"WITH {sql_sliding(SQL_EV, HOUR)} SELECT * FROM bands")(lambda spark, d: sliding(ev_user(spark, d), HOUR))
 for _name, _set, _unit in (("conformance", "ev_user", HOUR), ("filled", "ev_filled", 1)):
-    query(f"q_sliding_{_name}", _sql_windows(SETS[_set].sql, _unit))(lambda spark, d, s=SETS[_set], u=_unit: ranges.scores(s(spark, d), sliding(s(spark, d), u)))
+    query(f"q_sliding_{_name}", _sql_windows(SETS[_set].sql, _unit))(
+        lambda spark, d, s=SETS[_set], u=_unit: ranges.scores(s(spark, d), sliding(s(spark, d), u)))
 _GLOBAL = f"""SELECT p.series_id, p.t, p.x, 0 AS t_from, {_NAMES} FROM ({SQL_EV}) p, (SELECT {_BAND_X}, {_BAND_V}, {HOUR} AS scale FROM ({profile.sql_with_speed(SQL_EV, HOUR)}))"""
 query("q_sliding_vs_global", f"""SELECT 'windows' AS limits, {_SUMS} FROM ({_sql_windows(SQL_EV, HOUR)}) UNION ALL
 SELECT 'global', {_SUMS} FROM ({oracle.min_changes_by(_GLOBAL, "series_id, t_from")})""")(lambda spark, d: sliding_vs_global(spark, d))
@@ -128,18 +133,22 @@ def sliding_vs_global(spark: SparkSession, d: str) -> DataFrame:
 # two windows whose bands don't meet: every point between is out of range
 _APART = ((0, 20, 0, 10, -5, 5, 1), (10, 30, 50, 60, -5, 5, 1))
 _APART_ROWS = [("a", t, x) for t, x in ((1, 5), (5, 9), (12, 9), (15, 55), (19, 10), (22, 55), (25, 52))]
-query("q_sliding_apart", "SELECT * FROM (VALUES ('a', CAST(0 AS BIGINT), CAST(2 AS BIGINT), CAST(0 AS BIGINT)), ('a', 10, 3, 3), ('a', 20, 2, 0)) v(series_id, t_from, n, min_changes)")(
+query("q_sliding_apart", "SELECT * "
+    "FROM (VALUES ('a', CAST(0 AS BIGINT), CAST(2 AS BIGINT), CAST(0 AS BIGINT)), ('a', 10, 3, 3), ('a', 20, 2, 0)) v(series_id, t_from, n, min_changes)")(
     lambda spark, d: ranges.scores(
         spark.createDataFrame(_APART_ROWS, "series_id string, t long, x long"),
-        ranges.tumble(spark.createDataFrame(list(_APART), "t_from long, t_to long, x_min long, x_max long, s_min long, s_max long, scale long"))).select("series_id", "t_from", "n", "min_changes"))
+        ranges.tumble(spark.createDataFrame(list(_APART),
+            "t_from long, t_to long, x_min long, x_max long, s_min long, s_max long, scale long"))).select("series_id", "t_from", "n", "min_changes"))
 
 # --- speed limits that follow from the value band, on regular sets
 
 for _name in ("emb_pos", "ev_filled", "part_price"):
     _set = SETS[_name]
     _band = profile.derived(Limits(_set.limits.x_min, _set.limits.x_max), 1)
-    query(f"q_derived_{_name}", f"SELECT a.series_id, a.min_changes AS derived_cost, b.min_changes AS given_cost FROM (SELECT series_id, count(*) FILTER (NOT {_band.sql_value()}) AS min_changes FROM ({_set.sql}) GROUP BY series_id) a "
-          f"JOIN ({oracle.min_changes(_set.sql, _set.limits)}) b ON a.series_id = b.series_id")(lambda spark, d, s=_set, lim=_band: derived_and_given(s(spark, d), lim, s.limits))
+    query(f"q_derived_{_name}", f"SELECT a.series_id, a.min_changes AS derived_cost, b.min_changes AS given_cost "
+        f"FROM (SELECT series_id, count(*) FILTER (NOT {_band.sql_value()}) AS min_changes FROM ({_set.sql}) GROUP BY series_id) a "
+          f"JOIN ({oracle.min_changes(_set.sql, _set.limits)}) b ON a.series_id = b.series_id")(
+              lambda spark, d, s=_set, lim=_band: derived_and_given(s(spark, d), lim, s.limits))
 
 
 def derived_and_given(p: DataFrame, derived: Limits, given: Limits) -> DataFrame:
@@ -161,13 +170,15 @@ def holed_pages(spark: SparkSession, d: str) -> DataFrame:
 
 
 _HOLED = f"SELECT series_id, t, CASE WHEN t // 1000000 % 11 = 0 THEN NULL ELSE x END AS x, ver, seq FROM ({SQL_EV})"
-query("q_null_deployments", f"SELECT series_id, n, min_changes AS merged, min_changes AS cut, min_changes AS reused FROM ({oracle.min_changes(_HOLED, EV)})")(lambda spark, d: null_deployments(spark, d))
+query("q_null_deployments", f"SELECT series_id, n, min_changes AS merged, min_changes AS cut, min_changes AS reused "
+    f"FROM ({oracle.min_changes(_HOLED, EV)})")(lambda spark, d: null_deployments(spark, d))
 
 
 def null_deployments(spark: SparkSession, d: str) -> DataFrame:
     """The same cost from all three deployments where some values are null."""
     pages = holed_pages(spark, d)
-    ways = {"merged": engine.merge_all(pages, EV), "cut": engine.merge_all_cut(pages, EV, 10), "reused": engine.page_reuse(spark, stored(spark, d, 16, EV, holed_pages), EV, 10)}
+    ways = {"merged": engine.merge_all(pages, EV), "cut": engine.merge_all_cut(pages, EV, 10),
+        "reused": engine.page_reuse(spark, stored(spark, d, 16, EV, holed_pages), EV, 10)}
     out = None
     for name, got in ways.items():
         got = got.select("series_id", "n", F.col("min_changes").alias(name))
@@ -186,9 +197,11 @@ def nested_pages(spark: SparkSession, d: str) -> DataFrame:
     return nested(ev_user(spark, d))
 
 
-query("q_multi_segment_nested", oracle.min_changes(SQL_EV, EV100))(lambda spark, d: engine.page_reuse(spark, stored(spark, d, 0, EV100, nested_pages), EV100, 10))
+query("q_multi_segment_nested", oracle.min_changes(SQL_EV, EV100))(
+    lambda spark, d: engine.page_reuse(spark, stored(spark, d, 0, EV100, nested_pages), EV100, 10))
 query("q_nested_components", f"""SELECT series_id, count(DISTINCT ((r - 1) // 48) - CASE WHEN ((r - 1) // 48) % 3 = 1 THEN 1 ELSE 0 END) AS components
-FROM (SELECT series_id, row_number() OVER (PARTITION BY series_id ORDER BY t, ver) AS r FROM ({SQL_EV})) GROUP BY series_id""")(lambda spark, d: nested_components(spark, d))
+FROM (SELECT series_id, row_number() OVER (PARTITION BY series_id ORDER BY t, ver) AS r FROM ({SQL_EV})) GROUP BY series_id""")(
+    lambda spark, d: nested_components(spark, d))
 
 
 def nested_components(spark: SparkSession, d: str) -> DataFrame:
@@ -197,7 +210,8 @@ def nested_components(spark: SparkSession, d: str) -> DataFrame:
     return segments.overlap_components(spans).groupBy("series_id").agg(F.countDistinct("comp").alias("components"))
 
 
-query("q_page_cut_at_write", oracle.min_changes(SQL_EV, EV100))(lambda spark, d: engine.page_reuse(spark, stored(spark, d, 32, EV100, cut=4), EV100, 10))
+query("q_page_cut_at_write", oracle.min_changes(SQL_EV, EV100))(
+    lambda spark, d: engine.page_reuse(spark, stored(spark, d, 32, EV100, cut=4), EV100, 10))
 query("q_page_cut_stale", oracle.min_changes(SQL_EV, EV))(lambda spark, d: engine.page_reuse(spark, stored(spark, d, 32, EV100, cut=4), EV, 4))
 
 # --- headers joined from headers alone
@@ -206,18 +220,22 @@ _PAIRED = f"SELECT series_id, page_id // 2 AS pair, t, x FROM ({_TIMED.format(_M
 query("q_combine_headers", f"""{_BORDERS}, j AS ({sql_headers(_PAIRED, _ML, "series_id, pair")}),
 p AS (SELECT a.series_id, a.page_id // 2 AS pair FROM h a JOIN h b ON b.series_id = a.series_id AND b.page_id = a.page_id + 1
   WHERE a.page_id % 2 = 0 AND a.cost_keep_last = a.cost AND b.cost_keep_first = b.cost AND {_ML.sql_speed("(b.x_first - a.x_last)", "(b.t_start - a.t_end)")})
-SELECT j.series_id, j.pair, j.n, j.n_out, j.cost FROM p JOIN j ON j.series_id = p.series_id AND j.pair = p.pair""")(lambda spark, d: combined_pairs(spark, d))
+SELECT j.series_id, j.pair, j.n, j.n_out, j.cost FROM p JOIN j ON j.series_id = p.series_id AND j.pair = p.pair""")(
+    lambda spark, d: combined_pairs(spark, d))
 
 
 def combined_pairs(spark: SparkSession, d: str) -> DataFrame:
     """Pairs of neighbouring pages that can be joined, by their headers; the SQL computes the joined pages from their points."""
     heads = segments.headers(_timed(_MIL(spark, d)), _ML, ("series_id", "page_id")).withColumn("seg", F.col("t_start"))
     own, pair = F.struct("series_id", "seg", "t_start", "t_end", *segments.COSTS), F.expr("page_id div 2").alias("pair")
-    got = heads.groupBy("series_id", pair).agg(F.count(F.lit(1)).alias("k"), F.min_by(own, "page_id").alias("l"), F.max_by(own, "page_id").alias("r")).where("k = 2")
-    return got.select("series_id", "pair", segments.combine(F.col("l"), F.col("r"), _ML).alias("h")).where("h IS NOT NULL").select("series_id", "pair", "h.n", "h.n_out", "h.cost")
+    got = heads.groupBy("series_id", pair).agg(F.count(F.lit(1)).alias("k"), F.min_by(own, "page_id").alias("l"),
+        F.max_by(own, "page_id").alias("r")).where("k = 2")
+    return got.select("series_id", "pair", segments.combine(F.col("l"), F.col("r"),
+        _ML).alias("h")).where("h IS NOT NULL").select("series_id", "pair", "h.n", "h.n_out", "h.cost")
 
 
-query("q_combined_costs", f"SELECT sum(n)::BIGINT AS n, sum(n_out)::BIGINT AS n_out, TRUE AS fewer, TRUE AS bound FROM (SELECT count(*) AS n, count(*) FILTER (NOT {_ML.sql_value()}) AS n_out FROM ({_MIL.sql}))")(
+query("q_combined_costs", f"SELECT sum(n)::BIGINT AS n, sum(n_out)::BIGINT AS n_out, TRUE AS fewer, TRUE AS bound "
+    f"FROM (SELECT count(*) AS n, count(*) FILTER (NOT {_ML.sql_value()}) AS n_out FROM ({_MIL.sql}))")(
     lambda spark, d: combined_costs(spark, d))
 
 
@@ -226,7 +244,8 @@ def combined_costs(spark: SparkSession, d: str) -> DataFrame:
     heads = segments.headers(_timed(_MIL(spark, d)), _ML, ("series_id", "page_id")).withColumn("seg", F.col("t_start"))
     got, k = segments.combined(heads, _ML), heads.count()
     least = single.min_changes(_MIL(spark, d), _ML).agg(F.sum("min_changes")).first()[0]
-    return got.agg(F.sum("n").alias("n"), F.sum("n_out").alias("n_out"), (F.count(F.lit(1)) < k).alias("fewer"), (F.sum("cost") <= least).alias("bound"))
+    return got.agg(F.sum("n").alias("n"), F.sum("n_out").alias("n_out"), (F.count(F.lit(1)) < k).alias("fewer"),
+        (F.sum("cost") <= least).alias("bound"))
 
 
 _IO = """SELECT count(*) AS pages, count(*) FILTER (k > 1) AS opened, sum(n)::BIGINT AS points, coalesce(sum(n) FILTER (k > 1), 0)::BIGINT AS points_opened, TRUE AS bytes_saved"""
@@ -239,18 +258,22 @@ def _sql_io() -> str:
   JOIN (SELECT series_id, page_id, count(*) AS n FROM ({_IN_PAGE}) GROUP BY series_id, page_id) s ON s.series_id = c.series_id AND s.page_id = c.page_id)"""
 
 
-query("q_io_saved", _sql_io())(lambda spark, d: engine.io_saved(spark, stored(spark, d, 16), EV).select("pages", "opened", "points", "points_opened", (F.col("bytes_opened") <= F.col("bytes")).alias("bytes_saved")))
+query("q_io_saved", _sql_io())(lambda spark, d: engine.io_saved(spark, stored(spark, d, 16), EV).select("pages", "opened",
+    "points", "points_opened", (F.col("bytes_opened") <= F.col("bytes")).alias("bytes_saved")))
 
 # --- one long series: windows over chunks of time
 
 SPAN = 6 * HOUR
 for _c in ("runs", "anchors", "gaps"):
-    query(f"q_long_{_c}", oracle.min_changes(SQL_EV, EV100))(lambda spark, d, c=_c: segments.total(engine.cut_and_settle(ev_user(spark, d), EV100, 10, c, span=40 * HOUR)))
+    query(f"q_long_{_c}", oracle.min_changes(SQL_EV, EV100))(lambda spark, d, c=_c: segments.total(
+        engine.cut_and_settle(ev_user(spark, d), EV100, 10, c, span=40 * HOUR)))
 query("q_long_cut_runs", f"SELECT series_id, seg, count(*) AS n, min(t) AS t_start FROM ({_sql_cut(_MIL.sql, _ML, 10)}) GROUP BY series_id, seg")(
-    lambda spark, d: segments.cut_runs(_MIL(spark, d), _ML, 10, span=40 * HOUR).groupBy("series_id", "seg").agg(F.count(F.lit(1)).alias("n"), F.min("t").alias("t_start")))
+    lambda spark, d: segments.cut_runs(_MIL(spark, d), _ML, 10, span=40 * HOUR).groupBy("series_id",
+        "seg").agg(F.count(F.lit(1)).alias("n"), F.min("t").alias("t_start")))
 _ALL = SETS["ev_all"]
 query("q_long_flags", f"SELECT count(*) AS n, count(*) FILTER (value_bad) AS value_bad, count(*) FILTER (speed_bad_prev) AS before, count(*) FILTER (speed_bad_next) AS after FROM ({oracle.flags(_ALL.sql, _ALL.limits)})")(
-    lambda spark, d: flags(_ALL(spark, d), _ALL.limits, span=SPAN).agg(F.count(F.lit(1)).alias("n"), F.count_if("value_bad").alias("value_bad"), F.count_if("speed_bad_prev").alias("before"), F.count_if("speed_bad_next").alias("after")))
+    lambda spark, d: flags(_ALL(spark, d), _ALL.limits, span=SPAN).agg(F.count(F.lit(1)).alias("n"),
+        F.count_if("value_bad").alias("value_bad"), F.count_if("speed_bad_prev").alias("before"), F.count_if("speed_bad_next").alias("after")))
 query("q_long_score")(lambda spark, d: segments.total(engine.cut_and_settle(_ALL(spark, d), _ALL.limits, 100, span=SPAN)))
 
 # --- sweeps
@@ -288,7 +311,8 @@ def inject_sweep(spark: SparkSession, d: str) -> DataFrame:
         p = inject.KINDS[kind](_PART(spark, d), **how).withColumn("bad", F.col("injected").cast("int"))
         n = p.agg(F.sum("bad").alias("injected"))
         s = measures.all_costs(p, _PART.limits).agg(*[F.sum(c).alias(c) for c in ("min_changes", "violation_count", "mi_count")]).join(F.broadcast(n))
-        claims = [measures.claim(F.col(c), F.col("injected")).alias(a) for c, a in (("min_changes", "least_claim"), ("violation_count", "count_claim"), ("mi_count", "mi_claim"))]
+        claims = [measures.claim(F.col(c), F.col("injected")).alias(a) for c,
+            a in (("min_changes", "least_claim"), ("violation_count", "count_claim"), ("mi_count", "mi_claim"))]
         out.append(s.select(F.lit(i).alias("turn"), "injected", "min_changes", "violation_count", "mi_count", *claims))
     return union(out)
 

@@ -57,7 +57,8 @@ def _bands(p: DataFrame, speed: Column, by: str, scale: int) -> DataFrame:
     both = got.select(by, "of_s", "of_x.*").select(by, "of_s", low.alias("x_min"), high.alias("x_max")).select(by, "x_min", "x_max", "of_s.*")
     free = lambda f, c: F.when(F.col("k") > 0, f(c, F.lit(0))).otherwise(F.lit(0)).cast("long")
     safe = [F.when(F.col("k") > 0, c) for c in (low, high)]
-    return both.select(by, "x_min", "x_max", free(F.least, safe[0]).alias("s_min"), free(F.greatest, safe[1]).alias("s_max"), F.lit(scale).cast("long").alias("scale"))
+    return both.select(by, "x_min", "x_max", free(F.least, safe[0]).alias("s_min"), free(F.greatest, safe[1]).alias("s_max"),
+        F.lit(scale).cast("long").alias("scale"))
 
 
 def scores(points: DataFrame, limits: DataFrame, kernel: str = "chain") -> DataFrame:
@@ -79,13 +80,15 @@ def tumble(windows: DataFrame) -> DataFrame:
     pieces = edges.withColumn("until", F.lead("t").over(Window.partitionBy(*keys).orderBy("t"))).where("until IS NOT NULL")
     both = attach(pieces, windows)
     return both.groupBy(*keys, F.col("t").alias("t_from"), F.col("until").alias("t_to")).agg(
-        F.max("x_min").alias("x_min"), F.min("x_max").alias("x_max"), F.max("s_min").alias("s_min"), F.min("s_max").alias("s_max"), F.max("scale").alias("scale"))
+        F.max("x_min").alias("x_min"), F.min("x_max").alias("x_max"), F.max("s_min").alias("s_min"),
+            F.min("s_max").alias("s_max"), F.max("scale").alias("scale"))
 
 
 def sliding(points: DataFrame, size: int, step: int, scale: int = 1) -> DataFrame:
     """t_from, t_to and LIMIT_COLUMNS of all windows that hold points, each with three deviations of its own values and speeds."""
     first = F.explode(F.sequence(F.expr(f"(t - {size} - pmod(t - {size}, {step}L)) div {step}L") + 1, F.expr(f"(t - pmod(t, {step}L)) div {step}L")))
-    p = with_speed(points).select("x", "t", "dt", speed_of(scale).alias("speed")).withColumn("turn", first).withColumn("t_from", (F.col("turn") * step).cast("long"))
+    p = with_speed(points).select("x", "t", "dt", speed_of(scale).alias("speed")).withColumn("turn", first).withColumn("t_from",
+        (F.col("turn") * step).cast("long"))
     inside = F.when((F.col("dt") > 0) & (F.col("t") - F.col("dt") >= F.col("t_from")), F.col("speed"))
     return _bands(p, inside, "t_from", scale).select("t_from", (F.col("t_from") + size).alias("t_to"), *LIMIT_COLUMNS)
 

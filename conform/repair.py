@@ -81,10 +81,12 @@ def distance_cost(points: DataFrame, lim: Limits, keys: tuple[str, ...] = ("seri
             ts, xs, _ = arrays(t, i, j)
             new, far = repaired(ts, xs, lim)
             out.append((j - i, far / lim.scale, sum(p != q * lim.scale for p, q in zip(new, xs.tolist(), strict=True))))
-        return pa.RecordBatch.from_arrays([*_key_columns(t, at, keys), pa.array([o[0] for o in out], pa.int64()), pa.array([o[1] for o in out], pa.float64()), pa.array([o[2] for o in out], pa.int64())],
+        return pa.RecordBatch.from_arrays([*_key_columns(t, at, keys), pa.array([o[0] for o in out], pa.int64()),
+            pa.array([o[1] for o in out], pa.float64()), pa.array([o[2] for o in out], pa.int64())],
                                           [*keys, "n", "distance", "changed"])
 
-    return over_groups(points.where("x IS NOT NULL").select(*keys, "t", "x"), keys, ["t"], made, f"{types(points, keys)}, n long, distance double, changed long")
+    return over_groups(points.where("x IS NOT NULL").select(*keys, "t", "x"), keys, ["t"], made,
+        f"{types(points, keys)}, n long, distance double, changed long")
 
 
 def dense_program(t: np.ndarray, x: np.ndarray, lim: Limits, max_points: int = 1000) -> float:

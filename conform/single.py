@@ -42,7 +42,8 @@ def score(n: Column, cost: Column) -> Column:
     return F.round((n - cost) / n.cast("double"), 9)
 
 
-def min_changes(points: DataFrame, lim: Limits | None, kernel: str = "chain", keys: tuple[str, ...] = ("series_id",), placed: bool = False) -> DataFrame:
+def min_changes(points: DataFrame, lim: Limits | None, kernel: str = "chain", keys: tuple[str, ...] = ("series_id",),
+    placed: bool = False) -> DataFrame:
     """keys, n, n_out, min_changes. lim None: each group brings its own limits in LIMIT_COLUMNS. Null values count and are never kept.
     placed: as for over_groups."""
     if lim is not None:
@@ -62,7 +63,8 @@ def min_changes(points: DataFrame, lim: Limits | None, kernel: str = "chain", ke
     return over_groups(points.select(*need), keys, ["t"], costs, f"{types(points, keys)}, n long, n_out long, min_changes long", placed)
 
 
-def conformance(points: DataFrame, lim: Limits | None, kernel: str = "chain", keys: tuple[str, ...] = ("series_id",), placed: bool = False) -> DataFrame:
+def conformance(points: DataFrame, lim: Limits | None, kernel: str = "chain", keys: tuple[str, ...] = ("series_id",),
+    placed: bool = False) -> DataFrame:
     """keys, n, min_changes, conformance."""
     if kernel == "native":
         return native(points, lim, keys)
@@ -79,9 +81,11 @@ def per_point(points: DataFrame, lim: Limits, what: str, kernel: str = "chain")
         out: list = []
         for i, j in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
             out.extend(fn(*arrays(t, i, j)[:2], lim, kernel))
-        return pa.RecordBatch.from_arrays([t["series_id"].combine_chunks(), t["t"].combine_chunks(), pa.array(out, pa.int64())], ["series_id", "t", "cost"])
+        return pa.RecordBatch.from_arrays([t["series_id"].combine_chunks(), t["t"].combine_chunks(), pa.array(out, pa.int64())],
+            ["series_id", "t", "cost"])
 
-    return over_groups(points.where("x IS NOT NULL").select("series_id", "t", "x"), ["series_id"], ["t"], costs, "series_id string, t long, cost long")
+    return over_groups(points.where("x IS NOT NULL").select("series_id", "t", "x"), ["series_id"], ["t"], costs,
+        "series_id string, t long, cost long")
 
 
 def least_split(points: DataFrame, lim: Limits, kernel: str = "quadratic") -> DataFrame:
@@ -93,7 +97,8 @@ def least_split(points: DataFrame, lim: Limits, kernel: str = "quadratic") -> Da
             ts, xs, bad = arrays(t, i, j)
             sides = zip(kernels.prefix_costs(ts, xs, lim, kernel), kernels.suffix_costs(ts, xs, lim, kernel), strict=True)
             out.append(bad + min((a + b for a, b in sides if a is not None), default=len(ts)))
-        return pa.RecordBatch.from_arrays([*_key_columns(t, at, ["series_id"]), pa.array(np.diff(at)), pa.array(out, pa.int64())], ["series_id", "n", "min_changes"])
+        return pa.RecordBatch.from_arrays([*_key_columns(t, at, ["series_id"]), pa.array(np.diff(at)), pa.array(out, pa.int64())],
+            ["series_id", "n", "min_changes"])
 
     return over_groups(points.select("series_id", "t", "x"), ["series_id"], ["t"], costs, "series_id string, n long, min_changes long")
 
@@ -117,12 +122,14 @@ def witness(points: DataFrame, lim: Limits) -> DataFrame:
             keep = np.zeros(j - i, bool)
             keep[t["x"].slice(i, j - i).combine_chunks().is_valid().to_numpy(zero_copy_only=False)] = kernels.witness(*arrays(t, i, j)[:2], lim)
             out.append(keep)
-        return pa.RecordBatch.from_arrays([t[c].combine_chunks() for c in ("series_id", "t", "x")] + [pa.array(np.concatenate(out))], ["series_id", "t", "x", "keep"])
+        return pa.RecordBatch.from_arrays([t[c].combine_chunks() for c in ("series_id", "t",
+            "x")] + [pa.array(np.concatenate(out))], ["series_id", "t", "x", "keep"])
 
     flags = over_groups(points.select("series_id", "t", "x"), ["series_id"], ["t"], kept, "series_id string, t long, x long, keep boolean")
     w = Window.partitionBy("series_id").orderBy("t")
     own = F.when(F.col("keep"), F.struct("t", "x"))
-    flags = flags.withColumns({"p": F.last(own, True).over(w.rowsBetween(Window.unboundedPreceding, 0)), "q": F.first(own, True).over(w.rowsBetween(0, Window.unboundedFollowing))})
+    flags = flags.withColumns({"p": F.last(own, True).over(w.rowsBetween(Window.unboundedPreceding, 0)),
+        "q": F.first(own, True).over(w.rowsBetween(0, Window.unboundedFollowing))})
     wide, inside = (lambda c: c.cast("decimal(19,0)")), F.col("p").isNotNull() & F.col("q").isNotNull() & ~F.col("keep")
     rise = wide(F.col("q.x") - F.col("p.x")) * wide(F.col("t") - F.col("p.t"))
     dt = F.when(inside, F.col("q.t") - F.col("p.t")).otherwise(F.lit(1))
@@ -137,7 +144,8 @@ def native(points: DataFrame, lim: Limits, keys: tuple[str, ...] = ("series_id",
     lim.checked()
     own = F.when(lim.value_ok(), F.struct("t", "x"))
     got = points.groupBy(*keys).agg(F.count(F.lit(1)).alias("n"), F.sort_array(F.collect_list(own)).alias("p"))
-    return got.select(*keys, "n", (F.col("n") - native_chain(F.col("p"), lim)).alias("min_changes")).withColumn("conformance", score(F.col("n"), F.col("min_changes")))
+    return got.select(*keys, "n", (F.col("n") - native_chain(F.col("p"), lim)).alias("min_changes")).withColumn("conformance",
+        score(F.col("n"), F.col("min_changes")))
 
 
 def native_chain(p: Column, lim: Limits) -> Column:

@@ -42,7 +42,8 @@ def register(spark: SparkSession) -> None:
     spark.udf.register("conformance", conformance)
     spark.udtf.register("point_flags", udtf(PointFlags, returnType="series_id string, t long, x long, value_bad boolean, speed_bad_prev boolean"))
     spark.udtf.register("conformance_of", udtf(ConformanceOf, returnType="series_id string, n long, min_changes long, conformance double"))
-    spark.udtf.register("segment_costs", udtf(SegmentCosts, returnType="series_id string, seg long, t_start long, t_end long, n long, cost long, cost_keep_first long, cost_keep_last long, cost_keep_both long"))
+    spark.udtf.register("segment_costs",
+        udtf(SegmentCosts, returnType="series_id string, seg long, t_start long, t_end long, n long, cost long, cost_keep_first long, cost_keep_last long, cost_keep_both long"))
 
 
 class PointFlags:

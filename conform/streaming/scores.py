@@ -32,7 +32,8 @@ def clean(stream: DataFrame, delay: str = "1 hour") -> DataFrame:
 
 def window_counts(stream: DataFrame, lim: Limits, length: str, slide: str | None = None, delay: str = "1 hour", kind: str = "window") -> DataFrame:
     """Points and points out of range per window of event time: tumbling, sliding (with a slide), or sessions of a series (kind 'session')."""
-    keys, w = (["series_id"], F.session_window("ts", length)) if kind == "session" else ([], F.window("ts", length, slide) if slide else F.window("ts", length))
+    keys, w = (["series_id"], F.session_window("ts", length)) if kind == "session" else ([],
+        F.window("ts", length, slide) if slide else F.window("ts", length))
     got = stream.withWatermark("ts", delay).groupBy(*keys, w.alias("w")).agg(F.count(F.lit(1)).alias("n"), F.count_if(~lim.value_ok()).alias("n_out"))
     return got.select(*keys, F.unix_micros("w.start").alias("w_from"), "n", "n_out")
 
@@ -131,7 +132,8 @@ def pages_to(stream: DataFrame, path: str, lim: Limits, checkpoint: str, page_si
     def put(df: DataFrame, batch: int) -> None:
         w = Window.partitionBy("series_id").orderBy("t", "ver")
         own = df.select("series_id", "t", "x", "ver").withColumn("seq", F.row_number().over(w).cast("long"))
-        own = own.withColumn("page_id", F.lit(batch).cast("long") * PAGES_A_BATCH + F.expr(f"(seq - 1) div {int(page_size)}")).withColumn("version", F.col("page_id"))
+        own = own.withColumn("page_id", F.lit(batch).cast("long") * PAGES_A_BATCH + F.expr(
+            f"(seq - 1) div {int(page_size)}")).withColumn("version", F.col("page_id"))
         Store.write(own.drop("ver"), path, lim, cut, batch)
 
     return stream.writeStream.foreachBatch(put).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

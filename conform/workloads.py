@@ -50,7 +50,8 @@ def cents(c: str) -> Column:
 
 
 def _points(df: DataFrame, series: Column, t: Column, x: Column, ver: Column, seq: Column | None = None) -> DataFrame:
-    return df.select(series.alias("series_id"), t.cast("long").alias("t"), x.cast("long").alias("x"), ver.cast("long").alias("ver"), (seq if seq is not None else ver).cast("long").alias("seq"))
+    return df.select(series.alias("series_id"), t.cast("long").alias("t"), x.cast("long").alias("x"),
+        ver.cast("long").alias("ver"), (seq if seq is not None else ver).cast("long").alias("seq"))
 
 
 @dataclass(frozen=True)
@@ -79,7 +80,8 @@ SQL_EV = "SELECT 'u' || user_id AS series_id, epoch_us(ts) AS t, CAST(round(valu
 
 
 def ev_user_type(spark, d):
-    return latest(_points(table(spark, d, "events"), F.concat_ws("|", F.concat(F.lit("u"), "user_id"), "event_type"), micros("ts"), cents("value"), F.col("event_id")))
+    return latest(_points(table(spark, d, "events"), F.concat_ws("|", F.concat(F.lit("u"), "user_id"), "event_type"),
+        micros("ts"), cents("value"), F.col("event_id")))
 
 
 SQL_EV_TYPE = sql_latest("SELECT 'u' || user_id || '|' || event_type AS series_id, epoch_us(ts) AS t, CAST(round(value * 100) AS BIGINT) AS x, event_id AS ver, event_id AS seq FROM events")
@@ -95,7 +97,8 @@ SQL_MILEAGE = f"SELECT series_id, t, CAST(sum(x) OVER (PARTITION BY series_id OR
 
 def ev_hourly(spark, d):
     p = ev_user(spark, d).withColumn("t", F.floor(F.col("t") / HOUR).cast("long"))
-    return p.groupBy("series_id", "t").agg(F.expr("sum(x) div count(x)").cast("long").alias("x"), F.max("ver").alias("ver"), F.max("seq").alias("seq"))
+    return p.groupBy("series_id", "t").agg(F.expr("sum(x) div count(x)").cast("long").alias("x"), F.max("ver").alias("ver"),
+        F.max("seq").alias("seq"))
 
 
 SQL_HOURLY = f"SELECT series_id, t // {HOUR} AS t, CAST(sum(x) // count(x) AS BIGINT) AS x, max(ver) AS ver, max(seq) AS seq FROM ({SQL_EV}) GROUP BY series_id, t // {HOUR}"
@@ -122,7 +125,8 @@ SQL_ALL = sql_latest(f"SELECT 'all' AS series_id, t, x, ver, seq FROM ({SQL_EV})
 
 
 def ord_cust(spark, d):
-    return latest(_points(table(spark, d, "orders"), F.concat(F.lit("c"), "o_custkey"), days("o_orderdate"), cents("o_totalprice"), F.col("o_orderkey")))
+    return latest(_points(table(spark, d, "orders"), F.concat(F.lit("c"), "o_custkey"), days("o_orderdate"),
+        cents("o_totalprice"), F.col("o_orderkey")))
 
 
 SQL_ORD = sql_latest("SELECT 'c' || o_custkey AS series_id, CAST(date_diff('day', DATE '1970-01-01', CAST(o_orderdate AS DATE)) AS BIGINT) AS t, CAST(round(o_totalprice * 100) AS BIGINT) AS x, o_orderkey AS ver, o_orderkey AS seq FROM orders")
@@ -154,14 +158,16 @@ SQL_EMB = "SELECT 'v' || vec_id AS series_id, CAST(i AS BIGINT) AS t, CAST(round
 
 
 def part_price(spark, d):
-    return _points(table(spark, d, "part"), F.concat(F.lit("r"), F.expr("p_partkey div 1000").cast("string")), F.expr("p_partkey % 1000"), cents("p_retailprice"), F.col("p_partkey"))
+    return _points(table(spark, d, "part"), F.concat(F.lit("r"), F.expr("p_partkey div 1000").cast("string")),
+        F.expr("p_partkey % 1000"), cents("p_retailprice"), F.col("p_partkey"))
 
 
 SQL_PART = "SELECT 'r' || (p_partkey // 1000) AS series_id, p_partkey % 1000 AS t, CAST(round(p_retailprice * 100) AS BIGINT) AS x, p_partkey AS ver, p_partkey AS seq FROM part"
 
 
 def conv_len(spark, d):
-    return latest(_points(table(spark, d, "conversations"), F.concat(F.lit("k"), "conv_id"), F.col("turn"), F.length(F.coalesce("text", F.lit(""))), F.col("turn")))
+    return latest(_points(table(spark, d, "conversations"), F.concat(F.lit("k"), "conv_id"), F.col("turn"),
+        F.length(F.coalesce("text", F.lit(""))), F.col("turn")))
 
 
 SQL_CONV = sql_latest("SELECT 'k' || conv_id AS series_id, turn AS t, CAST(length(coalesce(text, '')) AS BIGINT) AS x, turn AS ver, turn AS seq FROM conversations")
@@ -190,7 +196,8 @@ SETS = {s.name: s for s in (
     Series("ev_filled", ev_filled, SQL_FILLED, Limits(0, 20_000, -500, 500), True),
     Series("ev_all", ev_all, SQL_ALL, Limits(0, 20_000, -1_000, 1_000, 1_000_000)),
     Series("ord_cust", ord_cust, SQL_ORD, Limits(0, 45_000_000, -100_000, 100_000), placed=True),
-    Series("li_supp", li_supp, _sql_line("l_suppkey", "CAST(round(l_extendedprice * 100) AS BIGINT)"), Limits(100_000, 9_500_000, -100_000, 100_000), placed=True),
+    Series("li_supp", li_supp, _sql_line("l_suppkey", "CAST(round(l_extendedprice * 100) AS BIGINT)"),
+        Limits(100_000, 9_500_000, -100_000, 100_000), placed=True),
     Series("li_part", li_part, _sql_line("l_partkey", "CAST(l_quantity AS BIGINT)"), Limits(1, 45, -2, 2), placed=True),
     Series("emb_pos", emb_pos, SQL_EMB, Limits(-300_000, 300_000, -150_000, 150_000), True),
     Series("part_price", part_price, SQL_PART, Limits(89_000, 105_000, -12, 12), True),
@@ -206,8 +213,10 @@ def arriving(points: DataFrame, stale: int = 17, late: int = 13) -> DataFrame:
     r, one = F.col("r"), F.col("x")
     at = F.when(r % stale == 0, F.array(F.struct((2 * r).alias("key"), F.lit(0).cast("long").alias("x")), F.struct((2 * r + 21).alias("key"), one)))
     at = at.when(r % late == 0, F.array(F.struct((2 * r + 15).alias("key"), one))).otherwise(F.array(F.struct((2 * r).alias("key"), one)))
-    p = points.withColumn("r", F.row_number().over(w)).select("series_id", "t", "r", F.explode(at).alias("a")).select("series_id", "t", "r", "a.key", "a.x")
-    return p.withColumn("seq", F.row_number().over(Window.partitionBy("series_id").orderBy("key", "r")).cast("long")).select("series_id", "t", "x", "seq")
+    p = points.withColumn("r", F.row_number().over(w)).select("series_id", "t", "r", F.explode(at).alias("a")).select("series_id",
+        "t", "r", "a.key", "a.x")
+    return p.withColumn("seq", F.row_number().over(Window.partitionBy("series_id").orderBy("key",
+        "r")).cast("long")).select("series_id", "t", "x", "seq")
 
 
 def versioned(spark: SparkSession, d: str) -> DataFrame:
@@ -239,6 +248,7 @@ def nested(points: DataFrame, block: int = 48) -> DataFrame:
         F.when((m >= 8) & (m < 16), page(2, 4 * k + 2, F.col("x"))),
         F.when(m >= 28, page(3, 4 * k + 3, F.col("x"))),
         F.when((m >= 36) & (m < 40), page(4, 4 * k, stale)),
-        F.when((m == 0) & (k % 3 == 1), F.struct((4 * k - 1).cast("long").alias("page_id"), (4 * k - 1).cast("long").alias("version"), stale.cast("long").alias("x"))))
+        F.when((m == 0) & (k % 3 == 1), F.struct((4 * k - 1).cast("long").alias("page_id"),
+            (4 * k - 1).cast("long").alias("version"), stale.cast("long").alias("x"))))
     p = points.withColumn("r", F.row_number().over(w)).select("series_id", "t", "r", F.explode(F.array_compact(rows)).alias("a"))
     return p.select("series_id", "t", F.col("a.x").alias("x"), F.col("r").cast("long").alias("seq"), "a.page_id", "a.version")
