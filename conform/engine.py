@@ -72,13 +72,15 @@ class Store:
     def headers(self, spark: SparkSession) -> DataFrame:
         return spark.read.schema(HEADS).parquet(f"{self.path}/headers")
 
-    def data(self, spark: SparkSession, parts: DataFrame | None = None) -> DataFrame:
+    def data(self, spark: SparkSession, parts: DataFrame | list[int] | None = None) -> DataFrame:
         """All points, or those of some parts, whose folders alone are read."""
         own = spark.read.schema(DATA).parquet(f"{self.path}/data")
         if parts is None:
             return own
-        some = [r["part"] for r in parts.select("part").distinct().limit(LISTED_PARTS + 1).collect()]
-        return own.where(F.col("part").isin(some)) if len(some) <= LISTED_PARTS else own.join(parts.select("part").distinct(), "part", "left_semi")
+        some = parts if isinstance(parts, list) else [r["part"] for r in parts.select("part").distinct().limit(LISTED_PARTS + 1).collect()]
+        if len(some) <= LISTED_PARTS:
+            return own.where(F.col("part").isin(some))
+        return own if isinstance(parts, list) else own.join(parts.select("part").distinct(), "part", "left_semi")
 
 
 def merge_all(pages: DataFrame, lim: Limits, t_from: int | None = None, t_to: int | None = None, kernel: str = "quadratic") -> DataFrame:
@@ -99,7 +101,9 @@ def cut_and_settle(points: DataFrame, lim: Limits, run_len: int = 100, cut: str
             "none": lambda: points.select("series_id", F.lit(0).cast("long").alias("seg"), "t", "x")}
     own = staged(named_by_start(ways[cut]()), "cut")
     heads = headers(own, lim)
-    return heads if cut in ("anchors", "gaps", "none") else settle(own, heads, lim, trace=trace)
+    if cut in ("anchors", "gaps", "none"):
+        return heads
+    return settle(own, heads, lim, trace=trace, most=own.count())  # no segment is empty
 
 
 def page_spans(heads: DataFrame) -> DataFrame:
@@ -146,8 +150,8 @@ def _planned_here(heads: list[dict], lim: Limits, t_from: int | None, t_to: int
 
 
 def page_segments(spark: SparkSession, store: Store, lim: Limits, run_len: int = 100, t_from: int | None = None, t_to: int | None = None):
-    """Headers of all segments before settling, and a function that reads the points of those that must be fused. Up to FEW headers
-    are classified on the driver."""
+    """Headers of all segments before settling, a function that reads the points of those that must be fused, and a bound of the number of
+    segments, if one is known. Up to FEW headers are classified on the driver."""
     few = segments.FEW
     heads = store.headers(spark)
     rows = heads.limit(few + 1).toArrow()
@@ -157,34 +161,36 @@ def page_segments(spark: SparkSession, store: Store, lim: Limits, run_len: int =
         page = "series_id string, page_id long, comp long, part long"
         opened_pages = [(*k, p["comp"], p["part"]) for k, p in pages.items() if not p["reuse"]]
         some, todo = bool(opened_pages), spark.createDataFrame(opened_pages, page)
-        kept = [tuple(h[c.split()[0]] for c in HEADS.split(", ")) for h in rows if pages.get((h["series_id"], h["page_id"]),
-            {"reuse": False})["reuse"]]
-        reused = spark.createDataFrame(kept, HEADS)
+        held_rows = [h for h in rows if pages.get((h["series_id"], h["page_id"]), {"reuse": False})["reuse"]]
+        reused = spark.createDataFrame([tuple(h[c.split()[0]] for c in HEADS.split(", ")) for h in held_rows], HEADS)
+        part_of, parts = {(h["series_id"], h["seg"]): h["part"] for h in held_rows}, sorted({p[3] for p in opened_pages})
+        most = sum(h["n"] for h in rows) - sum(h["n"] for h in held_rows) + len(held_rows)  # no segment is empty
     else:
         plan = staged(classified(page_spans(heads), lim, t_from, t_to).select("series_id", "page_id", "comp", "reuse", "part"), "page-plan")
         reused = staged(heads.join(plan.where("reuse").select("series_id", "page_id"), ["series_id", "page_id"], "left_semi"), "reused-headers")
-        todo = plan.where("NOT reuse")
-        some = not todo.isEmpty()
+        todo = parts = plan.where("NOT reuse")
+        some, most, part_of = not todo.isEmpty(), None, {}
     fresh = None
     if some:
-        opened = store.data(spark, todo).where(_between(t_from, t_to)).join(todo.select("series_id", "page_id", "comp"), ["series_id", "page_id"])
+        opened = store.data(spark, parts).where(_between(t_from, t_to)).join(todo.select("series_id", "page_id", "comp"), ["series_id", "page_id"])
         keys = ("series_id", "comp")
         own = segments.cut_runs(merged(opened, keys), lim, run_len, keys).withColumn("seg", F.min("t").over(Window.partitionBy(*keys, "seg")))
         fresh = staged(own.select("series_id", "seg", "t", "x"), "opened")
 
-    def fetch(segs: DataFrame) -> DataFrame:
+    def fetch(segs: DataFrame, again: list[tuple] | None = None) -> DataFrame:
         held = reused.select("series_id", "seg", "page_id", "part").join(segs, ["series_id", "seg"])
-        got = store.data(spark, held).join(held.drop("part"), ["series_id", "page_id", "seg"]).select("series_id", "now", "t", "x")
+        where = sorted({part_of[k[:2]] for k in again if k[:2] in part_of}) if again is not None and part_of else held
+        got = store.data(spark, where).join(held.drop("part"), ["series_id", "page_id", "seg"]).select("series_id", "now", "t", "x")
         return got if fresh is None else got.unionByName(fresh.join(segs, ["series_id", "seg"]).select("series_id", "now", "t", "x"))
 
     own = reused.select(*HEADER)
-    return (own if fresh is None else own.unionByName(headers(fresh, lim).select(*HEADER))), fetch
+    return (own if fresh is None else own.unionByName(headers(fresh, lim).select(*HEADER))), fetch, most
 
 
 def page_reuse(spark: SparkSession, store: Store, lim: Limits, run_len: int = 100, t_from: int | None = None, t_to: int | None = None) -> DataFrame:
     """Header costs where pages stand alone; page data only where pages overlap, straddle the range, are stale or must be fused."""
-    heads, fetch = page_segments(spark, store, lim, run_len, t_from, t_to)
-    return total(settle(fetch, heads, lim))
+    heads, fetch, most = page_segments(spark, store, lim, run_len, t_from, t_to)
+    return total(settle(fetch, heads, lim, most=most))
 
 
 def io_saved(spark: SparkSession, store: Store, lim: Limits, t_from: int | None = None, t_to: int | None = None) -> DataFrame:

@@ -193,17 +193,21 @@ def islands(heads: DataFrame, lim: Limits, joint: bool = True) -> DataFrame:
     return borders(heads, lim, joint).withColumn("island", F.last(starts, True).over(w.rowsBetween(Window.unboundedPreceding, 0)))
 
 
-def settle(points: DataFrame | Callable[[DataFrame], DataFrame], heads: DataFrame, lim: Limits, max_rounds: int = 8,
-    trace: list | None = None) -> DataFrame:
+def settle(points: DataFrame | Callable[..., DataFrame], heads: DataFrame, lim: Limits, max_rounds: int = 8, trace: list | None = None,
+    most: int | None = None) -> DataFrame:
     """Headers of segments whose borders all hold. points: series_id, seg, t, x of every segment that may be fused, or a function
-    that reads those of given segments (series_id, seg, now) and keeps now.
+    that reads those of given segments (series_id, seg, now; or these rows as a list as well) and keeps now. most: a bound of the number of
+    headers, if one is known.
 
     All failing borders of a round are fused at once, and only fused segments are computed again. From the second round on a failing
     series of at most WHOLE points is fused whole, which costs less than more rounds; in longer ones a failing island takes in
     a neighbour on each side as well from the third round on, and in the last round the whole series is fused. Up to FEW headers
     are tested on the driver, which leaves one Spark job a round: the costs of what was fused.
     """
-    heads = staged(heads.select(*HEADER), "heads")
+    heads = heads.select(*HEADER)
+    if most is not None and most <= FEW:
+        return _settled_here(points, heads, lim, trace)
+    heads = staged(heads, "heads")
     if heads.count() <= FEW:
         return _settled_here(points, heads, lim, trace)
     seg_of = heads.select("series_id", "seg", F.col("seg").alias("now"))
@@ -281,7 +285,7 @@ def _settled_here(points: DataFrame | Callable[[DataFrame], DataFrame], heads: D
         if not again:
             break
         segs = spark.createDataFrame(again, "series_id string, seg long, now long")
-        got = points(segs) if callable(points) else points.join(F.broadcast(segs), ["series_id", "seg"])
+        got = points(segs, again) if callable(points) else points.join(F.broadcast(segs), ["series_id", "seg"])
         got = headers(got.select("series_id", F.col("now").alias("seg"), "t", "x"), lim).toArrow().to_pylist()
         new = {(h["series_id"], h["seg"]): h for h in got}
         for k, groups in fused.items():
