@@ -6,12 +6,14 @@ after the other is aligned with the wrapper; a text mismatch makes a slot, a tag
 side has optional. A wrapper is inferred from all pages of its host: salted groups of pages give a wrapper each, and
 these are aligned with each other; no page and no length of a stream is left out.
 
-Every page is read by the wrapper of its host. Texts that the wrapper holds fixed on all pages (outside of optional
-parts) are template; what stands in slots, repeated and optional groups is the page's own. A block all of whose texts
-are template is left out, with or without an article or main element. Pages whose longest text is the same are copies
-and count as one: a host with one such page has no fixed texts. Of the page's own blocks, main text is what stands in an
-article or main element, if there is one, and not in a menu, header, footer, sidebar, form or an element whose class,
-id or role says advert, notice, comments or the like; without such an element, blocks that are mostly links go too.
+Every page is read by the wrapper of its host, which decides two things. First, texts that it holds fixed on all pages (outside of
+optional parts) are template; what stands in slots, repeated and optional groups is the pages' own, and a block all of whose
+texts are template is left out. Pages whose longest text is the same are copies and count as one: a host with one such
+page has no fixed texts. Second, the wrapper's region: the deepest element that holds at least REGION of the characters in its
+slots, links not counted. Main text is what stands in that element, or, where it lies in an article or main element, in such an
+element; a page of the host that has none of it is read like one without a region: in its article or main element, or else
+whole, but for blocks that are mostly links. What the contract names is never counted nor kept: menus, headers, footers,
+sidebars, forms, and elements whose class, id or role says advert, notice, comments or the like.
 
 Rows: null and empty pages and pages without main text give an empty text; a null or odd url counts as one host;
 unclosed elements end with their parent; cut-off tags and comments at the end are markup. Repeated rows stay.
@@ -30,10 +32,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import column, mapped, plus, read, staged, tasks
+from .common import column, mapped, plus, read, staged, tasks, unused
 
 GROUP = 20_000  # pages of a salted group, if all were of one host
 BROADCAST_BYTES = 16 << 20
+REGION = 0.7
 TABLE = 1 << 22  # cells of an alignment's table; larger alignments are halved
 
 _TOKEN = re.compile(
@@ -63,7 +66,7 @@ def tokens(page: str) -> list[tuple[str, str, str]]:
             if m[2]:
                 out.append((">", name, ""))
             else:
-                marks = " ".join(x or y or z for x, y, z in _MARK.findall(m[4])) if "=" in m[4] else ""
+                marks = " ".join(" ".join(x or y or z for x, y, z in _MARK.findall(m[4])).split()) if "=" in m[4] else ""
                 out.append(("<", name, marks))
     if at < len(page):
         out.append(("#", "", page[at:]))
@@ -71,8 +74,8 @@ def tokens(page: str) -> list[tuple[str, str, str]]:
 
 
 def symbols(toks: list[tuple[str, str, str]]) -> list[str]:
-    """The stream that is aligned: tags with their marks, texts by checksum; white space between tags is left out."""
-    return [k + n + ("." + more if more else "") if k != "#" else f"#{zlib.crc32(more.strip().encode('utf-8', 'replace')):x}" for k, n, more in toks if k != "#" or not more.isspace()]
+    """The stream that is aligned: tags with their marks, texts by checksum and length; white space between tags is left out."""
+    return [k + n + ("." + more if more else "") if k != "#" else f"#{zlib.crc32(more.strip().encode('utf-8', 'replace')):x};{len(more.strip())}" for k, n, more in toks if k != "#" or not more.isspace()]
 
 
 def places(toks: list[tuple[str, str, str]]) -> list[int]:
@@ -208,10 +211,11 @@ def infer(streams: list[list[str]]) -> list:
 
 
 class Wrapper:
-    """Reads streams by the wrapper of a host; pages counts the distinct ones it was inferred from."""
+    """Reads streams by the wrapper of a host; pages counts the distinct ones it was inferred from; region: path of the element that holds the main text."""
 
-    def __init__(self, nodes: list, pages: int):
+    def __init__(self, nodes: list, pages: int, region: list[str] | None = None):
         self.nodes, self.some = nodes, pages > 1 and any(self._literal(x) for x in nodes)
+        self.region = tuple(region or ())
 
     def _literal(self, node) -> bool:
         return node[0] == "#" and len(node) > 1 if isinstance(node, str) else node[0] != "?" and any(map(self._literal, node[1]))
@@ -251,30 +255,24 @@ class Wrapper:
         return len(got) == len(page) and all(p in own or _bare(x) is not x for p, x in enumerate(self.nodes))
 
 
-def main_text(page: str, wrapper: Wrapper | None = None) -> str:
-    toks = tokens(page)
-    has_main = any(k == "<" and n in _MAIN for k, n, _ in toks)
-    at = places(toks) if wrapper else []
-    fixed = {at[i] for i in wrapper.fixed(symbols(toks))} if wrapper else set()
-    stack: list[tuple[str, bool, bool]] = [("", False, not has_main)]  # tag, left out, in the main part
-    blocks, words, linked, in_link, own = [], [], 0, 0, False
+_DIGITS = re.compile(r"\d+")
+
+
+def _element(name: str, more: str) -> str:
+    return name + ("." + _DIGITS.sub("0", more) if more else "")
 
-    def close() -> None:
-        nonlocal linked, own
-        if words:
-            text = " ".join("".join(words).split())
-            if text and own and (has_main or linked * 2 < len(text)):
-                blocks.append(text)
-            words.clear()
-        linked, own = 0, False
 
+def _blocks(toks: list[tuple[str, str, str]]) -> Iterator[tuple[tuple[str, ...], list[tuple[int, str]], int]]:
+    """The blocks of a page that aren't left out by their tags and marks: path of their elements, texts with their tokens, characters in links."""
+    stack: list[tuple[str, bool, tuple[str, ...]]] = [("", False, ())]  # tag, left out, path
+    words: list[tuple[int, str]] = []
+    linked = in_link = 0
+    p: tuple[str, ...] = ()  # a paragraph, which has no place on the stack as it may stay open
     for i, (kind, name, more) in enumerate(toks):
         if kind == "#":
-            _, out, main = stack[-1]
-            if main and not out:
-                own = own or (i not in fixed and not more.isspace())
+            if not stack[-1][1]:
                 text = html.unescape(more) if "&" in more else more
-                words.append(text)
+                words.append((i, text))
                 linked += len(text) if in_link else 0
             continue
         if name in _INLINE:
@@ -286,14 +284,17 @@ def main_text(page: str, wrapper: Wrapper | None = None) -> str:
                 stack.pop()
             continue
         if name == "br":
-            words.append(" ")
+            words.append((-1, " "))
             continue
-        close()
+        if words:
+            yield (*stack[-1][2], *p), words, linked
+            words, linked = [], 0
+        p = ("p",) if kind == "<" and name == "p" else ()
         if kind == "<":
             if name not in _VOID and name != "p":
-                _, out, main = stack[-1]
+                _, out, path = stack[-1]
                 out = out or name in _OUT or (name not in ("html", "body", *_MAIN) and bool(more) and bool(_HINT.search(more)))
-                stack.append((name, out, main or name in _MAIN))
+                stack.append((name, out, (*path, _element(name, more))))
             elif name == "p" and more and _HINT.search(more):
                 stack.append((name, True, stack[-1][2]))
         else:
@@ -301,8 +302,96 @@ def main_text(page: str, wrapper: Wrapper | None = None) -> str:
                 if stack[k][0] == name:
                     del stack[k:]
                     break
-    close()
-    return " ".join(blocks)
+    if words:
+        yield (*stack[-1][2], *p), words, linked
+
+
+def _tag(element: str) -> str:
+    return element.split(".", 1)[0]
+
+
+def masses(toks: list[tuple[str, str, str]]) -> dict[str, int]:
+    """Characters outside of links by the path of elements that they stand in."""
+    out: dict[str, int] = {}
+    for path, words, linked in _blocks(toks):
+        size = sum(len(t.strip()) for _, t in words) - linked
+        if size > 0:
+            key = "\t".join(path)
+            out[key] = out.get(key, 0) + size
+    return out
+
+
+def _template(nodes: list) -> dict[str, int]:
+    """Characters of the wrapper's fixed texts by path, as masses() counts them."""
+    out: dict[str, int] = {}
+    stack: list[str] = []
+    p: list[str] = []
+
+    def walk(node) -> None:
+        nonlocal p
+        if not isinstance(node, str):
+            if node[0] != "?":
+                for x in node[1]:
+                    walk(x)
+            return
+        kind, name = node[0], node[1:].split(".", 1)[0]
+        if kind == "#":
+            if len(node) > 1:
+                key = "\t".join([*stack, *p])
+                out[key] = out.get(key, 0) + int(node.rsplit(";", 1)[1])
+        elif name not in _INLINE and name not in _VOID:
+            p = ["p"] if kind == "<" and name == "p" else []
+            if name == "p":
+                return
+            if kind == "<":
+                stack.append(_element(name, node[1:].split(".", 1)[1] if "." in node else ""))
+            else:
+                for k in range(len(stack) - 1, -1, -1):
+                    if _tag(stack[k]) == name:
+                        del stack[k:]
+                        break
+
+    for x in nodes:
+        walk(x)
+    return out
+
+
+def region(nodes: list, mass: dict[str, int], pages: int, copies: bool) -> list[str]:
+    """Path of the deepest element that holds REGION of the characters in the wrapper's slots; cut after an article or main element."""
+    fixed = {} if copies else _template(nodes)
+    own = {k: max(0, n - pages * fixed.get(k, 0)) for k, n in mass.items()}
+    total, sums = sum(own.values()), {}
+    for key, n in own.items():
+        path = key.split("\t") if key else []
+        leaf = path[-1:] and _tag(path[-1]) not in ("html", "body", *_MAIN)  # the block itself is no region, but what holds it
+        for k in range(1, len(path) + (0 if leaf else 1)):
+            head = tuple(path[:k])
+            sums[head] = sums.get(head, 0) + n
+    best = max((h for h, n in sums.items() if total and n >= REGION * total), key=lambda h: (len(h), h), default=())
+    for k, e in enumerate(best):
+        if _tag(e) in _MAIN:
+            return list(best[: k + 1])
+    return list(best)
+
+
+def main_text(page: str, wrapper: Wrapper | None = None) -> str:
+    toks = tokens(page)
+    at = places(toks) if wrapper else []
+    fixed = {at[i] for i in wrapper.fixed(symbols(toks))} if wrapper else set()
+    blocks = list(_blocks(toks))
+    here = wrapper.region if wrapper else ()
+    if here and _tag(here[-1]) not in _MAIN and any(path[: len(here)] == here for path, _, _ in blocks):
+        blocks, whole = [b for b in blocks if b[0][: len(here)] == here], False
+    else:
+        whole = not any(k == "<" and n in _MAIN for k, n, _ in toks)
+        blocks = blocks if whole else [b for b in blocks if any(_tag(e) in _MAIN for e in b[0])]
+    out = []
+    for _, words, linked in blocks:
+        text = " ".join("".join(t for _, t in words).split())
+        own = any(i not in fixed and i >= 0 and not toks[i][2].isspace() for i, _ in words)
+        if text and own and (not whole or linked * 2 < len(text)):
+            out.append(text)
+    return " ".join(out)
 
 
 def _host():
@@ -311,42 +400,48 @@ def _host():
 
 def _streams(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in it:
-        got, story = [], []
+        got, story, mass = [], [], []
         for p in column(batch, "html").to_pylist():
             toks = tokens(p or "")
+            mass.append(json.dumps(masses(toks)))
             got.append(zlib.compress("\n".join(symbols(toks)).replace("\r", " ").encode("utf-8", "replace"), 6))
             story.append(zlib.crc32(max((m.strip() for k, _, m in toks if k == "#"), key=lambda x: (len(x), x), default="").encode("utf-8", "replace")))
-        yield pa.RecordBatch.from_arrays([column(batch, "host"), column(batch, "turn"), pa.array(story, pa.int64()), pa.array(got, pa.binary())], ["host", "turn", "story", "stream"])
+        yield pa.RecordBatch.from_arrays([column(batch, "host"), column(batch, "turn"), pa.array(story, pa.int64()), pa.array(mass, pa.string()), pa.array(got, pa.binary())], ["host", "turn", "story", "mass", "stream"])
 
 
-def _packed(stories: set[int], nodes: list) -> bytes:
-    return zlib.compress(json.dumps([sorted(stories)[:2], nodes]).encode(), 6)
+def _packed(stories: set[int], nodes: list, mass: dict[str, int], pages: int) -> bytes:
+    return zlib.compress(json.dumps([sorted(stories)[:2], nodes, mass, pages]).encode(), 6)
 
 
 def _merged(it: Iterator[pa.RecordBatch], keys: tuple[str, ...], last: bool) -> Iterator[pa.RecordBatch]:
     """One wrapper a group of rows with equal keys, which come sorted; a row holds a stream, or a wrapper of many."""
-    held, stories, nodes, seen, done = None, set(), None, set(), []
+    held, stories, nodes, mass, pages, seen, done = None, set(), None, {}, 0, set(), []
 
     def close() -> None:
         if held is not None:
-            done.append({**dict(zip(keys, held, strict=True)), "wrapper": json.dumps([len(stories), nodes]) if last else _packed(stories, nodes)})
+            made = json.dumps([len(stories), nodes, region(nodes, mass, pages, len(stories) < 2)]) if last else _packed(stories, nodes, mass, pages)
+            done.append({**dict(zip(keys, held, strict=True)), "wrapper": made})
 
     for batch in it:
         for r in batch.to_pylist():
             key = tuple(r[k] for k in keys)
             if key != held:
                 close()
-                held, stories, nodes, seen = key, set(), None, set()
+                held, stories, nodes, mass, pages, seen = key, set(), None, {}, 0, set()
             if "stream" in r:
-                if r["stream"] in seen:
-                    continue
-                if len(seen) < 1000:
+                own, more, count = {r["story"]}, json.loads(r["mass"]), 1
+                new = r["stream"] not in seen
+                if new and len(seen) < 1000:
                     seen.add(r["stream"])
-                own, more = {r["story"]}, fold([x for x in zlib.decompress(r["stream"]).decode().split("\n") if x])
+                nodes_ = fold([x for x in zlib.decompress(r["stream"]).decode().split("\n") if x]) if new else None
             else:
-                own, more = json.loads(zlib.decompress(r["wrapper"]))
+                own, nodes_, more, count = json.loads(zlib.decompress(r["wrapper"]))
             stories = set(sorted(stories.union(own))[:2])
-            nodes = more if nodes is None else align(nodes, more)
+            pages += count
+            for k, n in more.items():
+                mass[k] = mass.get(k, 0) + n
+            if nodes_ is not None:
+                nodes = nodes_ if nodes is None else align(nodes, nodes_)
         if done:
             yield pa.RecordBatch.from_pylist(done)
             done = []
@@ -356,47 +451,48 @@ def _merged(it: Iterator[pa.RecordBatch], keys: tuple[str, ...], last: bool) ->
 
 
 def wrappers(pages: DataFrame) -> DataFrame:
-    """host, wrapper (JSON: number of distinct pages, two at most, and nodes), from all pages of the host.
+    """host, wrapper (JSON: number of distinct pages, two at most, nodes, and the path of the region), from all pages of the host.
 
     Salted groups of a host are merged page by page, then wrapper by wrapper."""
     salts = max(8, -(-pages.count() // GROUP))
     n = tasks(pages.sparkSession)
-    picked = mapped(pages.select(_host().alias("host"), F.xxhash64("page_id", "url").alias("turn"), "html"), _streams, "host string, turn long, story long, stream binary")
+    picked = mapped(pages.select(_host().alias("host"), F.xxhash64("page_id", "url").alias("turn"), "html"), _streams, "host string, turn long, story long, mass string, stream binary")
     some = picked.withColumn("salt", F.pmod("turn", F.lit(salts)).cast("long")).repartition(n, "host", "salt").sortWithinPartitions("host", "salt", "turn", "stream")
-    some = mapped(some.select("host", "salt", "story", "stream"), lambda it: _merged(it, ("host", "salt"), False), "host string, salt long, wrapper binary")
+    some = mapped(some.select("host", "salt", "story", "mass", "stream"), lambda it: _merged(it, ("host", "salt"), False), "host string, salt long, wrapper binary")
     some = some.repartition(n, "host").sortWithinPartitions("host", "salt")
     return mapped(some.select("host", "wrapper"), lambda it: _merged(it, ("host",), True), "host string, wrapper string")
 
 
 def extracted(pages: DataFrame) -> DataFrame:
-    """pages without html, plus text and n_chars."""
+    """pages without html, plus text and n_chars, which replace columns of their name."""
     found = staged(wrappers(pages), "wrappers")
-    keyed = pages.drop("text", "n_chars", "host", "wrapper").withColumn("host", _host())
-    kept = pages.drop("text", "n_chars", "host", "wrapper", "html")
+    kept = pages.drop("text", "n_chars")
+    host, wrapper = unused(kept, "host", "wrapper")
+    keyed = kept.withColumn(host, _host())
+    names, sent = [c for c in kept.columns if c != "html"], None
     size = found.agg(F.coalesce(F.sum(F.length("wrapper") + F.length("host")), F.lit(0))).first()[0]
-    names, sent = kept.columns, None
     if size <= BROADCAST_BYTES:
         sent = pages.sparkSession.sparkContext.broadcast({r["host"]: r["wrapper"] for r in found.toArrow().to_pylist()})
     else:
-        keyed = keyed.join(found, "host", "left")
+        keyed = keyed.join(found.withColumnsRenamed({"host": host, "wrapper": wrapper}), host, "left")
 
     def read_pages(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict[str, Wrapper] = {}
         for batch in it:
-            hosts = column(batch, "host").to_pylist()
-            given = [sent.value.get(h) for h in hosts] if sent else column(batch, "wrapper").to_pylist()
+            hosts = column(batch, host).to_pylist()
+            given = [sent.value.get(h) for h in hosts] if sent else column(batch, wrapper).to_pylist()
             texts = []
             for page, w in zip(column(batch, "html").to_pylist(), given, strict=True):
                 if w and w not in known:
                     if len(known) > 5000:
                         known.clear()
-                    n, nodes = json.loads(w)
-                    known[w] = Wrapper(nodes, n)
+                    n, nodes, path = json.loads(w)
+                    known[w] = Wrapper(nodes, n, path)
                 texts.append(main_text(page or "", known.get(w)))
             cols = [column(batch, c) for c in names]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], [*names, "text", "n_chars"])
 
-    return mapped(keyed, read_pages, plus(kept, text="string", n_chars="long"))
+    return mapped(keyed, read_pages, plus(kept.drop("html"), text="string", n_chars="long"))
 
 
 def op8_html_text(spark, sf_dir: str) -> DataFrame:
