@@ -195,7 +195,8 @@ def with_next(docs: DataFrame) -> DataFrame:
     both = F.array(F.struct(F.col("part"), F.lit(0).alias("extra")), F.struct(F.col("before").alias("part"), F.lit(1).alias("extra")))
     rows = rows.withColumn("to", F.explode(F.when(F.col("first").isNull(), own).otherwise(both)))
     rows = rows.select("to.part", "to.extra", "low", "doc_id", "text")
-    return rows.repartition(max(tasks(spark), 1), "part").sortWithinPartitions("part", "extra", "low", "text")
+    n = tasks(spark)
+    return rows.repartitionById(n, F.pmod("part", F.lit(n)).cast("int")).sortWithinPartitions("part", "extra", "low", "text")  # ranges in turn, so that tasks are even
 
 
 def digests(texts: list[bytes], ranks: np.ndarray) -> list[np.ndarray]:
