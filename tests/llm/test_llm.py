@@ -263,6 +263,21 @@ def test_language_model(spark, docs, odd, empty):
     assert len(lm.scores(odd).collect()) == 10 and lm.scores(empty).count() == 0
 
 
+def test_large_vocabulary_is_looked_up_by_batches(spark, monkeypatch):
+    r = random.Random(11)
+    rows = [(i if i % 50 else None, " ".join(["the"] * r.randrange(3) + [f"w{int(r.paretovariate(0.3)) % 10**7}" for _ in range(r.randrange(12))])) for i in range(4000)]
+    df, kept = spark.createDataFrame([*rows, (7, None), (8, "")], "doc_id long, text string").repartition(3), {}
+    keep = lm.staged
+    monkeypatch.setattr(lm, "staged", lambda x, name: kept.setdefault(name, keep(x, name)))
+    order = lambda got: sorted(((-1 if x["doc_id"] is None else x["doc_id"], x["n_tokens"], x["n_known"], x["base_score"], x["score"]) for x in got.collect()))
+    large = order(lm.scores(df, 0))
+    assert max(kept[k].count() for k in kept if k != "words") <= 12  # a row a batch of texts, not a row a text
+    kept.clear()
+    small = order(lm.scores(df))
+    assert len(small) == len(large) == 4002 and [x[:3] for x in small] == [x[:3] for x in large]
+    assert np.allclose([x[3:] for x in small], [x[3:] for x in large], rtol=1e-12)
+
+
 def test_em_raises_likelihood():
     r = random.Random(4)
     rows = [(r.randint(1, 3), r.random(), r.random() / 50, r.randint(1, 9)) for _ in range(200)]
