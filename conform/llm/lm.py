@@ -482,6 +482,7 @@ def _gathered(it: Iterator[pa.RecordBatch], totals: Totals, model, parts: int) -
 def _freed(spark) -> None:
     """Spark deletes the shuffle files of finished steps once their plans are garbage; without this they stay beside the next step's."""
     gc.collect()
+    spark.range(1).count()  # the scheduler holds its last job
     spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()  # events hold the plan of the step before
     spark.sparkContext._jvm.System.gc()
 
